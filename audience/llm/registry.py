@@ -1,9 +1,12 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import simhash
+from audience.llm import decontaminate, simhash
 
 QUERIES = {
+    "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op7_benchmark_decontamination": decontaminate.OP7_SQL,
+}
