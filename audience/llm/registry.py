@@ -1,12 +1,14 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import decontaminate, simhash
+from audience.llm import bpe, decontaminate, simhash
 
 QUERIES = {
+    "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
 
 ORACLES: dict[str, str] = {
+    "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op7_benchmark_decontamination": decontaminate.OP7_SQL,
 }
