@@ -1,14 +1,16 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import bpe, decontaminate, simhash
+from audience.llm import bpe, decontaminate, quality, simhash
 
 QUERIES = {
+    "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
 
 ORACLES: dict[str, str] = {
+    "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op7_benchmark_decontamination": decontaminate.OP7_SQL,
 }
