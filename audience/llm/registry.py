@@ -1,10 +1,11 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import bpe, decontaminate, quality, simhash
+from audience.llm import bpe, decontaminate, quality, simhash, warc
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
+    "op6_warc_revisits": warc.op6_warc_revisits,
     "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
@@ -13,4 +14,5 @@ ORACLES: dict[str, str] = {
     "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op7_benchmark_decontamination": decontaminate.OP7_SQL,
+    "op6_warc_revisits": warc.OP6_SQL,
 }
