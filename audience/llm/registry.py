@@ -1,12 +1,13 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import bpe, decontaminate, quality, simhash, warc
+from audience.llm import ann, bpe, decontaminate, quality, simhash, warc
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
     "op6_warc_revisits": warc.op6_warc_revisits,
     "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
+    "op8_learned_partitions": ann.op8_learned_partitions,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
 
