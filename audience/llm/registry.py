@@ -1,6 +1,6 @@
 """Queries and DuckDB SQL of the training-data operators."""
 
-from audience.llm import ann, bpe, decontaminate, quality, simhash, warc
+from audience.llm import ann, bpe, decontaminate, html_text, quality, simhash, warc
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
@@ -8,6 +8,7 @@ QUERIES = {
     "op6_warc_revisits": warc.op6_warc_revisits,
     "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
     "op8_learned_partitions": ann.op8_learned_partitions,
+    "op10_html_extraction": html_text.op10_html_extraction,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
 }
 
