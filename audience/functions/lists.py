@@ -35,7 +35,7 @@ class ListFn:
 
     @property
     def leaves(self) -> set[str]:
-        fields = [f for f, _ in self.filters] + [self.field] * bool(self.field) + [self.dates[0]] * bool(self.dates)
+        fields = [f for f, _ in self.filters] + ([self.field] if self.field else []) + ([self.dates[0]] if self.dates else [])
         return {f"{self.path}.{f}" for f in fields or ["event_id"]}
 
 

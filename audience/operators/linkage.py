@@ -71,7 +71,7 @@ def pii_match(a: DataFrame, b: DataFrame, field: str, salt: str) -> DataFrame:
 def _bits(field, q: int, size: int, hashes: int):
     """The set bits of a string's q-grams in a filter of `size` bits, sorted and distinct."""
     s = F.concat(F.lit("_"), F.lower(F.trim(field)), F.lit("_"))
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.length(s) - q + 1, F.lit(1))), lambda i: F.substring(s, i, q))
+    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.length(s) - q + 1, F.lit(1))), lambda i: s.substr(i, F.lit(q)))
     return F.array_sort(F.array_distinct(F.flatten(F.transform(grams, lambda g: F.array(*(F.pmod(F.xxhash64(F.lit(k), g), F.lit(size)) for k in range(hashes)))))))
 
 
@@ -81,7 +81,11 @@ def bloom_match(a: DataFrame, b: DataFrame, field: str, q: int = 2, size: int =
     Only filters are compared. Candidates share a band: the smallest bit under one of several keyed orders.
     """
     side = lambda df, p: df.select(F.col("id").alias(f"{p}_id"), _bits(F.col(field), q, size, hashes).alias(f"{p}_bits"))
-    keyed = lambda df, p: df.withColumn("band", F.explode(F.array(*(F.struct(F.lit(k).alias("k"), F.array_min(F.transform(f"{p}_bits", lambda x, k=k: F.xxhash64(F.lit(k), x))).alias("h")) for k in range(bands)))))
+
+    def keyed(df, p):
+        least = lambda k: F.array_min(F.transform(f"{p}_bits", lambda x: F.xxhash64(F.lit(k), x)))
+        return df.withColumn("band", F.explode(F.array(*(F.struct(F.lit(k).alias("k"), least(k).alias("h")) for k in range(bands)))))
+
     left, right = side(a, "left"), side(b, "right")
     pairs = keyed(left, "left").select("left_id", "band").join(keyed(right, "right").select("right_id", "band"), "band").select("left_id", "right_id").distinct()
     both = pairs.join(left, "left_id").join(right, "right_id")

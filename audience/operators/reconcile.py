@@ -47,7 +47,7 @@ def touch_paths(actions: DataFrame, touches: DataFrame, keys: list[str], days: i
 
 def profile_paths(profiles: DataFrame, days: int = 7) -> DataFrame:
     """The same from nested profiles, without a shuffle: each action with its profile's earlier touches of the advertiser."""
-    touch = lambda x, kind: F.struct(x["ts"].alias("t"), x["event_id"].alias("event_id"), x["channel"].alias("channel"), F.lit(kind).alias("event_type"), x["advertiser_id"].alias("advertiser_id"))
+    touch = lambda x, kind: F.named_struct(F.lit("t"), x["ts"], F.lit("event_id"), x["event_id"], F.lit("channel"), x["channel"], F.lit("event_type"), F.lit(kind), F.lit("advertiser_id"), x["advertiser_id"])
     every = F.concat(F.transform("impressions", lambda x: touch(x, "view")), F.transform("clicks", lambda x: touch(x, "click")))
     rows = profiles.select("user_id", every.alias("every"), F.explode("actions").alias("a")).where("a.kind = 'purchase'")
     near = F.filter("every", lambda x: (x["advertiser_id"] == F.col("a.advertiser_id")) & (x["t"] < F.col("a.ts")) & (x["t"] >= F.col("a.ts") - F.expr(f"INTERVAL {days} DAY")))

@@ -114,7 +114,7 @@ def merge_by_group(current: DataFrame, delta: DataFrame, key: str = "user_id") -
         if f.name == key:
             continue
         if isinstance(f.dataType, T.ArrayType):
-            out.append(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("_age", f.name))), lambda x, n=f.name: x[n])).alias(f.name))
+            out.append(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("_age", F.col(f.name).alias("rows")))), lambda x: x["rows"])).alias(f.name))
         elif f.name in ("first_ts", "last_ts"):
             out.append((F.min if f.name == "first_ts" else F.max)(f.name).alias(f.name))
         else:

@@ -49,16 +49,16 @@ def run(queries: dict[str, Query], shared: bool = True) -> DataFrame:
             dims += [F.lit(None).cast("string")] * (2 - len(dims))
             m = next(iter(q.measures.values()))
             x, y = (get(m.of).cast("double"), get(m.by).cast("double")) if m.kind == "ratio" else (F.lit(1.0), F.lit(1.0))
-            return F.struct(F.lit(name).alias("query_id"), dims[0].alias("d1"), dims[1].alias("d2"), x.alias("x"), y.alias("y"))
+            return F.named_struct(F.lit("query_id"), F.lit(name), F.lit("d1"), dims[0], F.lit("d2"), dims[1], F.lit("x"), x, F.lit("y"), y)
 
         if q.path:
-            counts = _counter(q)
+            dependent = {a: f for a, f in q.functions.items() if f.outer_names}
 
-            def get_row(x, own=own, fields=store.schema[q.path].dataType.elementType.names, counts=counts):
-                return lambda n: counts(x) if n == "_dependent" else x[n] if n in fields else F.col(own.get(n, n))
+            def get_row(x, own=own, fields=store.schema[q.path].dataType.elementType.names, dependent=dependent):
+                inside = lambda f: compile_list(f, outer_column=lambda n: x[n])
+                return lambda n: inside(dependent[n]) if n in dependent else x[n] if n in fields else F.col(own.get(n, n))
 
-            arr = F.filter(q.path, lambda x, q=q: _tests(q, x))
-            rows = F.transform(arr, lambda x, get_row=get_row, struct=struct: struct(get_row(x)))
+            rows = _rows(q, get_row, struct)
         else:
             rows = F.array(struct(lambda n, own=own: F.col(own.get(n, n))))
         tagged.append(F.when(low, rows).otherwise(F.slice(rows, F.lit(1), F.lit(0))))
@@ -73,6 +73,11 @@ def run(queries: dict[str, Query], shared: bool = True) -> DataFrame:
     return out.select("query_id", "d1", "d2", value.alias("m1"))
 
 
+def _rows(q: Query, get_row, struct):
+    """The tagged structs of the table's rows that the query wants."""
+    return F.transform(F.filter(q.path, lambda x: _tests(q, x)), lambda x: struct(get_row(x)))
+
+
 def _tests(q: Query, x):
     test = F.lit(True)
     for p in q.preds:
@@ -85,15 +90,6 @@ def _tests(q: Query, x):
     return test
 
 
-def _counter(q: Query):
-    """The query's dependent count, evaluated inside the profile."""
-    dependent = [f for f in q.functions.values() if f.outer_names]
-    if not dependent:
-        return lambda x: F.lit(None)
-    f = dependent[0]
-    return lambda x: compile_list(f, outer_column=lambda n: x[n])
-
-
 def _flat(name: str, df: DataFrame, q: Query) -> DataFrame:
     dims = [F.col(d).cast("string") for d in q.dims] + [F.lit(None).cast("string")] * (2 - len(q.dims))
     return df.select(F.lit(name).alias("query_id"), dims[0].alias("d1"), dims[1].alias("d2"), F.col(next(iter(q.measures))).cast("double").alias("m1"))

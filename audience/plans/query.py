@@ -202,9 +202,8 @@ def rows(q: Query, strategy: str, mode: str) -> DataFrame:
         df, after = attach(df, a, f, strategy if strategy != "hash_join" or same else "group_join", q)
         tests = (lambda before, after: lambda at: after(before(at)))(tests, after)
     arrays = frozenset(f.name for f in df.schema if isinstance(f.dataType, T.ArrayType) and f.name != first and f.name not in {d.path for d in dependent.values()})
-    spare = frozenset({first} & set()) | (arrays if "." not in q.path else frozenset())
-    loops = any(strategy in ("nested_loop",) for _ in dependent)
-    if loops:
+    spare = arrays if "." not in q.path else frozenset()
+    if dependent and strategy == "nested_loop":
         df = df.withColumns({f"_of_{d.path}": F.col(d.path) for d in dependent.values()})
     at = unnest(df.drop(*(n for n in spare if n in df.columns)), q.path, mode, preds)
     return tests(at)
@@ -246,11 +245,15 @@ def finish(df: DataFrame, q: Query) -> DataFrame:
     dims = [(d(F.col) if callable(d) else F.col(d)).alias(a) for a, d in q.dims.items()]
     if q.measures:
         plain = {a: m for a, m in q.measures.items() if m.kind != "ratio"}
+        for m in q.measures.values():  # a ratio of columns is one of their sums
+            if m.kind == "ratio" and m.of not in q.measures:
+                plain |= {f"_sum_{n}": Measure("sum", n) for n in (m.of, m.by)}
         need = [m.of for m in plain.values() if m.of]
         out = df.select(*dims, *(c for c in dict.fromkeys(need) if c not in q.dims)).groupBy(*q.dims).agg(*(m.column().alias(a) for a, m in plain.items()))
         for a, m in q.measures.items():
             if m.kind == "ratio":
-                out = out.withColumn(a, F.try_divide(F.col(m.of).cast("double"), F.col(m.by)))
+                x, y = (m.of, m.by) if m.of in q.measures else (f"_sum_{m.of}", f"_sum_{m.by}")
+                out = out.withColumn(a, F.try_divide(F.col(x).cast("double"), F.col(y)))
         out = out.select(*q.dims, *q.measures)
     else:
         out = df.select(*dims)
