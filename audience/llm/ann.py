@@ -18,10 +18,10 @@ from pyspark.sql import functions as F
 from audience.llm.common import batch, materialize, ship, table
 
 TOP, QUERY_STEP = 20, 20
-#: Distinct vectors that the index is fitted on at most, rows wanted in a part, and parts at most.
-SAMPLE, PART_ROWS, MOST_PARTS = 6144, 400, 128
+#: Distinct vectors that the index is fitted on at most, and parts (a power of two; fewer if the sample is small).
+SAMPLE, PARTS = 6144, 32
 #: Neighbours in the graph; share of the sample's true neighbours that the routed parts must hold.
-GRAPH_DEGREE, TARGET = 12, 0.97
+GRAPH_DEGREE, TARGET = 12, 0.95
 #: Rows of a part, and queries, that meet in one cell.
 CELL_ROWS, CELL_QUERIES = 8192, 2048
 
@@ -125,11 +125,10 @@ class Router:
 class Partitions:
     """The fitted index: a router and the number of parts that a query visits."""
 
-    def __init__(self, sample: np.ndarray, rows: int):
+    def __init__(self, sample: np.ndarray, parts: int = PARTS):
         sample = np.unique(sample, axis=0)
         sample = sample[np.random.default_rng(8).permutation(len(sample))]
-        most = min(MOST_PARTS, max(1, len(sample) // 32))
-        self.parts = 1 << max(0, min(most.bit_length() - 1, int(np.ceil(np.log2(max(1, rows / PART_ROWS))))))
+        self.parts = 1 << (max(1, min(parts, len(sample) // 32)).bit_length() - 1)
         self.router, self.probes = None, 1
         if self.parts == 1:
             return
@@ -235,9 +234,8 @@ def search(vectors: DataFrame, top: int = TOP, step: int = QUERY_STEP, sample: i
     ship(spark)
     x = usable(vectors)
     fitted = x.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("embedding").collect()  # at most `sample` rows
-    total = x.count()
     dim = len(fitted[0].embedding) if fitted else 1
-    index = Partitions(np.array([r.embedding for r in fitted], np.float64).reshape(-1, dim), total) if fitted else Partitions(np.ones((1, 1)), 1)
+    index = Partitions(np.array([r.embedding for r in fitted], np.float64).reshape(-1, dim)) if fitted else Partitions(np.ones((1, 1)))
     base = materialize(x.select(F.monotonically_increasing_id().alias("row_key"), "vec_id", "embedding").mapInArrow(_Assign(index), "row_key bigint, vec_id bigint, v binary, part int"))
     queries = base.where(F.col("vec_id") % step == 0)
     counts = np.zeros(index.parts, np.int64)

@@ -17,9 +17,9 @@ QUERIES = {
     "pipeline": corpus_pipeline.run,
 }
 
+#: What the other operators do (a learned model, a tokenizer, a fixpoint, keyed surrogates, packing, a DOM) is
+#: beyond SQL; tests/llm/ has a brute-force version of each.
 ORACLES: dict[str, str] = {
-    "op1_quality_classifier": quality.op1_quality_classifier,
-    "op2_bpe_encoding_decoding": bpe.op2_bpe_encoding_decoding,
-    "op7_benchmark_decontamination": decontaminate.OP7_SQL,
     "op6_warc_revisits": warc.OP6_SQL,
+    "op7_benchmark_decontamination": decontaminate.OP7_SQL,
 }
