@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from pyspark.ml.classification import LogisticRegression
+from pyspark.ml.classification import LogisticRegression, LogisticRegressionModel
 from pyspark.ml.clustering import KMeans
 from pyspark.ml.evaluation import BinaryClassificationEvaluator, ClusteringEvaluator
 from pyspark.ml.feature import VectorAssembler
@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from audience.functions.lists import ListFn, compile_list
+from audience.sources.shared import scratch
 
 
 def weighted_corr(histogram: DataFrame, x: str, y: str, n: str) -> DataFrame:
@@ -58,7 +59,9 @@ def kmeans(df: DataFrame, vector: str, k: int, seed: int = 1):
 def logistic(df: DataFrame, features: list[str], label: str, **params):
     """(model, rows with a column p)."""
     rows = VectorAssembler(inputCols=features, outputCol="features", handleInvalid="skip").transform(df.withColumn("label", F.col(label).cast("double")))
-    model = LogisticRegression(**params).fit(rows)
+    path = scratch(df.sparkSession)
+    LogisticRegression(**params).fit(rows).write().save(path)
+    model = LogisticRegressionModel.load(path)  # without the training summary, which drags the session along
     return model, model.transform(rows).withColumn("p", vector_to_array("probability")[1])
 
 

@@ -26,7 +26,7 @@ def read_schema(df: DataFrame) -> list[str]:
 
 
 def partition_filters(df: DataFrame) -> list[str]:
-    return re.findall(r"PartitionFilters: \[([^\]]*)\]", plan_text(df))
+    return re.findall(r"PartitionFilters: \[([^\]]*)", plan_text(df))
 
 
 def dependent_cost(profiles: DataFrame, path: str, key: str) -> DataFrame:

@@ -129,7 +129,7 @@ def update_profiles(stream: DataFrame, cap: int = 10, days: int | None = None, o
     ship_code(spark)
     cloudpickle.register_pickle_by_value(sys.modules[__name__])  # the processor's first process doesn't get shipped code
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    rows = stream.select("user_id", F.unix_micros("ts").alias("us"), "event_id", "event_type", F.get_json_object("props", "$.k").cast("int").alias("campaign_id"))
+    rows = stream.select("user_id", F.unix_micros("ts").alias("us"), "event_id", "event_type", F.coalesce(F.get_json_object("props", "$.k").cast("int"), F.lit(-1)).alias("campaign_id"))
     return rows.groupBy("user_id").transformWithStateInPandas(
         statefulProcessor=Profile(cap, days, often), outputStructType="user_id bigint, events int, newest bigint, counted bigint, change string", outputMode="Update", timeMode="None",
     )
