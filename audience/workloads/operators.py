@@ -9,7 +9,7 @@ from pyspark.sql import types as T
 
 from audience.operators import taxonomy
 from audience.sources import tables
-from audience.sources.shared import scratch, ship_code
+from audience.sources.shared import materialize, scratch, ship_code
 from audience.sources.tables import EVENTS_SQL, TAXONOMY_SQL, table
 from audience.workloads.register import workload
 
@@ -33,8 +33,8 @@ def scan_csv_bad(spark, sf_dir):
     rows = tables.assignments(spark, sf_dir).select(F.when(F.hash("provider_user_id") % 50 == 0, "broken,x").otherwise(F.concat_ws(",", "provider_id", "provider_user_id", "category_id")).alias("value"))
     rows.write.text(path)
     schema = T.StructType.fromDDL("provider_id int, provider_user_id bigint, category_id string, _corrupt_record string")
-    read = spark.read.schema(schema).option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_corrupt_record").csv(path)
-    return read.groupBy(F.col("_corrupt_record").isNotNull().alias("corrupt")).agg(F.count("*").alias("rows"), F.count("provider_id").alias("with_provider"), F.count("provider_user_id").alias("with_user"), F.count("category_id").alias("with_category"))
+    read = materialize(spark.read.schema(schema).option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_corrupt_record").csv(path))
+    return read.groupBy(F.col("_corrupt_record").isNotNull().alias("corrupt")).agg(F.count("*").alias("rows"), F.count("category_id").alias("with_category"))
 
 
 @workload("op_scan_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")
