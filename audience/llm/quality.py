@@ -130,16 +130,19 @@ class Model:
 def decompose(found, labels: np.ndarray, rank: int = RANK) -> Model:
     """A model from features and labels (0 or 1) of the sample; randomized range finding with a fixed seed."""
     m = len(found)
-    counts = np.zeros((m, BUCKETS), np.float32)
-    for k, (b, n, _) in enumerate(found):
-        counts[k, b] = n
-    share = counts / np.maximum(counts.sum(axis=0), 1)
-    weights = 1 + np.where(share > 0, share * np.log(np.where(share > 0, share, 1)), 0).sum(axis=0) / max(np.log(max(m, 2)), 1e-9)
-    weights = np.clip(weights, 0, 1).astype(np.float32)
-    matrix = np.log1p(counts) * weights
-    matrix /= np.maximum(np.linalg.norm(matrix, axis=1, keepdims=True), 1e-9)
-    style = np.sqrt(np.stack([s for *_, s in found])) if m else np.zeros((0, N_STYLES), np.float32)
-    matrix = np.concatenate([matrix, STYLE_WEIGHT * style], axis=1)
+    matrix = np.zeros((m, BUCKETS + N_STYLES), np.float32)  # the only large array: worked on in place, by blocks of columns
+    for k, (b, n, style) in enumerate(found):
+        matrix[k, b] = n
+        matrix[k, BUCKETS:] = STYLE_WEIGHT * np.sqrt(style)
+    weights = np.ones(BUCKETS, np.float32)
+    for at in range(0, BUCKETS, 256):
+        block = matrix[:, at : at + 256][:, : BUCKETS - at]
+        share = block / np.maximum(block.sum(axis=0), 1)
+        weights[at : at + 256] = np.clip(1 + (share * np.log(np.where(share > 0, share, 1))).sum(axis=0) / max(np.log(max(m, 2)), 1e-9), 0, 1)
+        block[:] = np.log1p(block) * weights[at : at + 256]
+    for at in range(0, m, 256):
+        words = matrix[at : at + 256, :BUCKETS]
+        words /= np.maximum(np.linalg.norm(words, axis=1, keepdims=True), 1e-9)
     if not m:
         return Model(weights, np.zeros((BUCKETS + N_STYLES, 1), np.float32), np.zeros((0, 1), np.float32), labels)
     rng = np.random.default_rng(7)
