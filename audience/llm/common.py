@@ -1,33 +1,19 @@
-"""What the training-data operators share: table access, shared scratch space, shipping of code."""
+"""What the training-data operators share: table access, bounded batches, column names."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
-from pathlib import Path
-
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from audience.sources.shared import forget, materialize, scratch, ship_code  # noqa: F401
+
 #: Rows and bytes of one Arrow batch that goes to a Python worker; bounds memory when texts are long.
 BATCH_ROWS, BATCH_BYTES = 2048, 24 << 20
 
-_shipped: set[str] = set()
-
 
 def ship(spark: SparkSession) -> None:
-    """Give executors this package (once a session) and bound the Arrow batches they exchange with Python."""
-    sc = spark.sparkContext
-    if sc.applicationId not in _shipped:
-        root = Path(__file__).resolve().parents[1]
-        folder = tempfile.mkdtemp()
-        with zipfile.ZipFile(target := os.path.join(folder, f"{root.name}_code.zip"), "w") as out:
-            for path in sorted(root.rglob("*.py")):
-                out.write(path, path.relative_to(root.parent))
-        sc.addPyFile(target)
-        _shipped.add(sc.applicationId)
+    """Give executors this package, and bound the Arrow batches they exchange with Python."""
+    ship_code(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
@@ -35,28 +21,14 @@ def ship(spark: SparkSession) -> None:
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables, read by Spark alone."""
     ship(spark)
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def scratch(spark: SparkSession) -> str:
-    """A new path below the folder that the cluster shares; one of our own only where the session names none."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return f"{base or 'file:///tmp/checkpoints'}/audience-{uuid.uuid4().hex}"
-
-
-def materialize(df: DataFrame) -> DataFrame:
-    """Write a frame to the shared folder and read it again: lineage is cut, and lost executors cost nothing."""
-    spark, path = df.sparkSession, scratch(df.sparkSession)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return spread(df) if name in ("documents", "pages") else df
 
 
-def forget(spark: SparkSession, df: DataFrame) -> None:
-    """Delete what materialize() wrote for a frame that nothing reads any more."""
-    for path in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        if "/audience-" in path:
-            target = spark._jvm.org.apache.hadoop.fs.Path(path)
-            target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+def spread(df: DataFrame) -> DataFrame:
+    """df, dealt anew where it has fewer partitions than there are cores: a small table in one file would keep one busy."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
 
 
 def batch(schema: pa.Schema, *columns) -> pa.RecordBatch:
