@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from audience.functions import attribution
 from audience.operators import linkage, quality, reconcile, taxonomy
 from audience.sources import stores, tables
+from audience.sources.shared import materialize
 from audience.sources.tables import ASSIGNMENTS_SQL, EVENTS_SQL, MAPPINGS_SQL, REPEATED_SQL, TAXONOMY_SQL
 from audience.workloads.register import workload
 
@@ -166,7 +167,7 @@ def tax_reject(spark, sf_dir):
   up AS (SELECT category_id AS c, provider_user_id FROM ok UNION ALL SELECT split_part(category_id, '/', 1), provider_user_id FROM ok UNION ALL SELECT 'root', provider_user_id FROM ok)
   SELECT 2 AS taxonomy_id, c AS category_id, count(DISTINCT provider_user_id) AS users FROM up GROUP BY 2""")
 def tax_rollup(spark, sf_dir):
-    nodes = tables.taxonomy(spark, sf_dir)
+    nodes = materialize(tables.taxonomy(spark, sf_dir))  # read once a level
     ok, _ = taxonomy.conform(tables.assignments(spark, sf_dir), nodes)
     return taxonomy.rollup(ok, taxonomy.closure(nodes))
 
