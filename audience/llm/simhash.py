@@ -6,10 +6,15 @@ task walks pairs of nodes together, adding up differing bits, and leaves a pair
 exceeded. Tops with very many fingerprints are cut again by pairs of deeper prefixes within the budget, so
 no task takes an unbounded group. Tasks return a spanning forest of the links that they find, never all
 pairs of a group.
+
+The pipeline's stage has a looser rule than op3's four bits: texts that have 0.8 of their five-word shingles in
+common are copies. That is up to 14 bits of these fingerprints, too many for blocks, so it finds candidates by
+min-hash bands and compares each of them exactly.
 """
 
 from __future__ import annotations
 
+import hashlib
 from itertools import accumulate
 
 import numpy as np
@@ -18,10 +23,13 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from audience.llm.common import batch, free_name, materialize, ship, table
+from audience.llm.common import batch, forget, free_name, materialize, ship, table
 from audience.llm.components import connected_components
 
 SEED, WIDTH, BUDGET = 42, 4, 4
+#: What the pipeline takes for a near copy (words of a shingle, least Jaccard index), and the min-hash bands that find candidates:
+#: a pair at just that index shares none of them with a chance of (1 - 0.8 ** 4) ** 32 = 5e-8.
+COPY_WIDTH, COPY_AT, BANDS, BAND_ROWS = 5, 0.8, 32, 4
 #: Fingerprints below one top before it is cut by deeper prefixes, and the bits of such a prefix.
 SPLIT_ABOVE, SPLIT_BITS = 1 << 17, 6
 #: Node pairs walked at once, and products of node sizes that are compared outright.
@@ -205,8 +213,104 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return prints.join(classes, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def shingle_set(text: str | None, width: int = COPY_WIDTH) -> set[bytes]:
+    """The word shingles of a text, split and lowered as for its fingerprint; none without words."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    return {b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
+
+
+def near_copy(a: set[bytes], b: set[bytes], at: float = COPY_AT) -> bool:
+    """Whether two sets of shingles have a Jaccard index of at least `at`."""
+    both = len(a & b)
+    return both >= at * (len(a) + len(b) - both)
+
+
+_SALTS = np.random.default_rng(SEED).integers(0, 2**63, BANDS * BAND_ROWS, dtype=np.uint64)[:, None]
+
+
+def bands(shingles: set[bytes]) -> list[int]:
+    """BANDS keys; each is equal for two sets with the chance of their Jaccard index to the power BAND_ROWS."""
+    if not shingles:
+        return []
+    hashes = np.fromiter((xxhash.xxh64_intdigest(x, SEED) for x in shingles), np.uint64, len(shingles))
+    least = np.full(len(_SALTS), np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(hashes), 1 << 11):
+        x = hashes[at : at + (1 << 11)] ^ _SALTS
+        x *= np.uint64(0x9E3779B97F4A7C15)
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(0xD6E8FEB86659FD93)
+        np.minimum(least, x.min(axis=1), out=least)
+    rows = least.reshape(BANDS, BAND_ROWS)
+    return [xxhash.xxh64_intdigest(r.tobytes(), k) - 2**63 for k, r in enumerate(rows)]
+
+
+def _sketches(batches):
+    schema = pa.schema([("node", pa.int64()), ("words", pa.binary()), ("bands", pa.list_(pa.int64()))])
+    for b in batches:
+        texts = b.column(1).to_pylist()
+        words = [hashlib.blake2b(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split()), digest_size=16).digest() for t in texts]
+        yield batch(schema, b.column(0), words, [bands(shingle_set(t)) for t in texts])
+
+
+def _near_pairs(batches):
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    text, right = None, set()
+    for b in batches:
+        found = []
+        for u, v, a, z in zip(*(c.to_pylist() for c in b.columns)):
+            if z != text:
+                text, right = z, shingle_set(z)
+            if near_copy(shingle_set(a), right):
+                found.append((u, v))
+        if found:
+            yield batch(schema, *zip(*found))
+
+
+def _checked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The (u, v) whose texts are near copies; texts: (node, text). Only texts that a pair names are moved."""
+    spark = pairs.sparkSession
+    named = materialize(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct())
+    own = materialize(texts.join(named, "node", "left_semi"))
+    side = lambda k, t: own.select(F.col("node").alias(k), F.col("text").alias(t))
+    out = materialize(pairs.join(side("u", "a"), "u").join(side("v", "z"), "v").select("u", "v", "a", "z").mapInArrow(_near_pairs, "u bigint, v bigint"))
+    forget(spark, named)
+    forget(spark, own)
+    return out
+
+
+def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(node, root) for every row of docs: rows linked by chains of texts with COPY_AT of their 5-word shingles in common.
+
+    Rows with the same words are one node first (no words too). Nodes that share a band are compared exactly,
+    each with the smallest of its band, then all that are still in different components; a cluster of many
+    copies is so not compared pair by pair, and no pair that shares a band goes without. Ids must be distinct.
+    """
+    spark = docs.sparkSession
+    ship(spark)
+    texts = docs.select(F.col(id_col).cast("bigint").alias("node"), F.col(text_col).cast("string").alias("text"))
+    sketched = materialize(texts.mapInArrow(_sketches, "node bigint, words binary, bands array<bigint>"))
+    firsts = sketched.groupBy("words").agg(F.min("node").alias("first"), F.first("bands").alias("bands"))
+    dealt = materialize(firsts.select(F.col("first").alias("node"), F.posexplode("bands").alias("k", "band")))
+    shared = dealt.groupBy("k", "band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1").drop("n")
+    buckets = materialize(dealt.join(shared, ["k", "band"]))
+    forget(spark, dealt)
+    pairs = materialize(buckets.where("node <> centre").select(F.col("node").alias("u"), F.col("centre").alias("v")).distinct())
+    found = _checked(pairs, texts)
+    labelled = buckets.join(connected_components(found), "node", "left").select("k", "band", "node", F.coalesce("root", "node").alias("root"))
+    several = labelled.groupBy("k", "band").agg(F.min("root").alias("a"), F.max("root").alias("b")).where("a <> b").select("k", "band")
+    apart = materialize(labelled.join(several, ["k", "band"]))
+    left, right = (apart.select("k", "band", F.col("node").alias(n), F.col("root").alias(f"{n}_root")) for n in ("u", "v"))
+    rest = left.join(right, ["k", "band"]).where("u > v AND u_root <> v_root").select("u", "v").distinct().join(pairs, ["u", "v"], "left_anti")
+    more = _checked(materialize(rest), texts)
+    for x in (buckets, apart):
+        forget(spark, x)
+    roots = connected_components(found.union(more)).withColumnRenamed("node", "first")
+    rows = sketched.select("node", "words").join(sketched.groupBy("words").agg(F.min("node").alias("first")), "words")
+    return rows.join(roots, "first", "left").select("node", F.coalesce("root", "first").alias("root"))
+
+
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each near-duplicate group the row with the smallest doc_id stays.
+    """Pipeline stage: of each group of near copies (see near_copies) the row with the smallest doc_id stays.
 
     Repeated doc_ids can't be told apart by id, so rows are numbered first; of rows with equal ids and texts
     one stays. Rows with a null id are kept only if their group has no row with an id.
@@ -214,11 +318,11 @@ def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     key = free_name(docs, "row_key")
     numbered = materialize(docs.withColumn(key, F.monotonically_increasing_id()))
     ids = numbered.select("doc_id", F.col(key).alias("row_key"))
-    found = near_duplicates(numbered, key)
+    found = near_copies(numbered, key)
     chosen = (
-        found.select(F.col("doc_id").alias("row_key"), "component_id")
+        found.select(F.col("node").alias("row_key"), "root")
         .join(ids, "row_key")
-        .groupBy("component_id")
+        .groupBy("root")
         .agg(F.min(F.struct(F.col("doc_id").isNull().alias("missing"), F.col("doc_id").alias("id"), F.col("row_key").alias("row_key"))).alias("best"))
         .select(F.col("best.row_key").alias(key))
     )

@@ -89,3 +89,28 @@ def test_edge_cases(spark):
     assert kept.columns == df.columns
     assert sorted((r.doc_id for r in kept.collect()), key=str) == [2, 7, 8, None]
     assert simhash.near_duplicates(df.limit(0)).count() == 0
+
+
+def test_stage_is_brute_force_jaccard(spark):
+    """Near copies far apart in bits go, chains count, a pair below 0.8 stays."""
+    rng = np.random.default_rng(5)
+    texts = []
+    for _ in range(12):
+        words = [f"w{x}" for x in rng.integers(0, 5000, int(rng.integers(30, 400)))]
+        for edits in (0, 0, 1, 2, 3, 5, 9, 20):
+            own = list(words)
+            for at in rng.integers(0, len(own), edits):
+                own[at] = f"new{rng.integers(1000)}"
+            words = own if edits == 2 else words
+            texts.append(" ".join(own))
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in map(str.split, texts)]
+    root, far = list(range(len(texts))), 0
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                far += (simhash.fingerprint(texts[i]) ^ simhash.fingerprint(texts[j])).bit_count() > 4
+                old, new = max(root[i], root[j]), min(root[i], root[j])
+                root = [new if r == old else r for r in root]
+    assert far > 20
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    assert sorted(r.doc_id for r in simhash.keep_one(spark, df, "").collect()) == sorted(set(root))
