@@ -26,6 +26,8 @@ BUCKETS, RANK, NEIGHBOURS, SHARPNESS = 4096, 64, 15, 20
 #: Weight of how a text is written against what words it has.
 STYLE_WEIGHT = 1.5
 KEEP_AT = 0.3
+#: Words in a row among which repeats count; a text is cut into such windows from its start to its end.
+WINDOW = 400
 #: Words whose terms a worker keeps at most, and documents compared at once.
 KEPT_WORDS, BLOCK = 300_000, 256
 
@@ -84,7 +86,7 @@ def features(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray, np.n
             bits = np.unpackbits(styles[ids].astype("<u2").view(np.uint8).reshape(-1, 2), axis=1, bitorder="little")
             style[: len(_STYLES)] = bits.sum(axis=0, dtype=np.int64)[: len(_STYLES)]
             style[-2] = np.count_nonzero(ids[1:] == ids[:-1])
-            style[-1] = len(ids) - len(np.unique(ids[-400:])) * len(ids) / min(400, len(ids))
+            style[-1] = len(ids) - len(np.unique(np.arange(len(ids)) // WINDOW << 32 | ids))
             style /= len(ids)
         b, n = np.unique(buckets[ids], return_counts=True)
         out.append((b, n, style))

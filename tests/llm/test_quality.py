@@ -38,3 +38,11 @@ def test_edge_cases(spark):
     assert quality.score(docs.limit(0), model).count() == 0
     empty = quality.fit(docs, labels.limit(0))
     assert {r._score for r in quality.score(docs, empty).collect()} == {1.0}
+
+
+def test_repeats_count_wherever_they_stand():
+    junk, clean = ["junk"] * 800, [f"w{k}" for k in range(400)]
+    share = lambda words: quality.features([" ".join(words)])[0][2][-1]
+    assert abs(share(junk + clean) - (1 - 402 / 1200)) < 1e-5
+    assert abs(share(junk + clean) - share(clean + junk)) < 1e-5
+    assert abs(share(clean + ["w0"]) - 0) < 1e-5 and abs(share(["a", "b", "a"]) - 1 / 3) < 1e-5
