@@ -34,17 +34,46 @@ _PATTERNS = [
     ("secret", re.compile(r"(?<![0-9A-Za-z])(?=[0-9a-fA-F]*[0-9])(?=[0-9]*[a-fA-F])[0-9a-fA-F]{32,}(?![0-9A-Za-z])"), None),
     ("email", re.compile(r"(?<![\w.%+\-])[\w%+\-]+(?:\.[\w%+\-]+)*@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,}(?![A-Za-z0-9])"), ("@",)),
     ("ip6", re.compile(r"(?<![\w:])(?:[0-9a-fA-F]{1,4}:){7}[0-9a-fA-F]{1,4}(?![\w:])"), (":",)),
+    ("ip6", re.compile(r"(?<![\w:])(?=(?::*[0-9a-fA-F]){4})(?=[0-9a-fA-F:]*\d)(?:[0-9a-fA-F]{1,4}(?::[0-9a-fA-F]{1,4}){0,5})?::(?:[0-9a-fA-F]{1,4}(?::[0-9a-fA-F]{1,4}){0,5})?(?![\w:])"), ("::",)),
     ("ip", re.compile(r"(?<![\w.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?!\w|\.\d)"), (".",)),
     ("iban", re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"), None),
     ("card", re.compile(r"(?<![\w.+\-])(?:\d{4}([ \-])\d{4}\1\d{4}\1\d{4}|\d{4}([ \-])\d{6}\2\d{5}|\d{13,19})(?!\w)"), None),
     ("ssn", re.compile(r"(?<![\w.\-])\d{3}-\d{2}-\d{4}(?![\w\-])"), ("-",)),
-    ("phone", re.compile(r"(?<![\w.])(?:\+\d{1,3}[ .\-]?(?:\(\d{1,5}\)[ .\-]?)?\d{1,5}(?:[ .\-/]?\d{2,5}){1,4}|\(\d{2,5}\)[ .\-]?\d{3,4}[ .\-]?\d{3,5}|\d{3}[.\-]\d{3}[.\-]\d{4})(?![\w])"), None),
+    ("phone", re.compile(r"(?<![\w.])(?:\+\d{1,3}[ .\-]?(?:\(\d{1,5}\)[ .\-]?)?\d{1,5}(?:[ .\-/]?\d{2,5}){1,4}|\(\d{2,5}\)[ .\-]?\d{3,4}[ .\-]?\d{3,5}|\d{3}[.\-]\d{3}[.\-]\d{4}|(?<!\d )\d{3} \d{3} \d{4}(?! ?\d))(?![\w])"), None),
 ]
 _DIGIT = re.compile(r"\d").search
 _NAME = re.compile(rf"(?<!\w)({'|'.join(sorted(TITLES, key=len, reverse=True))})\.? ((?:[^\W\d_a-z][\w'’\-]*[^\W\d_A-Z])(?: (?:[^\W\d_a-z][\w'’\-]*[^\W\d_A-Z])){{0,2}})(?!\w)")
 _TITLED = re.compile("|".join(sorted(TITLES, key=len, reverse=True))).search
 
 
+_POSSESSIVE = re.compile(r"(?<=\w\w)['’][sS]$")
+
+
+def settled(kinds) -> str:
+    """One kind of the kinds of one name: its gender where the titles agree on it, else neutral."""
+    genders = set(kinds) - {"given_n"}
+    return min(kinds) if len(set(kinds)) == 1 else "surname" if "surname" in genders else genders.pop() if len(genders) == 1 else "given_n"
+
+
+def _mentions(text: str, names: list[tuple[int, int, str, str]]) -> list[tuple[int, int, str, str]]:
+    """The names after titles and every bare mention of them; a part of a name has one kind in the text."""
+    if not names:
+        return []
+    kinds, role = {}, {}
+    for _, _, kind, name in names:
+        role.setdefault(name, kind[:5])
+        kinds.setdefault((name, kind[:5]), set()).add(kind)
+    kinds = {k: settled(v) for k, v in kinds.items()}
+    out = [(a, z, kinds[name, kind[:5]], name) for a, z, kind, name in names]
+    known = {(a, z) for a, z, *_ in names}
+    written = {text[a:z].lower() for a, z, *_ in names}
+    for m in re.finditer(rf"(?<!\w)(?:{'|'.join(map(re.escape, sorted(written, key=lambda w: (-len(w), w))))})(?!\w)", text, re.I):
+        name = canonical("surname", m[0])
+        if name in role and not m[0][0].islower() and m.span() not in known:
+            out.append((*m.span(), kinds[name, role[name]], name))
+    return out
+
+
 def find(text: str | None) -> list[tuple[int, int, str, str]]:
     """(start, end, kind, canonical form) of the entities of a text: in order, none overlapping another."""
     found = []
@@ -59,15 +88,18 @@ def find(text: str | None) -> list[tuple[int, int, str, str]]:
                 if kind != "secret" or m.lastindex is None or any(c.isdigit() for c in m[1]) or m[0][-len(m[1]) - 1] in "\"'=":
                     found.append((a, z, kind, canonical(kind, text[a:z])))
     if _TITLED(text):
+        names = []
         for m in _NAME.finditer(text):
             words = m[2].split(" ")
             at = m.start(2)
             for k, w in enumerate(words):
+                name = _POSSESSIVE.sub("", w)
                 kind = "surname" if k == len(words) - 1 else f"given_{TITLES[m[1]]}"
                 if TITLES[m[1]] == "f" and kind == "surname" and script(w) == "CYRILLIC":
                     kind = "surname_f"
-                found.append((at, at + len(w), kind, canonical(kind, w)))
+                names.append((at, at + len(name), kind, canonical(kind, name)))
                 at += len(w) + 1
+        found += _mentions(text, names)
     found.sort(key=lambda x: (x[0], -x[1]))
     out, end = [], 0
     for x in found:
@@ -212,7 +244,8 @@ def rewrite(text: str | None, own: Surrogates, again: dict) -> tuple[str | None,
         return text, []
     out, spans, at, size = [], [], 0, 0
     for a, z, kind, entity in found:
-        new = own.written(kind, own.draw(kind, entity, again.get((kind, entity), 0)), text[a:z])
+        n, kind = again.get((kind, entity), (0, kind))
+        new = own.written(kind, own.draw(kind, entity, n), text[a:z])
         size += a - at
         out += [text[at:a], new]
         spans.append((size, size + len(new), kind, new))
@@ -238,8 +271,9 @@ def entities(docs: DataFrame, key_col: str | None = None, text_col: str = "text"
 
 
 def redraws(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text") -> DataFrame:
-    """(kind, entity, n) of the entities whose first surrogate clashes: they take draw n > 0.
+    """(kind, entity, n, drawn_as) of the entities whose first surrogate clashes (they take draw n > 0) or whose kind the corpus settles.
 
+    A name has one kind in all texts (see settled), so that it is drawn once whatever titles it comes with.
     All entities of one kind end with distinct surrogates, none of which is an entity of the corpus. Of two that
     clash, the one with the earlier draw, then the smaller, keeps what it has; a redraw yields to all that stand.
     """
@@ -249,7 +283,13 @@ def redraws(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text") -
     def drawn(kind: pd.Series, entity: pd.Series, n: pd.Series) -> pd.Series:
         return pd.Series([own.draw(*x) for x in zip(kind, entity, n)], dtype=object)
 
-    every = materialize(entities(docs, None, text_col).select("kind", "entity").distinct())
+    seen = materialize(entities(docs, None, text_col).select("kind", "entity").distinct())
+    group = F.when(F.col("kind").startswith("given"), "given").when(F.col("kind").startswith("surname"), "surname").otherwise(F.col("kind"))
+    genders = F.array_remove(F.collect_set("kind"), "given_n")
+    one = F.when(F.count("*") == 1, F.min("kind")).when(F.col("grp") == "surname", "surname").when(F.size(genders) == 1, genders[0]).otherwise("given_n")
+    kinds = seen.withColumn("grp", group).groupBy("grp", "entity").agg(F.collect_set("kind").alias("kinds"), one.alias("drawn_as"))
+    kinds = materialize(kinds)
+    every = kinds.select(F.col("drawn_as").alias("kind"), "entity")
     now = materialize(every.withColumn("n", F.lit(0)).withColumn("surrogate", drawn("kind", "entity", "n")))
     names = every.select("kind", F.col("entity").alias("surrogate"), F.lit(True).alias("taken"))
     for _ in range(ROUNDS):
@@ -267,7 +307,9 @@ def redraws(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text") -
         now = new
     else:
         raise RuntimeError("surrogates still clash; use a longer format")
-    return now.where("n > 0").select("kind", "entity", "n")
+    mixed = kinds.select(F.explode("kinds").alias("kind"), "entity", "drawn_as")
+    drawn_as = mixed.join(now.select(F.col("kind").alias("drawn_as"), "entity", "n"), ["drawn_as", "entity"])
+    return drawn_as.where("n > 0 OR kind <> drawn_as").select("kind", "entity", "n", "drawn_as")
 
 
 class _Rewrite:
@@ -281,7 +323,7 @@ class _Rewrite:
             texts, spans = [], []
             more = b.column(b.schema.get_field_index(self.again_col)).to_pylist() if self.again_col else None
             for k, t in enumerate(b.column(b.schema.get_field_index(self.text_col)).to_pylist()):
-                again = self.again if more is None else {(x["kind"], x["entity"]): x["n"] for x in more[k] or ()}
+                again = self.again if more is None else {(x["kind"], x["entity"]): (x["n"], x["drawn_as"]) for x in more[k] or ()}
                 new, found = rewrite(t, own, again)
                 texts.append(new)
                 spans.append([dict(zip(("start", "end", "kind", "surrogate"), s)) for s in found])
@@ -302,10 +344,10 @@ def replace(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text", s
     few = again.limit(most_broadcast + 1).collect()
     shape = "array<struct<start:int,end:int,kind:string,surrogate:string>>"
     if len(few) <= most_broadcast:
-        return docs.mapInArrow(_Rewrite(Surrogates(key), text_col, {(r.kind, r.entity): r.n for r in few}, None, spans), docs.withColumn(spans, F.lit(None).cast(shape)).schema)
+        return docs.mapInArrow(_Rewrite(Surrogates(key), text_col, {(r.kind, r.entity): (r.n, r.drawn_as) for r in few}, None, spans), docs.withColumn(spans, F.lit(None).cast(shape)).schema)
     row, more = free_name(docs, "row_key"), free_name(docs, "again")
     numbered = materialize(docs.withColumn(row, F.monotonically_increasing_id()))
-    own = entities(numbered, row, text_col).join(again, ["kind", "entity"]).groupBy(F.col("row_key").alias(row)).agg(F.collect_list(F.struct("kind", "entity", "n")).alias(more))
+    own = entities(numbered, row, text_col).join(again, ["kind", "entity"]).groupBy(F.col("row_key").alias(row)).agg(F.collect_list(F.struct("kind", "entity", "n", "drawn_as")).alias(more))
     return numbered.join(own, row, "left").drop(row).mapInArrow(_Rewrite(Surrogates(key), text_col, {}, more, spans), docs.withColumn(spans, F.lit(None).cast(shape)).schema)
 
 

@@ -72,3 +72,22 @@ def test_rows(spark):
     assert not any(x in whole for x in ("akol.33", "28.125.121.88", "AKIAMD62", "e3b3ed", "0641917", "375) 555-4393", "1111 1111", "42070512", "Smith", "Müller", "Иванова", "x@y", "078-05", "3704 0044"))
     assert all(r.n_chars == len(r.text) for r in rows if r.text)
     assert pii.replace(df.limit(0)).count() == 0
+
+
+def test_later_mentions_and_one_gender(spark):
+    text = "Mr John Smith came. Smith's dog and JOHN left; Dr John Smith stayed. Write to john.smith@x.org, not to a smith or Smithson."
+    new, spans = pii.rewrite(text, pii.Surrogates(b"k"), {})
+    assert [s[2] for s in spans] == ["given_m", "surname", "surname", "given_m", "given_m", "surname", "email"]
+    assert len({s[3].lower() for s in spans if s[2] == "given_m"}) == len({s[3] for s in spans if s[2] == "surname"}) == 1
+    assert not re.search(r"(?i)\bjohn\b", new) and not re.search(r"\bSmith\b", new) and "'s dog" in new and "a smith or Smithson" in new
+    docs = [(1, "Dr Robin Smith wrote."), (2, "Mr Robin Smith read."), (3, "Mrs Kim Lee"), (4, "Mr Kim Lee"), (5, "Prof Kim Lee and Kim")]
+    for most in (50_000, 0):
+        rows = {r.doc_id: r for r in pii.replace(spark.createDataFrame(docs, "doc_id bigint, text string"), most_broadcast=most).collect()}
+        first = {k: rows[k].entities[0].surrogate for k in rows}
+        assert first[1] == first[2] and first[3] == first[4] == first[5] == rows[5].text.split(" ")[-1]
+        assert rows[1].entities[0].kind == "given_m" and rows[3].entities[0].kind == "given_n"
+
+
+def test_short_addresses_and_spaced_numbers():
+    assert [x[2] for x in pii.find("at fe80::1, 2001:db8::8a2e:370:7334 or call 555 123 4567.")] == ["ip6", "ip6", "phone"]
+    assert pii.find("std::abs, a::b, ::1 and 10 555 123 4567 8") == []
