@@ -24,7 +24,7 @@ WRITTEN_AT = "2024-01-01T00:00:00Z"
 #: Records of a file at most; bounds what a reading task holds.
 FILE_RECORDS = 4096
 
-_FIELDS = "record_id string, record_type string, page_id bigint, url string, refers_to bigint, refers_to_record string, digest string, payload_bytes bigint, payload_digest string, payload binary"
+_FIELDS = "record_id string, record_type string, page_id bigint, url string, refers_to bigint, refers_to_record string, digest string, payload_bytes bigint, payload_digest string, payload binary, declared_bytes bigint"
 
 
 def resolve(captures: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame:
@@ -53,19 +53,28 @@ def captures_of(pages: DataFrame) -> DataFrame:
 
 
 def write_archive(records: DataFrame, path: str, compression: str = "gzip") -> None:
-    """Write resolved captures; a revisit record has the digest and length of the payload that it leaves out."""
+    """Write resolved captures; a revisit record has the digest and length of the payload that it leaves out.
+
+    A column refers_to_record, where it is there and not null, names the original in place of the id made of
+    refers_to. What isn't known of a revisit to another archive (page_id of the original, length) is left out.
+    """
     line = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
     when = lambda test, value: F.when(test, value).otherwise("")
     url = F.regexp_replace("url", r"[\x00-\x20\x7F]", "%20")
     revisit = F.col("record_type") == "revisit"
-    http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.col("n_bytes").cast("string"), F.lit(END))
+    length = F.col("n_bytes").cast("string")
+    http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n"), when(length.isNotNull(), line("Content-Length", length)), F.lit("\r\n"))
+    made = F.when(F.col("refers_to").isNotNull(), _record_id(F.col("refers_to"), F.col("digest")))
+    original = F.coalesce("refers_to_record", made) if "refers_to_record" in records.columns else made
+    digest = F.when(F.col("digest").contains(":"), F.col("digest")).otherwise(F.concat(F.lit("sha256:"), "digest"))
     head = F.concat(
         F.lit(f"{VERSION}\r\n"), line("WARC-Type", F.col("record_type")), line("WARC-Record-ID", _record_id(F.col("page_id"), F.col("digest"))), line("WARC-Date", F.lit(WRITTEN_AT)),
         when(F.col("url").isNotNull(), line("WARC-Target-URI", url)), when(F.col("page_id").isNotNull(), line("X-Page-ID", F.col("page_id").cast("string"))),
-        line("WARC-Payload-Digest", F.concat(F.lit("sha256:"), F.col("digest"))), line("X-Payload-Length", F.col("n_bytes").cast("string")),
-        when(revisit, F.concat(line("WARC-Refers-To", _record_id(F.col("refers_to"), F.col("digest"))), line("X-Refers-To-Page-ID", F.col("refers_to").cast("string")), line("WARC-Profile", F.lit(PROFILE)))),
+        line("WARC-Payload-Digest", digest), when(length.isNotNull(), line("X-Payload-Length", length)),
+        when(revisit & original.isNotNull(), line("WARC-Refers-To", original)), when(revisit & F.col("refers_to").isNotNull(), line("X-Refers-To-Page-ID", F.col("refers_to").cast("string"))),
+        when(revisit, line("WARC-Profile", F.lit(PROFILE))),
         line("Content-Type", F.lit("application/http; msgtype=response")),
-        line("Content-Length", (F.octet_length(http) + F.when(revisit, 0).otherwise(F.col("n_bytes"))).cast("string")), F.lit("\r\n"), http,
+        line("Content-Length", (F.octet_length(http) + F.when(revisit, 0).otherwise(F.coalesce("n_bytes", F.lit(0)))).cast("string")), F.lit("\r\n"), http,
     )
     value = F.concat(head, F.when(revisit, F.lit("")).otherwise(F.col("payload").cast("string")))
     writer = records.select(value.alias("value")).write.option("lineSep", END).option("maxRecordsPerFile", FILE_RECORDS)
@@ -109,7 +118,7 @@ class _Read:
                 for h, payload in parse(stream):
                     number = lambda k: int(h[k]) if k in h else None  # noqa: B023, E731
                     own = h["warc-type"] != "revisit"
-                    rows.append((h["warc-record-id"], h["warc-type"], number("x-page-id"), h.get("warc-target-uri"), number("x-refers-to-page-id"), h.get("warc-refers-to"), h["warc-payload-digest"].removeprefix("sha256:"), len(payload) if own else None, hashlib.sha256(payload).hexdigest() if own else None, payload if own and self.with_payload else None))
+                    rows.append((h["warc-record-id"], h["warc-type"], number("x-page-id"), h.get("warc-target-uri"), number("x-refers-to-page-id"), h.get("warc-refers-to"), h["warc-payload-digest"].removeprefix("sha256:"), len(payload) if own else None, hashlib.sha256(payload).hexdigest() if own else None, payload if own and self.with_payload else None, number("x-payload-length")))
                     held += len(payload) if self.with_payload else 0
                     if len(rows) >= 2048 or held > 16 << 20:
                         yield batch(schema, *zip(*rows))
@@ -133,10 +142,21 @@ def with_originals(records: DataFrame) -> DataFrame:
 
 
 def deduplicate(spark: SparkSession, source: str, target: str) -> DataFrame:
-    """Rewrite archives so that every payload is kept once, under fresh headers; returns the new archive's records."""
+    """Rewrite archives so that every payload is kept once, under fresh headers; returns the new archive's records.
+
+    A revisit whose original isn't among the archives stays a revisit: of a response with its digest if there is
+    one, else of what it referred to, under the digest and length that its own header has.
+    """
     found = with_originals(read_archive(spark, source, with_payload=True))
-    captures = found.select("page_id", "url", F.coalesce("payload", F.lit("").cast("binary")).alias("payload"), F.col("payload_digest").alias("digest"), F.col("payload_bytes").alias("n_bytes"))
-    write_archive(resolve(captures), target)
+    known = F.col("payload_digest").isNotNull()
+    captures = found.where(known).select("page_id", "url", "payload", F.col("payload_digest").alias("digest"), F.col("payload_bytes").alias("n_bytes"))
+    resolved = resolve(captures).withColumn("refers_to_record", F.lit(None).cast("string"))
+    here = resolved.where("record_type = 'response'").groupBy("digest").agg(F.min("page_id").alias("first_id"), F.first("n_bytes").alias("n"))
+    open_ = found.where(~known).join(here, "digest", "left").select(
+        "page_id", "url", F.lit("").cast("binary").alias("payload"), "digest", F.coalesce("n", "declared_bytes").alias("n_bytes"), F.lit("revisit").alias("record_type"),
+        F.coalesce("first_id", "refers_to").alias("refers_to"), F.when(F.col("first_id").isNull(), F.col("refers_to_record")).alias("refers_to_record"),
+    )
+    write_archive(resolved.unionByName(open_), target)
     return read_archive(spark, target)
 
 

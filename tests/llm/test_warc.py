@@ -41,3 +41,18 @@ def test_empty(spark):
     path = scratch(spark)
     warc.write_archive(warc.resolve(warc.captures_of(frame(spark).limit(0))), path)
     assert warc.with_originals(warc.read_archive(spark, path)).count() == 0
+
+
+def test_revisits_of_other_archives_stay(spark):
+    a, b = scratch(spark), scratch(spark)
+    every = warc.captures_of(frame(spark).where("page_id IN (5, 11)")).withColumns({"record_type": F.lit("response"), "refers_to": F.lit(None).cast("bigint"), "refers_to_record": F.lit(None).cast("string")})
+    away = [(21, "e", b"", "ab" * 32, 500, "revisit", 4, None), (22, "f", b"", "cd" * 32, None, "revisit", None, "<urn:uuid:x>"), (None, None, b"", "sha1:QQ", 7, "revisit", None, None), (1, "g", b"", hashlib.sha256(LONG.encode()).hexdigest(), 120, "revisit", 77, None)]
+    warc.write_archive(every.unionByName(spark.createDataFrame(away, "page_id bigint, url string, payload binary, digest string, n_bytes bigint, record_type string, refers_to bigint, refers_to_record string")), a)
+    before = {r.page_id: r for r in warc.read_archive(spark, a).collect()}
+    assert len(before) == 6
+    after = {r.page_id: r for r in warc.deduplicate(spark, a, b).collect()}
+    assert set(after) == set(before)
+    for k in (21, 22, None):
+        assert all(after[k][n] == before[k][n] for n in ("url", "record_type", "refers_to", "refers_to_record", "digest", "declared_bytes"))
+    assert (after[1].record_type, after[1].refers_to, after[1].refers_to_record) == ("revisit", 5, after[5].record_id)
+    assert after[22].refers_to_record == "<urn:uuid:x>" and after[21].declared_bytes == 500 and after[5].record_type == "response"
