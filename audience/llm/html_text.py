@@ -33,6 +33,9 @@ MARKS = frozenset(
     " footer masthead header cookie cookies consent notice alert popup modal overlay newsletter subscribe signup login search searchbox share sharing social related recommended"
     " comment comments disqus respond reply replies complementary contentinfo skip pager pagination toolbar widget".split()
 )
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: Elements that only hold others; inside the content, one of them needs the density of the threshold.
+CONTAINERS = frozenset("div section table".split())
 _KEEP_OPEN = {"li": {"ul", "ol", "menu", "dir"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table", "tbody", "thead", "tfoot"}, "td": {"tr", "table"}, "th": {"tr", "table"}, "option": {"select"}}
 _SAME = {"dt": ("dt", "dd"), "dd": ("dt", "dd"), "td": ("td", "th"), "th": ("td", "th")}
 
@@ -123,7 +126,7 @@ class Page:
             stack.append(k)
 
     def densities(self) -> tuple[list[float], list[float]]:
-        """Composite density and sum of the children's densities of every element."""
+        """Composite density and sum of the densities of the children that are blocks, of every element."""
         n = len(self.tag)
         chars, link_chars, tags, link_tags = [0] * n, [0] * n, [0] * n, [0] * n
         linked = [False] * n
@@ -142,6 +145,7 @@ class Page:
             link_chars[p] += link_chars[k]
             tags[p] += tags[k] + 1
             link_tags[p] += link_tags[k] + linked[k]
+        self.chars, self.link_chars = chars, link_chars
         body = self.body()
         all_links, all_chars = link_chars[body], max(1, chars[body])
         density, total = [0.0] * n, [0.0] * n
@@ -150,7 +154,7 @@ class Page:
             if c and not self.bad[k]:
                 base = math.log(c / max(1, c - lc) * lc + all_links / all_chars * c + math.e)
                 density[k] = c / t * max(0.0, math.log(max(1.0, c / max(1, lc) * (t / max(1, lt))))) / max(1e-9, math.log(max(base, 1.0) + 1.0))
-            if k:
+            if k and self.tag[k] in BLOCKS:
                 total[self.parent[k]] += density[k]
         return density, total
 
@@ -158,7 +162,7 @@ class Page:
         return next((k for k, t in enumerate(self.tag) if t == "body"), 0)
 
     def content(self) -> set[int]:
-        """The elements that make up the content, with all below them."""
+        """The elements that make up the content; an element's own text is in if the element is."""
         density, total = self.densities()
         body = self.body()
         inside = [k == body for k in range(len(self.tag))]
@@ -170,40 +174,50 @@ class Page:
             return set()
         best = max(usable, key=lambda k: (total[k], density[k], -k))
         if total[best] <= 0:
-            best = max(usable, key=lambda k: (density[k], -k))
+            best = max((k for k in usable if self.tag[k] in BLOCKS or k == body), key=lambda k: (density[k], -k), default=usable[0])
         path = [best]
         while path[-1] != body and self.parent[path[-1]] >= 0:
             path.append(self.parent[path[-1]])
         threshold = min((density[k] for k in path if density[k] > 0), default=0.0)
-        # the widest container on the path that is dense as a whole, and no wider than the page's own article
-        for k in reversed(path):
-            if self.tag[k] in ("article", "main"):
-                return {k}
-        top = best
-        for k in path[:-1]:
-            if density[k] >= threshold and self.tag[k] not in BLOCKS - {"div", "section", "td", "blockquote"}:
-                top = k
-        if top == best and self.tag[best] not in ("body", "html", "#root", "div", "section", "td"):
-            top = self.parent[best] if self.parent[best] >= 0 else best
-        chosen = {top}
+        # of the other children of the path's elements: those dense enough, and headings right before what stays
+        on_path, kids = set(path), {}
         for k in usable:
-            if self.parent[k] == body and k not in path and density[k] >= max(threshold, 1e-9) and self.tag[k] in ("p", "div", "section", "h1", "blockquote", "pre"):
-                chosen.add(k)
-        return chosen
+            if self.parent[k] in on_path:
+                kids.setdefault(self.parent[k], []).append(k)
+        chosen = {best}
+        for k in path[1:]:
+            after = False
+            for c in reversed(kids.get(k, ())):
+                after = c in on_path or density[c] >= max(threshold, 1e-9) or (after and self.tag[c] in HEADINGS and not self.link_chars[c])
+                if after and c not in on_path:
+                    chosen.add(c)
+        return self._dense(chosen, density, threshold)
+
+    def _dense(self, chosen: set[int], density: list[float], threshold: float) -> set[int]:
+        """All elements from the chosen ones down, without thin ones: containers, and blocks mostly of links, below the threshold.
+
+        Paragraphs, headings and lists without links are never thin: a short one has a low density for its length alone.
+        """
+        out = set()
+        for k in range(len(self.tag)):
+            if k in chosen:
+                out.add(k)
+            elif self.parent[k] in out:
+                loose = self.tag[k] in CONTAINERS or 2 * self.link_chars[k] > self.chars[k]
+                if not (loose and self.tag[k] in BLOCKS and density[k] < threshold):
+                    out.add(k)
+        return out
 
     def main_text(self) -> str:
         """Blocks of the content in page order, white space in a block made one space, joined by two line ends."""
-        chosen = self.content()
-        inside = [False] * len(self.tag)
-        for k in range(len(self.tag)):
-            inside[k] = k in chosen or (self.parent[k] >= 0 and inside[self.parent[k]])
+        inside = self.content()
         blocks, now = [], []
         for k, s in self.text:
             if s is None:
                 if now:
                     blocks.append("".join(now))
                     now = []
-            elif inside[k] and not self.bad[k]:
+            elif k in inside and not self.bad[k]:
                 now.append(s)
         blocks.append("".join(now))
         return "\n\n".join(t for b in blocks if (t := " ".join(html.unescape(b).split())))

@@ -48,3 +48,11 @@ def test_rows(spark):
     df = spark.createDataFrame([(1, "u", "<p>x", "q", 5), (1, "u", "<p>x", "q", 5), (None, None, None, None, None)], "page_id bigint, url string, html string, text string, N_CHARS int")
     assert sorted((tuple(r) for r in extract_pages(df).collect()), key=str) == sorted([(1, "u", "x", 1), (1, "u", "x", 1), (None, None, "", 0)], key=str)
     assert extract_pages(df.limit(0)).count() == 0
+
+
+def test_density_decides_without_names():
+    """Neutral class names, no article: lists of links go wherever they stand, short paragraphs stay."""
+    links = "".join(f'<li><a href="/{k}">Item number {k}</a></li>' for k in range(12))
+    thin = "".join(f'<div><a href="/{k}">Read story {k} here</a></div>' for k in range(6))
+    page = f'<body><div class="a"><div class="b"><ul>{links}</ul></div><div class="c"><h2>Head</h2><p>{PARA}</p><p>{PARA}</p><div class="d">{thin}</div><p>short</p></div><div class="e">{thin}</div></div></body>'
+    assert extract(page) == f"Head\n\n{PARA.strip()}\n\n{PARA.strip()}\n\nshort"
