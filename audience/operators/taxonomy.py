@@ -75,11 +75,18 @@ def merge_providers(assigned: DataFrame, equivalence: DataFrame | None = None) -
 def match(a: DataFrame, b: DataFrame, threshold: float = 0.5, most_edits: int = 2) -> DataFrame:
     """(left_id, right_id, score): categories of two assigned trees with like names and like users.
 
-    a, b: (category_id, category_name, provider_user_id). Names are compared within blocks of equal first three
-    letters; the score is the Jaccard index of the users.
+    a, b: (category_id, category_name, provider_user_id). A left name is cut into most_edits + 1 pieces; within the
+    edits one of them stands in the right name whole, moved by most_edits at most, so names are compared where
+    such a piece is equal. The score is the Jaccard index of the users.
     """
-    names = lambda df, p: df.select(F.col("category_id").alias(f"{p}_id"), F.lower("category_name").alias(f"{p}_name")).distinct().withColumn("block", F.substring(f"{p}_name", 1, 3))
-    pairs = names(a, "left").join(names(b, "right"), "block").where(F.levenshtein("left_name", "right_name") <= most_edits).select("left_id", "right_id")
+    names = lambda df, p: df.select(F.col("category_id").alias(f"{p}_id"), F.lower("category_name").alias(f"{p}_name")).distinct()
+    n, e = most_edits + 1, most_edits
+    piece = lambda name, size, shift: f"concat_ws('|', {size}, k, substring({name}, int({size} * k div {n}) + 1 + {shift}, int({size} * (k + 1) div {n}) - int({size} * k div {n})))"
+    cut = F.expr(f"transform(sequence(0, {e}), k -> {piece('left_name', 'length(left_name)', '0')})")
+    sizes = f"filter(sequence(length(right_name) - {e}, length(right_name) + {e}), size -> size >= 0)"
+    moved = F.expr(f"flatten(flatten(transform({sizes}, size -> transform(sequence(0, {e}), k -> transform(filter(sequence(-{e}, {e}), d -> int(size * k div {n}) + d >= 0), d -> {piece('right_name', 'size', 'd')})))))")
+    left, right = names(a, "left").withColumn("piece", F.explode(cut)), names(b, "right").withColumn("piece", F.explode(F.array_distinct(moved)))
+    pairs = left.join(right, "piece").where(F.levenshtein("left_name", "right_name") <= most_edits).select("left_id", "right_id").distinct()
     users = lambda df, p: df.select(F.col("category_id").alias(f"{p}_id"), "provider_user_id").distinct()
     size = lambda df, p: users(df, p).groupBy(f"{p}_id").agg(F.count("*").alias(f"{p}_n"))
     both = pairs.join(users(a, "left"), "left_id").join(users(b, "right"), ["right_id", "provider_user_id"]).groupBy("left_id", "right_id").agg(F.count("*").alias("n"))
