@@ -10,6 +10,7 @@ from __future__ import annotations
 import html
 import math
 import re
+from bisect import bisect_left
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -26,16 +27,22 @@ BLOCKS = frozenset(
 )
 CLOSES_P = BLOCKS - {"body", "html", "option", "legend", "caption", "tbody", "td", "tfoot", "th", "thead", "tr", "title"}
 #: Elements that hold no article text, whatever their density.
-DROPPED = frozenset("head script style noscript template nav footer aside form button select textarea iframe object embed canvas svg audio video title dialog menu".split())
-#: Words in class, id or role that mark menus, notices, adverts, forms and reader comments.
+DROPPED = frozenset("head script style noscript template nav footer aside button select textarea iframe object embed canvas svg audio video title dialog menu".split())
+#: Names in class, id or role that mark menus, notices, adverts, forms and reader comments. A name marks an element if it is
+#: one of these, or is joined of these and of PLACES alone: "cookie-notice" and "page-footer" do, "share-price" and "post-header" don't.
 MARKS = frozenset(
-    "ad ads advert advertisement advertising adsense sponsor sponsored promo promotion banner nav navbar navigation menu menubar breadcrumb breadcrumbs sidebar side aside"
+    "ad ads advert advertisement advertising adsense sponsor sponsored promo promotion banner nav navbar navigation menu menubar breadcrumb breadcrumbs sidebar aside"
     " footer masthead header cookie cookies consent notice alert popup modal overlay newsletter subscribe signup login search searchbox share sharing social related recommended"
     " comment comments disqus respond reply replies complementary contentinfo skip pager pagination toolbar widget".split()
 )
+PLACES = frozenset("site page main top bottom left right box block bar wrap wrapper container area section widgets list item items inner outer links link buttons button form posts stories unit slot side primary secondary global the and to of us 1 2 3 4".split())
+#: Marks that pages also give to what holds the whole layout: below one of them there may be most of a page's text.
+LAYOUT = frozenset("header sidebar aside overlay modal widget search toolbar".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 #: Elements that only hold others; inside the content, one of them needs the density of the threshold.
 CONTAINERS = frozenset("div section table".split())
+#: Least logarithm of a base: where a page has no links at all every base is 1, and the density is that of plain text.
+LEAST_LOG = 1e-3
 _KEEP_OPEN = {"li": {"ul", "ol", "menu", "dir"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table", "tbody", "thead", "tfoot"}, "td": {"tr", "table"}, "th": {"tr", "table"}, "option": {"select"}}
 _SAME = {"dt": ("dt", "dd"), "dd": ("dt", "dd"), "td": ("td", "th"), "th": ("td", "th")}
 
@@ -50,14 +57,31 @@ _TOKEN = re.compile(
 )
 _MARK = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:\s|=|/|$)|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none", re.I)
-_WORD = re.compile(r"[a-z]+")
+_PART = re.compile(r"[a-z]+|[0-9]+")
+_HUMP = re.compile(r"(?<=[a-z])(?=[A-Z])")
+
+
+def marked(names: str) -> set[str]:
+    """The marks among the names of a class, id or role attribute."""
+    out = set()
+    for name in names.split():
+        parts = set(_PART.findall(_HUMP.sub("-", name).lower()))
+        if parts <= MARKS | PLACES:
+            out |= parts & MARKS
+    return out
 
 
 class Page:
-    """The elements of a page in document order (a parent before its children) and the text between them."""
+    """The elements of a page in document order (a parent before its children) and the text between them.
+
+    What is open is kept by name and by block, so each tag takes the same time however many are open.
+    """
 
     def __init__(self, source: str):
         self.tag, self.parent, self.bad, self.text = ["#root"], [-1], [False], []  # text: (element, string) or (element, None) where a block begins or ends
+        self.doubt: dict[int, bool] = {}  # elements that a name or tag marks, unless most of the page's text is in them
+        self.at_depth: dict[str, list[int]] = {}  # where elements of a name stand on the stack
+        self.blocks: list[int] = []  # where blocks do
         stack = [0]
         at = 0
         for m in _TOKEN.finditer(source):
@@ -76,45 +100,44 @@ class Page:
             self.text.append((stack[-1], source[at:]))
 
     def _pop_to(self, stack: list[int], depth: int) -> None:
-        for k in stack[depth:]:
+        if self.blocks and self.blocks[-1] >= depth:
+            first = stack[self.blocks[bisect_left(self.blocks, depth)]]
+            self.text.append((self.parent[first], None))
+        for k in reversed(stack[depth:]):
+            self.at_depth[self.tag[k]].pop()
             if self.tag[k] in BLOCKS:
-                self.text.append((self.parent[k], None))
-                break
+                self.blocks.pop()
         del stack[depth:]
 
+    def _depth(self, *names: str) -> int:
+        """Where the innermost open element of these names stands; 0 if there is none."""
+        return max((d[-1] for n in names if (d := self.at_depth.get(n))), default=0)
+
     def _close(self, stack: list[int], name: str) -> None:
-        for depth in range(len(stack) - 1, 0, -1):
-            if self.tag[stack[depth]] == name:
-                self._pop_to(stack, depth)
-                return
-            if name not in BLOCKS and self.tag[stack[depth]] in BLOCKS:
-                return  # an inline end tag doesn't close the block around it
+        depth = self._depth(name)
+        if depth and (name in BLOCKS or not self.blocks or self.blocks[-1] < depth):  # an inline end tag doesn't close the block around it
+            self._pop_to(stack, depth)
 
     def _open(self, stack: list[int], name: str, attributes: str) -> None:
-        if name in CLOSES_P:
-            for depth in range(len(stack) - 1, 0, -1):
-                if self.tag[stack[depth]] == "p":
-                    self._pop_to(stack, depth)
-                    break
-                if self.tag[stack[depth]] in BLOCKS:
-                    break
+        if name in CLOSES_P and self.blocks and self.tag[stack[self.blocks[-1]]] == "p":
+            self._pop_to(stack, self.blocks[-1])
         if name in _KEEP_OPEN:
-            for depth in range(len(stack) - 1, 0, -1):
-                if self.tag[stack[depth]] in _SAME.get(name, (name,)):
-                    self._pop_to(stack, depth)
-                    break
-                if self.tag[stack[depth]] in _KEEP_OPEN[name]:
-                    break
+            depth = self._depth(*_SAME.get(name, (name,)))
+            if depth > self._depth(*_KEEP_OPEN[name]):
+                self._pop_to(stack, depth)
         k = len(self.tag)
         parent = stack[-1]
+        doubt = name == "form" and not self.bad[parent]  # some pages are one form
         bad = self.bad[parent] or name in DROPPED
         if not bad and attributes:
-            if name not in ("html", "body", "article", "main"):
-                marks = " ".join(x for m in _MARK.finditer(attributes) for x in m.groups() if x).lower()
-                bad = bool(marks) and not MARKS.isdisjoint(_WORD.findall(marks))
+            if name not in ("html", "body", "article", "main") and (marks := marked(" ".join(x for m in _MARK.finditer(attributes) for x in m.groups() if x))):
+                bad = not marks <= LAYOUT
+                doubt = not bad
             bad = bad or bool(_HIDDEN.search(re.sub(r"=\s*(?:\"[^\"]*\"|'[^']*')", lambda v: v[0] if "none" in v[0].lower() or "true" in v[0].lower() else "=", attributes)))
         if name == "header" and not bad:
-            bad = not any(self.tag[s] in ("article", "main", "section") for s in stack)
+            bad = not self._depth("article", "main", "section")
+        if doubt and not bad:
+            self.doubt[k] = True
         self.tag.append(name)
         self.parent.append(parent)
         self.bad.append(bad)
@@ -123,29 +146,51 @@ class Page:
         if name in VOID:
             self.text.append((parent, " "))
         else:  # a slash at the end means nothing on other elements
+            self.at_depth.setdefault(name, []).append(len(stack))
+            if name in BLOCKS:
+                self.blocks.append(len(stack))
             stack.append(k)
 
+    def settle(self) -> None:
+        """Leave out what names mark, but not an element with most of the page's text outside links: a name can be wrong."""
+        if not self.doubt:
+            return
+        n = len(self.tag)
+        own, linked = [0] * n, [False] * n
+        for k in range(1, n):
+            linked[k] = linked[self.parent[k]] or self.tag[k] == "a"
+        for k, s in self.text:
+            if s and not self.bad[k] and not linked[k]:
+                own[k] += len(s.strip())
+        for k in range(n - 1, 0, -1):
+            own[self.parent[k]] += own[k]
+        for k in range(1, n):
+            self.bad[k] = self.bad[k] or self.bad[self.parent[k]] or k in self.doubt and 2 * own[k] <= own[0]
+
     def densities(self) -> tuple[list[float], list[float]]:
         """Composite density and sum of the densities of the children that are blocks, of every element."""
         n = len(self.tag)
-        chars, link_chars, tags, link_tags = [0] * n, [0] * n, [0] * n, [0] * n
-        linked = [False] * n
+        chars, link_chars, head_chars, tags, link_tags = [0] * n, [0] * n, [0] * n, [0] * n, [0] * n
+        linked, headed = [False] * n, [False] * n
         for k in range(1, n):
             linked[k] = linked[self.parent[k]] or self.tag[k] == "a"
+            headed[k] = headed[self.parent[k]] or self.tag[k] in HEADINGS
         for k, s in self.text:
             if s and not self.bad[k]:
-                c = len(s) - s.count(" ") // 2 if s.strip() else 0
+                c = len("".join(s.split()))
                 chars[k] += c
                 link_chars[k] += c * linked[k]
+                head_chars[k] += c * headed[k]
         for k in range(n - 1, 0, -1):
             if self.bad[k]:
                 continue
             p = self.parent[k]
             chars[p] += chars[k]
             link_chars[p] += link_chars[k]
+            head_chars[p] += head_chars[k]
             tags[p] += tags[k] + 1
             link_tags[p] += link_tags[k] + linked[k]
-        self.chars, self.link_chars = chars, link_chars
+        self.chars, self.link_chars, self.head_chars = chars, link_chars, head_chars
         body = self.body()
         all_links, all_chars = link_chars[body], max(1, chars[body])
         density, total = [0.0] * n, [0.0] * n
@@ -153,7 +198,7 @@ class Page:
             c, lc, t, lt = chars[k], link_chars[k], max(1, tags[k]), link_tags[k]
             if c and not self.bad[k]:
                 base = math.log(c / max(1, c - lc) * lc + all_links / all_chars * c + math.e)
-                density[k] = c / t * max(0.0, math.log(max(1.0, c / max(1, lc) * (t / max(1, lt))))) / max(1e-9, math.log(max(base, 1.0) + 1.0))
+                density[k] = c / t * math.log(max(1.0, c / max(1, lc) * (t / max(1, lt)))) / max(LEAST_LOG, math.log(base))
             if k and self.tag[k] in BLOCKS:
                 total[self.parent[k]] += density[k]
         return density, total
@@ -163,6 +208,7 @@ class Page:
 
     def content(self) -> set[int]:
         """The elements that make up the content; an element's own text is in if the element is."""
+        self.settle()
         density, total = self.densities()
         body = self.body()
         inside = [k == body for k in range(len(self.tag))]
@@ -188,10 +234,11 @@ class Page:
         for k in path[1:]:
             after = False
             for c in reversed(kids.get(k, ())):
-                after = c in on_path or density[c] >= max(threshold, 1e-9) or (after and self.tag[c] in HEADINGS and not self.link_chars[c])
+                after = c in on_path or density[c] >= max(threshold, 1e-9) or (after and 2 * self.head_chars[c] > self.chars[c] and not self.link_chars[c])
                 if after and c not in on_path:
                     chosen.add(c)
-        return self._dense(chosen, density, threshold)
+        out = self._dense(chosen, density, threshold)
+        return out if any(s and k in out and s.strip() for k, s in self.text) else set(usable)  # a page of a few characters has no densities to go by
 
     def _dense(self, chosen: set[int], density: list[float], threshold: float) -> set[int]:
         """All elements from the chosen ones down, without thin ones: containers, and blocks mostly of links, below the threshold.

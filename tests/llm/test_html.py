@@ -1,9 +1,13 @@
 import html as H
+import math
 import re
+import time
 
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 
-from audience.llm.html_text import extract, extract_pages
+from audience.llm.html_text import BLOCKS, Page, extract, extract_pages
 
 
 def test_given_pages(spark, sf):
@@ -56,3 +60,89 @@ def test_density_decides_without_names():
     thin = "".join(f'<div><a href="/{k}">Read story {k} here</a></div>' for k in range(6))
     page = f'<body><div class="a"><div class="b"><ul>{links}</ul></div><div class="c"><h2>Head</h2><p>{PARA}</p><p>{PARA}</p><div class="d">{thin}</div><p>short</p></div><div class="e">{thin}</div></div></body>'
     assert extract(page) == f"Head\n\n{PARA.strip()}\n\n{PARA.strip()}\n\nshort"
+
+
+@pytest.mark.parametrize(
+    "source, want",
+    [
+        (f'<body><div class="post-header"><h1>Title</h1></div><div class="post"><p>{PARA}</p><p>{PARA}</p></div></body>', f"Title\n\n{PARA.strip()}\n\n{PARA.strip()}"),
+        (f'<body><nav><a href="x">Home</a></nav><div class="side-by-side"><p>{PARA}</p><p>{PARA}</p></div></body>', f"{PARA.strip()}\n\n{PARA.strip()}"),
+        (f'<body><main><p>{PARA}</p><p class="share-price">The price fell by ten.</p></main></body>', f"{PARA.strip()}\n\nThe price fell by ten."),
+        (f'<body><main><p>{PARA}</p><p>{PARA}</p><ul><li><a href="1">Another story is here</a></li><li><a href="2">Another story is there</a></li></ul></main></body>', f"{PARA.strip()}\n\n{PARA.strip()}"),
+        (f'<body><form action="x"><div><p>{PARA}</p><p>{PARA}</p></div><input></form></body>', f"{PARA.strip()}\n\n{PARA.strip()}"),
+        (f'<body><div class="header overlay"><p>{PARA}</p><p>{PARA}</p></div><p class="page-footer">Foot</p></body>', f"{PARA.strip()}\n\n{PARA.strip()}"),
+        (f'<body><div class="x"><p>{PARA}</p></div><div class="commentList"><p>{PARA * 3}</p></div><form><p>Name and mail</p></form></body>', PARA.strip()),
+        ("<div>" * 10 + "x", "x"),
+    ],
+)
+def test_names_help_at_most(source, want):
+    assert extract(source) == want
+
+
+@pytest.mark.parametrize("unit", ["<b>", "<i><div><b>", "<p><b>", "<li><b>", "<td><i>", "<header>", '<a href="', "<a '\">x", "</", "<!--", "<option><b>", "<table><tr><td>"])
+def test_broken_pages_take_linear_time(unit):
+    began = time.process_time()
+    extract(unit * 50_000 + "x" + "</i>" * 50_000)
+    assert time.process_time() - began < 10
+
+
+LEAVES = st.sampled_from(["one two", "a longer run of words, with more of them", "", "x " * 40])
+
+
+def _tree(inner):
+    tag = st.sampled_from(["div", "section", "p", "b", "a", "li"])
+    return st.one_of(LEAVES, st.tuples(tag, st.lists(inner, max_size=4)))
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.recursive(LEAVES, _tree, max_leaves=14))
+def test_densities_against_the_definition(tree):
+    """Characters a tag, adjusted for links, and sums over block children, computed from the tree itself."""
+
+    def write(t):
+        return t if isinstance(t, str) else f"<{t[0]}>{''.join(map(write, t[1]))}</{t[0]}>"
+
+    def nested(t, block=False):
+        """Whether the parser would see this tree: no block in p, no li or a in itself."""
+        return isinstance(t, str) or all(nested(c) for c in t[1]) and not (t[0] in ("p", "li", "a", "b") and any(not isinstance(c, str) and _has(c, BAD[t[0]]) for c in t[1]))
+
+    def _has(t, tags):
+        return not isinstance(t, str) and (t[0] in tags or any(_has(c, tags) for c in t[1]))
+
+    BAD = {"p": {"div", "section", "p", "li"}, "li": {"li"}, "a": {"a", "div", "section", "p", "li"}, "b": {"div", "section", "p", "li", "b"}}
+    if not nested(tree):
+        return
+
+    def count(t, linked=False):
+        """(characters, of links, tags below, link tags below)"""
+        if isinstance(t, str):
+            n = len("".join(t.split()))
+            return n, n * linked, 0, 0
+        inside = linked or t[0] == "a"
+        parts = [count(c, inside) for c in t[1]]
+        kids = [c for c in t[1] if not isinstance(c, str)]
+        return (sum(p[0] for p in parts), sum(p[1] for p in parts), sum(p[2] for p in parts) + len(kids), sum(p[3] for p in parts) + sum(inside or k[0] == "a" for k in kids))
+
+    whole = ("body", [tree])
+    all_chars, all_links, *_ = count(whole)
+
+    def density(t, linked):
+        c, lc, tags, link_tags = count(t, linked)
+        if not c:
+            return 0.0
+        base = math.log(c / max(1, c - lc) * lc + all_links / max(1, all_chars) * c + math.e)
+        return c / max(1, tags) * math.log(max(1.0, c / max(1, lc) * max(1, tags) / max(1, link_tags))) / max(1e-3, math.log(base))
+
+    found = []
+
+    def walk(t, linked=False):
+        if not isinstance(t, str):
+            inside = linked or t[0] == "a"
+            found.append((t[0], density(t, linked), sum(density(c, inside) for c in t[1] if not isinstance(c, str) and c[0] in BLOCKS)))
+            for c in t[1]:
+                walk(c, inside)
+
+    walk(whole)
+    page = Page(f"<body>{write(tree)}</body>")
+    got, sums = page.densities()
+    assert [(page.tag[k], pytest.approx(got[k]), pytest.approx(sums[k])) for k in range(1, len(page.tag))] == found
