@@ -4,6 +4,10 @@ A document is a bag of terms: its words, hashed, and how it is written (letter c
 repeats in a row). A truncated singular-value decomposition of a bounded sample of labelled documents gives
 the space; the sample's vectors and labels go to all tasks, whose size the sample bound fixes. Every document
 of the table is folded into the space and compared with every labelled vector, block by block, exactly.
+
+A labelled document has no vote on its own text: vectors of the very text that is scored are passed over. Of
+equally similar neighbours those first in the sample vote (it is ordered by hash of doc_id, then doc_id).
+Repeated rows of the table have one score; repeated rows among the labelled ones vote once each.
 """
 
 from __future__ import annotations
@@ -14,6 +18,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -93,14 +98,35 @@ def features(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray, np.n
     return out
 
 
+def digest(text: str | None) -> int:
+    """64 bits that tell a text from others, signed; null is empty."""
+    return xxhash.xxh64_intdigest((text or "").encode("utf-8", "surrogatepass")) - 2**63
+
+
+def nearest(sims: np.ndarray, k: int) -> np.ndarray:
+    """Columns of the k largest values of each row, smaller columns first among equals."""
+    k = min(k, sims.shape[1])
+    near = np.argpartition(-sims, k - 1, axis=1)[:, :k]
+    least = np.take_along_axis(sims, near, axis=1).min(axis=1, keepdims=True)
+    for row in np.flatnonzero((sims >= least).sum(axis=1) > k):
+        near[row] = np.argsort(-sims[row], kind="stable")[:k]
+    return near
+
+
 @dataclass
 class Model:
-    """Global term weights, the space and the labelled vectors: at most MAX_LABELLED + BUCKETS rows of RANK floats."""
+    """Global term weights, the space, the labelled vectors and their texts' digests: at most MAX_LABELLED + BUCKETS rows of RANK floats."""
 
     weights: np.ndarray
     space: np.ndarray
     vectors: np.ndarray
     labels: np.ndarray
+    digests: np.ndarray
+
+    def __post_init__(self):
+        self.own: dict[int, list[int]] = {}
+        for k, d in enumerate(self.digests.tolist()):
+            self.own.setdefault(d, []).append(k)
 
     def fold(self, found) -> np.ndarray:
         """Unit vectors of the documents' features; a document without words has the zero vector."""
@@ -120,8 +146,10 @@ class Model:
             return out
         for at in range(0, len(texts), BLOCK):
             sims = self.fold(features(texts[at : at + BLOCK])) @ self.vectors.T
-            k = min(NEIGHBOURS, sims.shape[1])
-            near = np.argpartition(-sims, k - 1, axis=1)[:, :k]
+            for row, d in enumerate(map(digest, texts[at : at + BLOCK])):
+                if d in self.own:
+                    sims[row, self.own[d]] = -1
+            near = nearest(sims, NEIGHBOURS)
             w = np.clip(np.take_along_axis(sims, near, axis=1), 0, 1).astype(np.float64) ** SHARPNESS
             total = w.sum(axis=1)
             votes = (w * self.labels[near]).sum(axis=1)
@@ -129,9 +157,10 @@ class Model:
         return np.clip(out, 0, 1)
 
 
-def decompose(found, labels: np.ndarray, rank: int = RANK) -> Model:
-    """A model from features and labels (0 or 1) of the sample; randomized range finding with a fixed seed."""
+def decompose(found, labels: np.ndarray, rank: int = RANK, digests: np.ndarray | None = None) -> Model:
+    """A model from features, labels (0 or 1) and text digests of the sample; randomized range finding with a fixed seed."""
     m = len(found)
+    digests = np.zeros(0, np.int64) if digests is None else digests
     matrix = np.zeros((m, BUCKETS + N_STYLES), np.float32)  # the only large array: worked on in place, by blocks of columns
     for k, (b, n, style) in enumerate(found):
         matrix[k, b] = n
@@ -146,23 +175,24 @@ def decompose(found, labels: np.ndarray, rank: int = RANK) -> Model:
         words = matrix[at : at + 256, :BUCKETS]
         words /= np.maximum(np.linalg.norm(words, axis=1, keepdims=True), 1e-9)
     if not m:
-        return Model(weights, np.zeros((BUCKETS + N_STYLES, 1), np.float32), np.zeros((0, 1), np.float32), labels)
+        return Model(weights, np.zeros((BUCKETS + N_STYLES, 1), np.float32), np.zeros((0, 1), np.float32), labels, digests)
     rng = np.random.default_rng(7)
     basis = rng.standard_normal((matrix.shape[1], min(rank + 16, *matrix.shape)), dtype=np.float32)
     for _ in range(4):
         basis, _r = np.linalg.qr(matrix.T @ (matrix @ basis))
     _u, _s, right = np.linalg.svd(matrix @ basis, full_matrices=False)
-    model = Model(weights, np.ascontiguousarray((right @ basis.T)[:rank].T), None, labels)
+    model = Model(weights, np.ascontiguousarray((right @ basis.T)[:rank].T), None, labels, digests)
     model.vectors = model.fold(found)
     return model
 
 
 class _Features:
     def __call__(self, batches):
-        schema = pa.schema([("doc_id", pa.int64()), ("b", pa.list_(pa.int32())), ("n", pa.list_(pa.int32())), ("s", pa.list_(pa.float32()))])
+        schema = pa.schema([("doc_id", pa.int64()), ("b", pa.list_(pa.int32())), ("n", pa.list_(pa.int32())), ("s", pa.list_(pa.float32())), ("d", pa.int64())])
         for b in batches:
-            found = features(b.column(1).to_pylist())
-            yield batch(schema, b.column(0), *([x[k].tolist() for x in found] for k in range(3)))
+            texts = b.column(1).to_pylist()
+            found = features(texts)
+            yield batch(schema, b.column(0), *([x[k].tolist() for x in found] for k in range(3)), list(map(digest, texts)))
 
 
 def fit(documents: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> Model:
@@ -173,10 +203,10 @@ def fit(documents: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLE
     known = {r.doc_id: r.quality for r in known.collect()}  # at most max_labelled rows
     spark = documents.sparkSession
     wanted = spark.createDataFrame([(k,) for k in known], "doc_id bigint")
-    rows = documents.select("doc_id", "text").join(F.broadcast(wanted), "doc_id").mapInArrow(_Features(), "doc_id bigint, b array<int>, n array<int>, s array<float>")
-    rows = rows.orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("b", "n")).limit(max_labelled).collect()
+    rows = documents.select("doc_id", "text").join(F.broadcast(wanted), "doc_id").mapInArrow(_Features(), "doc_id bigint, b array<int>, n array<int>, s array<float>, d bigint")
+    rows = rows.orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("b", "n"), "d").limit(max_labelled).collect()
     found = [(np.array(r.b, np.int64), np.array(r.n), np.array(r.s, np.float32)) for r in rows]
-    return decompose(found, np.array([float(known[r.doc_id] >= 1) for r in rows]))
+    return decompose(found, np.array([float(known[r.doc_id] >= 1) for r in rows]), digests=np.array([r.d for r in rows], np.int64))
 
 
 class _Score:

@@ -46,3 +46,17 @@ def test_repeats_count_wherever_they_stand():
     assert abs(share(junk + clean) - (1 - 402 / 1200)) < 1e-5
     assert abs(share(junk + clean) - share(clean + junk)) < 1e-5
     assert abs(share(clean + ["w0"]) - 0) < 1e-5 and abs(share(["a", "b", "a"]) - 1 / 3) < 1e-5
+
+
+def test_no_vote_on_oneself():
+    """A labelled text is scored as if it weren't in the sample: by the other one here, whose label is the opposite."""
+    texts = ["a good quiet line of words", "a good quiet line of other words"]
+    digests = np.array([quality.digest(t) for t in texts])
+    model = quality.decompose(quality.features(texts), np.array([1.0, 0.0]), 2, digests)
+    assert model.score(texts).tolist() == [0.0, 1.0]
+    assert 0 < model.score(["a good quiet line of more words"])[0] < 1
+
+
+def test_ties_go_to_the_first():
+    sims = np.array([[0.5, 0.9, 0.5, 0.5, 0.1], [0.1, 0.2, 0.3, 0.4, 0.5]], np.float32)
+    assert [sorted(x) for x in quality.nearest(sims, 3).tolist()] == [[0, 1, 2], [2, 3, 4]]
