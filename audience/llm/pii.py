@@ -3,7 +3,14 @@
 A surrogate depends on the key, the entity's kind and its canonical form alone, so an entity gets the same one
 wherever it stands and however it is written. Distinct entities must have distinct surrogates, and no surrogate
 may be an entity that the corpus has: the distinct entities of the corpus are checked for that, and those that
-clash draw again until none does. Only entities that had to draw again need to be known when texts are rewritten.
+clash draw again until none does. Each further draw of a name, address or secret is from a larger space, and from
+the GROW-th on those of all kinds are, so however many entities there are, few rounds are needed. Only entities
+that had to draw again need to be known when texts are rewritten.
+
+Found: mail and IP addresses, telephone numbers (international, or with brackets or separators), payment cards,
+IBANs, social security numbers with separators, keys, tokens and passwords, and names of which some mention in the
+same text stands after a title, in any letter case but all lower. Not found: names never titled, nicknames, street
+addresses, dates of birth, passport numbers, and numbers of ten or nine digits without any separator.
 """
 
 from __future__ import annotations
@@ -22,7 +29,9 @@ from audience.llm.common import batch, forget, free_name, materialize, ship, tab
 #: A stand-in; give your own secret key in production.
 DEFAULT_KEY = b"replace this key"
 #: Entities that drew again and are sent to all tasks at most; more are joined to their documents instead.
-MOST_BROADCAST, ROUNDS = 50_000, 30
+MOST_BROADCAST = 50_000
+#: Draw from which formats of a fixed length are left for longer ones.
+GROW = 6
 
 # Titles and the gender that they tell.
 TITLES = {"Mr": "m", "Mister": "m", "Sir": "m", "Herr": "m", "Herrn": "m", "Monsieur": "m", "Sr": "m", "Señor": "m", "Don": "m", "Господин": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Madam": "f", "Frau": "f", "Mme": "f", "Mlle": "f", "Madame": "f", "Sra": "f", "Señora": "f", "Srta": "f", "Doña": "f", "Госпожа": "f", "Dr": "n", "Prof": "n"}
@@ -38,12 +47,15 @@ _PATTERNS = [
     ("ip", re.compile(r"(?<![\w.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?!\w|\.\d)"), (".",)),
     ("iban", re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"), None),
     ("card", re.compile(r"(?<![\w.+\-])(?:\d{4}([ \-])\d{4}\1\d{4}\1\d{4}|\d{4}([ \-])\d{6}\2\d{5}|\d{13,19})(?!\w)"), None),
-    ("ssn", re.compile(r"(?<![\w.\-])\d{3}-\d{2}-\d{4}(?![\w\-])"), ("-",)),
+    ("ssn", re.compile(r"(?<![\w.\-])(?<!\d )\d{3}([ \-])\d{2}\1\d{4}(?![\w\-])(?! \d)"), (" ", "-")),
     ("phone", re.compile(r"(?<![\w.])(?:\+\d{1,3}[ .\-]?(?:\(\d{1,5}\)[ .\-]?)?\d{1,5}(?:[ .\-/]?\d{2,5}){1,4}|\(\d{2,5}\)[ .\-]?\d{3,4}[ .\-]?\d{3,5}|\d{3}[.\-]\d{3}[.\-]\d{4}|(?<!\d )\d{3} \d{3} \d{4}(?! ?\d))(?![\w])"), None),
 ]
 _DIGIT = re.compile(r"\d").search
-_NAME = re.compile(rf"(?<!\w)({'|'.join(sorted(TITLES, key=len, reverse=True))})\.? ((?:[^\W\d_a-z][\w'’\-]*[^\W\d_A-Z])(?: (?:[^\W\d_a-z][\w'’\-]*[^\W\d_A-Z])){{0,2}})(?!\w)")
-_TITLED = re.compile("|".join(sorted(TITLES, key=len, reverse=True))).search
+_TITLE = {w: g for t, g in TITLES.items() for w in (t, t.upper())}
+_TITLES = "|".join(sorted(_TITLE, key=len, reverse=True))
+_WORD = r"[^\W\d_a-z][\w'’\-]*[^\W\d_]"
+_NAME = re.compile(rf"(?<!\w)({_TITLES})\.? ((?:(?:{_WORD}|[^\W\d_a-z]\.) ){{0,2}}{_WORD})(?!\w)")
+_TITLED = re.compile(rf"(?<!\w)(?:{_TITLES})\.? [^\W\d_a-z]").search
 
 
 _POSSESSIVE = re.compile(r"(?<=\w\w)['’][sS]$")
@@ -91,11 +103,16 @@ def find(text: str | None) -> list[tuple[int, int, str, str]]:
         names = []
         for m in _NAME.finditer(text):
             words = m[2].split(" ")
+            if m[1].isupper() and len(m[1]) > 1 and m[2].isupper():  # in a line of capitals, two words are a name at most
+                words = words[:2]
             at = m.start(2)
             for k, w in enumerate(words):
+                if w.endswith("."):  # an initial stays
+                    at += len(w) + 1
+                    continue
                 name = _POSSESSIVE.sub("", w)
-                kind = "surname" if k == len(words) - 1 else f"given_{TITLES[m[1]]}"
-                if TITLES[m[1]] == "f" and kind == "surname" and script(w) == "CYRILLIC":
+                kind = "surname" if k == len(words) - 1 else f"given_{_TITLE[m[1]]}"
+                if _TITLE[m[1]] == "f" and kind == "surname" and script(w) == "CYRILLIC":
                     kind = "surname_f"
                 names.append((at, at + len(name), kind, canonical(kind, name)))
                 at += len(w) + 1
@@ -161,8 +178,8 @@ class Surrogates:
                 out.append(c)
         return "".join(out)
 
-    def name(self, kind: str, word: str, tweak: str) -> str:
-        """A made-up name of the same script, with an ending of the same gender."""
+    def name(self, kind: str, word: str, tweak: str, more: int = 0) -> str:
+        """A made-up name of the same script, with an ending of the same gender; `more` syllables than usual."""
         x = self.stream(tweak, kind, word)
         if script(word) == "CYRILLIC":
             starts, vowels, ends = "бвгдклмнпрст", "аеиоу", {"m": ["ан", "ил", "ор"], "f": ["ана", "ина", "ия"], "s": ["ов", "ин", "енко"], "g": ["ова", "ина", "ская"], "n": ["ен", "ис"]}
@@ -170,11 +187,11 @@ class Surrogates:
             starts, vowels, ends = "βγδζκλμνπρστφ", "αεηιου", {"m": ["ος", "ας", "ης"], "f": ["α", "η", "ία"], "s": ["ου", "ιδης", "ακης"], "g": ["ου"], "n": ["ι"]}
         elif script(word) in ("CJK", "HIRAGANA", "KATAKANA", "HANGUL"):
             base, size = {"CJK": (0x4E00, 5000), "HIRAGANA": (0x3042, 80), "KATAKANA": (0x30A2, 80), "HANGUL": (0xAC00, 11172)}[script(word)]
-            return "".join(chr(base + (x >> 16 * k) % size) for k in range(max(2, len(word))))
+            return "".join(chr(base + (x >> 16 * k) % size) for k in range(max(2, len(word)) + more))
         else:
             starts, vowels, ends = "bdfgklmnprstvw", "aeiou", {"m": ["us", "rik", "ton", "bert"], "f": ["ia", "ella", "ine", "ara"], "s": ["er", "man", "son", "ley", "ard"], "g": ["er", "man"], "n": ["en", "is"]}
         out = ""
-        for _ in range(3 if kind.startswith("given") else 4):
+        for _ in range((3 if kind.startswith("given") else 4) + more):
             x, k = divmod(x, len(starts) * len(vowels))
             out += starts[k // len(vowels)] + vowels[k % len(vowels)]
         group = ends["g" if kind == "surname_f" else "s" if kind == "surname" else kind[-1]]
@@ -182,36 +199,46 @@ class Surrogates:
 
     def draw(self, kind: str, entity: str, n: int) -> str:
         """The n-th surrogate of an entity, in canonical form."""
-        tweak = f"{kind}/{n}"
+        tweak, longer = f"{kind}/{n}", max(0, n - GROW + 1)
+        tail = "".join(str(self.stream(tweak, entity, k) % 10) for k in range(longer))
         if kind == "card":
             luhn = _luhn(entity) == 0
-            body = entity[0] + self.digits(entity[1:-1], f"{tweak}/{entity[0]}/{luhn}")
+            body = entity[0] + self.digits(entity[1:-1], f"{tweak}/{entity[0]}/{luhn}") + tail
             return body + (str((10 - _luhn(body + "0")) % 10) if luhn else self._off(body, entity))
         if kind == "ssn":
-            return self.digits(entity, tweak)
+            return self.digits(entity, tweak) + tail
         if kind == "phone":
             keep = len(entity) - 10 if entity.startswith("+") and len(entity) > 10 else 1 if entity.startswith("+") else 0
-            return entity[:keep] + self.digits(entity[keep:], f"{tweak}/{entity[:keep]}")
+            return entity[:keep] + self.digits(entity[keep:], f"{tweak}/{entity[:keep]}") + tail
         if kind == "ip":
-            x = self.digits("".join(f"{int(p):03d}" for p in entity.split(".")), tweak)
-            while any(int(x[k : k + 3]) > 255 for k in (0, 3, 6, 9)) or int(x[:3]) in (0, 127):
-                x = self.digits(x, tweak)  # walks the permutation's cycle back into the valid addresses
-            return ".".join(str(int(x[k : k + 3])) for k in (0, 3, 6, 9))
+            return self.address(entity, tweak) if not longer else ":".join(f"{(self.stream(tweak, entity) >> 16 * k) % 65536:04x}" for k in range(8))
         if kind == "ip6":
-            return self.shaped(entity.replace(":", "\x00"), tweak, "0123456789", "abcdef", "ABCDEF").replace("\x00", ":")
+            wide = re.sub("[0-9a-f]+", lambda m: m[0].rjust(4, "1"), entity) if n else entity
+            return self.shaped(wide.replace(":", "\x00"), f"{tweak}/{entity}", "0123456789", "abcdef", "ABCDEF").replace("\x00", ":")
         if kind == "email":
             local, _, domain = entity.rpartition("@")
             first = domain.split(".")[0]
             x = self.stream(tweak, entity)
-            return f"{self.shaped(local, f'{tweak}/{domain}')}@{self.shaped(first, f'{tweak}/{entity}')}.example.{('com', 'org', 'net')[x % 3]}"
+            return f"{self.shaped(local + 'a' * n, f'{tweak}/{domain}')}@{self.shaped(first, f'{tweak}/{entity}')}.example.{('com', 'org', 'net')[x % 3]}"
         if kind == "key":
-            return entity[:4] + self.shaped(entity[4:], tweak)
+            return entity[:4] + self.shaped(entity[4:] + "A" * n, tweak)
         if kind == "iban":
-            return entity[:2] + self.shaped(entity[2:], tweak)
+            return entity[:2] + self.shaped(entity[2:] + "0" * longer, tweak)
         if kind == "secret":
             only_hex = all(c in "0123456789abcdefABCDEF" for c in entity)
-            return self.shaped(entity, tweak, "0123456789", "abcdef", "ABCDEF") if only_hex else self.shaped(entity, tweak)
-        return self.name(kind, entity, tweak)
+            return self.shaped(entity + "0" * n, tweak, "0123456789", "abcdef", "ABCDEF") if only_hex else self.shaped(entity + "a" * n, tweak)
+        return self.name(kind, entity, tweak, n)
+
+    def address(self, entity: str, tweak: str) -> str:
+        """A keyed permutation of the IP addresses, walked on until it leads to one that a host can have."""
+        parts = list(map(int, entity.split(".")))
+        a, b = parts[0] << 8 | parts[1], parts[2] << 8 | parts[3]
+        while True:
+            for r in range(0, 8, 2):
+                a = (a + self.stream(tweak, r, b)) % 65536
+                b = (b + self.stream(tweak, r + 1, a)) % 65536
+            if a >> 8 not in (0, 127):
+                return f"{a >> 8}.{a & 255}.{b >> 8}.{b & 255}"
 
     @staticmethod
     def _off(body: str, entity: str) -> str:
@@ -224,7 +251,7 @@ class Surrogates:
         """A surrogate in the format of what it replaces: separators, letter case."""
         if kind in ("card", "ssn", "phone", "iban"):
             rest = iter(surrogate.removeprefix("+") if kind != "iban" else surrogate)
-            return "".join(next(rest, "") if (c.isdigit() or kind == "iban" and c != " ") else c for c in like)
+            return "".join(next(rest, "") if (c.isdigit() or kind == "iban" and c != " ") else c for c in like) + "".join(rest)
         if kind.startswith(("given", "surname")):
             return surrogate.upper() if like.isupper() and len(like) > 1 else surrogate.capitalize()
         return surrogate.upper() if kind in ("email", "ip6") and like.isupper() else surrogate
@@ -274,8 +301,8 @@ def redraws(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text") -
     """(kind, entity, n, drawn_as) of the entities whose first surrogate clashes (they take draw n > 0) or whose kind the corpus settles.
 
     A name has one kind in all texts (see settled), so that it is drawn once whatever titles it comes with.
-    All entities of one kind end with distinct surrogates, none of which is an entity of the corpus. Of two that
-    clash, the one with the earlier draw, then the smaller, keeps what it has; a redraw yields to all that stand.
+    All entities end with distinct surrogates, of whatever kinds they are, none of which is an entity of the corpus.
+    Of two that clash, the one with the earlier draw, then the smaller, keeps what it has; a redraw yields to all that stand.
     """
     own = Surrogates(key)
 
@@ -290,23 +317,24 @@ def redraws(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text") -
     kinds = seen.withColumn("grp", group).groupBy("grp", "entity").agg(F.collect_set("kind").alias("kinds"), one.alias("drawn_as"))
     kinds = materialize(kinds)
     every = kinds.select(F.col("drawn_as").alias("kind"), "entity")
-    now = materialize(every.withColumn("n", F.lit(0)).withColumn("surrogate", drawn("kind", "entity", "n")))
-    names = every.select("kind", F.col("entity").alias("surrogate"), F.lit(True).alias("taken"))
-    for _ in range(ROUNDS):
-        first = now.groupBy("kind", "surrogate").agg(F.min(F.struct("n", "entity")).alias("first"), F.count("*").alias("rows"))
-        marked = now.join(first, ["kind", "surrogate"]).join(names, ["kind", "surrogate"], "left")
-        clash = F.coalesce("taken", F.lit(False)) | ((F.col("rows") > 1) & (F.col("first.entity") != F.col("entity")))
+    spark = docs.sparkSession
+    tasks = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    draw = lambda rows: rows.repartition(tasks, "entity").withColumn("surrogate", drawn("kind", "entity", "n"))  # noqa: E731  few bytes, much to compute
+    now = materialize(draw(every.withColumn("n", F.lit(0))))
+    names = every.select(F.col("entity").alias("surrogate"), F.lit(True).alias("taken")).distinct()
+    while True:  # ends: from draw to draw there is more to draw from
+        first = now.groupBy("surrogate").agg(F.min(F.struct("n", "kind", "entity")).alias("first"), F.count("*").alias("rows"))
+        marked = now.join(first, "surrogate").join(names, "surrogate", "left")
+        clash = F.coalesce("taken", F.lit(False)) | ((F.col("rows") > 1) & ((F.col("first.entity") != F.col("entity")) | (F.col("first.kind") != F.col("kind"))))
         marked = materialize(marked.select("kind", "entity", "n", "surrogate", clash.alias("clash")))
         if not marked.where("clash").limit(1).count():
-            forget(docs.sparkSession, marked)
+            forget(spark, marked)
             break
-        redrawn = marked.where("clash").withColumn("n", F.col("n") + 1)
-        new = materialize(marked.where("not clash").drop("clash").unionByName(redrawn.withColumn("surrogate", drawn("kind", "entity", "n")).drop("clash")))
-        forget(docs.sparkSession, marked)
-        forget(docs.sparkSession, now)
+        redrawn = draw(marked.where("clash").select("kind", "entity", F.col("n") + 1).toDF("kind", "entity", "n"))
+        new = materialize(marked.where("not clash").drop("clash").unionByName(redrawn))
+        forget(spark, marked)
+        forget(spark, now)
         now = new
-    else:
-        raise RuntimeError("surrogates still clash; use a longer format")
     mixed = kinds.select(F.explode("kinds").alias("kind"), "entity", "drawn_as")
     drawn_as = mixed.join(now.select(F.col("kind").alias("drawn_as"), "entity", "n"), ["drawn_as", "entity"])
     return drawn_as.where("n > 0 OR kind <> drawn_as").select("kind", "entity", "n", "drawn_as")

@@ -3,6 +3,7 @@ import re
 import pytest
 
 from audience.llm import pii
+from tests.llm import plain
 
 TEXTS = [
     (1, "write to Fakol.33@mail7.example.com or FAKOL.33@MAIL7.EXAMPLE.COM, from 28.125.121.88 and (again) 28.125.121.88."),
@@ -88,6 +89,33 @@ def test_later_mentions_and_one_gender(spark):
         assert rows[1].entities[0].kind == "given_m" and rows[3].entities[0].kind == "given_n"
 
 
+def test_capitals_and_initials():
+    kinds = lambda t: [(t[a:z], k) for a, z, k, _ in pii.find(t)]
+    assert kinds("MR. JOHN SMITH met Mr. SMITH.") == [("JOHN", "given_m"), ("SMITH", "surname"), ("SMITH", "surname")]
+    assert kinds("Mr. J. Smith and Mme Marie DUPONT") == [("Smith", "surname"), ("Marie", "given_f"), ("DUPONT", "surname")]
+    new, _ = pii.rewrite("Mr. John Smith arrived. Smith said hello to John Smith.", pii.Surrogates(b"k"), {})
+    assert "Smith" not in new and "John" not in new and len(set(re.findall(r"[A-Z][a-z]+", new))) == 3
+    assert [x[2] for x in pii.find("078 05 1120, not 12 078 05 1120")] == ["ssn"]
+
+
+@pytest.mark.parametrize("kind, entity", [("given_m", "john"), ("surname", "李"), ("email", "a@b.cc"), ("secret", "123456"), ("key", "AKIA1"), ("ssn", "078051120"), ("phone", "+13755554393"), ("card", "4111111111111111"), ("iban", "DE89370400440532"), ("ip", "1.2.3.4"), ("ip6", "fe80::1")])
+def test_later_draws_have_more_room(kind, entity):
+    own = pii.Surrogates(b"k")
+    drawn = [own.draw(kind, entity, n) for n in range(14)]
+    assert len(set(drawn)) == 14 and sum(map(len, drawn[7:])) > sum(map(len, drawn[:7]))
+
+
+def test_whole_table_is_brute_force(spark, sf):
+    """All documents, and names drawn from three syllables, against a plain version in one process."""
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    docs += [(10_000 + k, f"Mr Given{k % 7} Name{k} wrote to u{k}@x.org, and 10.0.{k // 200}.{k % 200} to {k:03d}-22-3333") for k in range(400)]
+    own = pii.Surrogates()
+    again, drawn = plain.redrawn([t for _, t in docs], own)
+    want = sorted((i, pii.rewrite(t, own, again)[0]) for i, t in docs)
+    got = sorted((r.doc_id, r.text) for r in pii.replace(spark.createDataFrame(docs, "doc_id bigint, text string")).collect())
+    assert got == want and len(set(drawn)) == len(drawn) > 500
+
+
 def test_short_addresses_and_spaced_numbers():
     assert [x[2] for x in pii.find("at fe80::1, 2001:db8::8a2e:370:7334 or call 555 123 4567.")] == ["ip6", "ip6", "phone"]
     assert pii.find("std::abs, a::b, ::1 and 10 555 123 4567 8") == []
