@@ -2,9 +2,11 @@ import hashlib
 
 import numpy as np
 import pytest
+from tokenizers import Tokenizer
 
 import corpus_pipeline
-from audience.llm import bpe, decontaminate, pii, quality, simhash
+from audience.llm import bpe, decontaminate, pii, quality
+from tests.llm import plain
 
 
 def test_stages_against_plain_ones(spark, sf):
@@ -13,17 +15,7 @@ def test_stages_against_plain_ones(spark, sf):
     rows = [(r.doc_id, r.text) for r in docs.collect()]
     scores = model.score([t for _, t in rows])
     rows = [r for r, s in zip(rows, scores) if s >= quality.KEEP_AT]
-    prints = [simhash.fingerprint(t) for _, t in rows]
-    root = list(range(len(rows)))
-    for i in range(len(rows)):
-        for j in range(i):
-            if (prints[i] ^ prints[j]).bit_count() <= 4 and root[i] != root[j]:
-                old, new = root[i], root[j]
-                root = [new if r == old else r for r in root]
-    best = {}
-    for r, x in zip(rows, root):
-        best[x] = min(best.get(x, r), r)
-    rows = sorted(best.values())
+    rows = plain.near_copies(sorted(rows))
     windows = {}
     for b in spark.read.parquet(f"{sf}/benchmark.parquet").collect():
         w = decontaminate.words(b.text)
@@ -36,11 +28,12 @@ def test_stages_against_plain_ones(spark, sf):
         return not any(tuple(w[i : i + n]) in windows for n in lengths for i in range(len(w) - n + 1))
 
     rows = [r for r in rows if clean(r[1])]
-    own, codec = pii.Surrogates(), bpe.codec(None)
+    own, library = pii.Surrogates(), Tokenizer.from_file(bpe.default_vocabulary())
+    again, _ = plain.redrawn([t for _, t in rows], own)
     want = []
     for i, t in rows:
-        ids = codec.encode_batch([pii.rewrite(t, own, {})[0].encode()])[0]
-        want.append((i, len(ids) // 4, hashlib.sha256(ids).hexdigest(), np.frombuffer(ids, "<u4").tolist()))
+        ids = library.encode(pii.rewrite(t, own, again)[0] or "", add_special_tokens=False).ids
+        want.append((i, len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), ids))
     got = sorted((r.doc_id, r.n_tokens, r.ids_sha256, r.ids) for r in corpus_pipeline.run(spark, sf).collect())
     assert got == sorted(want) and 0 < len(got) < docs.count()
 
