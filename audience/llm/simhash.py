@@ -3,9 +3,9 @@
 The trie is cut for a cluster by pigeonhole: with a budget of b bits and b + 1 blocks, two fingerprints in
 reach of each other agree in a whole block. Each block in turn is the top of a trie; below an equal top, a
 task walks pairs of nodes together, adding up differing bits, and leaves a pair as soon as the budget is
-exceeded. Tops with very many fingerprints are cut again by pairs of deeper prefixes within the budget, so
-no task takes an unbounded group. Tasks return a spanning forest of the links that they find, never all
-pairs of a group.
+exceeded. Where a top has very many fingerprints, the bits left are cut into blocks again, as often as it takes:
+only those rows are copied once more, and no task takes an unbounded group. Tasks stream their groups one after
+the other and return a spanning forest of the links that they find, never all pairs of a group.
 
 The pipeline's stage has a looser rule than op3's four bits: texts that have 0.8 of their five-word shingles in
 common are copies. That is up to 14 bits of these fingerprints, too many for blocks, so it finds candidates by
@@ -19,6 +19,7 @@ from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -30,8 +31,8 @@ SEED, WIDTH, BUDGET = 42, 4, 4
 #: What the pipeline takes for a near copy (words of a shingle, least Jaccard index), and the min-hash bands that find candidates:
 #: a pair at just that index shares none of them with a chance of (1 - 0.8 ** 4) ** 32 = 5e-8.
 COPY_WIDTH, COPY_AT, BANDS, BAND_ROWS = 5, 0.8, 32, 4
-#: Fingerprints below one top before it is cut by deeper prefixes, and the bits of such a prefix.
-SPLIT_ABOVE, SPLIT_BITS = 1 << 17, 6
+#: Fingerprints below one top before the rest of their bits is cut again, and rows that a task joins at once (whole groups).
+SPLIT_ABOVE, AT_ONCE = 1 << 19, 1 << 17
 #: Node pairs walked at once, and products of node sizes that are compared outright.
 FRONTIER, LEAF = 1 << 18, 48
 
@@ -66,19 +67,18 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(_fingerprints, "doc_id bigint, fp bigint")
 
 
-def block_cuts(budget: int) -> list[tuple[int, int]]:
-    """(first bit from the top, length) of budget + 1 blocks that cover 64 bits."""
-    edges = [round(64 * i / (budget + 1)) for i in range(budget + 2)]
-    return [(a, b - a) for a, b in zip(edges, edges[1:])]
+def rotations(rows: DataFrame, budget: int) -> DataFrame:
+    """(path, bits, rest, fp) -> a row for each of budget + 1 blocks of the `bits` uppermost bits of rest.
 
-
-def rotations(distinct: DataFrame, budget: int) -> DataFrame:
-    """fp -> a row (block, top, rest) for each block; rest has the other bits, shifted to the top."""
-    rows = []
-    for k, (start, width) in enumerate(block_cuts(budget)):
-        turned = F.shiftleft("fp", start).bitwiseOR(F.shiftrightunsigned("fp", 64 - start)) if start else F.col("fp")
-        rows.append(F.struct(F.lit(k).alias("block"), F.shiftrightunsigned(turned, 64 - width).alias("top"), F.shiftleft(turned, width).alias("rest")))
-    return distinct.select("fp", F.inline(F.array(*rows)))
+    path gets the block's number and bits added; rest has the other bits in their order, shifted to the top.
+    """
+    blocks = rows.select("*", F.explode(F.sequence(F.lit(0), F.lit(budget))).alias("k"))
+    edge = lambda k: f"int(bits * ({k}) div {budget + 1})"
+    blocks = blocks.withColumns({"start": F.expr(edge("k")), "width": F.expr(f"{edge('k + 1')} - {edge('k')}")})
+    head = "if(start = 0, 0L, shiftleft(shiftrightunsigned(rest, 64 - start), 64 - start))"
+    blocks = blocks.withColumn("turned", F.expr(f"shiftleft(rest, start) | shiftrightunsigned({head}, bits - start)"))
+    top = F.expr("if(width = 0, 0L, shiftrightunsigned(turned, 64 - width))")
+    return blocks.select(F.concat_ws("/", "path", F.concat(F.conv(F.col("k").cast("string"), 10, 36), F.lit(":"), F.hex(top))).alias("path"), F.expr("bits - width").alias("bits"), F.expr("if(width = 0, turned, shiftleft(turned, width))").alias("rest"), "fp")
 
 
 def components_of(n: int, a: np.ndarray, b: np.ndarray, label: np.ndarray) -> np.ndarray:
@@ -161,40 +161,63 @@ def trie_join(group: np.ndarray, side: np.ndarray, value: np.ndarray, bits: int,
 
 
 class _Join:
-    """One partition of (grp, side, fp, rest): all rows of a group are in it."""
+    """Rows (path, fp, rest) with the rows of a path next to each other; whole groups, about AT_ONCE rows of them, are joined at a time."""
 
     def __init__(self, budget: int):
         self.budget = budget
 
     def __call__(self, batches):
+        held, rows, enough = [], 0, AT_ONCE
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held.append(b)
+            rows += b.num_rows
+            if rows >= enough:
+                whole = pa.Table.from_batches(held).combine_chunks()
+                path = whole.column(0).combine_chunks()
+                last = np.flatnonzero(pc.not_equal(path.slice(1), path.slice(0, len(path) - 1)).to_numpy(zero_copy_only=False))
+                if len(last):
+                    end = int(last[-1]) + 1
+                    yield from self.join(whole.slice(0, end))
+                    held, rows = whole.slice(end).to_batches(), len(whole) - end
+                enough = max(AT_ONCE, 2 * rows)
+        if held:
+            yield from self.join(pa.Table.from_batches(held).combine_chunks())
+
+    def join(self, table):
         schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-        parts = [[c.to_numpy(zero_copy_only=False) for c in b.columns] for b in batches if b.num_rows]
-        if not parts:
-            return
-        block, hi, lo, side, fp, rest = (np.concatenate(x) for x in zip(*parts))
-        rest = rest.view(np.uint64)
-        order = np.lexsort((rest, side, lo, hi, block))
-        block, hi, lo, side, fp, rest = (x[order] for x in (block, hi, lo, side, fp, rest))
-        group = np.cumsum(np.r_[0, (block[1:] != block[:-1]) | (hi[1:] != hi[:-1]) | (lo[1:] != lo[:-1])])
-        root = trie_join(group, side, rest, 64, self.budget)
+        path = table.column(0).combine_chunks()
+        new = pc.not_equal(path.slice(1), path.slice(0, len(path) - 1)).to_numpy(zero_copy_only=False)
+        group = np.cumsum(np.r_[0, new])
+        fp, rest = table.column(1).to_numpy(), table.column(2).to_numpy().view(np.uint64)
+        order = np.lexsort((rest, group))
+        group, fp, rest = group[order], fp[order], rest[order]
+        root = trie_join(group, np.full(len(group), 2), rest, 64, self.budget)
         linked = np.flatnonzero(root != np.arange(len(root)))
         for at in range(0, len(linked), 1 << 16):
             k = linked[at : at + (1 << 16)]
             yield batch(schema, fp[k], fp[root[k]])
 
 
-def links(distinct: DataFrame, budget: int = BUDGET, split_above: int = SPLIT_ABOVE, split_bits: int = SPLIT_BITS) -> DataFrame:
-    """(u, v): a spanning forest, task by task, of all links between distinct fingerprints within the budget."""
-    turned = rotations(distinct, budget)
-    hot = turned.groupBy("block", "top").count().where(F.col("count") > split_above).select("block", "top", F.lit(True).alias("hot"))
-    prefix = F.shiftrightunsigned("rest", 64 - split_bits)
-    offsets = [m for m in range(1 << split_bits) if m.bit_count() <= budget]
-    marked = turned.join(hot, ["block", "top"], "left")
-    other = F.explode(F.when(F.col("hot"), F.array(*(F.lit(m).cast("bigint") for m in offsets))).otherwise(F.array(F.lit(0).cast("bigint"))))
-    dealt = marked.select("block", "top", "fp", "rest", F.when(F.col("hot"), prefix).otherwise(F.lit(0)).cast("bigint").alias("mine"), other.alias("m"))
-    dealt = dealt.withColumn("other", F.col("mine").bitwiseXOR(F.col("m")))
-    tasks = dealt.select("block", "top", (F.least("mine", "other") * 64 * 1024 + F.greatest("mine", "other")).alias("cell"), F.when(F.col("mine") == F.col("other"), 2).when(F.col("mine") > F.col("other"), 1).otherwise(0).alias("side"), "fp", "rest")
-    return tasks.repartition("block", "top", "cell").select("block", "top", "cell", "side", "fp", "rest").mapInArrow(_Join(budget), "u bigint, v bigint")
+def links(distinct: DataFrame, budget: int = BUDGET, split_above: int = SPLIT_ABOVE) -> DataFrame:
+    """(u, v): a spanning forest, task by task, of all links between distinct fingerprints within the budget.
+
+    A path with more than `split_above` fingerprints is cut again below: two of them in reach agree in one of the
+    blocks of the bits that are left. With r bits left a path has 2 ** r fingerprints at most, so this ends.
+    """
+    at = distinct.select(F.lit(None).cast("string").alias("path"), F.lit(64).alias("bits"), F.col("fp").alias("rest"), "fp")
+    ready = None
+    while True:
+        turned = rotations(at, budget)
+        hot = materialize(turned.groupBy("path").agg(F.count("*").alias("n")).where(F.col("n") > split_above).select("path"))
+        if hot.isEmpty():
+            break
+        cool = turned.join(hot, "path", "left_anti")
+        ready = cool if ready is None else ready.unionAll(cool)
+        at = materialize(turned.join(hot, "path", "left_semi"))
+    ready = turned if ready is None else ready.unionAll(turned)
+    return ready.select("path", "fp", "rest").repartition("path").sortWithinPartitions("path").mapInArrow(_Join(budget), "u bigint, v bigint")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = BUDGET, split_above: int = SPLIT_ABOVE) -> DataFrame:

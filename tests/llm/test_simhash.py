@@ -64,8 +64,9 @@ def clouds(n=1500):
     return sorted(out)
 
 
-@pytest.mark.parametrize("split", [1 << 17, 20])
-def test_links(spark, split):
+@pytest.mark.parametrize("split, at_once", [(1 << 17, 1 << 17), (40, 1 << 17), (40, 10)])
+def test_links(spark, split, at_once, monkeypatch):
+    monkeypatch.setattr(simhash, "AT_ONCE", at_once)
     values = clouds()
     signed = [int(np.array([v], np.uint64).view(np.int64)[0]) for v in values]
     df = spark.createDataFrame([(v,) for v in signed], "fp bigint")
@@ -80,6 +81,20 @@ def test_links(spark, split):
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, got.values()))
 
 
+@pytest.mark.parametrize("bits, width", [(64, 13), (51, 10), (41, 8), (3, 0)])
+def test_rotations(spark, bits, width):
+    """Each block in turn goes to the path; the bits left keep their order."""
+    value = int(np.random.default_rng(bits).integers(0, 2**63)) * 2 + 1 >> 64 - bits << 64 - bits
+    signed = value - 2**64 if value >= 2**63 else value
+    rows = simhash.rotations(spark.createDataFrame([("p", bits, signed, 7)], "path string, bits int, rest bigint, fp bigint"), 4).collect()
+    text = f"{value >> 64 - bits:0{bits}b}"
+    for k, r in enumerate(sorted(rows, key=lambda r: r.path)):
+        a, z = bits * k // 5, bits * (k + 1) // 5
+        rest = text[z:] + text[:a]
+        assert r.path == f"p/{k}:{int(text[a:z] or '0', 2):X}" and r.bits == len(rest) and r.fp == 7
+        assert (r.rest % 2**64) == int(rest, 2) << 64 - len(rest)
+
+
 def test_edge_cases(spark):
     rows = [(5, "a b c d e"), (2, "A  b c\nd e"), (None, "a b c d e"), (9, None), (8, ""), (7, "q" * 1000), (7, "q" * 1000), (None, "z y")]
     df = spark.createDataFrame([(*r, "x", "y") for r in rows], "doc_id bigint, text string, fp string, Component_ID string")
