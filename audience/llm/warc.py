@@ -1,7 +1,9 @@
 """WARC archives: writing, reading back, and resolution of revisit records by payload digest.
 
-Archives are written by Spark's text writer, whose line separator is the end of a WARC record, so they land
-wherever Spark can write. Only headers are dealt by payload digest to tell responses from revisits.
+Each record is a gzip member of its own (so is its end of two line ends), and a file is closed after so many
+bytes. Spark's text writer puts the members down, its line separator being the member of the end, so archives
+land wherever Spark can write. Only headers are dealt by payload digest to tell responses from revisits; what
+they find comes back to the payloads where these lie, while it is few enough to be sent to all tasks.
 """
 
 from __future__ import annotations
@@ -9,36 +11,42 @@ from __future__ import annotations
 import gzip
 import hashlib
 import io
+import zlib
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from audience.llm.common import batch, scratch, ship, table
+from audience.llm.common import batch, materialize, scratch, ship, table
 
 #: Shorter payloads are always kept as responses: a revisit record would be no shorter.
 LEAST_BYTES = 100
 #: Fixed values of the format.
 VERSION, END, PROFILE = "WARC/1.1", "\r\n\r\n", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 WRITTEN_AT = "2024-01-01T00:00:00Z"
-#: Records of a file at most; bounds what a reading task holds.
-FILE_RECORDS = 4096
+#: Bytes after which a file is closed; a reading task holds one file, so this and the longest record bound it.
+FILE_BYTES = 64 << 20
+#: Payloads that several captures share, as far as they are sent to all tasks (40 bytes each); more are joined by a shuffle.
+MOST_BROADCAST = 1 << 17
 
 _FIELDS = "record_id string, record_type string, page_id bigint, url string, refers_to bigint, refers_to_record string, digest string, payload_bytes bigint, payload_digest string, payload binary, declared_bytes bigint"
 
 
-def resolve(captures: DataFrame, least_bytes: int = LEAST_BYTES) -> DataFrame:
+def resolve(captures: DataFrame, least_bytes: int = LEAST_BYTES, most_broadcast: int = MOST_BROADCAST) -> DataFrame:
     """captures (page_id, url, digest, n_bytes, ...) with record_type and refers_to.
 
     Of equal payloads of at least `least_bytes` the one with the smallest page_id is the response (every row
     with that page_id, if it repeats), the others revisit it. Rows without page_id are responses of their own
-    unless another row has the payload. Headers are reduced to one per digest before the join, which adaptive
-    execution may split where a digest is very common.
+    unless another row has the payload. Only (digest, page_id) are shuffled, and reduced to what several rows
+    share; that is sent to all tasks up to `most_broadcast` payloads, and else joined, where payloads move once.
     """
-    first = captures.where(F.col("n_bytes") >= least_bytes).groupBy("digest").agg(F.min("page_id").alias("first_id"))
-    joined = captures.join(first, "digest", "left")
+    first = captures.where(F.col("n_bytes") >= least_bytes).groupBy(F.unhex("digest").alias("raw")).agg(F.min("page_id").alias("first_id"), F.count("*").alias("n"))
+    first = materialize(first.where("n > 1 AND first_id IS NOT NULL").drop("n"))
+    few = first.limit(most_broadcast + 1).count() <= most_broadcast
+    marked = captures.withColumn("raw", F.unhex("digest"))
+    joined = marked.join(F.broadcast(first), "raw", "left") if few else marked.join(first.hint("merge"), "raw", "left")
     revisit = F.col("first_id").isNotNull() & (F.col("n_bytes") >= least_bytes) & ~F.col("page_id").eqNullSafe(F.col("first_id"))
-    return joined.withColumn("record_type", F.when(revisit, "revisit").otherwise("response")).withColumn("refers_to", F.when(revisit, F.col("first_id"))).drop("first_id")
+    return joined.withColumn("record_type", F.when(revisit, "revisit").otherwise("response")).withColumn("refers_to", F.when(revisit, F.col("first_id"))).drop("first_id", "raw")
 
 
 def _record_id(page_id, digest):
@@ -52,7 +60,7 @@ def captures_of(pages: DataFrame) -> DataFrame:
     return pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), html.alias("payload")).withColumns({"digest": F.sha2("payload", 256), "n_bytes": F.octet_length("payload").cast("bigint")})
 
 
-def write_archive(records: DataFrame, path: str, compression: str = "gzip") -> None:
+def write_archive(records: DataFrame, path: str, compression: str = "gzip", file_bytes: int = FILE_BYTES) -> None:
     """Write resolved captures; a revisit record has the digest and length of the payload that it leaves out.
 
     A column refers_to_record, where it is there and not null, names the original in place of the id made of
@@ -76,9 +84,41 @@ def write_archive(records: DataFrame, path: str, compression: str = "gzip") -> N
         line("Content-Type", F.lit("application/http; msgtype=response")),
         line("Content-Length", (F.octet_length(http) + F.when(revisit, 0).otherwise(F.coalesce("n_bytes", F.lit(0)))).cast("string")), F.lit("\r\n"), http,
     )
-    value = F.concat(head, F.when(revisit, F.lit("")).otherwise(F.col("payload").cast("string")))
-    writer = records.select(value.alias("value")).write.option("lineSep", END).option("maxRecordsPerFile", FILE_RECORDS)
-    (writer.option("compression", compression) if compression else writer).text(path)
+    spark = records.sparkSession
+    ship(spark)
+    rows = records.select(head.cast("binary").alias("head"), F.when(revisit, F.lit(None)).otherwise(F.col("payload")).alias("payload"))
+    members = rows.mapInArrow(_Members(bool(compression), file_bytes), "value binary, chunk int").select(F.col("value").cast("string"), "chunk")
+    end = _member(END.encode()) if compression else END.encode()
+    name = "spark.sql.maxConcurrentOutputFileWriters"  # chunks come in order: no sort is needed to write one after the other
+    before = spark.conf.get(name)
+    spark.conf.set(name, "64")
+    try:
+        members.write.option("lineSep", end.decode("latin-1")).option("encoding", "ISO-8859-1").partitionBy("chunk").text(path)
+    finally:
+        spark.conf.set(name, before)
+
+
+def _member(data: bytes) -> bytes:
+    return zlib.compress(data, 6, 31)
+
+
+class _Members:
+    """A record's bytes, as a gzip member if asked for, and the number of the file within the task that takes it."""
+
+    def __init__(self, compress: bool, file_bytes: int):
+        self.compress, self.file_bytes = compress, file_bytes
+
+    def __call__(self, batches):
+        schema, written = pa.schema([("value", pa.binary()), ("chunk", pa.int32())]), 0
+        for b in batches:
+            values, chunks = [], []
+            for head, payload in zip(b.column(0), b.column(1)):
+                value = head.as_py() + (payload.as_py() or b"")
+                value = _member(value) if self.compress else value
+                values.append(value)
+                chunks.append(written // self.file_bytes)
+                written += len(value)
+            yield batch(schema, values, chunks)
 
 
 def parse(stream):

@@ -1,4 +1,5 @@
 import hashlib
+import zlib
 
 from pyspark.sql import functions as F
 
@@ -27,6 +28,29 @@ def test_round_trip(spark):
     assert all(r.digest == r.payload_digest for r in got)
 
 
+def test_files_members_and_shuffled_join(spark, monkeypatch):
+    """Files are closed by bytes, every record starts a gzip member, and the way for many shared payloads finds the same."""
+    path = scratch(spark)
+    big = spark.range(40).select(F.col("id").alias("page_id"), F.lit("u").alias("url"), F.concat(F.lit("x" * 300), F.col("id") % 7).alias("html"))
+    a, b = (warc.resolve(warc.captures_of(big), most_broadcast=n) for n in (1000, 0))
+    assert "BroadcastHashJoin" in a._jdf.queryExecution().executedPlan().toString() and "SortMergeJoin" in b._jdf.queryExecution().executedPlan().toString()
+    keys = ["page_id", "record_type", "refers_to"]
+    assert sorted(map(tuple, a.select(*keys).collect()), key=str) == sorted(map(tuple, b.select(*keys).collect()), key=str)
+    warc.write_archive(a.coalesce(1), path, file_bytes=2000)
+    files = spark.read.format("binaryFile").load(path).where("length > 0").collect()
+    assert len(files) > 3 and max(f.length for f in files) < 3000
+    starts = 0
+    for f in files:
+        data, heads = bytes(f.content), []
+        while data:
+            d = zlib.decompressobj(31)
+            heads.append(d.decompress(data)[:5])
+            data = d.unused_data
+        assert set(heads[::2]) == {b"WARC/"} and set(heads[1::2]) == {b"\r\n\r\n"}
+        starts += len(heads) // 2
+    assert starts == 40 == warc.read_archive(spark, path).count()
+
+
 def test_rewrite_and_uncompressed(spark):
     a, b = scratch(spark), scratch(spark)
     every = warc.captures_of(frame(spark)).withColumn("record_type", F.lit("response")).withColumn("refers_to", F.lit(None).cast("bigint"))
