@@ -3,14 +3,19 @@
 Fitting takes a bounded sample: its neighbour graph is cut into balanced parts (recursive bisection, refined
 by swaps), and a small classifier learns which parts hold a vector's neighbours. All rows are then indexed
 under the part that the classifier finds likeliest, queries go to their few likeliest parts, and the rows
-there are compared exactly. Parts are dealt in cells of bounded size, so a part that very many rows share is
-split among tasks, and a query meets all of its cells.
+there are compared exactly. The number of parts grows with the square root of the number of rows, and the
+sample with the parts, up to MOST_PARTS. How many parts a query visits is fitted on the sample: few where the
+vectors have clusters, most of them where they have none, as no partition can tell neighbours apart then.
+
+Parts are dealt in cells of bounded size, so a part that very many rows share is split among tasks. A cell's
+rows come first and are held; its queries follow in batches. Rows move once as long as a part has no more than
+CELL_QUERIES visitors, queries once for each cell that they visit. A table that is too small for two parts (64
+rows) is one part, that is searched whole; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -18,12 +23,17 @@ from pyspark.sql import functions as F
 from audience.llm.common import batch, materialize, ship, table
 
 TOP, QUERY_STEP = 20, 20
-#: Distinct vectors that the index is fitted on at most, and parts (a power of two; fewer if the sample is small).
-SAMPLE, PARTS = 6144, 32
+#: Rows of the sample for each part, and the least sample; parts at most (a power of two; fewer if the sample is small).
+SAMPLE_A_PART, SAMPLE, MOST_PARTS = 64, 6144, 4096
 #: Neighbours in the graph; share of the sample's true neighbours that the routed parts must hold.
 GRAPH_DEGREE, TARGET = 12, 0.95
-#: Rows of a part, and queries, that meet in one cell.
-CELL_ROWS, CELL_QUERIES = 8192, 2048
+#: Rows of a part that a cell holds, and queries that meet them there.
+CELL_ROWS, CELL_QUERIES = 1 << 15, 1 << 17
+
+
+def parts_for(rows: int) -> int:
+    """The power of two next above an eighth of the square root of the number of rows."""
+    return min(MOST_PARTS, 1 << max(0, int(np.ceil(np.log2(max(1.0, np.sqrt(rows) / 8))))))
 
 
 def neighbour_graph(x: np.ndarray, degree: int = GRAPH_DEGREE) -> np.ndarray:
@@ -125,7 +135,7 @@ class Router:
 class Partitions:
     """The fitted index: a router and the number of parts that a query visits."""
 
-    def __init__(self, sample: np.ndarray, parts: int = PARTS):
+    def __init__(self, sample: np.ndarray, parts: int = 32):
         sample = np.unique(sample, axis=0)
         sample = sample[np.random.default_rng(8).permutation(len(sample))]
         self.parts = 1 << (max(1, min(parts, len(sample) // 32)).bit_length() - 1)
@@ -197,19 +207,35 @@ def nearest_in(queries: np.ndarray, own: np.ndarray, rows: np.ndarray, keys: np.
             yield can[best], score[best]
 
 
-def _search(top):
-    def search(cell: pd.DataFrame) -> pd.DataFrame:
-        asks = cell["asks"].to_numpy()
-        x = np.frombuffer(b"".join(cell["v"]), np.float64).reshape(len(cell), -1)
-        keys, ids = cell["row_key"].to_numpy(), cell["vec_id"].to_numpy()
-        q, b = np.flatnonzero(asks), np.flatnonzero(~asks)
-        out = []
-        if len(q) and len(b):
-            for k, (found, score) in zip(q, nearest_in(x[q], keys[q], x[b], keys[b], ids[b], top)):
-                out.append(pd.DataFrame({"query_key": keys[k], "query_id": ids[k], "vec_id": ids[b][found], "score": score}))
-        return pd.concat(out) if out else pd.DataFrame({"query_key": [], "query_id": [], "vec_id": [], "score": []})
+class _Search:
+    """Rows (part, block, wave, asks, row_key, vec_id, v), a cell's rows before its queries: the nearest of the cell for each query."""
+
+    def __init__(self, top: int):
+        self.top = top
 
-    return search
+    def __call__(self, batches):
+        schema = pa.schema([("query_key", pa.int64()), ("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
+        cell, held, rows = None, [], None
+        for b in batches:
+            key = np.stack([c.to_numpy(zero_copy_only=False).astype(np.int64) for c in b.columns[:4]], axis=1)
+            edges = [0, *(np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1).tolist(), len(key)]
+            for lo, hi in zip(edges, edges[1:]):
+                if hi == lo:
+                    continue
+                if cell != (now := tuple(key[lo, :3].tolist())):
+                    cell, held, rows = now, [], None
+                part = b.slice(lo, hi - lo)
+                x = np.frombuffer(b"".join(part.column(6).to_pylist()), np.float64).reshape(hi - lo, -1)
+                mine = (x, part.column(4).to_numpy(), part.column(5).to_numpy())
+                if not key[lo, 3]:
+                    held.append(mine)
+                    continue
+                if rows is None and held:
+                    rows, held = [np.concatenate(c) for c in zip(*held)], []
+                if rows is None:
+                    continue
+                found = [(np.full(len(i), mine[1][k]), np.full(len(i), mine[2][k]), rows[2][i], score) for k, (i, score) in enumerate(nearest_in(x, mine[1], *rows, self.top))]
+                yield batch(schema, *(np.concatenate(c) for c in zip(*found)))
 
 
 def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -225,17 +251,20 @@ def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedd
     return x.where(F.size("embedding") == (size.n if size else -1))
 
 
-def search(vectors: DataFrame, top: int = TOP, step: int = QUERY_STEP, sample: int = SAMPLE) -> DataFrame:
+def search(vectors: DataFrame, top: int = TOP, step: int = QUERY_STEP, sample: int | None = None, parts: int | None = None) -> DataFrame:
     """query_id, rank, vec_id, score: the nearest rows found for every row whose vec_id is divisible by `step`.
 
     Nearness is the inner product; ties go to the smaller vec_id. A repeated row is a candidate for its twin.
+    sample and parts follow the number of rows unless given.
     """
     spark = vectors.sparkSession
     ship(spark)
     x = usable(vectors)
+    parts = parts or parts_for(x.count())
+    sample = sample or max(SAMPLE, SAMPLE_A_PART * parts)
     fitted = x.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("embedding").collect()  # at most `sample` rows
     dim = len(fitted[0].embedding) if fitted else 1
-    index = Partitions(np.array([r.embedding for r in fitted], np.float64).reshape(-1, dim)) if fitted else Partitions(np.ones((1, 1)))
+    index = Partitions(np.array([r.embedding for r in fitted], np.float64).reshape(-1, dim), parts) if fitted else Partitions(np.ones((1, 1)))
     base = materialize(x.select(F.monotonically_increasing_id().alias("row_key"), "vec_id", "embedding").mapInArrow(_Assign(index), "row_key bigint, vec_id bigint, v binary, part int"))
     queries = base.where(F.col("vec_id") % step == 0)
     counts = np.zeros(index.parts, np.int64)
@@ -252,8 +281,9 @@ def search(vectors: DataFrame, top: int = TOP, step: int = QUERY_STEP, sample: i
     rows = base.withColumn("block", F.pmod(F.xxhash64("row_key"), of(blocks, part)).cast("int")).withColumn("wave", F.explode(F.sequence(F.lit(0), of(waves, part) - 1)))
     asks = asked.select("row_key", "vec_id", "v", F.explode("visits").alias("part"))
     asks = asks.withColumn("wave", F.pmod(F.xxhash64("row_key"), of(waves, part)).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), of(blocks, part) - 1)))
-    cells = rows.withColumn("asks", F.lit(False)).unionByName(asks.withColumn("asks", F.lit(True)))
-    found = cells.groupBy("part", "block", "wave").applyInPandas(_search(top), "query_key bigint, query_id bigint, vec_id bigint, score double")
+    keys = ["part", "block", "wave"]
+    cells = rows.withColumn("asks", F.lit(0)).unionByName(asks.withColumn("asks", F.lit(1))).select(*keys, "asks", "row_key", "vec_id", "v")
+    found = cells.repartition(*keys).sortWithinPartitions(*keys, "asks").mapInArrow(_Search(top), "query_key bigint, query_id bigint, vec_id bigint, score double")
     order = Window.partitionBy("query_key").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 

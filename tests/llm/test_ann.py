@@ -5,21 +5,37 @@ from audience.llm import ann
 
 
 def exact(rows, top=20):
-    rows = [(i, np.array(v, np.float64)) for i, v in rows]
+    ids, x = [i for i, _ in rows], np.array([v for _, v in rows], np.float64)
     out = {}
-    for a, (i, q) in enumerate(rows):
+    for a, i in enumerate(ids):
         if i % 20 == 0:
-            best = sorted((-float((q * v).sum()), j) for b, (j, v) in enumerate(rows) if b != a)[:top]
+            scores = (x * x[a]).sum(axis=1).tolist()
+            best = sorted((-s, j) for b, (j, s) in enumerate(zip(ids, scores)) if b != a)[:top]
             out.setdefault(i, []).append([(j, -s) for s, j in best])
     return out
 
 
-@pytest.mark.parametrize("scale", ["sf0.001", "sf0.1"])
-def test_recall(spark, scale):
-    df = spark.read.parquet(f"/root/testdata/{scale}/embeddings.parquet")
+def test_few_parts_are_visited_where_there_are_clusters(spark):
+    x = np.array([r.embedding for r in clustered(spark, 4000).collect()])
+    index = ann.Partitions(x, 32)
+    assert index.parts == 32 and index.probes <= 8
+    assert [ann.parts_for(n) for n in (0, 1, 2000, 50_000, 10**6, 10**8, 10**12)] == [1, 1, 8, 32, 128, 2048, 4096]
+
+
+def clustered(spark, n=12_000, clusters=40):
+    rng = np.random.default_rng(1)
+    centre = rng.standard_normal((clusters, 24))
+    x = centre[rng.integers(clusters, size=n)] * 3 + rng.standard_normal((n, 24))
+    return spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x / np.linalg.norm(x, axis=1, keepdims=True))], "vec_id bigint, embedding array<double>")
+
+
+@pytest.mark.parametrize("scale, sample, parts", [("sf0.001", None, None), ("sf0.1", None, None), ("sf0.1", 500, 8), ("clustered", 2000, 32)])
+def test_recall(spark, scale, sample, parts):
+    """Against brute force, also where three rows of four and more aren't in the sample."""
+    df = clustered(spark) if scale == "clustered" else spark.read.parquet(f"/root/testdata/{scale}/embeddings.parquet")
     want = exact([(r.vec_id, r.embedding) for r in df.collect()])
     got = {}
-    for r in ann.search(df).collect():
+    for r in ann.search(df, sample=sample, parts=parts).collect():
         got.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
     assert got.keys() == want.keys()
     hits = 0
