@@ -1,9 +1,11 @@
 """BPE encoding and decoding with reuse of content-defined chunks.
 
 A rolling hash cuts each text where its content says so, so passages that documents share fall into equal
-chunks, whatever stands before them. A worker encodes a distinct chunk once and keeps it. A chunk is encoded
-on its own, so the tokens at the joins may be wrong: each join is encoded again in a window of whole words
-around it, and the window grows until its tokens agree with the neighbours' on both sides.
+chunks, whatever stands before them. A worker process encodes a distinct chunk once (its words by a memo of words)
+and keeps it for all tasks it runs; nothing is sent between workers, as ids are as long as the text they stand for.
+A word that a cut goes through is open at the join: it is encoded again in a window with the word on either side,
+and the window is widened, from one word to 4, 16 and so on up to the whole text, until it begins and ends with the
+ids that its outermost words have by themselves.
 
 White space is where this vocabulary forgets its context (it is dropped, and merges never cross it), so a
 window that starts and ends at white space and agrees there settles the join exactly.
@@ -126,22 +128,37 @@ class Codec:
         two = len(found) > 1
         return found[0], known[0], b"".join(known[1:-1]), found[-1], known[-1], len(found), data[:1] in _SPACE, data[-1:] in _SPACE, found[1] if two else b"", found[-2] if two else b""
 
-    def settle(self, joins: list[tuple[bytes, bytes, bytes]]) -> list[bytes]:
-        """Ids of words that a cut went through, each given with the words around it.
+    def settle(self, joins: list[tuple[bytes, bytes, bytes]]) -> list[bytes | None]:
+        """Ids of words that a cut went through, each given with the word on either side (empty at an end of the text).
 
         A join is encoded between its neighbours; it holds when the window begins and ends with the very ids
-        that the neighbours have alone. Else it is tried without what disagrees, the word standing by itself.
+        that the neighbours have alone. None: it doesn't, and needs a wider window.
         """
         out = []
         for (left, word, right), ids in zip(joins, self.by_library([b" ".join(x for x in j if x) for j in joins])):
             a, z = self.word(left) if left else b"", self.word(right) if right else b""
             agrees = ids.startswith(a) and ids.endswith(z) and len(ids) >= len(a) + len(z)
-            out.append(ids[len(a) : len(ids) - len(z)] if agrees else self.by_library([word])[0])
+            out.append(ids[len(a) : len(ids) - len(z)] if agrees else None)
         return out
 
+    def widen(self, text: bytes) -> bytes:
+        """Ids of a text some of whose joins don't agree at one word: runs of 4, 16, ... words, until the runs do.
+
+        A run holds if it and what follows it, encoded together, are what each gives alone; else both are one run.
+        """
+        words, size = text.split(), 4
+        while size < len(words):
+            runs = [b" ".join(words[k : k + size]) for k in range(0, len(words), size)]
+            alone = self.by_library(runs)
+            both = self.by_library([x + b" " + y for x, y in zip(runs, runs[1:])])
+            if all(x + y == z for x, y, z in zip(alone, alone[1:], both)):
+                return b"".join(alone)
+            size *= 4
+        return self.by_library([text])[0]
+
     def encode_batch(self, texts: list[bytes | None]) -> list[bytes]:
         """The ids of each text as little-endian 32-bit integers; null is empty."""
-        parts = []
+        parts, whole = [], []
         for t in texts:
             t = t or b""
             t = t if b"<|" in t else t.lower()  # the library lowers letters anyway, but for what spells a special token
@@ -150,17 +167,22 @@ class Codec:
                 own.append(t[a:z])
                 a = z
             parts.append(own)
+            whole.append(t)
         fresh = dict.fromkeys(c for own in parts for c in own if self.chunks.find(c) is None)
         self.learn({w for c in fresh for w in c.split()})
         local = {c: self.chunk(c) for c in fresh}
-        joins: dict[tuple, bytes] = {}
+        joins: dict[tuple, bytes | None] = {}
         made = [self._assemble(own, local, joins) for own in parts]
         self.learn({w for j in joins for w in (j[0], j[2]) if w})
         for j, ids in zip(list(joins), self.settle(list(joins))):
             joins[j] = ids
         for c in fresh:
             self.chunks.put(c, local[c])
-        return [b"".join([joins[x] if type(x) is tuple else x for x in out]) for out in made]
+        out = []
+        for text, own in zip(whole, made):
+            ids = [joins[x] if type(x) is tuple else x for x in own]
+            out.append(self.widen(text) if None in ids else b"".join(ids))
+        return out
 
     def _assemble(self, chunks: list[bytes], local: dict, joins: dict) -> list:
         """Ids of a text's chunks in order, with a place (left word, word, right word) for every word that a cut went through."""

@@ -51,6 +51,24 @@ def test_batches_share_chunks(plain):
     assert own.encode_batch([t.encode() if t is not None else None for t in texts]) == got
 
 
+def test_joins_that_disagree_are_widened(plain):
+    """With a check that never holds at one word, wider windows still end with the library's ids."""
+
+    class Doubtful(bpe.Codec):
+        def settle(self, joins):
+            return [None] * len(joins)
+
+    own = Doubtful(bpe.default_vocabulary())
+    texts = [" ".join(f"Word{k} don't, {k}!" for k in range(n)) for n in (1, 5, 300, 3000)] + ["", "x" * 9000]
+    got = own.encode_batch([t.encode() for t in texts])
+    assert [(i, own.decode(i)) for i in got] == [expected(plain, t) for t in texts]
+    assert len(bpe.cut_points(texts[3].encode())) > 5
+    broken = bpe.Codec(bpe.default_vocabulary())
+    right = broken.by_library
+    broken.by_library = lambda ts: [i if t.count(b" ") > 40 else i + b"\0\0\0\0" for t, i in zip(ts, right(ts))]
+    assert broken.widen(texts[2].encode()) == right([texts[2].encode()])[0]
+
+
 def test_rows(spark, sf, plain):
     rows = [(1, "A b", "x"), (1, "A b", "x"), (None, None, None), (4, "", "y")]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, ids string")
