@@ -1,7 +1,7 @@
 """List functions: scalars from a nested table of one profile, with filters on its fields.
 
 A filter is a field name with a value (equal), a list (any of) or outer(name): equal to a column of the outer
-row. A null parameter matches nothing. Empty sums, minima and maxima are null, as in SQL; counts are 0.
+row. A null parameter matches nothing. Empty sums, minima, maxima and first values are null, as in SQL; counts are 0.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ class outer:  # noqa: N801
 
 @dataclass(frozen=True)
 class ListFn:
-    """kind: count, sum, min, max or has; filters: (field, value) pairs; dates: (field, first day, last day)."""
+    """kind: count, sum, min, max, has or first (in the table's order); filters: (field, value) pairs; dates: (field, first day, last day)."""
 
     kind: str
     path: str
@@ -67,6 +67,8 @@ def compile_list(fn: ListFn, outer_column=F.col, array: Column | None = None) ->
     if fn.kind == "count":
         return F.size(hits).cast("bigint")
     values = F.transform(hits, lambda x: x[fn.field])
+    if fn.kind == "first":
+        return F.get(values, F.lit(0))
     if fn.kind == "sum":
         values = F.filter(values, lambda x: x.isNotNull())
         return F.when(F.size(values) > 0, F.aggregate(values, F.lit(0.0), lambda a, x: a + x))
@@ -75,12 +77,12 @@ def compile_list(fn: ListFn, outer_column=F.col, array: Column | None = None) ->
 
 def _fn(kind):
     def make(path, field=None, dates=None, **filters) -> ListFn:
-        return ListFn(kind, path, field, tuple(filters.items()), dates)
+        return ListFn(kind, path, field, tuple((n, tuple(v) if isinstance(v, list) else v) for n, v in filters.items()), dates)
 
     return make
 
 
-nested_count, nested_sum, nested_min, nested_max, nested_has = map(_fn, ("count", "sum", "min", "max", "has"))
+nested_count, nested_sum, nested_min, nested_max, nested_has, nested_first = map(_fn, ("count", "sum", "min", "max", "has", "first"))
 
 
 def nested_agg(path: str, predicate, start: Column, fold, finish=None) -> Column:

@@ -20,6 +20,10 @@ class Pred:
     op: str
     value: Any
 
+    def __post_init__(self):
+        if isinstance(self.value, list):
+            object.__setattr__(self, "value", tuple(self.value))
+
     @property
     def level(self) -> int:
         return self.leaf.count(".")

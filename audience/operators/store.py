@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from audience.sources.shared import scratch
+from audience.sources.shared import content_bytes, exists, scratch, temporary
 
 
 def build_profiles(users: DataFrame, entities: dict[str, tuple[DataFrame, str, list[str]]], key: str = "user_id", span: str | None = "ts", keep_idle: bool = False) -> DataFrame:
@@ -62,23 +64,38 @@ def shard_of(key, n: int):
     return F.pmod(key, F.lit(n)).cast("int")
 
 
-def write(profiles: DataFrame, table_name: str, shards: int, key: str = "user_id", options: dict[str, str] | None = None) -> None:
-    """A bucketed, sorted Parquet table with one file per bucket: equal shard rule wherever key and number are equal."""
+def write(profiles: DataFrame, table_name: str, shards: int, key: str = "user_id", options: dict[str, str] | None = None, columns: dict[str, dict[str, str]] | None = None) -> None:
+    """A bucketed, sorted Parquet table with one file per bucket: equal shard rule wherever key and number are equal.
+
+    columns: leaf (dotted) -> what holds for it alone, as dictionary or bloom ("true" or "false"): dictionaries are how
+    Parquet makes a column small before the table's one codec (options: compression) is run over its pages.
+    """
     writer = profiles.repartition(shards, key).write.format("parquet").mode("overwrite").bucketBy(shards, key).sortBy(key)
-    for name, value in {"compression": "zstd", **(options or {})}.items():
+    names = {"dictionary": "parquet.enable.dictionary", "bloom": "parquet.bloom.filter.enabled"}
+    own = {f"{names[k]}#{parquet_path(profiles.schema, leaf)}": v for leaf, x in (columns or {}).items() for k, v in x.items()}
+    for name, value in {"compression": "zstd", **own, **(options or {})}.items():
         writer = writer.option(name, value)
     writer.saveAsTable(table_name)
 
 
-def check_compatible(spark: SparkSession, a: str, b: str) -> None:
-    """Merging needs the same shards, the same rule and the same columns on both sides."""
-    def facts(name):
-        rows = {r.col_name: r.data_type for r in spark.sql(f"DESCRIBE EXTENDED {name}").collect()}
-        return {k: rows.get(k) for k in ("Num Buckets", "Bucket Columns", "Sort Columns")}
+def parquet_path(schema: T.StructType, leaf: str) -> str:
+    """A dotted leaf as Parquet names it: with the two levels that a list has in between."""
+    out, at = [], schema
+    for name in leaf.split("."):
+        kind = at[name].dataType
+        out.append(name)
+        while isinstance(kind, T.ArrayType):
+            out += ["list", "element"]
+            kind = kind.elementType
+        at = kind
+    return ".".join(out)
 
-    if facts(a) != facts(b):
-        raise ValueError(f"shards differ: {facts(a)} and {facts(b)}")
-    if spark.table(a).dtypes != spark.table(b).dtypes:
+
+def check_compatible(a: Store, b: Store) -> None:
+    """Merging needs the same shards, the same rule and the same columns on both sides."""
+    if (a.buckets, a.key) != (b.buckets, b.key):
+        raise ValueError(f"shards differ: {a.buckets} by {a.key} and {b.buckets} by {b.key}")
+    if a.schema.simpleString() != b.schema.simpleString():
         raise ValueError("columns differ")
 
 
@@ -122,27 +139,28 @@ def merge_by_group(current: DataFrame, delta: DataFrame, key: str = "user_id") -
     return both.groupBy(key).agg(*out).select(*current.columns)
 
 
-def compact(current: DataFrame, deltas: list[DataFrame], key: str = "user_id") -> DataFrame:
-    """A chain of deltas taken in at once: what a daily rewrite of a very large store is spared."""
-    out = current
-    for d in deltas:
-        out = merge(out, d, key)
-    return out
-
-
 def publish(df: DataFrame, folder: str) -> str:
-    """Write a new version beside the old ones and then point to it; readers never see half a store."""
+    """Write a new version beside the old ones and then point to it; readers never see half a store.
+
+    Versions are numbered, each one more than the last there is; of two writers at a time the later path counts.
+    """
     spark = df.sparkSession
     path = f"{folder}/{scratch(spark).rsplit('-', 1)[1]}"
     df.write.parquet(path)
-    spark.createDataFrame([(path,)], "path string").coalesce(1).write.mode("append").json(f"{folder}/versions")
+    last = _versions(spark, folder).agg(F.coalesce(F.max("version"), F.lit(0))).first()[0]
+    entry = spark.createDataFrame([(last + 1, path)], "version bigint, path string")
+    entry.coalesce(1).write.mode("append").json(f"{folder}/versions")
     return path
 
 
+def _versions(spark: SparkSession, folder: str) -> DataFrame:
+    schema = "version bigint, path string"
+    return spark.read.schema(schema).json(f"{folder}/versions") if exists(spark, f"{folder}/versions") else spark.createDataFrame([], schema)
+
+
 def latest(spark: SparkSession, folder: str) -> DataFrame:
     """The version that was published last."""
-    rows = spark.read.json(f"{folder}/versions").select("path", F.col("_metadata.file_modification_time").alias("t"))
-    return spark.read.parquet(rows.orderBy(F.desc("t")).first().path)
+    return spark.read.parquet(_versions(spark, folder).orderBy(F.desc("version"), F.desc("path")).first().path)
 
 
 def prune(schema: T.StructType, leaves: set[str], at: str = "") -> T.StructType:
@@ -160,25 +178,63 @@ def prune(schema: T.StructType, leaves: set[str], at: str = "") -> T.StructType:
 
 
 class Store:
-    """A written nested store; frame(leaves) reads no other columns, at any depth."""
+    """A written nested store; frame(leaves) reads no other columns, at any depth.
 
-    def __init__(self, spark: SparkSession, path: str, schema: T.StructType, key: str = "user_id"):
+    buckets: the store is bucketed and sorted by its key in so many shards, and frames keep that partitioning, so
+    whatever is done user by user needs no exchange. parts: columns that folders hold, first of all tests in `where`
+    (SQL on them), which skip folders that can't match; frames don't have them.
+    """
+
+    def __init__(self, spark: SparkSession, path: str, schema: T.StructType, key: str = "user_id", buckets: int = 0, parts: T.StructType | None = None, where: tuple[str, ...] = ()):
         self.spark, self.path, self.schema, self.key = spark, path, schema, key
+        self.buckets, self.parts, self.where = buckets, parts, where
+        self._tables: dict[str, str] = {}
 
     @classmethod
-    def of(cls, df: DataFrame, key: str = "user_id", shards: int = 8, **options) -> Store:
-        path = scratch(df.sparkSession)
-        writer = df.repartition(shards, key).sortWithinPartitions(key).write
-        for k, v in options.items():
-            writer = writer.option(k, v)
-        writer.parquet(path)
-        return cls(df.sparkSession, path, df.schema, key)
+    def of(cls, df: DataFrame, key: str = "user_id", shards: int | None = None, **options) -> Store:
+        """df written as a bucketed store; shards as many as shuffle partitions unless given."""
+        spark, path = df.sparkSession, scratch(df.sparkSession)
+        shards = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
+        out = cls(spark, path, df.schema, key, shards)
+        name = out._name()
+        write(df, name, shards, key, {"path": path, "compression": "snappy", **options})
+        out._tables[df.schema.simpleString()] = name
+        temporary(spark, path, name)
+        return out
+
+    @staticmethod
+    def _name() -> str:
+        return f"audience_{uuid.uuid4().hex}"
+
+    def _table(self, schema: T.StructType) -> str:
+        """A catalog entry with part of the schema over the same files: how a pruned frame keeps its buckets."""
+        text = schema.simpleString()
+        if text not in self._tables:
+            name, columns = self._name(), ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema)
+            self.spark.sql(f"CREATE TABLE {name} ({columns}) USING parquet CLUSTERED BY ({self.key}) SORTED BY ({self.key}) INTO {self.buckets} BUCKETS LOCATION '{self.path}'")
+            temporary(self.spark, None, name)
+            self._tables[text] = name
+        return self._tables[text]
 
     def frame(self, leaves: set[str] | None = None) -> DataFrame:
         schema = self.schema if leaves is None else prune(self.schema, leaves | {self.key})
-        return self.spark.read.schema(schema).parquet(self.path)
+        if self.buckets:
+            return self.spark.table(self._table(schema))
+        df = self.spark.read.schema(T.StructType([*schema.fields, *(self.parts or [])])).parquet(self.path)
+        for test in self.where:
+            df = df.where(test)
+        return df.select(*schema.names)
+
+    def part(self, *where: str) -> Store:
+        """The store's rows in the folders that the tests leave."""
+        return Store(self.spark, self.path, self.schema, self.key, 0, self.parts, (*self.where, *where))
 
     def bytes(self) -> int:
-        jvm = self.spark._jvm
-        p = jvm.org.apache.hadoop.fs.Path(self.path)
-        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
+        """Bytes of the files that a frame reads: of those folders only that the tests leave."""
+        if not self.where:
+            return content_bytes(self.spark, self.path)
+        df = self.spark.read.schema(T.StructType([*self.schema.fields, *self.parts])).parquet(self.path)
+        for test in self.where:
+            df = df.where(test)
+        sizes = df.select("_metadata.file_path", "_metadata.file_size").distinct()
+        return sizes.agg(F.coalesce(F.sum("file_size"), F.lit(0))).first()[0]

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from audience.functions.lists import ListFn, compile_list
-from audience.plans.query import Query, required_leaves, used_names
+from audience.plans.query import Measure, Query, in_order, key_of, open_rows, or_empty, parameter_map, required_leaves, table_fields, used_names
 
 
 def common_functions(queries: dict[str, Query]) -> dict[ListFn, str]:
@@ -19,77 +21,114 @@ def common_functions(queries: dict[str, Query]) -> dict[ListFn, str]:
     return out
 
 
+def check(queries: dict[str, Query]) -> None:
+    """What one pass can't do: other distinct counts than of users, what follows an aggregation, users without rows, several stores."""
+    for name, q in queries.items():
+        if q.keep or q.order or q.most is not None or q.empty or not q.measures:
+            raise ValueError(f"{name}: a batch gives groups only; no having, order, limit or empty rows")
+        if any(m.kind == "approx_distinct" or m.kind == "count_distinct" and m.of != q.store.key for m in q.measures.values()):
+            raise ValueError(f"{name}: distinct counts are of {q.store.key} only")
+    if len({(q.store.path, q.store.where) for q in queries.values()}) > 1:
+        raise ValueError("queries of a batch read one store")
+
+
 def run(queries: dict[str, Query], shared: bool = True) -> DataFrame:
-    """(query_id, d1, d2, m1) of queries with at most two dimensions and one measure.
+    """(query_id, d1, d2, ..., m1, m2, ...): the groups of all queries, dimensions as text, measures as double; null beyond a query's own.
 
-    Queries are over profiles or over a table one level down of the same store; their measure is a count, a
-    count of distinct users, or a ratio of two sums of list functions or fields. Not shared: one job each.
+    Shared: one scan of what any query needs; a profile's rows for all queries are opened together, tagged, and
+    grouped by user first (no exchange on a bucketed store), then once over all. Not shared: one job each.
     """
+    check(queries)
+    n_dims, n_measures = (max(len(getattr(q, a)) for q in queries.values()) for a in ("dims", "measures"))
     if not shared:
-        parts = [_flat(name, q.frame(), q) for name, q in queries.items()]
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.unionAll(p)
-        return out
+        return reduce(DataFrame.unionAll, (_flat(name, q, n_dims, n_measures) for name, q in queries.items()))
     store = next(iter(queries.values())).store
-    leaves = set().union(*(required_leaves(q, used_names(q)) for q in queries.values()))
-    df = store.frame(leaves)
+    df = store.frame(set().union(*(required_leaves(q, used_names(q)) for q in queries.values())))
     functions = common_functions(queries)
     df = df.withColumns({name: compile_list(f) for f, name in functions.items()})
     tagged = []
-    for name, q in queries.items():
-        own = {a: functions[f] for a, f in q.functions.items() if f in functions}
-        low = F.lit(True)
-        for p in q.preds:
-            if p.level == 0:
-                low = low & p.on(F.col(p.leaf))
+    for k, (name, q) in enumerate(queries.items()):
+        fields = table_fields(df.schema, q.path)
+        inner = {n for level in fields if level for n in fields[level]}
+        if q.path:
+            rows = f"_rows{k}"
+            df = df.withColumn(rows, open_rows(q, fields))
+        maps = {}
+        for a, f in q.functions.items():
+            if f.outer_names:
+                maps[a] = f"_map{k}_{a}"
+                df = df.withColumn(maps[a], parameter_map(f, F.col(rows), inner))
+
+        def value(x, q=q, inner=inner, maps=maps):
+            def get(n: str) -> Column:
+                if n in maps:
+                    f = q.functions[n]
+                    return or_empty(f, F.element_at(maps[n], key_of(f, lambda v: x[v] if v in inner else F.col(v))))
+                if x is not None and n in inner:
+                    return x[n]
+                return F.col(functions.get(q.functions[n], n) if n in q.functions else n)
+
+            return get
 
         def struct(get, q=q, name=name):
             dims = [(d(get) if callable(d) else get(d)).cast("string") for d in q.dims.values()]
-            dims += [F.lit(None).cast("string")] * (2 - len(dims))
-            m = next(iter(q.measures.values()))
-            x, y = (get(m.of).cast("double"), get(m.by).cast("double")) if m.kind == "ratio" else (F.lit(1.0), F.lit(1.0))
-            return F.named_struct(F.lit("query_id"), F.lit(name), F.lit("d1"), dims[0], F.lit("d2"), dims[1], F.lit("x"), x, F.lit("y"), y)
+            dims += [F.lit(None).cast("string")] * (n_dims - len(dims))
+            slots = [_slot(m, get, q) for m in q.measures.values()]
+            slots += [(F.lit(None).cast("double"),) * 2] * (n_measures - len(slots))
+            parts = [F.lit(name).alias("query_id"), *(d.alias(f"d{i}") for i, d in enumerate(dims, 1))]
+            return F.struct(*parts, *(c.alias(f"{n}{i}") for i, s in enumerate(slots, 1) for n, c in zip("xy", s)))
 
         if q.path:
-            dependent = {a: f for a, f in q.functions.items() if f.outer_names}
-
-            def get_row(x, own=own, fields=store.schema[q.path].dataType.elementType.names, dependent=dependent):
-                inside = lambda f: compile_list(f, outer_column=lambda n: x[n])
-                return lambda n: inside(dependent[n]) if n in dependent else x[n] if n in fields else F.col(own.get(n, n))
-
-            rows = _rows(q, get_row, struct)
+            mine = F.transform(rows, lambda x: struct(value(x)))  # noqa: B023
         else:
-            rows = F.array(struct(lambda n, own=own: F.col(own.get(n, n))))
-        tagged.append(F.when(low, rows).otherwise(F.slice(rows, F.lit(1), F.lit(0))))
+            mine = F.array(struct(value(None)))
+        low = F.lit(True)
+        for p in in_order((p for p in q.preds if p.level == 0), q.rates):
+            low = low & F.coalesce(p.on(F.col(p.leaf)), F.lit(False))
+        tagged.append(F.when(low, mine).otherwise(F.slice(mine, F.lit(1), F.lit(0))))
     flat = df.select(store.key, F.inline(F.concat(*tagged)))
-    per_user = flat.groupBy("query_id", "d1", "d2", store.key).agg(F.count("*").alias("n"), F.sum("x").alias("x"), F.sum("y").alias("y"))
-    kinds = {name: next(iter(q.measures.values())).kind for name, q in queries.items()}
-    out = per_user.groupBy("query_id", "d1", "d2").agg(F.sum("n").alias("n"), F.count("*").alias("users"), F.sum("x").alias("x"), F.sum("y").alias("y"))
-    value = F.lit(None).cast("double")
-    for name, kind in kinds.items():
-        one = {"count": F.col("n").cast("double"), "count_distinct": F.col("users").cast("double"), "ratio": F.try_divide("x", "y")}[kind]
-        value = F.when(F.col("query_id") == name, one).otherwise(value)
-    return out.select("query_id", "d1", "d2", value.alias("m1"))
-
-
-def _rows(q: Query, get_row, struct):
-    """The tagged structs of the table's rows that the query wants."""
-    return F.transform(F.filter(q.path, lambda x: _tests(q, x)), lambda x: struct(get_row(x)))
-
-
-def _tests(q: Query, x):
-    test = F.lit(True)
-    for p in q.preds:
-        if p.level == 1:
-            test = test & p.on(x[p.leaf.split(".")[1]])
-    if q.days:
-        from audience.functions.lists import within
-
-        test = test & within(x[q.time], *q.days)
-    return test
-
-
-def _flat(name: str, df: DataFrame, q: Query) -> DataFrame:
-    dims = [F.col(d).cast("string") for d in q.dims] + [F.lit(None).cast("string")] * (2 - len(q.dims))
-    return df.select(F.lit(name).alias("query_id"), dims[0].alias("d1"), dims[1].alias("d2"), F.col(next(iter(q.measures))).cast("double").alias("m1"))
+    by = ["query_id", *(f"d{i}" for i in range(1, n_dims + 1))]
+    how = [(f"{n}{i}", fn) for i in range(1, n_measures + 1) for n in "xy" for fn in ("sum", "min", "max")]
+    per_user = flat.groupBy(store.key, *by).agg(F.count("*").alias("n"), *(getattr(F, fn)(c).alias(f"{fn}_{c}") for c, fn in how))
+    whole = per_user.groupBy(*by).agg(F.sum("n").alias("n"), F.count("*").alias("users"), *(getattr(F, fn)(f"{fn}_{c}").alias(f"{fn}_{c}") for c, fn in how))
+    measures = []
+    for i in range(1, n_measures + 1):
+        out = F.lit(None).cast("double")
+        for name, q in queries.items():
+            if i <= len(q.measures):
+                out = F.when(F.col("query_id") == name, _value(list(q.measures)[i - 1], q)).otherwise(out)
+        measures.append(out.alias(f"m{i}"))
+    return whole.select(*by, *measures)
+
+
+def _slot(m: Measure, get, q: Query) -> tuple[Column, Column]:
+    """What a row gives to a measure: two numbers, to be added up or compared."""
+    none, one = F.lit(None).cast("double"), F.lit(1.0)
+    if m.kind == "ratio":
+        return (none, none) if m.of in q.measures else (get(m.of).cast("double"), get(m.by).cast("double"))
+    if m.of is None or m.kind == "count_distinct":
+        return one, none
+    x = get(m.of)
+    return (F.when(x.isNotNull(), one), none) if m.kind == "count" else (x.cast("double"), F.when(x.isNotNull(), one))
+
+
+def _value(name: str, q: Query) -> Column:
+    m, i = q.measures[name], list(q.measures).index(name) + 1
+    if m.kind == "ratio":
+        x, y = (_value(m.of, q), _value(m.by, q)) if m.of in q.measures else (F.col(f"sum_x{i}"), F.col(f"sum_y{i}"))
+        return F.try_divide(x, y)
+    if m.kind == "count":
+        return F.coalesce(F.col(f"sum_x{i}"), F.lit(0.0))
+    if m.kind == "count_distinct":
+        return F.col("users").cast("double")
+    if m.kind == "avg":
+        return F.try_divide(F.col(f"sum_x{i}"), F.col(f"sum_y{i}"))
+    return F.col(f"{m.kind}_x{i}")
+
+
+def _flat(name: str, q: Query, n_dims: int, n_measures: int) -> DataFrame:
+    null = lambda kind, n: [F.lit(None).cast(kind)] * n
+    dims = [F.col(d).cast("string") for d in q.dims] + null("string", n_dims - len(q.dims))
+    measures = [F.col(m).cast("double") for m in q.measures] + null("double", n_measures - len(q.measures))
+    columns = [*(d.alias(f"d{i}") for i, d in enumerate(dims, 1)), *(m.alias(f"m{i}") for i, m in enumerate(measures, 1))]
+    return q.frame().select(F.lit(name).alias("query_id"), *columns)

@@ -60,6 +60,53 @@ def view_ratio(view_bytes: int, store_bytes: int) -> float:
     return view_bytes / max(1, store_bytes)
 
 
+def compression(store, most_files: int = 64) -> DataFrame:
+    """(leaf, raw_bytes, stored_bytes, ratio): what the columns of a store take before and after its codec, from footers.
+
+    Only footers are read, a few kilobytes a file; of a store with more files, those of `most_files` of them.
+    """
+    jvm, conf = store.spark._jvm, store.spark._jsc.hadoopConfiguration()
+    folder = jvm.org.apache.hadoop.fs.Path(store.path)
+    files = folder.getFileSystem(conf).listFiles(folder, True)
+    raw, stored, read = {}, {}, 0
+    while files.hasNext() and read < most_files:
+        status = files.next()
+        if not status.getPath().getName().endswith(".parquet"):
+            continue
+        read += 1
+        reader = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromStatus(status, conf))
+        for block in reader.getFooter().getBlocks():
+            for c in block.getColumns():
+                leaf = c.getPath().toDotString().replace(".list.element", "")
+                raw[leaf] = raw.get(leaf, 0) + c.getTotalUncompressedSize()
+                stored[leaf] = stored.get(leaf, 0) + c.getTotalSize()
+        reader.close()
+    rows = [(leaf, raw[leaf], stored[leaf], raw[leaf] / max(1, stored[leaf])) for leaf in sorted(raw)]
+    return store.spark.createDataFrame(rows, "leaf string, raw_bytes bigint, stored_bytes bigint, ratio double")
+
+
+def pruned(df: DataFrame, folder: str) -> tuple[int, int]:
+    """(folders that a plan skips, folders there are) of a partitioned path: its partition filters are applied, no data is read."""
+    spark = df.sparkSession
+    every = spark.read.parquet(folder).select(F.regexp_replace("_metadata.file_path", "/[^/]*$", "").alias("folder")).distinct().count()
+    read = len({f.rsplit("/", 1)[0] for f in _selected_files(df)})
+    return every - read, every
+
+
+def _selected_files(df: DataFrame) -> list[str]:
+    """The files that a plan's scan is left with after its partition filters."""
+    scans_ = df._jdf.queryExecution().sparkPlan().collectLeaves()
+    out = []
+    for k in range(scans_.size()):
+        leaf = scans_.apply(k)
+        if "FileScan" in leaf.toString():
+            parts = leaf.relation().location().listFiles(leaf.partitionFilters(), leaf.dataFilters())
+            for i in range(parts.size()):
+                files = parts.apply(i).files()
+                out += [files.apply(j).getPath().toString() for j in range(files.size())]
+    return out
+
+
 def schema_width(df: DataFrame) -> int:
     return len(df.columns)
 

@@ -8,6 +8,7 @@ functions by the alias under which `let` declares them.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
@@ -16,31 +17,38 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from audience.functions.lists import ListFn, compile_list, matches, outer, within
-from audience.functions.predicates import Pred, reorder
+from audience.functions.predicates import Pred, estimate, reorder
 from audience.operators.store import Store
 
 
 @dataclass(frozen=True)
 class Measure:
-    """An aggregate: count, count_distinct, sum, min, max, avg of a name; ratio of two other measures."""
+    """An aggregate of a name: count (of rows, or of values), count_distinct, approx_distinct, sum, min, max, avg; ratio of two other measures."""
 
     kind: str
     of: str | None = None
     by: str | None = None
 
     def column(self) -> Column:
-        x = F.col(self.of) if self.of else None
-        return {"count": lambda: F.count("*"), "count_distinct": lambda: F.countDistinct(x), "sum": lambda: F.sum(x), "min": lambda: F.min(x), "max": lambda: F.max(x), "avg": lambda: F.avg(x)}[self.kind]()
+        x = F.col(self.of) if self.of else F.lit(1)
+        make = {
+            "count": F.count, "count_distinct": F.countDistinct, "sum": F.sum, "min": F.min, "max": F.max, "avg": F.avg,
+            "approx_distinct": lambda c: F.hll_sketch_estimate(F.hll_sketch_agg(c)),
+        }
+        return make[self.kind](x)
+
+
+def count(of: str | None = None) -> Measure:
+    return Measure("count", of)
 
 
-count = lambda: Measure("count")
 count_distinct = lambda name: Measure("count_distinct", name)
 ratio = lambda a, b: Measure("ratio", a, b)
 
 
 @dataclass(frozen=True)
 class Query:
-    """What is asked; nothing runs before frame()."""
+    """What is asked; nothing runs before frame(), but for the sample that tuned() reads."""
 
     store: Store
     path: str | None = None
@@ -53,6 +61,8 @@ class Query:
     keep: str | None = None
     order: tuple[str, ...] = ()
     most: int | None = None
+    empty: bool = False
+    rates: tuple[tuple[Pred, float], ...] = ()
 
     def over(self, path: str) -> Query:
         return replace(self, path=path)
@@ -83,6 +93,22 @@ class Query:
     def limit(self, n: int) -> Query:
         return replace(self, most=n)
 
+    def keep_empty(self) -> Query:
+        """Users stay who have no row of the queried table that meets dates and conditions on it: one row, its fields null."""
+        return replace(self, empty=True)
+
+    def tuned(self, fraction: float = 0.05, seed: int = 1) -> Query:
+        """Conditions ordered by cost and by what share of rows pass them; shares are estimated on a sample of profiles, level by level."""
+        out = []
+        for level in sorted({p.level for p in self.preds}):
+            preds = [p for p in self.preds if p.level == level]
+            df = self.store.frame({p.leaf for p in preds})
+            names = [F.col(p.leaf.rsplit(".", 1)[-1]) for p in preds]
+            if level:
+                df = unnest(df, preds[0].leaf.rsplit(".", 1)[0])
+            out += zip(preds, estimate(df, [p.on(n) for p, n in zip(preds, names)], fraction, seed))
+        return replace(self, rates=tuple(out))
+
     @property
     def functions(self) -> dict[str, ListFn]:
         """List functions under the query's dates."""
@@ -96,6 +122,17 @@ def query(store: Store) -> Query:
     return Query(store)
 
 
+def describe(q: Query) -> str | None:
+    """A text that is equal for equal questions, in this session and the next; None if a function of the row has no label."""
+    dims = []
+    for a, d in q.dims.items():
+        if callable(d) and getattr(d, "label", None) is None:
+            return None
+        dims.append((a, "function", d.label, d.names) if callable(d) else (a, d))
+    parts = (q.store.path, q.store.where, q.path, q.preds, q.days, q.time, tuple(q.lists.items()), tuple(dims), tuple(q.measures.items()), q.keep, q.order, q.most, q.empty)
+    return hashlib.sha256(repr(parts).encode()).hexdigest()
+
+
 def table_fields(schema: T.StructType, path: str | None) -> dict[str, list[str]]:
     """Names at every level: "" for the profile, then each table on the path."""
     out = {"": [f.name for f in schema.fields]}
@@ -132,131 +169,276 @@ def used_names(q: Query) -> set[str]:
     return plain | {n for f in q.lists.values() for n in f.outer_names}
 
 
-def row(function: Callable, *names: str) -> Callable:
-    """A dimension computed from named columns."""
-    function.names = names
+def row(function: Callable, *names: str, label: str | None = None) -> Callable:
+    """A dimension computed from named columns; a label tells it from others where results are kept."""
+    function.names, function.label = names, label
     return function
 
 
-def unnest(df: DataFrame, path: str, mode: str = "lazy", preds: tuple[Pred, ...] = (), drop: frozenset = frozenset(), outer_rows: bool = False) -> DataFrame:
+#: The day of an event: a dimension that views by day know.
+DAY = row(lambda c: F.to_date(c("ts")), "ts", label="day of ts")
+
+
+def in_order(preds, rates=()) -> list[Pred]:
+    known = dict(rates)
+    preds = list(preds)
+    return reorder(preds, [known.get(p, 0.5) for p in preds])
+
+
+def unnest(df: DataFrame, path: str, mode: str = "lazy", preds: tuple[Pred, ...] = (), drop: frozenset = frozenset(), outer_rows: bool = False, rates=()) -> DataFrame:
     """One row per record of a nested table, upper columns kept.
 
-    lazy: the conjuncts of a level are tested before the next is opened; eager (the baseline): all levels are
-    opened first, and a write in between keeps the optimizer from moving the tests down.
+    lazy: the conjuncts of a level are tested before the next is opened; eager (the baseline): all levels are opened
+    first, and each test is made to depend on the row's number, so that the optimizer leaves it above the generators.
     """
-    by_level = {k: reorder([p for p in preds if p.level == k]) for k in range(4)}
-    test = lambda df, k: _where(df, [p.on(F.col(p.leaf.rsplit(".", 1)[-1])) for p in by_level[k]])
-    at = test(df, 0) if mode == "lazy" else df
     parts = path.split(".")
+    by_level = {k: in_order([p for p in preds if p.level == k], rates) for k in range(len(parts) + 1)}
+    test = lambda df, k, hold=lambda t: t: _where(df, [hold(p.on(F.col(p.leaf.rsplit(".", 1)[-1]))) for p in by_level[k]])
+    at = test(df, 0) if mode == "lazy" else df
     for depth, part in enumerate(parts, 1):
         keep = [c for c in at.columns if c != part and c not in drop]
         at = at.select(*keep, (F.inline_outer if outer_rows else F.inline)(F.col(part)))
         if mode == "lazy":
             at = test(at, depth)
     if mode != "lazy":
-        from audience.sources.shared import materialize
-
-        at = materialize(at)
         for k in range(len(parts) + 1):
-            at = test(at, k)
+            at = test(at, k, held)
     return at
 
 
+def held(test: Column) -> Column:
+    """The same test, as one that the optimizer can't move below a generator or split."""
+    return F.when(F.monotonically_increasing_id() >= 0, test).otherwise(F.lit(False))
+
+
 def _where(df: DataFrame, tests: list[Column]) -> DataFrame:
     for t in tests:
         df = df.where(t)
     return df
 
 
+def open_rows(q: Query, fields: dict[str, list[str]]) -> Column:
+    """The queried table's rows of a profile as an array of structs of all fields on the path, tested level by level.
+
+    fields: names by level, as table_fields gives them. A name that is on two levels is the deeper one's.
+    """
+    parts = q.path.split(".")
+
+    def tests(x, depth):
+        test = F.lit(True)
+        for p in in_order([p for p in q.preds if p.level == depth], q.rates):
+            test = test & F.coalesce(p.on(x[p.leaf.rsplit(".", 1)[-1]]), F.lit(False))
+        return test & within(x[q.time], *q.days) if q.days and depth == 1 else test
+
+    out = F.filter(parts[0], lambda x: tests(x, 1))
+    have = fields[parts[0]]
+    for depth, part in enumerate(parts[1:], 2):
+        below = fields[".".join(parts[:depth])]
+        upper = [n for n in have if n != part and n not in below]
+
+        def deeper(x, part=part, depth=depth, upper=upper, below=below):
+            kept = F.filter(x[part], lambda y: tests(y, depth))
+            return F.transform(kept, lambda y: F.struct(*(x[n].alias(n) for n in upper), *(y[n].alias(n) for n in below)))
+
+        out = F.flatten(F.transform(out, lambda x: deeper(x)))  # noqa: B023
+        have = upper + below
+    return out
+
+
 def rows(q: Query, strategy: str, mode: str) -> DataFrame:
     """The rows to be grouped: filtered, unnested, with list functions as columns."""
     names = used_names(q)
     df = q.store.frame(required_leaves(q, names))
     functions = q.functions
-    depth_of = table_fields(q.store.schema, q.path)
+    depth_of = table_fields(df.schema, q.path)
     inner = [n for level, fields in depth_of.items() if level for n in fields]
     dependent = {a: f for a, f in functions.items() if any(n in inner for n in f.outer_names)}
     fixed = {a: f for a, f in functions.items() if a not in dependent}
     low = tuple(p for p in q.preds if p.level == 0)
     if mode == "lazy":
-        df = _where(df, [p.on(F.col(p.leaf)) for p in reorder(list(low))])
+        df = _where(df, [p.on(F.col(p.leaf)) for p in in_order(low, q.rates)])
     # once a profile, whatever is unnested later; equal functions once
     made: dict[ListFn, str] = {}
-    hoisted = {}
     for a, f in fixed.items():
-        hoisted[a] = F.col(made[f]) if f in made else compile_list(f)
+        df = df.withColumn(a, F.col(made[f]) if f in made else compile_list(f))
         made.setdefault(f, a)
-    for a, c in hoisted.items():
-        df = df.withColumn(a, c)
     if not q.path:
         return df
     first = q.path.split(".")[0]
-    preds = tuple(p for p in q.preds if p.level > 0)
+    if dependent or q.empty:
+        return depend(df, dependent, strategy, q, depth_of)
+    arrays = {f.name for f in df.schema if isinstance(f.dataType, T.ArrayType) and f.name != first}
     if mode == "eager":
-        preds = (*low, *preds)
+        at = unnest(df.drop(*arrays), q.path, mode, (*low, *(p for p in q.preds if p.level > 0)))
+        return at.where(held(within(F.col(q.time), *q.days))) if q.days else at
     if q.days:
-        df = df.withColumn(first, F.filter(first, lambda x: within(x[q.time], *q.days))) if mode == "lazy" else df
-    tests = lambda at: at if mode == "lazy" or not q.days else at.where(within(F.col(q.time), *q.days))
-    for a, f in dependent.items():
-        same = f.path == q.path and all(isinstance(v, outer) and v.name == n for n, v in f.filters) and not preds and f.kind == "count"
-        df, after = attach(df, a, f, strategy if strategy != "hash_join" or same else "group_join", q)
-        tests = (lambda before, after: lambda at: after(before(at)))(tests, after)
-    arrays = frozenset(f.name for f in df.schema if isinstance(f.dataType, T.ArrayType) and f.name != first and f.name not in {d.path for d in dependent.values()})
-    spare = arrays if "." not in q.path else frozenset()
-    if dependent and strategy == "nested_loop":
-        df = df.withColumns({f"_of_{d.path}": F.col(d.path) for d in dependent.values()})
-    at = unnest(df.drop(*(n for n in spare if n in df.columns)), q.path, mode, preds)
-    return tests(at)
-
-
-def attach(df: DataFrame, alias: str, f: ListFn, strategy: str, q: Query) -> tuple[DataFrame, Callable]:
-    """A list function that depends on the outer row: what is added before unnesting, and what after.
-
-    nested_loop: evaluated for every outer row, p*q. cached_loop: once for every distinct parameter of a
-    profile, kept in a map, p_u*q + p. hash_join: one pass counts all parameters, p + q; as a window where the
-    inner rows are the outer ones. group_join: the same for other inner rows, joined back by user and parameter.
+        df = df.withColumn(first, F.filter(first, lambda x: within(x[q.time], *q.days)))
+    return unnest(df.drop(*arrays), q.path, mode, tuple(p for p in q.preds if p.level > 0), rates=q.rates)
+
+
+def depend(df: DataFrame, dependent: dict[str, ListFn], strategy: str, q: Query, depth_of: dict[str, list[str]]) -> DataFrame:
+    """The outer rows with list functions that depend on them, and a row for users without any if the query keeps these.
+
+    nested_loop: evaluated for every outer row, p*q. cached_loop: once for every distinct parameter of a profile,
+    kept in a map, p_u*q + p. hash_join: one pass over a profile's outer and inner rows computes all parameters,
+    p + q; both are opened together and meet by user and parameter, where a bucketed store has them already: there
+    is no exchange. group_join (for contrast): inner rows are grouped apart and joined, which is planned as a shuffle.
     """
+    fields = list(dict.fromkeys(n for level in depth_of for n in depth_of[level] if level and not any(x == f"{level}.{n}" for x in depth_of)))
+    arrays = [f.name for f in df.schema if isinstance(f.dataType, T.ArrayType)]
+    plain = [c for c in df.columns if c not in arrays]
+    opened = open_rows(q, depth_of)
+    if strategy == "hash_join" and dependent:
+        return meet(df, dependent, q, opened, plain, fields)
+    own = {a: f for a, f in dependent.items() if strategy != "group_join"}
+    for a, f in own.items():
+        if strategy == "cached_loop":
+            df = df.withColumn(f"_map_{a}", parameter_map(f, opened, fields))
+    hold = {f"_of_{f.path}": F.col(f.path) for f in own.values()} if strategy == "nested_loop" else {}
+    maps = [f"_map_{a}" for a in own] if strategy == "cached_loop" else []
+    at = df.select(*plain, *maps, *(c.alias(n) for n, c in hold.items()), (F.inline_outer if q.empty else F.inline)(opened))
+    for a, f in own.items():
+        if strategy == "cached_loop":
+            at = at.withColumn(a, or_empty(f, F.element_at(f"_map_{a}", key_of(f, F.col)))).drop(f"_map_{a}")
+        else:
+            at = at.withColumn(a, compile_list(f, array=F.col(f"_of_{f.path}")))
+    at = at.drop(*hold)
+    for a, f in dependent.items():
+        if strategy == "group_join":
+            at = _join_grouped(at, df, a, f, q.store.key)
+    return at
+
+
+def key_of(f: ListFn, value: Callable) -> Column:
+    """The parameters of a dependent function, as the struct that they are kept under."""
+    return F.struct(*(value(v.name).alias(f"k{i}") for i, v in enumerate(v for _, v in f.filters if isinstance(v, outer))))
+
+
+def parameter_map(f: ListFn, opened: Column, fields) -> Column:
+    """The function for every distinct parameter of a profile's outer rows; fields: those that rows have, others are the profile's."""
+    names = [n for n, v in f.filters if isinstance(v, outer)]
+    rest = replace(f, filters=tuple((n, v) for n, v in f.filters if not isinstance(v, outer)))
+    keys = F.array_distinct(F.transform(opened, lambda x: key_of(f, lambda v: x[v] if v in fields else F.col(v))))
+
+    def one(k):
+        same = lambda x: _all(F.coalesce(x[n] == k[f"k{i}"], F.lit(False)) for i, n in enumerate(names))
+        return F.struct(k.alias("k"), compile_list(rest, array=F.filter(f.path, same)).alias("v"))
+
+    return F.map_from_entries(F.transform(keys, one))
+
+
+def _all(tests) -> Column:
+    out = F.lit(True)
+    for t in tests:
+        out = out & t
+    return out
+
+
+def or_empty(f: ListFn, value: Column) -> Column:
+    return F.coalesce(value, {"count": F.lit(0).cast("bigint"), "has": F.lit(False)}[f.kind]) if f.kind in ("count", "has") else value
+
+
+def _join_grouped(at: DataFrame, df: DataFrame, alias: str, f: ListFn, key: str) -> DataFrame:
     params = [(n, v.name) for n, v in f.filters if isinstance(v, outer)]
     rest = tuple((n, v) for n, v in f.filters if not isinstance(v, outer))
-    key, store_key = [n for _, n in params], q.store.key
-    if strategy == "nested_loop":
-        return df, lambda at: at.withColumn(alias, compile_list(f, array=F.col(f"_of_{f.path}"))).drop(f"_of_{f.path}")
-    if strategy == "cached_loop":
-        field_, name = params[0]
-        keys = F.array_distinct(F.transform(q.path, lambda x: x[name]))
-        table = F.map_from_entries(F.transform(F.filter(keys, lambda k: k.isNotNull()), lambda k: F.struct(k.alias("k"), compile_list(replace(f, filters=rest), array=F.filter(f.path, lambda x: x[field_] == k)).alias("v"))))
-        return df.withColumn(f"_map_{alias}", table), lambda at: at.withColumn(alias, F.coalesce(F.element_at(f"_map_{alias}", F.col(name)), F.lit(0))).drop(f"_map_{alias}")
-    if strategy == "hash_join":
-        w = Window.partitionBy(store_key, *key)
-        return df, lambda at: at.withColumn(alias, F.when(F.col(key[0]).isNotNull(), F.count("*").over(w)).otherwise(F.lit(0)))
-    inner = df.select(store_key, F.inline(f.path))
-    if f.dates:
-        inner = inner.where(within(F.col(f.dates[0]), f.dates[1], f.dates[2]))
-    flat = F.struct(*(F.col(c) for c in inner.columns))
-    inner = inner.where(matches(flat, rest)) if rest else inner
-    value = {"count": F.count("*"), "has": F.lit(True), "sum": F.sum(f.field or store_key), "min": F.min(f.field or store_key), "max": F.max(f.field or store_key)}[f.kind]
-    counted = inner.groupBy(store_key, *(F.col(n).alias(o) for n, o in params)).agg(value.alias(alias))
-    empty = {"count": F.lit(0), "has": F.lit(False)}.get(f.kind)
-    return df, lambda at: at.join(counted.hint("shuffle_hash"), [store_key, *key], "left").withColumn(alias, F.col(alias) if empty is None else F.coalesce(alias, empty))
+    inner = df.select(key, F.posexplode(F.filter(f.path, lambda x: matches(x, rest, f.dates))).alias("_pos", "_r"))
+    own = [F.col(key).alias("_key"), *(F.col(f"_r.{n}").alias(f"_k{i}") for i, (n, _) in enumerate(params))]
+    value = F.col(f"_r.{f.field}") if f.field else F.lit(1)
+    counted = inner.groupBy(*own).agg(aggregate(f, value, F.col("_pos"), F.lit(True)).alias(alias))
+    on = _all([F.col(key) == F.col("_key"), *(F.col(o) == F.col(f"_k{i}") for i, (_, o) in enumerate(params))])
+    out = at.join(counted, on, "left").drop("_key", *(f"_k{i}" for i in range(len(params))))
+    return out.withColumn(alias, or_empty(f, F.col(alias)))
+
+
+def aggregate(f: ListFn, value: Column, pos: Column, mine: Column, over=lambda c: c) -> Column:
+    """A list function as an aggregate of the rows that are its own: of a value and its place in the table."""
+    own = lambda c: F.when(mine, c)
+    if f.kind == "first":
+        return over(F.min(own(F.struct(pos.alias("pos"), value.alias("v")))))["v"]
+    if f.kind == "sum":
+        return over(F.sum(own(value.cast("double"))))
+    return over({"count": F.count(own(F.lit(1))), "has": F.max(own(F.lit(True))), "min": F.min(own(value)), "max": F.max(own(value))}[f.kind])
+
+
+def meet(df: DataFrame, dependent: dict[str, ListFn], q: Query, opened: Column, plain: list[str], fields: list[str]) -> DataFrame:
+    """Outer rows (tag 0) and each function's inner rows (tag 1, 2, ...) of a profile, opened together and aggregated by user and parameter."""
+    key = q.store.key
+    at = df.select(*plain, *{f.path for f in dependent.values()}, opened.alias("_outer"))
+    functions = list(dependent.items())
+    span = (q.time, *q.days) if q.days else None
+    untested = not any(p.level for p in q.preds)
+    # a table that is asked about itself, by its own fields and nothing else, has its inner rows in the outer ones
+    itself = {a for a, f in functions if untested and f.path == q.path and f.dates == span and all(isinstance(v, outer) and v.name == n for n, v in f.filters)}
+    shape = at.schema["_outer"].dataType.elementType
+    inner_shapes = [T.StructType([x for x in at.schema[f.path].dataType.elementType if x.name in _fields_of(f)]) for _, f in functions]
+    null = lambda t: F.lit(None).cast(t)
+
+    def tagged(tag, pos, outer_row=None, inner_row=None):
+        inner = [(inner_row if tag == j else null(t)).alias(f"i{j}") for j, t in enumerate(inner_shapes, 1)]
+        return F.struct(F.lit(tag).alias("tag"), pos.alias("pos"), (outer_row if tag == 0 else null(shape)).alias("o"), *inner)
+
+    rest = lambda f: tuple((n, v) for n, v in f.filters if not isinstance(v, outer))
+    parts = [F.transform("_outer", lambda x, i: tagged(0, i, x))]
+    if q.empty:
+        parts[0] = F.when(F.size("_outer") > 0, parts[0]).otherwise(F.array(tagged(0, F.lit(0), null(shape))))
+    for j, (a, f) in enumerate(functions, 1):
+        if a in itself:
+            continue
+        small = lambda x, t=inner_shapes[j - 1]: F.struct(*(x[n].alias(n) for n in t.names)).cast(t)
+        kept = F.filter(f.path, lambda x: matches(x, rest(f), f.dates))  # noqa: B023
+        parts.append(F.transform(kept, lambda x, i: tagged(j, i, None, small(x))))  # noqa: B023
+    at = at.select(*plain, F.inline(F.concat(*parts)))
+    groups: dict[tuple, list] = {}
+    for j, (a, f) in enumerate(functions, 1):
+        groups.setdefault(tuple(v.name for _, v in f.filters if isinstance(v, outer)), []).append((j, a, f))
+    for g, (names, members) in enumerate(groups.items()):
+        for i, name in enumerate(names):
+            value = F.when(F.col("tag") == 0, F.col(f"o.{name}") if name in fields else F.col(name))
+            for j, _, f in members:
+                value = value.when(F.col("tag") == j, F.col(f"i{j}.{[n for n, v in f.filters if isinstance(v, outer)][i]}"))
+            at = at.withColumn(f"_p{g}_{i}", value)
+        params = [f"_p{g}_{i}" for i in range(len(names))]
+        w, known = Window.partitionBy(key, *params), _all(F.col(p).isNotNull() for p in params)
+        for j, a, f in members:
+            mine = (F.col("tag") == 0) & F.col("o").isNotNull() if a in itself else F.col("tag") == j
+            value = F.col(f"{'o' if a in itself else f'i{j}'}.{f.field}") if f.field else F.lit(1)
+            total = aggregate(f, value, F.col("pos"), mine, lambda c, w=w: c.over(w))
+            at = at.withColumn(a, or_empty(f, F.when(known, total)))
+    return at.where("tag = 0").select(*plain, "o.*", *dependent)
+
+
+def _fields_of(f: ListFn) -> set[str]:
+    return {n for n, v in f.filters if isinstance(v, outer)} | ({f.field} if f.field else set())
 
 
 def finish(df: DataFrame, q: Query) -> DataFrame:
     """Grouping by all dimensions, measures, having, order and limit."""
     dims = [(d(F.col) if callable(d) else F.col(d)).alias(a) for a, d in q.dims.items()]
+    if not q.measures:
+        return conclude(df.select(*dims), q)
+    plain = plain_measures(q)
+    need = [m.of for m in plain.values() if m.of]
+    out = df.select(*dims, *(c for c in dict.fromkeys(need) if c not in q.dims)).groupBy(*q.dims)
+    return conclude(out.agg(*(m.column().alias(a) for a, m in plain.items())), q)
+
+
+def plain_measures(q: Query) -> dict[str, Measure]:
+    """The measures to aggregate: a ratio of columns needs their sums, one of measures nothing more."""
+    plain = {a: m for a, m in q.measures.items() if m.kind != "ratio"}
+    for m in q.measures.values():
+        if m.kind == "ratio" and m.of not in q.measures:
+            plain |= {f"_sum_{n}": Measure("sum", n) for n in (m.of, m.by)}
+    return plain
+
+
+def conclude(out: DataFrame, q: Query) -> DataFrame:
+    """What follows the aggregation: ratios, having, order and limit."""
     if q.measures:
-        plain = {a: m for a, m in q.measures.items() if m.kind != "ratio"}
-        for m in q.measures.values():  # a ratio of columns is one of their sums
-            if m.kind == "ratio" and m.of not in q.measures:
-                plain |= {f"_sum_{n}": Measure("sum", n) for n in (m.of, m.by)}
-        need = [m.of for m in plain.values() if m.of]
-        out = df.select(*dims, *(c for c in dict.fromkeys(need) if c not in q.dims)).groupBy(*q.dims).agg(*(m.column().alias(a) for a, m in plain.items()))
         for a, m in q.measures.items():
             if m.kind == "ratio":
                 x, y = (m.of, m.by) if m.of in q.measures else (f"_sum_{m.of}", f"_sum_{m.by}")
                 out = out.withColumn(a, F.try_divide(F.col(x).cast("double"), F.col(y)))
         out = out.select(*q.dims, *q.measures)
-    else:
-        out = df.select(*dims)
     out = out.where(q.keep) if q.keep else out
     out = out.orderBy(*q.order) if q.order else out
     return out.limit(q.most) if q.most is not None else out

@@ -13,10 +13,10 @@ _built: dict[tuple, Store] = {}
 
 
 def once(spark: SparkSession, name: str, sf_dir: str, make) -> Store:
-    """A written store, kept for the session; partitions follow the shuffle setting."""
+    """A written store, kept for the session; shards follow the shuffle setting."""
     key = (spark.sparkContext.applicationId, name, sf_dir)
     if key not in _built:
-        _built[key] = Store.of(make(), shards=int(spark.conf.get("spark.sql.shuffle.partitions")))
+        _built[key] = Store.of(make())
     return _built[key]
 
 

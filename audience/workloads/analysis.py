@@ -2,19 +2,16 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from audience.functions.lists import compile_list, nested_count, nested_has, nested_max, nested_min, nested_sum, outer
+from audience.functions.lists import compile_list, nested_count, nested_first, nested_has, nested_max, nested_min, nested_sum, outer
 from audience.functions.predicates import Pred, reorder
 from audience.operators import analytics, baselines, codec, store
 from audience.operators.store import Store
 from audience.plans import batch, metrics, views
-from audience.plans.query import Measure, Query, count, count_distinct, query, ratio, row
+from audience.plans.query import DAY, Measure, Query, count, count_distinct, query, ratio, row
 from audience.sources import stores, tables
-from audience.sources.shared import scratch
 from audience.sources.tables import EVENTS_SQL
 from audience.workloads.register import workload
 
@@ -81,6 +78,41 @@ for _name in ("nested_loop", "cached_loop", "hash_join", "group_join"):
         return reach(stores.behaviour(spark, sf_dir)).frame(strategy)
 
 
+@workload("dep_functions", f"""{WITH}, g AS (SELECT * FROM good WHERE ts >= TIMESTAMP '2024-01-03' AND ts < TIMESTAMP '2024-01-26') SELECT c.event_id,
+    (SELECT count(*) FROM g x WHERE x.event_type = 'view' AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id AND x.channel = 'mobile') AS n_views,
+    (SELECT round(sum(x.value), 4) FROM g x WHERE x.event_type IN ('purchase', 'signup') AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id AND x.channel = c.channel) AS spent,
+    (SELECT min(x.ts) FROM g x WHERE x.event_type = 'view' AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id) AS first_view,
+    (SELECT count(*) > 0 FROM g x WHERE x.event_type = 'signup' AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id) AS signed_up
+  FROM g c WHERE c.event_type = 'click' AND c.ad_type <> 'autos'""")
+def dep_functions(spark, sf_dir, strategy="hash_join"):
+    """Functions of every kind over other tables, with conditions and dates, of one parameter and of two."""
+    own = {"advertiser_id": outer("advertiser_id")}
+    q = query(stores.behaviour(spark, sf_dir)).over("clicks").dates("2024-01-03", "2024-01-25").where(Pred("clicks.ad_type", "in", ["stock-trading", "travel", "retail"]))
+    q = q.let(n_views=nested_count("impressions", channel="mobile", **own), spent=nested_sum("actions", "revenue", channel=outer("channel"), **own))
+    q = q.let(first_view=nested_min("impressions", "ts", **own), signed_up=nested_has("actions", kind="signup", **own))
+    out = q.select(event_id="event_id", **{n: n for n in ("n_views", "spent", "first_view", "signed_up")}).frame(strategy)
+    return out.withColumn("spent", F.round("spent", 4))
+
+
+@workload("nested_join", f"""{WITH}, v AS (SELECT * FROM good WHERE event_type = 'view'),
+  j AS (SELECT c.channel, arg_max(v.channel, (v.ts, v.event_id)) AS seen_on FROM (SELECT * FROM good WHERE event_type = 'click') c
+    LEFT JOIN v ON v.user_id = c.user_id AND v.advertiser_id = c.advertiser_id AND v.ts < c.ts GROUP BY c.event_id, c.channel)
+  SELECT channel, seen_on, count(*) AS n FROM j GROUP BY ALL""")
+def nested_join(spark, sf_dir):
+    """Clicks with the channel of the impression that they came from: a join inside the profile."""
+    q = query(stores.behaviour(spark, sf_dir)).over("clicks").let(seen=nested_first("impressions", "channel", event_id=outer("impression_id")))
+    return q.select(channel="channel", seen_on="seen").measure(n=count()).frame()
+
+
+@workload("outer_unnest", f"""{WITH}, u AS (SELECT user_id, count(*) FILTER (event_type = 'view' AND channel = 'mobile') AS frequency FROM good GROUP BY 1)
+  SELECT frequency, count(*) AS users FROM u GROUP BY 1""")
+def outer_unnest(spark, sf_dir):
+    """Users by how many ads they saw on mobile, those who saw none too."""
+    q = query(stores.behaviour(spark, sf_dir)).over("impressions").where(Pred("impressions.channel", "=", "mobile")).keep_empty()
+    per_user = q.select(user_id="user_id").measure(frequency=count("event_id")).frame()
+    return per_user.groupBy("frequency").agg(F.count("*").alias("users"))
+
+
 @workload("dep_cost", f"""{WITH}, u AS (SELECT user_id, count(*) AS p, count(DISTINCT advertiser_id) AS d FROM good WHERE event_type = 'view' GROUP BY user_id)
   SELECT 'nested_loop' AS strategy, CAST(sum(p * p) AS BIGINT) AS cost FROM u UNION ALL SELECT 'cached_loop', CAST(sum(d * p + p) AS BIGINT) FROM u UNION ALL SELECT 'hash_join', CAST(sum(2 * p) AS BIGINT) FROM u""")
 def dep_cost(spark, sf_dir):
@@ -179,6 +211,30 @@ def multi_query_separate(spark, sf_dir):
     return batch.run(three_queries(stores.behaviour(spark, sf_dir)), shared=False).withColumn("m1", F.round("m1", 6))
 
 
+def wide_queries(s: Store) -> dict[str, Query]:
+    """One two levels down, one of profiles; several dimensions and measures."""
+    credit = query(s).over("impressions.attributions").where(Pred("impressions.channel", "in", ["mobile", "search"])).dates("2024-01-03", "2024-01-25")
+    credit = credit.select(provider="provider_id", channel="channel", country="country")
+    profiles = query(s).let(views_n=nested_count("impressions"), spent=nested_sum("actions", "revenue")).select(segment="segment")
+    return {
+        "credit": credit.measure(n=count(), credit=Measure("sum", "credit"), users=count_distinct("user_id")),
+        "profiles": profiles.measure(users=count(), views=Measure("max", "views_n"), spent=Measure("avg", "spent")),
+    }
+
+
+WIDE_SQL = f"""{WITH}, u AS (SELECT user_id, count(*) FILTER (event_type = 'view') AS views_n, sum(value) FILTER (event_type IN ('purchase', 'signup')) AS spent FROM good GROUP BY 1),
+  a AS (SELECT *, unnest(CASE WHEN k % 2 = 0 THEN [{{{{p: k % 10, c: 0.75}}}}, {{{{p: (k + 1) % 10, c: 0.25}}}}] ELSE [{{{{p: k % 10, c: 1.0}}}}] END) AS x FROM good
+    WHERE event_type = 'view' AND channel IN ('mobile', 'search') AND ts >= TIMESTAMP '2024-01-03' AND ts < TIMESTAMP '2024-01-26')
+  SELECT 'credit' AS query_id, CAST(x.p AS VARCHAR) AS d1, channel AS d2, country AS d3, CAST(count(*) AS DOUBLE) AS m1, round(CAST(sum(x.c) AS DOUBLE), 4) AS m2, CAST(count(DISTINCT user_id) AS DOUBLE) AS m3 FROM a GROUP BY ALL
+  UNION ALL SELECT 'profiles', segment, NULL, NULL, count(*), max(views_n), round(avg(spent), 4) FROM u JOIN geo USING (user_id) GROUP BY segment""".replace("{{", "{").replace("}}", "}")
+
+
+@workload("multi_query_wide", WIDE_SQL)
+def multi_query_wide(spark, sf_dir, shared=True):
+    out = batch.run(wide_queries(stores.behaviour(spark, sf_dir)), shared)
+    return out.select(*(F.round(c, 4).alias(c) if c.startswith("m") else c for c in out.columns))
+
+
 CONJUNCTS = [Pred("o_orderpriority", "rlike", "^[12]"), Pred("l_quantity", ">=", 25.0), Pred("l_returnflag", "=", "R")]
 ORDER_SQL = "FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
 
@@ -191,6 +247,14 @@ def predicate_order(spark, sf_dir):
     return df.agg(F.count("*").alias("rows"), F.round(F.sum("l_extendedprice"), 2).alias("revenue"))
 
 
+@workload("predicate_order_sampled", f"{WITH} SELECT advertiser_id, count(*) AS n FROM good WHERE event_type = 'view' AND regexp_matches(url, '[aeiou]') AND channel = 'mobile' AND {IN_COUNTRIES} GROUP BY 1")
+def predicate_order_sampled(spark, sf_dir):
+    """Conditions in the order that a sample of profiles suggests, each at the level where it can first be tested."""
+    q = query(stores.behaviour(spark, sf_dir)).over("impressions").select(advertiser_id="advertiser_id").measure(n=count())
+    q = q.where(Pred("impressions.url", "rlike", "[aeiou]"), Pred("impressions.channel", "=", "mobile"), Pred("country", "in", COUNTRIES))
+    return q.tuned(0.5).frame()
+
+
 @workload("predicate_evals", f"""WITH t AS (SELECT regexp_matches(o_orderpriority, '^[12]') AS a, l_quantity >= 25 AS b, l_returnflag = 'R' AS c {ORDER_SQL})
   SELECT 'written' AS kind, unnest([0, 1, 2]) AS position, unnest([count(*), count(*) FILTER (a), count(*) FILTER (a AND b)]) AS evaluated FROM t
   UNION ALL SELECT 'reordered', unnest([0, 1, 2]), unnest([count(*), count(*) FILTER (c), count(*) FILTER (c AND b)]) FROM t""")
@@ -205,12 +269,18 @@ def predicate_evals(spark, sf_dir):
 
 
 AGG_DIMS = ["advertiser_id", "campaign_id", "country", "day"]
-AGG_MEASURES = {"impressions": F.count_if, "clicks": F.count_if, "actions": F.count_if}
+METRICS = {
+    "impressions": views.Metric("impressions", "count"), "clicks": views.Metric("clicks", "count"), "actions": views.Metric("actions", "count"),
+    "revenue": views.Metric("actions", "sum", "revenue"), "paid": views.Metric("actions", "values", "revenue"),
+    "top_value": views.Metric("impressions", "max", "value"), "low_value": views.Metric("impressions", "min", "value"),
+    "viewers": views.Metric("impressions", "approx_distinct", "user_id"),
+}
 
 
-def agg_measures():
+def kinds() -> dict:
+    """Which events are rows of which nested table."""
     kind = F.col("event_type")
-    return {"impressions": F.count_if(kind == "view"), "clicks": F.count_if(kind == "click"), "actions": F.count_if(kind.isin("purchase", "signup"))}
+    return {"impressions": kind == "view", "clicks": kind == "click", "actions": kind.isin("purchase", "signup")}
 
 
 _views: dict[tuple, object] = {}
@@ -226,27 +296,63 @@ def view(spark, sf_dir, name, make):
 
 def by_day(spark, sf_dir) -> views.AggregateView:
     def make():
-        rows = tables.good_events(spark, sf_dir).withColumn("day", F.to_date("ts"))
+        rows = tables.good_events(spark, sf_dir).withColumns({"day": F.to_date("ts"), "revenue": F.col("value")})
         last = F.lit("2024-01-30").cast("date")
-        made = views.build_aggregate(rows.where(F.col("day") < last), AGG_DIMS, agg_measures())
-        views.refresh(made, rows.where(F.col("day") >= last), AGG_DIMS, agg_measures())  # the day's delta
+        made = views.build_aggregate(rows.where(F.col("day") < last), AGG_DIMS, METRICS, kinds(), stores.behaviour(spark, sf_dir))
+        for _ in range(2):  # the day's delta, and once more as after a failure
+            views.refresh(made, rows.where(F.col("day") >= last), kinds())
         return made
 
     return view(spark, sf_dir, "by_day", make)
 
 
+def through(q: Query, *catalog) -> DataFrame:
+    """The answer from a view of the catalog; a query that none of them matches is a mistake here."""
+    chosen = views.choose(q, list(catalog))
+    if chosen is None:
+        raise ValueError("no view matches")
+    return chosen.rewrite(q)
+
+
 COUNTS_SQL = "count(*) FILTER (event_type = 'view') AS impressions, count(*) FILTER (event_type = 'click') AS clicks, count(*) FILTER (event_type IN ('purchase', 'signup')) AS actions"
 
 
 @workload("view_agg", f"{WITH} SELECT advertiser_id, campaign_id, country, CAST(ts AS DATE) AS day, {COUNTS_SQL} FROM good GROUP BY ALL")
 def view_agg(spark, sf_dir):
-    return by_day(spark, sf_dir).store.frame()
+    return by_day(spark, sf_dir).store.frame().select(*AGG_DIMS, "impressions", "clicks", "actions")
 
 
 @workload("view_agg_rollup", f"{WITH} SELECT advertiser_id, country, {COUNTS_SQL} FROM good GROUP BY ALL")
 def view_agg_rollup(spark, sf_dir):
-    q = query(stores.behaviour(spark, sf_dir)).over("impressions").select(advertiser_id="advertiser_id", country="country")
-    return by_day(spark, sf_dir).rewrite(q.measure(**{m: Measure("sum", m) for m in agg_measures()}))
+    return by_day(spark, sf_dir).rollup("advertiser_id", "country").select("advertiser_id", "country", "impressions", "clicks", "actions")
+
+
+@workload("view_agg_dates", f"""{WITH} SELECT advertiser_id, CAST(ts AS DATE) AS day, count(*) AS n, max(value) AS top FROM good
+  WHERE event_type = 'view' AND ts >= TIMESTAMP '2024-01-05' AND ts < TIMESTAMP '2024-01-13' GROUP BY ALL""")
+def view_agg_dates(spark, sf_dir):
+    """Days of the query become a range of the view's day."""
+    q = query(stores.behaviour(spark, sf_dir)).over("impressions").dates("2024-01-05", "2024-01-12")
+    q = q.select(advertiser_id="advertiser_id", day=DAY).measure(n=count(), top=Measure("max", "value"))
+    return through(q, by_day(spark, sf_dir))
+
+
+@workload("view_agg_having", f"""{WITH} SELECT campaign_id, count(*) AS n, round(avg(value), 4) AS mean FROM good
+  WHERE event_type IN ('purchase', 'signup') AND country IN {COUNTRIES} GROUP BY ALL HAVING count(*) > 1 ORDER BY n, campaign_id LIMIT 6""")
+def view_agg_having(spark, sf_dir):
+    """An average from a sum and a count; groups are selected, ordered and cut after the view's have been put together."""
+    q = query(stores.behaviour(spark, sf_dir)).over("actions").where(Pred("country", "in", COUNTRIES)).select(campaign_id="campaign_id")
+    q = q.measure(n=count(), mean=Measure("avg", "revenue")).having("n > 1").order_by("n", "campaign_id").limit(6)
+    return through(q, by_day(spark, sf_dir)).withColumn("mean", F.round("mean", 4))
+
+
+@workload("view_agg_distinct", f"{WITH} SELECT country, true AS near FROM good WHERE event_type = 'view' GROUP BY 1")
+def view_agg_distinct(spark, sf_dir):
+    """Users by country from a union of sketches, against the exact number."""
+    s = stores.behaviour(spark, sf_dir)
+    q = query(s).over("impressions").select(country="country")
+    near = through(q.measure(users=Measure("approx_distinct", "user_id")), by_day(spark, sf_dir))
+    exact = q.measure(exact=count_distinct("user_id")).frame()
+    return near.join(exact, "country").select("country", (F.abs(F.col("users") / F.col("exact") - 1) < 0.1).alias("near"))
 
 
 FINE = {"country", "impressions.advertiser_id"}
@@ -269,7 +375,7 @@ def shallow(spark, sf_dir):
 
 
 def combined(spark, sf_dir):
-    return view(spark, sf_dir, "combined", lambda: views.build_combined(stores.behaviour(spark, sf_dir), FINE, "advertiser_id"))
+    return view(spark, sf_dir, "combined", lambda: views.build_combined(stores.behaviour(spark, sf_dir), {*FINE, "impressions.ts"}, "advertiser_id"))
 
 
 @workload("view_vertical_fine", reach_sql(IN_COUNTRIES))
@@ -296,6 +402,51 @@ def view_combined(spark, sf_dir):
     return combined(spark, sf_dir).rewrite(one_advertiser(stores.behaviour(spark, sf_dir)))
 
 
+LISTS_SQL = f"""{WITH}, u AS (SELECT user_id, count(*) AS n, count(*) FILTER (event_type = 'click') AS all_clicks, count(*) FILTER (event_type = 'click' AND advertiser_id = 3) AS clicks,
+    count(*) FILTER (event_type = 'view' AND advertiser_id = 3) AS views FROM good GROUP BY 1)
+  SELECT {{}} AS clicks, sum(views)::BIGINT AS views, count(*) AS users FROM u WHERE views > 0 GROUP BY 1"""
+
+
+def clickers(s: Store, **only) -> Query:
+    """Impressions of one advertiser by how many clicks their users made (on it, or on all)."""
+    q = query(s).over("impressions").where(Pred("impressions.advertiser_id", "=", 3)).let(c=nested_count("clicks", **only))
+    return q.select(clicks="c").measure(views=count(), users=count_distinct("user_id"))
+
+
+@workload("view_deep_lists", LISTS_SQL.format("clicks"))
+def view_deep_lists(spark, sf_dir):
+    """A list function that asks for the part's own advertiser."""
+    return through(clickers(stores.behaviour(spark, sf_dir), advertiser_id=3), deep(spark, sf_dir))
+
+
+@workload("view_deep_refused", LISTS_SQL.format("all_clicks"))
+def view_deep_refused(spark, sf_dir):
+    """A list function over all advertisers: no part has what it counts, so the full store answers."""
+    return views.answer(clickers(stores.behaviour(spark, sf_dir)), [deep(spark, sf_dir)])
+
+
+@workload("view_combined_dates", f"""{WITH} SELECT advertiser_id, frequency, count(*) AS users FROM (SELECT user_id, advertiser_id, count(*) AS frequency FROM good
+  WHERE event_type = 'view' AND {IN_COUNTRIES} AND advertiser_id = 3 AND ts >= TIMESTAMP '2024-01-01' AND ts < TIMESTAMP '2024-01-13' GROUP BY ALL) GROUP BY ALL""")
+def view_combined_dates(spark, sf_dir):
+    """One folder of the advertiser, and of these the ones whose life spans meet the dates."""
+    return through(one_advertiser(stores.behaviour(spark, sf_dir)).dates("2024-01-01", "2024-01-12"), combined(spark, sf_dir))
+
+
+@workload("view_shallow_dates", """SELECT CAST(o_orderkey % 10 AS INTEGER) AS advertiser_id, count(*) AS n, count(DISTINCT o_custkey) AS users FROM orders
+  WHERE o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1996-04-01' AND o_custkey IN (SELECT c_custkey FROM customer) GROUP BY 1""")
+def view_shallow_dates(spark, sf_dir):
+    q = query(stores.commerce(spark, sf_dir)).over("impressions").dates("1996-01-01", "1996-03-31").select(advertiser_id="advertiser_id")
+    return through(q.measure(n=count(), users=count_distinct("user_id")), shallow(spark, sf_dir))
+
+
+@workload("view_cached", reach_sql(IN_COUNTRIES))
+def view_cached(spark, sf_dir):
+    """Asked twice: the second answer is the one that was kept."""
+    cache = views.ResultCache(spark)
+    cache.get(reach(stores.behaviour(spark, sf_dir), *COUNTRIES))
+    return cache.get(reach(stores.behaviour(spark, sf_dir), *COUNTRIES))
+
+
 LIFESPAN_SQL = "SELECT o_custkey AS user_id FROM orders GROUP BY 1 HAVING min(o_orderdate) < TIMESTAMP '1996-04-01' AND max(o_orderdate) >= TIMESTAMP '1996-01-01'"
 
 
@@ -314,37 +465,35 @@ def view_lifespan_clusters(spark, sf_dir):
 def view_match_log(spark, sf_dir):
     s = stores.behaviour(spark, sf_dir)
     catalog = [f(spark, sf_dir) for f in (by_day, fine, coarse, deep, combined)]
-    totals = query(s).over("impressions").select(advertiser_id="advertiser_id", country="country").measure(impressions=Measure("sum", "impressions"))
+    totals = query(s).over("impressions").select(advertiser_id="advertiser_id", country="country").measure(impressions=count())
     asked = {"totals by advertiser and country": totals, "reach": reach(s, *COUNTRIES), "reach of one advertiser": one_advertiser(s), "visits": visits_and_ctr(s)}
     chosen = {name: views.choose(q, catalog) for name, q in asked.items()}
     return spark.createDataFrame([(name, v.name if v else "none") for name, v in chosen.items()], "query string, view string")
 
 
-def _bucketed(spark, df, shards):
-    name = f"audience_{uuid.uuid4().hex}"
-    store.write(df, name, shards, options={"path": scratch(spark)})
-    return name
+def split_stores(spark, sf_dir, shards=8) -> list[Store]:
+    """Two bucketed stores, built once a session: all events before the last day, and that day."""
 
+    def make():
+        users, good = tables.geography(spark, sf_dir), tables.good_events(spark, sf_dir)
+        cut = F.col("ts") < F.lit("2024-01-30").cast("timestamp_ntz")
+        return [Store.of(store.build_profiles(users, stores.behaviour_entities(spark, sf_dir, good.where(c))), shards=shards) for c in (cut, ~cut)]
 
-def split_stores(spark, sf_dir, shards=8):
-    """Names of two bucketed tables: all events before the last day, and that day."""
-    users, good = tables.geography(spark, sf_dir), tables.good_events(spark, sf_dir)
-    cut = F.col("ts") < F.lit("2024-01-30").cast("timestamp_ntz")
-    return [_bucketed(spark, store.build_profiles(users, stores.behaviour_entities(spark, sf_dir, good.where(c))), shards) for c in (cut, ~cut)]
+    return view(spark, sf_dir, f"split {shards}", make)
 
 
 @workload("profile_merge", f"{WITH} SELECT user_id, {COUNTS_SQL} FROM good GROUP BY 1")
 def profile_merge(spark, sf_dir):
     a, b = split_stores(spark, sf_dir)
-    store.check_compatible(spark, a, b)
-    merged = store.merge(spark.table(a), spark.table(b))
+    store.check_compatible(a, b)
+    merged = store.merge(a.frame(), b.frame())
     return merged.select("user_id", *(F.size(n).cast("bigint").alias(n) for n in ("impressions", "clicks", "actions")))
 
 
 @workload("profile_merge_by_group", f"{WITH} SELECT user_id, {COUNTS_SQL} FROM good GROUP BY 1")
 def profile_merge_by_group(spark, sf_dir):
     a, b = split_stores(spark, sf_dir)
-    merged = store.merge_by_group(spark.table(a), spark.table(b))
+    merged = store.merge_by_group(a.frame(), b.frame())
     return merged.select("user_id", *(F.size(n).cast("bigint").alias(n) for n in ("impressions", "clicks", "actions")))
 
 
@@ -378,6 +527,12 @@ def shard_balance(spark, sf_dir):
     return stores.behaviour(spark, sf_dir).frame(set()).groupBy(store.shard_of(F.col("user_id"), 8).alias("shard")).agg(F.count("*").alias("users"))
 
 
+@workload("compression_ratio")
+def compression_ratio(spark, sf_dir):
+    """Bytes of each leaf of the store, before and after encoding and compression."""
+    return metrics.compression(stores.behaviour(spark, sf_dir))
+
+
 MEASURED = {"actions": nested_count("actions"), "clicks": nested_count("clicks"), "revenue": nested_sum("actions", "revenue"), "views": nested_count("impressions")}
 
 

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from audience.operators import taxonomy
+from audience.operators.store import Store
 from audience.sources import tables
 from audience.sources.shared import materialize, scratch, ship_code
 from audience.sources.tables import EVENTS_SQL, TAXONOMY_SQL, table
@@ -51,9 +52,7 @@ def sink_partitioned(spark, sf_dir):
 
 @workload("op_sink_bucketed", f"{WITH} SELECT user_id, count(*) AS n FROM good GROUP BY 1")
 def sink_bucketed(spark, sf_dir):
-    from audience.workloads.analysis import _bucketed
-
-    return spark.table(_bucketed(spark, good(spark, sf_dir).select("user_id", "event_id"), 4)).groupBy("user_id").agg(F.count("*").alias("n"))
+    return Store.of(good(spark, sf_dir).select("user_id", "event_id"), shards=4).frame().groupBy("user_id").agg(F.count("*").alias("n"))
 
 
 @workload("op_project_nested", f"{WITH} SELECT user_id, event_id, CAST(k % 10 AS INTEGER) AS provider_id FROM good WHERE event_type = 'view' UNION ALL SELECT user_id, event_id, CAST((k + 1) % 10 AS INTEGER) FROM good WHERE event_type = 'view' AND k % 2 = 0")

@@ -1,15 +1,17 @@
 """Worked examples, goldens, plans and invariants."""
 
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from audience.functions import attribution, predicates, segments
-from audience.functions.lists import compile_list, nested_agg, nested_count, nested_has, nested_lookup, nested_max, nested_min, nested_sum
+from audience.functions.lists import compile_list, nested_agg, nested_count, nested_has, nested_lookup, nested_max, nested_min, nested_sum, outer
 from audience.functions.predicates import Pred
 from audience.operators import analytics, baselines, bidding, codec, linkage, quality, reconcile, ring, runtime, store, taxonomy
 from audience.plans import metrics, views
-from audience.plans.query import Measure, count, query, unnest
+from audience.plans.query import DAY, Measure, count, count_distinct, query, unnest
 from audience.sources import stores, tables
 from audience.sources.shared import scratch
 from audience.workloads import activation, analysis, integration
@@ -64,10 +66,18 @@ def test_strategies_and_modes_agree(spark, b):
     assert rows[0] == rows[1] == rows[2] == rows[3] and rows[0]
     narrowed = q.where(Pred("impressions.channel", "=", "mobile"))
     assert sorted(map(tuple, narrowed.frame("hash_join").collect())) == sorted(map(tuple, narrowed.frame("nested_loop").collect()))
+    for kind in ("nested_loop", "cached_loop", "group_join"):
+        other = analysis.dep_functions(spark, SF, kind)
+        assert sorted(map(tuple, other.collect())) == sorted(map(tuple, analysis.dep_functions(spark, SF).collect()))
     lazy, seen_lazy = metrics.counted(unnest(b.frame().where("country = 'NATION_19'"), "impressions"), "lazy")
     eager, seen_eager = metrics.counted(unnest(b.frame(), "impressions"), "eager")
     lazy.count(), eager.count()
     assert seen_lazy.get["rows"] < seen_eager.get["rows"] == 1982
+    # the baseline opens all before it tests anything: its tests stay above the generator
+    text = metrics.plan_text(analysis.eager_unnest(spark, SF))
+    assert text.index("monotonically_increasing_id") < text.index("Generate") and "In(country" not in text
+    text = metrics.plan_text(analysis.lazy_unnest(spark, SF))
+    assert "monotonically" not in text and "In(country" in text
 
 
 def test_plans(spark, b):
@@ -78,10 +88,20 @@ def test_plans(spark, b):
     deep = stores.commerce(spark, SF).frame({"impressions.attributions.provider_id"})
     assert "credit" not in metrics.read_schema(deep)[0] and "provider_id" in metrics.read_schema(deep)[0]
     assert metrics.scans(analysis.multi_query_batch(spark, SF)) == 1
+    for made in (analysis.reach(b).frame("hash_join"), analysis.dep_functions(spark, SF).groupBy("n_views").count(), analysis.multi_query_batch(spark, SF)):
+        assert (metrics.exchanges(made), metrics.scans(made)) == (1, 1)
+    assert metrics.exchanges(analysis.reach(b).frame("group_join")) > 1
+    dated = analysis.view_shallow_dates(spark, SF)
+    skipped, every = metrics.pruned(dated, analysis.shallow(spark, SF).store.path)
+    assert 0 < skipped < every
+    skipped, every = metrics.pruned(analysis.view_combined_dates(spark, SF), analysis.combined(spark, SF).store.path)
+    assert 0 < skipped < every and every - skipped <= 3
+    packed = {r.leaf: r for r in analysis.compression_ratio(spark, SF).collect()}
+    assert packed["impressions.channel"].raw_bytes > 0 and any(r.ratio > 1.2 for r in packed.values())
     spark.conf.set("spark.sql.legacy.bucketedTableScan.outputOrdering", "true")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        x, y = (spark.table(n) for n in analysis.split_stores(spark, SF))
+        x, y = (s.frame() for s in analysis.split_stores(spark, SF))
         assert metrics.exchanges(store.merge(x, y)) == 0
     finally:
         spark.conf.unset("spark.sql.legacy.bucketedTableScan.outputOrdering")
@@ -110,8 +130,15 @@ def test_views(spark, b):
     assert not analysis.deep(spark, SF).matches(q) and analysis.deep(spark, SF).matches(analysis.one_advertiser(b))
     pruned = analysis.view_lifespan(spark, SF)
     assert any("first_month" in f for f in metrics.partition_filters(pruned))
-    cache = views.ResultCache()
-    assert sorted(map(tuple, cache.get(q).collect())) == sorted(map(tuple, cache.get(q).collect())) and len(cache.kept) == 1
+    cache = views.ResultCache(spark, most=1)
+    assert sorted(map(tuple, cache.get(q).collect())) == sorted(map(tuple, cache.get(q).collect())) and cache.hits == 1
+    again = views.ResultCache(spark, cache.folder)  # as after a restart
+    assert again.get(analysis.reach(b, *analysis.COUNTRIES)).count() and again.hits == 1
+    cache.get(analysis.reach(b, "NATION_1"))
+    assert len(cache.used) == 1 and views.ResultCache(spark, cache.folder).get(q).count() and cache.hits == 1
+    assert views.ResultCache(spark, most_bytes=0).get(q).count() == again.get(q).count()
+    plain = analysis.visits_and_ctr(b)
+    assert views.describe(plain) is None and views.describe(q.select(day=views.DAY)) != views.describe(q)
     sizes = {"user_id": 5, "i.a": 10, "i.b": 100, "c.x": 50}
     chosen = views.advise_vertical([(frozenset({"i.a"}), 5.0), (frozenset({"c.x"}), 1.0)], sizes, 70)
     assert chosen == [frozenset({"i.a"}), frozenset({"c.x"})]
@@ -120,6 +147,86 @@ def test_views(spark, b):
     assert having.count() <= 2
 
 
+def random_query(rng, b):
+    """Dates, conditions at every level, list functions over each table, distinct users, having, order and limit, at random."""
+    path = rng.choice([None, "impressions", "clicks", "actions", "impressions.attributions"], p=[0.1, 0.4, 0.2, 0.2, 0.1])
+    table = (path or "impressions").split(".")[0]
+    q = query(b) if path is None else query(b).over(path)
+    advertiser = int(rng.integers(0, 10))
+    if path and rng.random() < 0.6:
+        q = q.where(Pred(f"{table}.advertiser_id", "=", advertiser))
+    if path and rng.random() < 0.2:
+        q = q.where(Pred(f"{table}.campaign_id", ">=", 30))
+    if path and rng.random() < 0.2:
+        q = q.where(Pred(f"{table}.channel", "=", "mobile"))
+    if rng.random() < 0.4:
+        q = q.where(Pred("country", "in", analysis.COUNTRIES))
+    if rng.random() < 0.4:
+        first = int(rng.integers(1, 28))
+        q = q.dates(f"2024-01-{first:02d}", f"2024-01-{int(rng.integers(first, 31)):02d}")
+    lists = {}
+    if path is None or rng.random() < 0.35:
+        other = str(rng.choice(["impressions", "clicks", "actions"]))
+        only = [{}, {"advertiser_id": advertiser}, {"advertiser_id": outer("advertiser_id")}][int(rng.integers(0, 3 if path else 2))]
+        lists["f"] = [nested_count(other, **only), nested_has(other, channel="mobile", **only), nested_max(other, "ts", **only)][int(rng.integers(0, 3))]
+    q = q.let(**lists)
+    names = ["country", "segment"] + (["advertiser_id", "campaign_id"] if path else []) + (["channel"] if path and rng.random() < 0.2 else [])
+    dims = {n: n for n in rng.choice(names, int(rng.integers(1, 3)), replace=False).tolist()}
+    if path and rng.random() < 0.2 and "." not in path:
+        dims["day"] = DAY
+    q = q.select(**dims, **{n: n for n in lists})
+    field = {"actions": "revenue", "impressions": "value"}.get(path)
+    measures = {"n": count()}
+    if rng.random() < 0.3:
+        measures["users"] = count_distinct("user_id")
+    if field:
+        measures |= {str(k): Measure(str(k), field) for k in rng.choice(["sum", "min", "max", "avg"], int(rng.integers(0, 3)), replace=False)}
+    q = q.measure(**measures)
+    if rng.random() < 0.3:
+        q = q.having("n > 1")
+    if rng.random() < 0.2:
+        q = q.order_by("n", *q.dims).limit(3)
+    return q.keep_empty() if path and rng.random() < 0.05 else q
+
+
+def test_views_give_what_the_store_gives(spark):
+    """Whatever a view matches, it answers as the full store does."""
+    small = "/root/testdata/sf0.001"
+    b = stores.behaviour(spark, small)
+    catalog = [f(spark, small) for f in (analysis.by_day, analysis.coarse, analysis.deep)]
+    leaves = {"country", "segment", *(f"impressions.{n}" for n in ("advertiser_id", "campaign_id", "ts", "value"))}
+    catalog += [views.build_vertical(b, leaves, name="fine"), views.build_combined(b, leaves, "advertiser_id"), views.build_shallow(b, "lives")]
+    catalog.append(views.build_deep(b, "campaign_id", "by_campaign"))
+    rng, used = np.random.default_rng(11), {}
+    rounded = lambda df: sorted((tuple(round(v, 6) if isinstance(v, float) else v for v in r) for r in df.collect()), key=repr)
+    for _ in range(60):
+        q = random_query(rng, b)
+        found = views.match(q, catalog)
+        if found:
+            want = rounded(q.frame())
+            for v in found:
+                assert rounded(v.rewrite(q)) == want, (v.name, q)
+                used[v.name] = used.get(v.name, 0) + 1
+    assert all(used.get(n, 0) >= 3 for n in ("by_day", "fine", "coarse", "deep", "combined", "lives")), used
+
+
+def test_views_refuse(spark, b):
+    """The cases in which a view has not all that a query counts."""
+    by_day, deep, fine, life = (f(spark, SF) for f in (analysis.by_day, analysis.deep, analysis.fine, analysis.shallow))
+    q = query(b).over("impressions").select(country="country").measure(n=count())
+    three = q.where(Pred("impressions.advertiser_id", "=", 3))
+    assert by_day.matches(q) and by_day.matches(q.dates("2024-01-01", "2024-01-02").having("n > 1").limit(2))
+    for bad in (q.measure(users=count_distinct("user_id")), q.let(c=nested_count("clicks")), q.keep_empty(), q.select(ad_type="ad_type"), q.measure(s=Measure("sum", "k")), query(b).select(country="country").measure(n=count())):
+        assert not by_day.matches(bad)
+    assert by_day.matches(q.measure(c=count_distinct("campaign_id"))) and not by_day.matches(replace(q, store=stores.commerce(spark, SF)))
+    assert deep.matches(three) and deep.matches(three.let(c=nested_count("clicks", advertiser_id=outer("advertiser_id"))))
+    for bad in (q, three.let(c=nested_count("clicks")), three.keep_empty(), query(b).over("clicks").where(Pred("impressions.advertiser_id", "=", 3)).measure(n=count())):
+        assert not deep.matches(bad)
+    assert deep.rewrite(q.where(Pred("impressions.advertiser_id", "=", 999))).count() == 0
+    assert not fine.matches(q.dates("2024-01-01", "2024-01-02")) and not life.matches(q)
+    assert views.build_shallow(b, "s", leaves={"country"}).matches(q) is False
+
+
 def test_merge_is_build(spark):
     users, good = tables.geography(spark, SF), tables.good_events(spark, SF)
     cut = F.col("ts") < F.lit("2024-01-30").cast("timestamp_ntz")
@@ -132,7 +239,7 @@ def test_merge_is_build(spark):
     store.publish(users.limit(5), folder)
     assert store.latest(spark, folder).count() == 5
     with pytest.raises(ValueError):
-        store.check_compatible(spark, analysis._bucketed(spark, users, 2), analysis._bucketed(spark, users, 4))
+        store.check_compatible(store.Store.of(users, shards=2), store.Store.of(users, shards=4))
 
 
 def test_attribution(spark):
