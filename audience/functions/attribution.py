@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from itertools import combinations
-
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -45,8 +43,16 @@ def apply(paths: DataFrame, model, half_life_days: float = 7.0) -> DataFrame:
     return rows.select("action_id", F.col("touch.event_id").alias("touch_id"), F.col("touch.channel").alias("channel"), "credit")
 
 
-def report(credits: DataFrame, by: str = "channel") -> DataFrame:
-    return credits.groupBy(by).agg(F.sum("credit").alias("credit"))
+def apply_all(paths: DataFrame, models=MODELS, half_life_days: float = 7.0) -> DataFrame:
+    """(action_id, touch_id, channel, model, credit): all models from one pass over the paths."""
+    all_ = [weights(m, F.col("touches"), F.col("action_ts"), half_life_days).alias(m) for m in models]
+    rows = paths.where(F.size("touches") > 0).select("action_id", F.inline(F.arrays_zip(F.col("touches").alias("touch"), *all_)))
+    each = F.inline(F.array(*(F.struct(F.lit(m).alias("model"), F.col(m).cast("double").alias("credit")) for m in models)))
+    return rows.select("action_id", F.col("touch.event_id").alias("touch_id"), F.col("touch.channel").alias("channel"), each)
+
+
+def report(credits: DataFrame, *by: str) -> DataFrame:
+    return credits.groupBy(*(by or ("channel",))).agg(F.sum("credit").alias("credit"))
 
 
 def sequences(actions: DataFrame, touches: DataFrame, keys: list[str]) -> DataFrame:
@@ -98,21 +104,14 @@ def markov(paths: DataFrame) -> DataFrame:
 
 
 def shapley(paths: DataFrame) -> DataFrame:
-    """(channel, credit): Shapley values of channel sets, whose worth is the conversions of paths within the set."""
-    spark = paths.sparkSession
-    sets = paths.where("converted").groupBy(F.array_sort(F.array_distinct("steps")).alias("s")).agg(F.count("*").alias("n")).collect()  # at most 2^channels rows
-    worth_of = {frozenset(r.s): r.n for r in sets}
-    channels = sorted(set().union(*worth_of)) if worth_of else []
-    worth = lambda s: sum(n for t, n in worth_of.items() if t <= s)
-    out = []
-    k = len(channels)
-    for c in channels:
-        rest, value = [x for x in channels if x != c], 0.0
-        for size in range(k):
-            share = 1.0 / (k * len(list(combinations(range(k - 1), size))))
-            value += share * sum(worth(frozenset((*s, c))) - worth(frozenset(s)) for s in combinations(rest, size))
-        out.append((c, value))
-    return spark.createDataFrame(out, "channel string, credit double")
+    """(channel, credit): Shapley values of channel sets, whose worth is the conversions of paths within the set.
+
+    Such a worth is a sum over the paths' own sets, each of which counts wherever it is included; its share in the
+    value of a channel is then one over the set's size, so no subsets need to be listed.
+    """
+    sets = paths.where("converted").select(F.array_distinct("steps").alias("s"))
+    shares = sets.select(F.explode("s").alias("channel"), (1.0 / F.size("s")).alias("share"))
+    return shares.groupBy("channel").agg(F.sum("share").alias("credit"))
 
 
 def revenue(wins: DataFrame) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -57,15 +57,23 @@ def cookie_sync(requests: DataFrame) -> DataFrame:
     return first.select("partner_id", F.coalesce("cookie", made).alias("partner_cookie"), "user_id", "synced_at")
 
 
-def token(field, salt: str):
+#: What all writings of one identifier have in common, by kind.
+NORMAL = {
+    "email": lambda c: F.lower(F.trim(c)),
+    "phone": lambda c: F.regexp_replace(c, "[^0-9]", ""),
+    "address": lambda c: F.trim(F.regexp_replace(F.regexp_replace(F.lower(c), r"\bstreet\b", "st"), "[^a-z0-9]+", " ")),
+}
+
+
+def token(field, salt: str, kind: str = "email"):
     """Keyed hash of a normalised identifier; only tokens leave either side."""
-    return F.sha2(F.concat(F.lit(salt), F.lower(F.trim(field))), 256)
+    return F.sha2(F.concat(F.lit(salt), NORMAL[kind](field)), 256)
 
 
-def pii_match(a: DataFrame, b: DataFrame, field: str, salt: str) -> DataFrame:
-    """Rows of a whose hashed identifier b has too, with the token alone."""
-    left = a.withColumn("token", token(F.col(field), salt)).drop(field)
-    return left.join(b.select(token(F.col(field), salt).alias("token")).distinct(), "token", "left_semi")
+def pii_match(a: DataFrame, b: DataFrame, field: str, salt: str, kind: str = "email") -> DataFrame:
+    """Rows of a whose hashed identifier (email, phone or postal address) b has too, with the token alone."""
+    left = a.withColumn("token", token(F.col(field), salt, kind)).drop(field)
+    return left.join(b.select(token(F.col(field), salt, kind).alias("token")).distinct(), "token", "left_semi")
 
 
 def _bits(field, q: int, size: int, hashes: int):
@@ -75,16 +83,18 @@ def _bits(field, q: int, size: int, hashes: int):
     return F.array_sort(F.array_distinct(F.flatten(F.transform(grams, lambda g: F.array(*(F.pmod(F.xxhash64(F.lit(k), g), F.lit(size)) for k in range(hashes)))))))
 
 
-def bloom_match(a: DataFrame, b: DataFrame, field: str, q: int = 2, size: int = 512, hashes: int = 3, threshold: float = 0.8, bands: int = 16) -> DataFrame:
+def bloom_match(a: DataFrame, b: DataFrame, field: str, q: int = 2, size: int = 512, hashes: int = 3, threshold: float = 0.8, bands: int = 48, rows: int = 3) -> DataFrame:
     """(left_id, right_id, dice) of encoded strings that are alike; a and b have id and the field.
 
-    Only filters are compared. Candidates share a band: the smallest bit under one of several keyed orders.
+    Only filters are compared. Candidates share a band: the smallest bits under `rows` keyed orders. Two filters with
+    a Dice index of 0.8 (Jaccard 2/3) have no band in common with a chance of (1 - (2/3) ** 3) ** 48 = 5e-8.
     """
     side = lambda df, p: df.select(F.col("id").alias(f"{p}_id"), _bits(F.col(field), q, size, hashes).alias(f"{p}_bits"))
 
     def keyed(df, p):
         least = lambda k: F.array_min(F.transform(f"{p}_bits", lambda x: F.xxhash64(F.lit(k), x)))
-        return df.withColumn("band", F.explode(F.array(*(F.struct(F.lit(k).alias("k"), least(k).alias("h")) for k in range(bands)))))
+        keys = (F.xxhash64(F.lit(k), *(least(k * rows + i) for i in range(rows))) for k in range(bands))
+        return df.withColumn("band", F.explode(F.array(*keys)))
 
     left, right = side(a, "left"), side(b, "right")
     pairs = keyed(left, "left").select("left_id", "band").join(keyed(right, "right").select("right_id", "band"), "band").select("left_id", "right_id").distinct()
@@ -102,8 +112,3 @@ def enrich_by_range(rows: DataFrame, ranges: DataFrame, value: str, low: str, hi
     """Rows with the range [low, high) that holds their value: ranges are cut at multiples of width, so it is an equi-join."""
     cut = ranges.withColumn("_slot", F.explode(F.sequence(F.floor(F.col(low) / width), F.floor((F.col(high) - 1) / width))))
     return rows.withColumn("_slot", F.floor(F.col(value) / width)).join(cut, "_slot").where((F.col(value) >= F.col(low)) & (F.col(value) < F.col(high))).drop("_slot")
-
-
-def earliest_claims(mapping: DataFrame) -> DataFrame:
-    """All claims of each id by time, numbered: the audit trail behind earliest and latest."""
-    return mapping.withColumn("nth", F.row_number().over(Window.partitionBy("provider_user_id").orderBy("matched_at", "partner_id")))

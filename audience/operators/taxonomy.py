@@ -5,28 +5,35 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from audience.sources.shared import forget, materialize
+
 KEY = ["taxonomy_id", "category_id"]
 
 
-def closure(nodes: DataFrame, max_depth: int = 10) -> DataFrame:
+def closure(nodes: DataFrame) -> DataFrame:
     """(taxonomy_id, ancestor, descendant, depth), each node its own ancestor at depth 0.
 
-    A step joins the last level with the parents; a tree is as deep as its longest path, and at most max_depth.
+    Known pairs are joined with themselves, so a step doubles the longest path and a tree of any depth takes its
+    logarithm of steps; each step's pairs are written once. On a cycle a node is an ancestor of its own, at the
+    cycle's length; of several paths the shortest counts.
     """
-    parents = nodes.select("taxonomy_id", F.col("category_id").alias("descendant"), F.col("parent_category_id").alias("up"))
-    level = nodes.select("taxonomy_id", F.col("category_id").alias("ancestor"), F.col("category_id").alias("descendant"), F.lit(0).alias("depth"))
-    out = level
-    for depth in range(1, max_depth + 1):
-        up = parents.select("taxonomy_id", F.col("descendant").alias("ancestor"), F.col("up"))
-        level = level.join(up, ["taxonomy_id", "ancestor"]).where("up IS NOT NULL").select("taxonomy_id", F.col("up").alias("ancestor"), "descendant", F.lit(depth).alias("depth"))
-        if level.isEmpty():
-            break
-        out = out.unionAll(level)
-    return out
-
-
-def closure_sql(view: str, max_depth: int = 10) -> str:
-    """The same as a recursive query over a view of nodes."""
+    spark = nodes.sparkSession
+    itself = nodes.select("taxonomy_id", F.col("category_id").alias("ancestor"), F.col("category_id").alias("descendant"), F.lit(0).alias("depth")).distinct()
+    up = nodes.where("parent_category_id IS NOT NULL").select("taxonomy_id", F.col("parent_category_id").alias("ancestor"), F.col("category_id").alias("descendant"), F.lit(1).alias("depth"))
+    now, size = materialize(up.distinct()), -1
+    while (found := now.count()) != size:
+        size = found
+        lower = now.select("taxonomy_id", F.col("ancestor").alias("middle"), "descendant", F.col("depth").alias("d1"))
+        upper = now.select("taxonomy_id", "ancestor", F.col("descendant").alias("middle"), F.col("depth").alias("d2"))
+        longer = lower.join(upper, ["taxonomy_id", "middle"]).select("taxonomy_id", "ancestor", "descendant", (F.col("d1") + F.col("d2")).alias("depth"))
+        new = materialize(now.unionAll(longer).groupBy("taxonomy_id", "ancestor", "descendant").agg(F.min("depth").alias("depth")))
+        forget(spark, now)
+        now = new
+    return itself.unionAll(now)
+
+
+def closure_sql(view: str, max_depth: int = 100) -> str:
+    """The same as a recursive query over a view of nodes, for trees of at most max_depth levels (a cycle needs such an end)."""
     return f"""
     WITH RECURSIVE up(taxonomy_id, ancestor, descendant, depth) AS (
       SELECT taxonomy_id, category_id, category_id, 0 FROM {view}
@@ -37,7 +44,7 @@ def closure_sql(view: str, max_depth: int = 10) -> str:
     SELECT * FROM up"""
 
 
-def validate(nodes: DataFrame, max_depth: int = 10) -> DataFrame:
+def validate(nodes: DataFrame) -> DataFrame:
     """(taxonomy_id, category_id, problem): repeated ids, missing parents, several roots, cycles."""
     repeated = nodes.groupBy(*KEY).count().where("count > 1").select(*KEY, F.lit("repeated id").alias("problem"))
     known = nodes.select("taxonomy_id", F.col("category_id").alias("parent_category_id")).distinct()
@@ -45,7 +52,7 @@ def validate(nodes: DataFrame, max_depth: int = 10) -> DataFrame:
     roots = nodes.where("parent_category_id IS NULL").groupBy("taxonomy_id").agg(F.count("*").alias("n"), F.min("category_id").alias("category_id"))
     several = roots.where("n > 1").select(*KEY, F.lit("several roots").alias("problem"))
     rootless = nodes.select("taxonomy_id").distinct().join(roots, "taxonomy_id", "left_anti").select("taxonomy_id", F.lit(None).cast("string").alias("category_id"), F.lit("no root").alias("problem"))
-    cycle = closure(nodes.dropDuplicates(KEY), max_depth).where("depth > 0 AND ancestor = descendant").select("taxonomy_id", F.col("descendant").alias("category_id"), F.lit("cycle").alias("problem")).distinct()
+    cycle = closure(nodes.dropDuplicates(KEY)).where("depth > 0 AND ancestor = descendant").select("taxonomy_id", F.col("descendant").alias("category_id"), F.lit("cycle").alias("problem")).distinct()
     return repeated.unionAll(orphan).unionAll(several).unionAll(rootless).unionAll(cycle)
 
 

@@ -43,7 +43,7 @@ def geography(spark: SparkSession, sf_dir: str) -> DataFrame:
 def events(spark: SparkSession, sf_dir: str, located: bool = True) -> DataFrame:
     """Events with campaign, channel, ad type and page; located adds country and region of the user."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
-    n_pages = pages.count()
+    n_pages = pages.agg(F.count("*")).scalar()
     k = F.get_json_object("props", "$.k").cast("int")
     e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type", "value", k.alias("k"))
     e = e.select("*", F.col("k").alias("campaign_id"), F.expr("int(k div 10)").alias("advertiser_id"), pick(CHANNELS, F.col("k") % 5).alias("channel"), pick(AD_TYPES, F.col("k") % 4).alias("ad_type"), (F.col("event_id") % n_pages).alias("page_id"))
@@ -86,7 +86,7 @@ rc AS (SELECT event_id, user_id, campaign_id, advertiser_id, ts, false AS plante
 def mappings(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What five match partners claim about each customer, with planted errors; truth is kept for scoring."""
     users = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("u"))
-    n = users.count()
+    n = table(spark, sf_dir, "customer").agg(F.count("*")).scalar()
     rows = users.select("u", F.explode(F.array(*(F.lit(m) for m in range(1, 6)))).alias("partner_id"))
     u, m = F.col("u"), F.col("partner_id")
     claim = (

@@ -122,17 +122,15 @@ for _model, _credit in CREDIT_SQL.items():
 
 @workload("attr_channel_report", f"{PATHS_SQL}, c AS (" + " UNION ALL ".join(f"SELECT '{m}' AS model, channel, CAST({c} AS DOUBLE) AS credit FROM t" for m, c in CREDIT_SQL.items()) + ") SELECT model, channel, round(sum(credit), 4) AS credit FROM c GROUP BY ALL")
 def attr_channel_report(spark, sf_dir):
-    p = paths(spark, sf_dir)
-    parts = [attribution.report(attribution.apply(p, m)).withColumn("model", F.lit(m)) for m in CREDIT_SQL]
-    return reduce(DataFrame.unionByName, parts).select("model", "channel", F.round("credit", 4).alias("credit"))
+    credits = attribution.apply_all(paths(spark, sf_dir), tuple(CREDIT_SQL))
+    return attribution.report(credits, "model", "channel").select("model", "channel", F.round("credit", 4).alias("credit"))
 
 
 @workload("attr_totals", f"{PATHS_SQL} SELECT unnest(['first_touch', 'last_click', 'last_touch', 'linear', 'position', 'time_decay']) AS model, count(DISTINCT action_id) AS actions, CAST(count(DISTINCT action_id) AS DOUBLE) AS credit FROM t")
 def attr_totals(spark, sf_dir):
     """Each model hands out one credit an action: no more, no less."""
-    p = paths(spark, sf_dir)
-    parts = [attribution.apply(p, m).agg(F.lit(m).alias("model"), F.countDistinct("action_id").alias("actions"), F.round(F.sum("credit"), 6).alias("credit")) for m in CREDIT_SQL]
-    return reduce(DataFrame.unionByName, parts)
+    credits = attribution.apply_all(paths(spark, sf_dir), tuple(CREDIT_SQL))
+    return credits.groupBy("model").agg(F.countDistinct("action_id").alias("actions"), F.round(F.sum("credit"), 6).alias("credit"))
 
 
 def _sequences(spark, sf_dir):
@@ -145,9 +143,12 @@ def attr_markov(spark, sf_dir):
     return attribution.markov(_sequences(spark, sf_dir))
 
 
-@workload("attr_shapley")
+@workload("attr_shapley", f"""{WITH}, good2 AS (SELECT *, k // 10 AS a FROM good),
+  last AS (SELECT user_id, a, max(ts) AS t FROM good2 WHERE event_type = 'purchase' GROUP BY ALL),
+  s AS (SELECT l.user_id, l.a, g.channel, count(DISTINCT g.channel) OVER (PARTITION BY l.user_id, l.a) AS n FROM last l JOIN good2 g ON g.user_id = l.user_id AND g.a = l.a AND g.event_type IN ('view', 'click') AND g.ts < l.t)
+  SELECT channel, round(sum(1.0 / n), 6)::DOUBLE AS credit FROM (SELECT DISTINCT user_id, a, channel, n FROM s) GROUP BY 1""")
 def attr_shapley(spark, sf_dir):
-    return attribution.shapley(_sequences(spark, sf_dir))
+    return attribution.shapley(_sequences(spark, sf_dir)).withColumn("credit", F.round("credit", 6))
 
 
 CONFORM = f"WITH {TAXONOMY_SQL}, {ASSIGNMENTS_SQL}"
@@ -167,7 +168,7 @@ def tax_reject(spark, sf_dir):
   up AS (SELECT category_id AS c, provider_user_id FROM ok UNION ALL SELECT split_part(category_id, '/', 1), provider_user_id FROM ok UNION ALL SELECT 'root', provider_user_id FROM ok)
   SELECT 2 AS taxonomy_id, c AS category_id, count(DISTINCT provider_user_id) AS users FROM up GROUP BY 2""")
 def tax_rollup(spark, sf_dir):
-    nodes = materialize(tables.taxonomy(spark, sf_dir))  # read once a level
+    nodes = materialize(tables.taxonomy(spark, sf_dir))  # for conformance and closure
     ok, _ = taxonomy.conform(tables.assignments(spark, sf_dir), nodes)
     return taxonomy.rollup(ok, taxonomy.closure(nodes))
 
@@ -179,13 +180,19 @@ def tax_problems(spark, sf_dir):
     return taxonomy.validate(spark.createDataFrame([(t, c, c, p) for t, c, p in bad], "taxonomy_id int, category_id string, category_name string, parent_category_id string"))
 
 
-@workload("tax_match")
+@workload("tax_match", f"""WITH {ASSIGNMENTS_SQL}, r AS (SELECT DISTINCT split_part(category_id, '/', 1) AS kind, provider_id, provider_user_id AS u FROM asg),
+  a AS (SELECT DISTINCT kind AS id, lower(kind) AS name, u FROM r WHERE provider_id < 7),
+  b AS (SELECT DISTINCT 'p2:' || kind AS id, lower(substr(kind, 2, 1) || substr(kind, 2)) AS name, u FROM r WHERE provider_id >= 3),
+  p AS (SELECT DISTINCT a.id AS left_id, b.id AS right_id FROM (SELECT DISTINCT id, name FROM a) a, (SELECT DISTINCT id, name FROM b) b WHERE levenshtein(a.name, b.name) <= 2),
+  n AS (SELECT left_id, right_id, (SELECT count(*) FROM a WHERE id = left_id) AS x, (SELECT count(*) FROM b WHERE id = right_id) AS y, (SELECT count(*) FROM a JOIN b USING (u) WHERE a.id = left_id AND b.id = right_id) AS z FROM p)
+  SELECT left_id, right_id, round(z / (x + y - z), 6) AS score FROM n WHERE z / (x + y - z) >= 0.3""")
 def tax_match(spark, sf_dir):
-    """Goods as two providers name them: equal categories found by like names and like users."""
-    rows = tables.assignments(spark, sf_dir).select("category_id", F.split("category_id", "/")[0].alias("kind"), "provider_user_id")
-    a = rows.select(F.col("kind").alias("category_id"), F.col("kind").alias("category_name"), "provider_user_id")
-    b = rows.select(F.concat(F.lit("p2:"), "kind").alias("category_id"), F.initcap("kind").alias("category_name"), "provider_user_id")
-    return taxonomy.match(a, b)
+    """Goods as two groups of providers name them, one with another first letter: equal categories by like names and like users."""
+    rows = tables.assignments(spark, sf_dir).select("provider_id", F.split("category_id", "/")[0].alias("kind"), "provider_user_id")
+    a = rows.where("provider_id < 7").select(F.col("kind").alias("category_id"), F.col("kind").alias("category_name"), "provider_user_id")
+    other = F.concat(F.col("kind").substr(2, 1), F.expr("substr(kind, 2)"))
+    b = rows.where("provider_id >= 3").select(F.concat(F.lit("p2:"), "kind").alias("category_id"), other.alias("category_name"), "provider_user_id")
+    return taxonomy.match(a, b, 0.3).withColumn("score", F.round("score", 6))
 
 
 @workload("provider_coverage", f"""{CONFORM}, ok AS (SELECT asg.* FROM asg JOIN tx USING (taxonomy_id, category_id))
@@ -253,15 +260,43 @@ def cookie_sync(spark, sf_dir):
 EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}"
 
 
-@workload("pii_match", f"""WITH e AS (SELECT doc_id, regexp_extract(text, '{EMAIL}') AS email FROM documents), a AS (SELECT doc_id, sha256('pepper' || lower(trim(email))) AS token, email FROM e WHERE email <> '')
-  SELECT doc_id, token FROM a WHERE length(email) % 2 = 0""")
+@workload("pii_match", f"""WITH e AS (SELECT doc_id, unnest(regexp_extract_all(text, '{EMAIL}')) AS email FROM documents)
+  SELECT doc_id, sha256('pepper' || lower(trim(email))) AS token FROM e WHERE length(email) % 2 = 0""")
 def pii_match(spark, sf_dir):
-    """Addresses in documents against a list of every address of even length, in capitals: tokens meet, addresses don't."""
-    found = tables.table(spark, sf_dir, "documents").select("doc_id", F.regexp_extract("text", EMAIL, 0).alias("email")).where("email <> ''")
+    """All addresses in documents against a list of every address of even length, in capitals: tokens meet, addresses don't."""
+    found = _found(spark, sf_dir, EMAIL, "email")
     other = found.where(F.length("email") % 2 == 0).select(F.upper("email").alias("email"))
     return linkage.pii_match(found, other, "email", "pepper")
 
 
+def _found(spark, sf_dir, pattern, name):
+    """(doc_id, name) of all that a pattern finds in documents."""
+    every = F.regexp_extract_all("text", F.lit(pattern), F.lit(0))
+    return tables.table(spark, sf_dir, "documents").select("doc_id", F.explode(every).alias(name))
+
+
+PHONE = r"[+]1 [(][0-9]{3}[)] [0-9]{3}-[0-9]{4}"
+
+
+@workload("pii_match_phone", f"""WITH e AS (SELECT doc_id, unnest(regexp_extract_all(text, '{PHONE}')) AS phone FROM documents)
+  SELECT doc_id, sha256('pepper' || regexp_replace(phone, '[^0-9]', '', 'g')) AS token FROM e WHERE phone LIKE '%0' OR phone LIKE '%4'""")
+def pii_match_phone(spark, sf_dir):
+    """Telephone numbers against a list that writes them with dots and no brackets."""
+    found = _found(spark, sf_dir, PHONE, "phone")
+    listed = found.where("phone LIKE '%0' OR phone LIKE '%4'").select(F.regexp_replace(F.regexp_replace("phone", "[+()]", ""), "[ -]", ".").alias("phone"))
+    return linkage.pii_match(found, listed, "phone", "pepper", "phone")
+
+
+@workload("pii_match_address", "SELECT c_custkey, sha256('pepper' || lower(c_custkey || ' ' || replace(c_mktsegment, '_', ' ') || ' st ' || replace(n_name, '_', ' '))) AS token FROM customer JOIN nation ON n_nationkey = c_nationkey WHERE c_custkey % 3 = 0")
+def pii_match_address(spark, sf_dir):
+    """Postal addresses, made of the customers' data: one side in capitals with commas, the other with the street spelt out."""
+    c = tables.table(spark, sf_dir, "customer").join(tables.table(spark, sf_dir, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))
+    key = F.col("c_custkey").cast("string")
+    ours = c.select("c_custkey", F.concat(key, F.lit("  "), "c_mktsegment", F.lit(" Street, "), "n_name").alias("address"))
+    theirs = c.where("c_custkey % 3 = 0").select(F.upper(F.concat(key, F.lit(" "), "c_mktsegment", F.lit(" ST. -- "), "n_name")).alias("address"))
+    return linkage.pii_match(ours, theirs, "address", "pepper", "address")
+
+
 @workload("bloom_match")
 def bloom_match(spark, sf_dir):
     """Names of customers against copies with a letter doubled: found by encodings alone."""

@@ -150,11 +150,13 @@ def join_interval(spark, sf_dir):
     return a.join(b, F.expr("a.user_id = b.user_id AND a.advertiser_id = b.advertiser_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 1 DAY")).select(F.col("a.event_id"), F.col("b.event_id").alias("view_id"))
 
 
-@workload("op_join_lateral", "SELECT o_custkey, o_orderkey FROM (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS k FROM orders) WHERE k <= 2")
+@workload("op_join_lateral", "SELECT o_orderkey, kind, part, amount FROM (SELECT l_orderkey AS o_orderkey, unnest(['net', 'tax']) AS kind, unnest([1, 2]) AS part, unnest([l_extendedprice * (1 - l_discount), l_extendedprice * l_tax]) AS amount FROM lineitem) WHERE amount > 1000")
 def join_lateral(spark, sf_dir):
-    """The two dearest orders of each customer, as a window (a lateral subquery with a limit would be a join for each customer)."""
-    w = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    return table(spark, sf_dir, "orders").withColumn("k", F.row_number().over(w)).where("k <= 2").select("o_custkey", "o_orderkey")
+    """A lateral subquery: its rows are made of the outer row's columns."""
+    table(spark, sf_dir, "lineitem").createOrReplaceTempView("_lines")
+    return spark.sql("""SELECT l_orderkey AS o_orderkey, x.kind, x.part, x.amount FROM _lines, LATERAL (
+      SELECT stack(2, 'net', 1, l_extendedprice * (1 - l_discount), 'tax', 2, l_extendedprice * l_tax) AS (kind, part, amount)) x
+      WHERE x.amount > 1000""")
 
 
 @workload("op_join_self", "WITH b AS (SELECT DISTINCT l_orderkey AS k, p_type AS t FROM lineitem JOIN part ON l_partkey = p_partkey) SELECT a.t AS one, z.t AS other, count(*) AS n FROM b a JOIN b z ON a.k = z.k AND a.t < z.t GROUP BY ALL")
@@ -540,8 +542,3 @@ def udf_group_map(spark, sf_dir):
         return out[["campaign_id", "day", "event_id", "value"]]
 
     return e.groupBy("campaign_id", "day").applyInPandas(greedy, "campaign_id int, day date, event_id bigint, value double")
-
-
-def wide_row(df: DataFrame) -> DataFrame:
-    """Every column as a string: for sinks that have no types."""
-    return df.select(*(F.col(c).cast("string").alias(c) for c in df.columns))

@@ -317,3 +317,37 @@ def test_edge_cases(spark):
     direct = stores.behaviour(spark, SF).frame().select(compile_list(nested_count("clicks")).cast("double").alias("x"), compile_list(nested_count("impressions")).cast("double").alias("y"))
     hist = direct.groupBy("x", "y").agg(F.count("*").alias("n"))
     assert analytics.weighted_corr(hist, "x", "y", "n").first().r == pytest.approx(np.corrcoef(*zip(*direct.collect()))[0, 1])
+
+
+def test_closure_of_any_depth_and_cycles(spark):
+    chain = [(1, f"n{k}", f"n{k - 1}" if k else None) for k in range(40)]
+    loop = [(2, "a", "b"), (2, "b", "c"), (2, "c", "a"), (2, "x", "a")]
+    nodes = spark.createDataFrame(chain + loop, "taxonomy_id int, category_id string, parent_category_id string")
+    got = {(r.taxonomy_id, r.ancestor, r.descendant): r.depth for r in taxonomy.closure(nodes).collect()}
+    assert {k: v for k, v in got.items() if k[0] == 1} == {(1, f"n{i}", f"n{j}"): j - i for j in range(40) for i in range(j + 1)}
+    assert got[2, "c", "x"] == 3 and [r.depth for r in taxonomy.closure(nodes).where("depth > 0 AND ancestor = descendant").collect()] == [3, 3, 3]
+    assigned = spark.createDataFrame([(1, "n39", 7)], "taxonomy_id int, category_id string, provider_user_id int")
+    assert taxonomy.rollup(assigned, taxonomy.closure(nodes)).count() == 40
+
+
+def test_bloom_match_is_brute_force(spark, sf):
+    c = tables.table(spark, sf, "customer").select(F.col("c_custkey").alias("id"), F.concat_ws(" ", F.sha1(F.col("c_custkey").cast("string")).substr(1, 9), "c_mktsegment").alias("name")).limit(150)
+    other = c.withColumn("name", F.concat(F.col("name").substr(1, 4), F.col("name").substr(4, 100)))
+    bits = lambda df: {r.id: set(r.b) for r in df.select("id", linkage._bits(F.col("name"), 2, 512, 3).alias("b")).collect()}
+    x, y = bits(c), bits(other)
+    want = {(i, j) for i in x for j in y if 2 * len(x[i] & y[j]) >= 0.8 * (len(x[i]) + len(y[j]))}
+    assert {(r.left_id, r.right_id) for r in linkage.bloom_match(c, other, "name").collect()} == want and len(want) >= 150
+
+
+def test_shapley_is_its_definition(spark):
+    from itertools import permutations
+
+    rng = np.random.default_rng(2)
+    paths = [([str(x) for x in rng.choice(list("abcd"), int(rng.integers(1, 6)))], bool(rng.random() < 0.7)) for _ in range(40)]
+    worth = lambda s: sum(c and set(p) <= s for p, c in paths)
+    want = dict.fromkeys("abcd", 0.0)
+    for order in permutations("abcd"):
+        for k, c in enumerate(order):
+            want[c] += (worth({*order[:k], c}) - worth(set(order[:k]))) / 24
+    got = {r.channel: r.credit for r in attribution.shapley(spark.createDataFrame(paths, "steps array<string>, converted boolean")).collect()}
+    assert got == pytest.approx(want)
