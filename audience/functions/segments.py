@@ -63,8 +63,12 @@ def evaluate(profiles: DataFrame, defs: dict[int, object], key: str = "user_id")
             shared.setdefault(leaf, f"_t{len(shared)}")
     df = profiles.select(key, *(F.coalesce(leaf.test(), F.lit(False)).alias(name) for leaf, name in shared.items()))
     named = {i: _renamed(node, shared) for i, node in defs.items()}
-    ids = F.filter(F.array(*(F.when(column(n), F.lit(i)) for i, n in named.items())), lambda x: x.isNotNull())
-    return df.select(key, F.explode(ids).alias("segment_id"))
+    return df.select(key, F.explode(member_ids(named)).alias("segment_id"))
+
+
+def member_ids(defs: dict[int, object]) -> Column:
+    """The ids of the segments that a profile is in, as an array."""
+    return F.filter(F.array(*(F.when(column(n), F.lit(i)) for i, n in defs.items())), lambda x: x.isNotNull())
 
 
 def _all_leaves(node) -> list[Leaf]:

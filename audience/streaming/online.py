@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-import os
 import sys
+from functools import reduce
 
 import pandas as pd
 from pyspark import cloudpickle
@@ -13,7 +13,10 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming.query import StreamingQuery
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
-from audience.sources.shared import scratch, ship_code
+from audience.functions import segments
+from audience.operators import ring
+from audience.operators.store import latest, publish
+from audience.sources.shared import exists, scratch, ship_code, temporary
 
 EVENT = T.StructType([
     T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()),
@@ -54,6 +57,7 @@ def collected(df: DataFrame, mode: str = "append", checkpoint: str | None = None
     spark, path = df.sparkSession, scratch(df.sparkSession)
     run_to_end(df, lambda batch, i: batch.write.mode("overwrite").parquet(f"{path}/batch={i:06d}"), mode, checkpoint)
     spark.createDataFrame([], df.schema).write.mode("overwrite").parquet(f"{path}/batch=999999")
+    temporary(spark, path)
     return spark.read.schema(T.StructType([*df.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(path)
 
 
@@ -79,91 +83,178 @@ def sessions(stream: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
     return w.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("window_start"), F.col("w.end").cast("timestamp_ntz").alias("window_end"), "n")
 
 
+DAY_US = 86_400_000_000
+
+
 class Profile(StatefulProcessor):
-    """Runtime profiles: recent events up to a cap, counters by campaign and day, memberships, expiry.
+    """Runtime profiles: recent events up to a cap, counters by campaign and day, categories from offline data, expiry.
 
-    An event that the profile has is ignored, so repeated deliveries change nothing. Output: a row for each
-    profile that changed, with segments entered and left.
+    An event counts once however often it is delivered: its id is kept until the watermark has passed its time, and
+    what comes later than that is dropped before it gets here. So nothing in the state grows without end: recent
+    events by cap and days, ids by the watermark's delay, counters by counter_days; a timer clears what is due, also
+    of users of whom nothing more comes. Output: a row for each profile that changed, with its events before and after.
     """
 
-    def __init__(self, cap: int, days: int | None, often: int):
-        self.cap, self.days, self.often = cap, days, often
+    def __init__(self, cap: int, days: int | None, counter_days: int, horizon_us: int):
+        self.cap, self.days, self.counter_days, self.horizon_us = cap, days, counter_days, horizon_us
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
-        self.recent = handle.getListState("recent", "us bigint, event_id bigint, event_type string")
+        self.recent = handle.getListState("recent", "us bigint, event_id bigint, event_type string, campaign_id int")
+        self.seen = handle.getMapState("seen", "event_id bigint", "us bigint")
         self.counters = handle.getMapState("counters", "campaign_id int, day int", "n bigint")
-        self.member = handle.getValueState("member", "in_segment boolean")
+        self.categories = handle.getMapState("categories", "provider_id int, category_id string", "us bigint")
+        self.total = handle.getValueState("total", "n bigint")
 
     def handleInputRows(self, key, rows, timerValues):
-        recent = [tuple(r) for r in self.recent.get()] if self.recent.exists() else []
-        known, seen = {r[1] for r in recent}, 0
+        before = [tuple(r) for r in self.recent.get()] if self.recent.exists() else []
+        recent, new = list(before), 0
         for frame in rows:
-            for us, event_id, kind, campaign in zip(frame["us"], frame["event_id"], frame["event_type"], frame["campaign_id"]):
-                if int(event_id) in known:
+            for us, event_id, kind, campaign, provider, category in zip(*(frame[c] for c in ("us", "event_id", "event_type", "campaign_id", "provider_id", "category_id"))):
+                if kind == ASSIGNED:
+                    self.categories.updateValue((int(provider), category), (int(us),))
+                    continue
+                if self.seen.containsKey((int(event_id),)):
                     continue
-                known.add(int(event_id))
-                seen += 1
-                recent.append((int(us), int(event_id), kind))
-                at = (int(campaign), int(us // 86_400_000_000))
+                self.seen.updateValue((int(event_id),), (int(us),))
+                new += 1
+                recent.append((int(us), int(event_id), kind, int(campaign)))
+                at = (int(campaign), int(us // DAY_US))
                 n = self.counters.getValue(at)[0] if self.counters.containsKey(at) else 0
                 self.counters.updateValue(at, (n + 1,))
+        self.total.update(((self.total.get()[0] if self.total.exists() else 0) + new,))
         recent.sort(reverse=True)
-        if self.days is not None and recent:
-            recent = [r for r in recent if r[0] > recent[0][0] - self.days * 86_400_000_000]
-        recent = recent[: self.cap]
-        self.recent.put(recent)
-        was = self.member.get()[0] if self.member.exists() else False
-        now = sum(r[2] == "click" for r in recent) >= self.often
-        self.member.update((now,))
-        total = sum(v[0] for _, v in self.counters.iterator())
-        yield pd.DataFrame({"user_id": [key[0]], "events": [len(recent)], "newest": [recent[0][1] if recent else -1], "counted": [int(total)], "change": ["enter" if now and not was else "leave" if was and not now else "none"]})
+        if recent:
+            recent = self._kept(recent, recent[0][0])
+            self.recent.put(recent)
+            self._wait(recent[0][0])
+        yield self._row(key, before, recent, "updated")
+
+    def _kept(self, recent, now):
+        if self.days is not None:
+            recent = [r for r in recent if r[0] > now - self.days * DAY_US]
+        return recent[: self.cap]
+
+    def _wait(self, newest) -> None:
+        """One timer, for when the newest event's id needs no keeping and, where events expire, it is too old."""
+        for t in list(self.handle.listTimers()):
+            self.handle.deleteTimer(t)
+        self.handle.registerTimer((newest + max(self.horizon_us, (self.days or 0) * DAY_US)) // 1000 + 1)
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
+        mark = timerValues.getCurrentWatermarkInMs() * 1000
+        for event_id, us in [(k[0], v[0]) for k, v in self.seen.iterator()]:
+            if us < mark:
+                self.seen.removeKey((event_id,))
+        for at in [k for k, _ in self.counters.iterator() if k[1] < mark // DAY_US - self.counter_days]:
+            self.counters.removeKey(tuple(at))
+        if self.days is None:
+            return
+        before = [tuple(r) for r in self.recent.get()] if self.recent.exists() else []
+        kept = self._kept(before, mark)
+        if kept:
+            self.recent.put(kept)
+            self._wait(kept[0][0])
+        else:
+            self.recent.clear()
+        yield self._row(key, before, kept, "updated" if kept else "expired")
+
+    def _row(self, key, before, after, change):
+        rows = lambda x: [dict(zip(("us", "event_id", "event_type", "campaign_id"), r)) for r in x]
+        total = self.total.get()[0] if self.total.exists() else 0
+        categories = [{"provider_id": k[0], "category_id": k[1]} for k, _ in self.categories.iterator()]
+        return pd.DataFrame({"user_id": [key[0]], "before": [rows(before)], "after": [rows(after)], "categories": [categories], "counted": [int(total)], "change": [change]})
 
     def close(self) -> None:
         pass
 
 
-def update_profiles(stream: DataFrame, cap: int = 10, days: int | None = None, often: int = 3) -> DataFrame:
-    """Profiles kept at the server: only new events travel, by user, into state (RocksDB)."""
+#: Kind of a row that brings a category of a user from offline data, not an event.
+ASSIGNED = "assigned"
+_EVENTS = "array<struct<us:bigint,event_id:bigint,event_type:string,campaign_id:int>>"
+
+
+def update_profiles(stream: DataFrame, cap: int = 10, days: int | None = None, counter_days: int = 400, delay_days: int = 16, assigned: DataFrame | None = None) -> DataFrame:
+    """Profiles kept at the server: only new events travel, by user, into state (RocksDB).
+
+    assigned: offline data replicated over the same bus (ts of delivery, user_id, provider_id, category_id). delay_days:
+    how late an event may come; until then it is known again.
+    """
     spark = stream.sparkSession
     ship_code(spark)
     cloudpickle.register_pickle_by_value(sys.modules[__name__])  # the processor's first process doesn't get shipped code
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    rows = stream.select("user_id", F.unix_micros("ts").alias("us"), "event_id", "event_type", F.coalesce(F.get_json_object("props", "$.k").cast("int"), F.lit(-1)).alias("campaign_id"))
+    campaign = F.coalesce(F.get_json_object("props", "$.k").cast("int"), F.lit(-1))
+    rows = stream.select("ts", "user_id", "event_id", "event_type", campaign.alias("campaign_id"), F.lit(0).alias("provider_id"), F.lit("").alias("category_id"))
+    if assigned is not None:
+        none = F.lit(0).cast("bigint")
+        rows = rows.unionByName(assigned.select("ts", "user_id", none.alias("event_id"), F.lit(ASSIGNED).alias("event_type"), F.lit(-1).alias("campaign_id"), "provider_id", "category_id"))
+    rows = rows.withWatermark("ts", f"{delay_days} days").withColumn("us", F.unix_micros("ts"))
     return rows.groupBy("user_id").transformWithStateInPandas(
-        statefulProcessor=Profile(cap, days, often), outputStructType="user_id bigint, events int, newest bigint, counted bigint, change string", outputMode="Update", timeMode="None",
+        statefulProcessor=Profile(cap, days, counter_days, delay_days * DAY_US),
+        outputStructType=f"user_id bigint, before {_EVENTS}, after {_EVENTS}, categories array<struct<provider_id:int,category_id:string>>, counted bigint, change string",
+        outputMode="Update", timeMode="EventTime",
     )
 
 
-def replicate(spark: SparkSession, source: str, sites: list[str], state: str) -> dict[str, str]:
-    """Deliver a log of events to every site: a query each, idempotent by event id; returns the sites' folders."""
+def tables_of(events: str) -> dict:
+    """The nested tables of a profile, out of one list of recent events."""
+    ts = lambda x: F.timestamp_micros(x["us"]).cast("timestamp_ntz")
+    of = lambda *kinds: F.filter(events, lambda x: x["event_type"].isin(*kinds))
+    row = lambda x: F.struct(ts(x).alias("ts"), x["event_id"].alias("event_id"), x["campaign_id"].alias("campaign_id"), x["event_type"].alias("kind"))
+    return {"impressions": F.transform(of("view"), row), "clicks": F.transform(of("click"), row), "actions": F.transform(of("purchase", "signup"), row)}
+
+
+def membership_changes(updates: DataFrame, defs: dict[int, object]) -> DataFrame:
+    """(user_id, segment_id, change) of every profile update: segment expressions on what was and on what is.
+
+    updates come from update_profiles; expressions may ask for impressions, clicks, actions and categories.
+    """
+    was = updates.withColumns(tables_of("before")).withColumn("_was", F.when(F.size("before") > 0, segments.member_ids(defs)).otherwise(F.array().cast("array<int>")))
+    now = was.withColumns(tables_of("after")).withColumn("_is", F.when(F.size("after") > 0, segments.member_ids(defs)).otherwise(F.array().cast("array<int>")))
+    tag = lambda ids, change: F.transform(ids, lambda i: F.struct(i.alias("segment_id"), F.lit(change).alias("change")))
+    return now.select("user_id", F.inline(F.concat(tag(F.array_except("_is", "_was"), "enter"), tag(F.array_except("_was", "_is"), "leave"))))
+
+
+def replicate(spark: SparkSession, logs: dict[str, str], state: str, delay: str = "30 days") -> dict[str, str]:
+    """Deliver the event logs of all sites to every site: a query each; returns the sites' folders.
+
+    An event is written once at a site, however often and in however many logs and batches it comes within the delay.
+    """
     out = {}
-    for site in sites:
+    for site in logs:
         target = f"{state}/{site}"
-        stream = read_events(spark, source)
-        run_to_end(stream, lambda b, i, target=target: b.dropDuplicates(["event_id"]).write.mode("overwrite").parquet(f"{target}/batch={i:06d}"), checkpoint=f"{state}/checkpoint-{site}")
+        every = reduce(DataFrame.unionByName, (read_events(spark, path) for path in logs.values()))
+        once = every.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+        run_to_end(once, lambda b, i, target=target: b.write.mode("overwrite").parquet(f"{target}/batch={i:06d}"), checkpoint=f"{state}/checkpoint-{site}")
         out[site] = target
     return out
 
 
-def plan_replicas(sites: list[str], nodes: list[str], local_r: int) -> list[tuple[str, str, int]]:
-    """(site, node, replica): copies at every site, and local_r of them on different nodes there."""
-    return [(s, n, k) for s in sites for k, n in enumerate(nodes[:local_r])]
+def plan_replicas(ids: DataFrame, rings: dict[str, list], local_r: int) -> DataFrame:
+    """(user_id, site, node, replica): a copy of each profile on local_r different nodes of every site; rings: site -> its ring."""
+    parts = [ring.locate(ids, r, local_r).withColumn("site", F.lit(site)) for site, r in rings.items()]
+    return reduce(DataFrame.unionByName, parts).select("user_id", "site", "node", "replica")
+
 
+def late_rows(stream: DataFrame, delay_seconds: int, sink, late_sink, state: str) -> StreamingQuery:
+    """Rows older than the newest time so far less the delay go to late_sink; the mark moves after each batch.
 
-def late_rows(stream: DataFrame, delay_seconds: int, sink, late_sink) -> StreamingQuery:
-    """Rows older than the newest time so far less the delay go to late_sink; the mark moves after each batch."""
-    mark = {"us": None}
+    Marks are written by batch, so a query that is started again goes on with them, and a repeated batch has its own.
+    """
+    spark, schema = stream.sparkSession, "batch bigint, us bigint"
 
     def split(batch: DataFrame, i: int) -> None:
         us = F.unix_micros("ts")
-        limit = F.lit(mark["us"] - delay_seconds * 1_000_000 if mark["us"] is not None else -(2**62))
+        known = spark.read.schema(schema).json(f"{state}/marks").where(F.col("batch") < i).agg(F.max("us")).first()[0] if exists(spark, f"{state}/marks") else None
+        limit = F.lit(known - delay_seconds * 1_000_000 if known is not None else -(2**62))
         sink(batch.where(us >= limit), i)
         late_sink(batch.where(us < limit), i)
         newest = batch.agg(F.max(us)).first()[0]
-        mark["us"] = max(x for x in (newest, mark["us"]) if x is not None) if newest is not None or mark["us"] is not None else None
+        mark = max((x for x in (newest, known) if x is not None), default=None)
+        spark.createDataFrame([(i, mark)], schema).coalesce(1).write.mode("overwrite").json(f"{state}/marks/id={i}")
 
-    return run_to_end(stream, split)
+    return run_to_end(stream, split, checkpoint=f"{state}/checkpoint")
 
 
 def export(members: DataFrame, mapping: DataFrame, partner: int, path: str) -> None:
@@ -172,12 +263,12 @@ def export(members: DataFrame, mapping: DataFrame, partner: int, path: str) -> N
     members.join(ids, "user_id").select(F.col("provider_user_id").alias("partner_user_id"), "segment_id").write.mode("overwrite").json(path)
 
 
-def sync_definitions(spark: SparkSession, defs: list[tuple], path: str) -> DataFrame:
-    """Campaign and segment definitions as a small table that batches of a stream read anew."""
-    spark.createDataFrame(defs, "segment_id int, definition string").coalesce(1).write.mode("overwrite").parquet(path)
-    return spark.read.parquet(path)
+def sync_definitions(spark: SparkSession, defs: DataFrame, folder: str) -> None:
+    """Campaign and segment definitions for the buying side: a version of a small table."""
+    publish(defs.coalesce(1), folder)
 
 
-def state_partitions() -> int:
-    """State is dealt once, at the first start: choose for the largest expected load."""
-    return int(os.environ.get("AUDIENCE_STATE_PARTITIONS", "200"))
+def with_definitions(stream: DataFrame, folder: str, on: str, sink) -> StreamingQuery:
+    """Each micro-batch joined with the definitions that are the latest when it starts."""
+    spark = stream.sparkSession
+    return run_to_end(stream, lambda batch, i: sink(batch.join(latest(spark, folder), on), i))
