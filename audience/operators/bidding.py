@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from audience.functions import scoring
+
 
 def lookup(requests: DataFrame, users: DataFrame, pages: DataFrame) -> DataFrame:
     """Requests with the profiles of their user and page; requests of unknown ones keep nulls."""
@@ -19,9 +23,10 @@ def eligible(requests: DataFrame, memberships: DataFrame, campaigns: DataFrame)
     return requests.join(memberships, "user_id").join(campaigns, "segment_id")
 
 
-def price(pairs: DataFrame, rates: dict[str, float] | None = None) -> DataFrame:
-    """A bid for each pair: the campaign's base, by what its goal is worth here."""
-    return pairs.withColumn("bid", F.col("base_bid") * goal_value(rates))
+def price(pairs: DataFrame, rates: dict[str, float] | None = None, score: str | None = None, factor: float = 0.5, most: float = 3.0) -> DataFrame:
+    """A bid for each pair: the campaign's base, by what its goal is worth here, raised for users whom a model scores high."""
+    bids = pairs.withColumn("bid", F.col("base_bid") * goal_value(rates))
+    return scoring.bias(bids, score, factor, most) if score else bids
 
 
 def goal_value(rates: dict[str, float] | None = None):
@@ -48,14 +53,52 @@ def second_price(bids: DataFrame, floor: float = 0.01) -> DataFrame:
 
 
 def pace(wins: DataFrame, campaigns: DataFrame) -> DataFrame:
-    """Wins while the campaign's day has budget left: a running sum within (campaign, day), cut at the day's share."""
+    """Wins while the campaign's day has budget left: a running sum within (campaign, day), cut at the day's share.
+
+    Costs are added up by minute first, so the sum over a day is over 1,440 rows at most, and wins are put in order
+    within a minute only: a campaign with very many wins is not one task's.
+    """
     share = campaigns.select("campaign_id", (F.col("budget") / F.col("days")).cast("decimal(18,4)").alias("allowance"))
-    dated = wins.withColumn("day", F.to_date("ts")).withColumn("cost", F.col("price").cast("decimal(18,4)"))
-    w = Window.partitionBy("campaign_id", "day").orderBy("ts", "request_id").rowsBetween(Window.unboundedPreceding, 0)
-    return dated.join(share, "campaign_id").withColumn("spent", F.sum("cost").over(w)).where("spent <= allowance").drop("allowance")
+    dated = wins.withColumns({"day": F.to_date("ts"), "minute": F.hour("ts") * 60 + F.minute("ts"), "cost": F.col("price").cast("decimal(18,4)")})
+    whole = dated.groupBy("campaign_id", "day", "minute").agg(F.sum("cost").alias("sum"))
+    before = F.sum("sum").over(Window.partitionBy("campaign_id", "day").orderBy("minute").rowsBetween(Window.unboundedPreceding, -1))
+    open_ = whole.withColumn("before", F.coalesce(before, F.lit(0))).drop("sum").join(share, "campaign_id").where("before <= allowance")
+    w = Window.partitionBy("campaign_id", "day", "minute").orderBy("ts", "request_id").rowsBetween(Window.unboundedPreceding, 0)
+    spent = F.col("before") + F.sum("cost").over(w)
+    return dated.join(open_, ["campaign_id", "day", "minute"]).withColumn("spent", spent).where("spent <= allowance").drop("allowance", "before", "minute")
+
+
+def respond(requests: DataFrame, memberships: DataFrame, campaigns: DataFrame, floor: float = 0.01, scores: DataFrame | None = None) -> DataFrame:
+    """Winner and price of each request (request_id, user_id) that is sold; scores: (user_id, score) that raise bids."""
+    pairs = eligible(requests.select("request_id", "user_id"), memberships, campaigns)
+    bids = price(pairs.join(scores, "user_id", "left"), score="score") if scores is not None else price(pairs)
+    return second_price(first_price(bids), floor)
 
 
-def respond(requests: DataFrame, memberships: DataFrame, campaigns: DataFrame, floor: float = 0.01) -> DataFrame:
-    """The whole path for requests (request_id, user_id, url, ts): winner and price of each that is sold."""
-    bids = price(eligible(requests.select("request_id", "user_id"), memberships, campaigns))
-    return second_price(first_price(bids), floor)
+@dataclass
+class Desk:
+    """What a buyer answers requests with: profiles of users and pages, memberships, campaigns, scores, providers' credit.
+
+    credits: (segment_id, credits) of the segments that campaigns ask for; users, pages: as lookup() takes them.
+    """
+
+    users: DataFrame
+    pages: DataFrame
+    memberships: DataFrame
+    campaigns: DataFrame
+    scores: DataFrame
+    credits: DataFrame
+    floor: float = 0.01
+
+    def answer(self, requests: DataFrame) -> DataFrame:
+        """The whole path for requests (request_id, user_id, url, ts), in a batch or a micro-batch.
+
+        User and page are looked up, campaigns whose segment the user is in bid by goal and score, the buyers' own
+        auctions and the exchange's settle winner and price, and the data providers behind the segment get their
+        shares of it. Requests that nobody buys are left out.
+        """
+        known = lookup(requests, self.users, self.pages)
+        sold = respond(requests, self.memberships, self.campaigns, self.floor, self.scores)
+        paid = sold.join(self.campaigns.select("campaign_id", "segment_id"), "campaign_id").join(self.credits, "segment_id", "left")
+        shares = F.transform("credits", lambda c: F.struct(c["provider_id"].alias("provider_id"), (c["credit"] * F.col("price")).alias("revenue")))
+        return known.join(paid.withColumn("shares", shares).drop("credits", "bid"), "request_id")

@@ -25,31 +25,36 @@ def sub_headers(profiles: DataFrame, outer: str, inner: str, shards: int, key: s
     return entries(users, 1, [key]).unionAll(entries(records, 2, [key, "pos"]))
 
 
-def encode(profiles: DataFrame, outer: str, inner: str, leaf: str, shards: int, key: str = "user_id") -> DataFrame:
-    """One row per shard: users, level1 and level2 as (start, cnt) lists, children (outer records a user), payload.
+def encode(profiles: DataFrame, outer: str, inner: str, leaf: str, shards: int, key: str = "user_id", chunk_values: int = 1 << 16) -> DataFrame:
+    """Rows (shard, chunk, users, level2, payload): headers and values of about chunk_values values each, whole users.
 
-    Decoding needs no separators; children tells empty lists apart, which positions alone can't.
+    users has an entry a user: its key, start and cnt in the payload, and first and children in level2, which has
+    (start, cnt) an outer record. Decoding needs no separators; children tells empty lists apart, which positions
+    alone can't. A shard is numbered by user, cut into chunks, and each chunk is gathered by itself.
     """
     rows = profiles.select(
         F.pmod(F.col(key), F.lit(shards)).cast("int").alias("shard"), F.col(key),
         F.transform(outer, lambda x: F.transform(x[inner], lambda y: y[leaf])).alias("lists"),
     )
-    grouped = rows.groupBy("shard").agg(F.array_sort(F.collect_list(F.struct(key, "lists"))).alias("rows"))
+    rows = rows.withColumn("cnt", F.aggregate("lists", F.lit(0), lambda a, x: a + F.size(x)))
+    before = lambda c, *by: F.coalesce(F.sum(c).over(Window.partitionBy(*by).orderBy(key).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    rows = rows.withColumn("chunk", F.floor(before("cnt", "shard") / chunk_values).cast("int"))
+    rows = rows.withColumns({"start": before("cnt", "shard", "chunk"), "first": before(F.size("lists"), "shard", "chunk"), "children": F.size("lists")})
+    entry = F.struct(key, "start", "cnt", "first", "children")
+    users = rows.groupBy("shard", "chunk").agg(F.array_sort(F.collect_list(entry)).alias("users"), F.array_sort(F.collect_list(F.struct(key, "lists"))).alias("rows"))
     lists = F.flatten(F.transform("rows", lambda r: r["lists"]))
-    grouped = grouped.select("shard", F.transform("rows", lambda r: r[key]).alias("users"), F.transform("rows", lambda r: F.size(r["lists"])).alias("children"), F.transform("rows", lambda r: F.size(F.flatten(r["lists"]))).alias("n1"), F.transform(lists, lambda x: F.size(x)).alias("n2"), F.flatten(lists).alias("payload"))
-
-    def header(counts):
-        run = F.aggregate(counts, F.struct(F.lit(0).alias("sum"), F.array().cast("array<int>").alias("starts")), lambda a, n: F.struct((a["sum"] + n).alias("sum"), F.concat(a["starts"], F.array(a["sum"])).alias("starts")))
-        return F.arrays_zip(run["starts"].alias("start"), F.col(counts).alias("cnt"))
-
-    return grouped.select("shard", "users", "children", header("n1").alias("level1"), header("n2").alias("level2"), "payload")
+    flat = users.select("shard", "chunk", "users", lists.alias("lists"))
+    counts = flat.select("shard", "chunk", F.posexplode(F.transform("lists", lambda x: F.size(x))).alias("i", "cnt"))
+    starts = F.coalesce(F.sum("cnt").over(Window.partitionBy("shard", "chunk").orderBy("i").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    level2 = counts.withColumn("start", starts).groupBy("shard", "chunk").agg(F.array_sort(F.collect_list(F.struct("i", "start", "cnt"))).alias("e"))
+    level2 = level2.select("shard", "chunk", F.transform("e", lambda x: F.struct(x["start"].cast("int").alias("start"), x["cnt"].alias("cnt"))).alias("level2"))
+    empty = F.array().cast(level2.schema["level2"].dataType)
+    whole = flat.select("shard", "chunk", "users", F.flatten("lists").alias("payload")).join(level2, ["shard", "chunk"], "left")
+    return whole.select("shard", "chunk", "users", F.coalesce("level2", empty).alias("level2"), "payload")
 
 
 def decode(encoded: DataFrame, key: str = "user_id") -> DataFrame:
     """(user, lists): the nested lists, cut out of the payload by the deepest header and grouped by the next."""
-    inner = F.transform("level2", lambda e: F.when(e["cnt"] > 0, F.slice("payload", e["start"] + 1, e["cnt"])).otherwise(F.slice("payload", F.lit(1), F.lit(0))))
-    first = F.aggregate("children", F.struct(F.lit(0).alias("sum"), F.array().cast("array<int>").alias("starts")), lambda a, n: F.struct((a["sum"] + n).alias("sum"), F.concat(a["starts"], F.array(a["sum"])).alias("starts")))["starts"]
-    rows = encoded.select("shard", "users", "children", inner.alias("inner"), first.alias("first"))
-    rows = rows.select(F.posexplode("users").alias("i", key), "children", "inner", "first")
-    n, at = F.element_at("children", F.col("i") + 1), F.element_at("first", F.col("i") + 1)
-    return rows.select(key, F.slice("inner", at + 1, n).alias("lists"))
+    cut = lambda e: F.when(e["cnt"] > 0, F.slice("payload", e["start"] + 1, e["cnt"])).otherwise(F.slice("payload", F.lit(1), F.lit(0)))
+    entries = lambda u: F.when(u["children"] > 0, F.slice("level2", (u["first"] + 1).cast("int"), u["children"])).otherwise(F.slice("level2", F.lit(1), F.lit(0)))
+    return encoded.select(F.inline(F.transform("users", lambda u: F.struct(u[key].alias(key), F.transform(entries(u), cut).alias("lists")))))

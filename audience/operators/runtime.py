@@ -37,15 +37,43 @@ def expire(events: DataFrame, now: str, days: int) -> DataFrame:
     return events.where(F.col("ts") >= F.lit(now).cast("timestamp_ntz") - F.expr(f"INTERVAL {days} DAY"))
 
 
-def get(store: Store, ids: DataFrame, leaves: set[str] | None = None) -> DataFrame:
-    """Profiles of some keys."""
+#: Keys that are looked up as literals at most (buckets and row groups without them are skipped); more are joined.
+MOST_LITERALS = 1000
+
+
+class Layered:
+    """A store with profiles put over it: a reader sees each key's last version. A put writes what is put and no more.
+
+    After `most` puts the layers are written as one store. All layers are bucketed alike, so reading needs no exchange.
+    """
+
+    def __init__(self, base: Store, layers: tuple[Store, ...] = (), most: int = 4):
+        self.base, self.layers, self.most = base, layers, most
+        self.key, self.spark, self.schema, self.buckets = base.key, base.spark, base.schema, base.buckets
+
+    def frame(self, leaves: set[str] | None = None) -> DataFrame:
+        out = self.base.frame(leaves)
+        for layer in self.layers:
+            out = out.join(layer.frame(set()), self.key, "left_anti").unionByName(layer.frame(leaves))
+        return out
+
+    def put(self, profiles: DataFrame) -> Layered:
+        layer = Store.of(profiles.select(*self.schema.names), self.key, self.buckets)
+        out = Layered(self.base, (*self.layers, layer), self.most)
+        return out if len(out.layers) <= self.most else Layered(Store.of(out.frame(), self.key, self.buckets), (), self.most)
+
+
+def get(store: Store | Layered, ids: DataFrame, leaves: set[str] | None = None) -> DataFrame:
+    """Profiles of some keys: by literals, as far as they are few, else by a join."""
+    few = [r[0] for r in ids.select(store.key).distinct().limit(MOST_LITERALS + 1).collect()]
+    if len(few) <= MOST_LITERALS:
+        return store.frame(leaves).where(F.col(store.key).isin(few)) if few else store.frame(leaves).limit(0)
     return store.frame(leaves).join(ids.select(store.key), store.key, "left_semi")
 
 
-def put(store: Store, profiles: DataFrame) -> Store:
-    """A store in which the given profiles replace those of the same keys."""
-    rest = store.frame().join(profiles.select(store.key), store.key, "left_anti")
-    return Store.of(rest.unionByName(profiles), store.key)
+def put(store: Store | Layered, profiles: DataFrame) -> Layered:
+    """The store with the given profiles in place of those of the same keys."""
+    return (store if isinstance(store, Layered) else Layered(store)).put(profiles)
 
 
 def server_update(current: DataFrame, events: DataFrame, cap: int) -> DataFrame:

@@ -16,6 +16,7 @@ from pyspark.sql import types as T
 
 from audience.functions.lists import ListFn, outer
 from audience.operators.store import Store, prune
+from audience.plans.metrics import compression
 from audience.plans.query import DAY, Measure, Query, conclude, describe, plain_measures, required_leaves, used_names
 from audience.sources.shared import content_bytes, delete, exists, scratch, temporary
 
@@ -213,6 +214,15 @@ def advise_vertical(workload: list[tuple[frozenset, float]], sizes: dict[str, in
         chosen.append(max(options)[-1])
 
 
+def advised(store: Store, queries: list[tuple[Query, float]], budget: float, coarse: bool = False) -> list[VerticalView]:
+    """The views that the advisor chooses for (query, frequency) pairs, built; budget: a share of the store's bytes."""
+    sizes = {r.leaf: r.stored_bytes for r in compression(store).collect()}
+    every = leaves_of(store.schema)
+    wanted = [(frozenset(x for x in needs(q) or every if x in sizes), f) for q, f in queries]
+    chosen = advise_vertical(wanted, sizes, int(budget * sum(sizes.values())), coarse)
+    return [build_vertical(store, set(s), name=f"advised {k}") for k, s in enumerate(chosen)]
+
+
 MONTHS = T.StructType([T.StructField("first_month", T.IntegerType()), T.StructField("last_month", T.IntegerType())])
 
 

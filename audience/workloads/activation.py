@@ -54,6 +54,16 @@ def runtime_get_put(spark, sf_dir):
     return runtime.get(s, ids, {"clicks.event_id"}).select("user_id", compile_list(nested_count("clicks")).alias("clicks"))
 
 
+@workload("runtime_put_new", f"{WITH} SELECT user_id, CASE WHEN user_id % 7 = 0 THEN 0 ELSE count(*) FILTER (event_type = 'click') END AS clicks FROM good GROUP BY 1")
+def runtime_put_new(spark, sf_dir):
+    """Some profiles are put in other versions, twice: readers see the last one, and all other profiles as they were."""
+    s = stores.behaviour(spark, sf_dir)
+    some = lambda n: s.frame().where(F.col("user_id") % n == 0)
+    s2 = runtime.put(s, some(14).withColumn("clicks", F.slice("clicks", 1, 1)))
+    s2 = runtime.put(s2, some(7).withColumn("clicks", F.slice("clicks", 1, 0)))
+    return s2.frame({"clicks.event_id"}).select("user_id", compile_list(nested_count("clicks")).alias("clicks"))
+
+
 def _recent(spark, sf_dir):
     e = tables.good_events(spark, sf_dir, located=False).select("user_id", "ts", "event_id", "event_type")
     cut = F.col("ts") < F.lit("2024-01-30").cast("timestamp_ntz")
@@ -220,6 +230,39 @@ def budget_pace(spark, sf_dir):
     return bidding.pace(wins, tables.campaigns(spark, sf_dir)).select("request_id", "campaign_id", F.col("spent").cast("double").alias("spent"))
 
 
+SCORE_SQL = "least(1 + 0.5 * coalesce(CASE WHEN clicks < 10 THEN 0.1 + 0.01 * views ELSE 0.9 END, 0), 3.0)"
+PATH_SQL = f"""WITH {MEMBERS_CTE}, {CAMPAIGNS_SQL},
+  ft AS (SELECT user_id, count(*) FILTER (event_type = 'view') AS views, count(*) FILTER (event_type = 'click') AS clicks FROM good GROUP BY 1),
+  bids AS (SELECT event_id AS request_id, ev.country, ev.page_id, cp.campaign_id, cp.segment_id, buyer_id, {SCORE_SQL} * base_bid * CASE goal WHEN 'impressions' THEN 1.0 WHEN 'clicks' THEN 0.5 ELSE 0.25 END AS bid
+    FROM ev JOIN members USING (user_id) JOIN cp USING (segment_id) LEFT JOIN ft USING (user_id) WHERE event_type = 'view'),
+  best AS (SELECT * FROM bids QUALIFY row_number() OVER (PARTITION BY request_id, buyer_id ORDER BY bid DESC, campaign_id) = 1),
+  sold AS (SELECT *, greatest(coalesce(lead(bid) OVER w, 0.01), 0.01) AS price FROM best WINDOW w AS (PARTITION BY request_id ORDER BY bid DESC, buyer_id) QUALIFY row_number() OVER w = 1)
+  SELECT request_id, country, length(html) AS html_chars, campaign_id, CAST(round(price, 4) AS DOUBLE) AS price, CASE WHEN segment_id = 2 THEN CAST(round(price * 0.75, 4) AS DOUBLE) END AS first_share
+  FROM sold JOIN pages USING (page_id)"""
+
+
+def desk(spark, sf_dir) -> bidding.Desk:
+    credit = [(s, [(p, c) for p, c in segments.provider_credit(n).items()]) for s, n in DEFS.items()]
+    return bidding.Desk(
+        users=tables.geography(spark, sf_dir).select("user_id", "country"),
+        pages=tables.table(spark, sf_dir, "pages").select("url", F.char_length("html").cast("bigint").alias("html_chars")),
+        memberships=members(spark, sf_dir), campaigns=tables.campaigns(spark, sf_dir),
+        scores=scoring.apply(features(spark, sf_dir), SPEC).select("user_id", "score"),
+        credits=spark.createDataFrame(credit, "segment_id int, credits array<struct<provider_id:int,credit:double>>"),
+    )
+
+
+def answered(out: DataFrame) -> DataFrame:
+    share = F.element_at(F.transform(F.filter("shares", lambda x: x["provider_id"] == 1), lambda x: x["revenue"]), 1)
+    return rounded(out.select("request_id", "country", "html_chars", "campaign_id", "price", F.when(F.size("shares") > 0, share).alias("first_share")), "price", "first_share")
+
+
+@workload("bid_path", PATH_SQL)
+def bid_path(spark, sf_dir):
+    """Requests to sold impressions with all on the way: lookup, eligibility, scored bids, two auctions, providers' shares."""
+    return answered(desk(spark, sf_dir).answer(requests(spark, sf_dir)))
+
+
 @workload("provider_revenue", f"""WITH {BIDS_CTE}, s AS (SELECT price FROM sold JOIN cp USING (campaign_id) WHERE segment_id = 2)
   SELECT p AS provider_id, round(sum(price * c), 4) AS revenue FROM s, (VALUES (1, 0.75), (2, 0.25)) t(p, c) GROUP BY 1""")
 def provider_revenue(spark, sf_dir):

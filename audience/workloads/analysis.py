@@ -439,6 +439,18 @@ def view_shallow_dates(spark, sf_dir):
     return through(q.measure(n=count(), users=count_distinct("user_id")), shallow(spark, sf_dir))
 
 
+def advised(spark, sf_dir, coarse=False) -> list[views.VerticalView]:
+    s = stores.behaviour(spark, sf_dir)
+    asked = [(reach(s, *COUNTRIES), 10.0), (reach(s), 5.0), (visits_and_ctr(s), 1.0), (clickers(s), 1.0)]
+    return view(spark, sf_dir, f"advised {coarse}", lambda: views.advised(s, asked, 0.4, coarse))
+
+
+@workload("view_advised", reach_sql(IN_COUNTRIES))
+def view_advised(spark, sf_dir):
+    """Through what the advisor built for four queries within two fifths of the store's bytes."""
+    return through(reach(stores.behaviour(spark, sf_dir), *COUNTRIES), *advised(spark, sf_dir))
+
+
 @workload("view_cached", reach_sql(IN_COUNTRIES))
 def view_cached(spark, sf_dir):
     """Asked twice: the second answer is the one that was kept."""

@@ -11,7 +11,7 @@ from audience.operators import taxonomy
 from audience.operators.store import Store
 from audience.sources import tables
 from audience.sources.shared import materialize, scratch, ship_code
-from audience.sources.tables import EVENTS_SQL, TAXONOMY_SQL, table
+from audience.sources.tables import ASSIGNMENTS_SQL, EVENTS_SQL, TAXONOMY_SQL, table
 from audience.workloads.register import workload
 
 WITH = f"WITH {EVENTS_SQL.strip()}"
@@ -27,11 +27,12 @@ def scan_parquet(spark, sf_dir):
     return o.where("o_orderdate >= TIMESTAMP_NTZ '1996-01-01' AND o_orderdate < TIMESTAMP_NTZ '1996-04-01'").select("o_orderkey", "o_custkey", "o_totalprice")
 
 
-@workload("op_scan_csv_bad")
+@workload("op_scan_csv_bad", f"WITH {ASSIGNMENTS_SQL} SELECT provider_user_id % 50 = 10 AS corrupt, count(*) AS rows, count(*) FILTER (provider_user_id % 50 <> 10) AS with_category FROM asg GROUP BY 1")
 def scan_csv_bad(spark, sf_dir):
     """A provider's file with broken lines: good and quarantined rows."""
     path = scratch(spark)
-    rows = tables.assignments(spark, sf_dir).select(F.when(F.hash("provider_user_id") % 50 == 0, "broken,x").otherwise(F.concat_ws(",", "provider_id", "provider_user_id", "category_id")).alias("value"))
+    line = F.concat_ws(",", "provider_id", "provider_user_id", "category_id")
+    rows = tables.assignments(spark, sf_dir).select(F.when(F.col("provider_user_id") % 50 == 10, "broken,x").otherwise(line).alias("value"))
     rows.write.text(path)
     schema = T.StructType.fromDDL("provider_id int, provider_user_id bigint, category_id string, _corrupt_record string")
     read = materialize(spark.read.schema(schema).option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_corrupt_record").csv(path))
@@ -185,11 +186,13 @@ def agg_multi_distinct(spark, sf_dir):
     return good(spark, sf_dir).groupBy("channel").agg(F.countDistinct("user_id").alias("users"), F.countDistinct("campaign_id").alias("campaigns"))
 
 
-@workload("op_agg_approx")
+@workload("op_agg_approx", f"{WITH} SELECT channel, count(DISTINCT user_id) AS exact, true AS near FROM good GROUP BY 1")
 def agg_approx(spark, sf_dir):
-    """Users by channel from sketches by channel and day, united."""
+    """Users by channel from sketches by channel and day, united: within a tenth of the exact number."""
     by_day = good(spark, sf_dir).groupBy("channel", F.to_date("ts").alias("day")).agg(F.hll_sketch_agg("user_id").alias("s"))
-    return by_day.groupBy("channel").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("users"))
+    users = by_day.groupBy("channel").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("users"))
+    exact = good(spark, sf_dir).groupBy("channel").agg(F.countDistinct("user_id").alias("exact"))
+    return users.join(exact, "channel").select("channel", "exact", (F.abs(F.col("users") / F.col("exact") - 1) < 0.1).alias("near"))
 
 
 @workload("op_agg_percentile", "SELECT o_orderpriority, round(quantile_cont(o_totalprice, 0.5), 4) AS median, round(quantile_cont(o_totalprice, 0.9), 4) AS p90 FROM orders GROUP BY 1")

@@ -11,8 +11,10 @@ from audience.functions.lists import compile_list, nested_count, nested_has
 from audience.functions.segments import All, Any, Leaf, Not
 from audience.operators import quality, reconcile, ring, runtime
 from audience.sources.shared import scratch, temporary
-from audience.sources.tables import table
+from audience.sources.tables import mappings, table
 from audience.streaming import online
+from audience.workloads import activation
+from audience.workloads.activation import PATH_SQL
 from audience.workloads.register import workload
 
 FILES = 4
@@ -272,9 +274,17 @@ def st_sites(spark, sf_dir):
   SELECT partner_user_id, 4 AS segment_id FROM mp WHERE user_id IN (SELECT user_id FROM events WHERE event_type <> 'error') AND user_id NOT IN (SELECT user_id FROM events WHERE event_type = 'signup')""")
 def activate_export(spark, sf_dir):
     """Members of a segment under a partner's ids, as the partner reads them."""
-    from audience.sources.tables import mappings
-    from audience.workloads.activation import members
-
     path = scratch(spark)
-    online.export(members(spark, sf_dir).where("segment_id = 4"), mappings(spark, sf_dir), 1, path)
+    online.export(activation.members(spark, sf_dir).where("segment_id = 4"), mappings(spark, sf_dir), 1, path)
     return spark.read.schema("partner_user_id bigint, segment_id int").json(path)
+
+
+@workload("st_bid_path", PATH_SQL)
+def st_bid_path(spark, sf_dir):
+    """The whole path from request to price on a stream of requests, a micro-batch at a time."""
+    path, answers = scratch(spark), activation.desk(spark, sf_dir)
+    pages = table(spark, sf_dir, "pages").select("page_id", "url")
+    seen = stream(spark, sf_dir).withColumn("page_id", F.col("event_id") % pages.count())
+    put = lambda b, i: answers.answer(b).write.mode("overwrite").parquet(f"{path}/batch={i:06d}")
+    online.run_to_end(online.bid_requests(seen, pages), put)
+    return activation.answered(spark.read.parquet(path))

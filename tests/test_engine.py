@@ -139,6 +139,9 @@ def test_views(spark, b):
     assert views.ResultCache(spark, most_bytes=0).get(q).count() == again.get(q).count()
     plain = analysis.visits_and_ctr(b)
     assert views.describe(plain) is None and views.describe(q.select(day=views.DAY)) != views.describe(q)
+    fine_ones, coarse_ones = analysis.advised(spark, SF), analysis.advised(spark, SF, coarse=True)
+    assert fine_ones and sum(v.store.bytes() for v in fine_ones) < 0.8 * b.bytes()
+    assert views.choose(q, fine_ones).store.bytes() < min([v.store.bytes() for v in coarse_ones if v.matches(q)] + [b.bytes()])
     sizes = {"user_id": 5, "i.a": 10, "i.b": 100, "c.x": 50}
     chosen = views.advise_vertical([(frozenset({"i.a"}), 5.0), (frozenset({"c.x"}), 1.0)], sizes, 70)
     assert chosen == [frozenset({"i.a"}), frozenset({"c.x"})]
@@ -351,3 +354,71 @@ def test_shapley_is_its_definition(spark):
             want[c] += (worth({*order[:k], c}) - worth(set(order[:k]))) / 24
     got = {r.channel: r.credit for r in attribution.shapley(spark.createDataFrame(paths, "steps array<string>, converted boolean")).collect()}
     assert got == pytest.approx(want)
+
+
+def test_put_writes_what_is_put(spark, b):
+    few = b.frame().where("user_id < 20")
+    over = runtime.put(b, few)
+    assert over.layers[0].bytes() < b.bytes() / 2 and over.frame().count() == b.frame().count()
+    found = runtime.get(b, few)
+    assert "In(user_id" in metrics.plan_text(found) and found.count() == few.count()
+    assert runtime.get(b, few.limit(0)).count() == 0
+    for _ in range(5):
+        over = runtime.put(over, few)
+    assert len(over.layers) < 4 and over.frame().count() == b.frame().count()
+    assert metrics.exchanges(runtime.put(b, few).frame()) <= 1
+
+
+def test_chunks_of_a_shard(spark, b):
+    rows = [(u, [[u * 10 + k] * (k % 3) for k in range(u % 5)]) for u in range(60)]
+    df = spark.createDataFrame([(u, [([(p,) for p in x],) for x in xs]) for u, xs in rows], "user_id bigint, imp array<struct<att:array<struct<p:int>>>>")
+    encoded = codec.encode(df, "imp", "att", "p", 3, chunk_values=5)
+    assert encoded.count() > 9 and encoded.agg(F.max(F.size("payload"))).first()[0] < 5 + 4
+    assert sorted((r.user_id, r.lists) for r in codec.decode(encoded).collect()) == rows
+
+
+def test_queries_without_sql(spark, sf):
+    """What SQL can't say, against plain versions of it."""
+    from audience.workloads.registry import QUERIES
+
+    e = tables.good_events(spark, sf, located=False).where("event_type = 'view'").select("campaign_id", F.to_date("ts").alias("day"), "ts", "event_id", "value").orderBy("ts", "event_id").collect()
+    left, want = {}, set()
+    for r in e:
+        if r.value <= left.setdefault((r.campaign_id, r.day), 60.0):
+            left[r.campaign_id, r.day] -= r.value
+            want.add(r.event_id)
+    assert {r.event_id for r in QUERIES["udf_group_map"](spark, sf).collect()} == want
+    l, p = tables.table(spark, sf, "lineitem"), tables.table(spark, sf, "part")
+    baskets = {}
+    for r in l.join(p, F.col("l_partkey") == F.col("p_partkey")).select("l_orderkey", "p_type").collect():
+        baskets.setdefault(r.l_orderkey, set()).add(r.p_type)
+    support = lambda items: sum(items <= b for b in baskets.values()) / len(baskets)
+    got = {(frozenset(r.antecedent), r.consequent[0]): (r.confidence, r.support) for r in QUERIES["assoc_rules"](spark, sf).collect()}
+    kinds = sorted(set().union(*baskets.values()))
+    for a in [frozenset([x]) for x in kinds] + [frozenset([x, y]) for x in kinds for y in kinds if x < y]:
+        for c in kinds:
+            if c not in a and support(a | {c}) >= 0.2 and support(a | {c}) / support(a) >= 0.5:
+                assert got.pop((a, c)) == pytest.approx((support(a | {c}) / support(a), support(a | {c})))
+    assert all(len(a) > 2 for a, _ in got)
+    sampled = [sorted(map(tuple, QUERIES["op_sample"](spark, sf).collect())) for _ in range(2)]
+    assert sampled[0] == sampled[1] and 0 < len(sampled[0])
+    p = [r.p for r in QUERIES["audience_model"](spark, sf).collect()]
+    assert all(0 <= x <= 1 for x in p) and len(p) == stores.behaviour(spark, sf).frame(set()).count()
+    moved = {r.method: r.asDict() for r in QUERIES["ring_moved"](spark, sf).collect()}
+    ids = [r[0] for r in tables.table(spark, sf, "customer").select("c_custkey").collect()]
+    five, six = (ring.build([f"node{k}" for k in range(n)]) for n in (5, 6))
+    assert moved["ring"]["moved"] == sum(ring.owners(i, five, 1) != ring.owners(i, six, 1) for i in ids) and moved["modulo"]["moved"] == sum(i % 5 != i % 6 for i in ids)
+    old, new = activation._recent(spark, sf)
+    size = {r.user_id: len(r.j) for r in old.select("user_id", F.to_json(F.struct("events")).alias("j")).collect()}
+    each = [(r.user_id, len(r.j)) for r in new.select("user_id", F.to_json(F.struct("ts", "event_id", "event_type")).alias("j")).collect()]
+    got = QUERIES["runtime_update_bytes"](spark, sf).first()
+    assert got.server_bytes == sum(n for _, n in each) and got.client_bytes == sum(n + 2 * size.get(u, 0) for u, n in each)
+
+
+def test_stream_progress(spark, sf):
+    from audience.streaming import online
+    from audience.workloads import streams
+
+    done = online.run_to_end(streams.stream(spark, sf), lambda batch, i: batch.write.format("noop").mode("overwrite").save())
+    seen = metrics.stream_progress(done)
+    assert seen["rows"] == tables.table(spark, sf, "events").count() + 2 and seen["rows_per_s"] > 0 and 0 < seen["p50_ms"] <= seen["p95_ms"]
