@@ -9,6 +9,8 @@ no shuffle, are written to the shared folder and are read by as many tasks as th
 
 from __future__ import annotations
 
+from itertools import chain
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -186,13 +188,15 @@ def find(docs: DataFrame, key_col: str, benchmark: DataFrame, text_col: str = "t
 
     spans: flat [from, to) word ranges, disjoint and in order, that occurrences of test windows cover; item_ids:
     sorted strings. A window is `width` consecutive words of an item, or all words of a shorter item. An item
-    whose id is null counts as the id "null".
+    whose id is null counts as the id "null". The index is built once: with the terms of the items only, or with all
+    terms where the test set is of several blocks.
     """
-    parts = []
-    for block in _blocks(benchmark, id_col, item_col):
+    parts, blocks = [], _blocks(benchmark, id_col, item_col)
+    first, second = next(blocks), next(blocks, None)
+    vocabulary = frozenset(w for _, t in first for w in words(t)) if second is None else None
+    index = materialize(build_index(docs, key_col, text_col, vocabulary, 2 * width))
+    for block in chain([first] if second is None else [first, second], blocks):
         items = [("null" if i is None else i, t) for i, t in block]
-        vocabulary = frozenset(w for _, t in items for w in words(t))
-        index = materialize(build_index(docs, key_col, text_col, vocabulary, 2 * width))
         parts.append(index.mapInArrow(_Match(items, width), "row_key bigint, n_words bigint, spans array<int>, item_ids array<string>"))
     if len(parts) == 1:
         return parts[0]
