@@ -3,6 +3,10 @@
 The best split of a pre-token extends the best splits of its prefixes. Pre-tokens with a common prefix share
 those: the distinct pre-tokens of a batch go into a trie, each node of which gets its forward score and token
 count once, from its parent's; the nodes where pre-tokens end hold their counts.
+
+The vocabulary given has ranks, no probabilities, so scores are made of ranks (see Unigram): counts are those of the
+best splits under these scores and equal no library's. Distinct pre-tokens are of a batch; a worker keeps what it has
+counted.
 """
 
 from __future__ import annotations
