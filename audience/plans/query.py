@@ -444,6 +444,34 @@ def conclude(out: DataFrame, q: Query) -> DataFrame:
     return out.limit(q.most) if q.most is not None else out
 
 
+def explain_counts(q: Query) -> DataFrame:
+    """(step, rows): what a query over a nested table costs in rows, whatever the machine; one pass over its leaves.
+
+    Profiles read and left by their own conditions; rows of the queried table opened lazily and eagerly, and left by
+    theirs; evaluations of independent list functions, and rows that dependent ones touch by each strategy.
+    """
+    df = q.store.frame(required_leaves(q, used_names(q)))
+    fields = table_fields(df.schema, q.path)
+    inner = {n for level in fields if level for n in fields[level]}
+    low = _all(F.coalesce(p.on(F.col(p.leaf)), F.lit(False)) for p in q.preds if p.level == 0)
+    first = q.path.split(".")[0]
+    df = df.select("*", low.alias("_low"), open_rows(q, fields).alias("_rows"))
+    size = lambda c: F.size(c).cast("bigint")
+    total = lambda c: F.coalesce(F.sum(F.when(F.col("_low"), c)), F.lit(0)).cast("bigint")
+    steps = {"profiles read": F.count("*"), "profiles left": F.count_if("_low"), "rows opened": total(size(first)), "rows opened eagerly": F.sum(size(first)), "rows left": total(size("_rows"))}
+    dependent = [f for f in q.functions.values() if any(n in inner for n in f.outer_names)]
+    steps["list functions once a profile"] = total(F.lit(len(set(q.functions.values()) - set(dependent))))
+    cost = {"nested_loop": [], "cached_loop": [], "hash_join": []}
+    for f in dependent:
+        keys = size(F.array_distinct(F.transform("_rows", lambda x: key_of(f, lambda v: x[v] if v in inner else F.col(v)))))  # noqa: B023
+        p, r = size("_rows"), size(f.path)
+        for name, c in (("nested_loop", p * r), ("cached_loop", keys * r + p), ("hash_join", p + r)):
+            cost[name].append(total(c))
+    steps |= {f"dependent, {name}": sum(c[1:], c[0]) for name, c in cost.items() if c}
+    one = df.agg(*(c.alias(f"c{k}") for k, c in enumerate(steps.values())))
+    return one.select(F.inline(F.array(*(F.struct(F.lit(n).alias("step"), F.col(f"c{k}").alias("rows")) for k, n in enumerate(steps)))))
+
+
 def register(store: Store, name: str) -> None:
     """Plain SQL over the store: a view of profiles, one of each nested table with the user's columns, and functions."""
     spark = store.spark

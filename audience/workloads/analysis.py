@@ -10,7 +10,7 @@ from audience.functions.predicates import Pred, reorder
 from audience.operators import analytics, baselines, codec, store
 from audience.operators.store import Store
 from audience.plans import batch, metrics, views
-from audience.plans.query import DAY, Measure, Query, count, count_distinct, query, ratio, row
+from audience.plans.query import DAY, Measure, Query, count, count_distinct, explain_counts, query, ratio, row
 from audience.sources import stores, tables
 from audience.sources.tables import EVENTS_SQL
 from audience.workloads.register import workload
@@ -78,6 +78,17 @@ for _name in ("nested_loop", "cached_loop", "hash_join", "group_join"):
         return reach(stores.behaviour(spark, sf_dir)).frame(strategy)
 
 
+@workload("query_counts", f"""{WITH}, v AS (SELECT * FROM good WHERE event_type = 'view'),
+  u AS (SELECT user_id, any_value(country) IN {COUNTRIES} AS low, count(*) FILTER (event_type = 'view') AS n, count(*) FILTER (event_type = 'view' AND channel = 'mobile') AS p,
+    count(DISTINCT advertiser_id) FILTER (event_type = 'view' AND channel = 'mobile') AS d FROM good GROUP BY 1),
+  t AS (SELECT count(*) AS a, count(*) FILTER (low) AS b, sum(n) FILTER (low) AS c, sum(n) AS e, sum(p) FILTER (low) AS f, sum(p * n) FILTER (low) AS g, sum(d * n + p) FILTER (low) AS h, sum(p + n) FILTER (low) AS i FROM u)
+  SELECT unnest(['profiles read', 'profiles left', 'rows opened', 'rows opened eagerly', 'rows left', 'list functions once a profile', 'dependent, nested_loop', 'dependent, cached_loop', 'dependent, hash_join']) AS step,
+    CAST(unnest([a, b, coalesce(c, 0), e, coalesce(f, 0), 0, coalesce(g, 0), coalesce(h, 0), coalesce(i, 0)]) AS BIGINT) AS rows FROM t""")
+def query_counts(spark, sf_dir):
+    """What reach by frequency on one channel costs in rows, and would by other strategies."""
+    return explain_counts(reach(stores.behaviour(spark, sf_dir), *COUNTRIES).where(Pred("impressions.channel", "=", "mobile")))
+
+
 @workload("dep_functions", f"""{WITH}, g AS (SELECT * FROM good WHERE ts >= TIMESTAMP '2024-01-03' AND ts < TIMESTAMP '2024-01-26') SELECT c.event_id,
     (SELECT count(*) FROM g x WHERE x.event_type = 'view' AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id AND x.channel = 'mobile') AS n_views,
     (SELECT round(sum(x.value), 4) FROM g x WHERE x.event_type IN ('purchase', 'signup') AND x.user_id = c.user_id AND x.advertiser_id = c.advertiser_id AND x.channel = c.channel) AS spent,

@@ -422,3 +422,20 @@ def test_stream_progress(spark, sf):
     done = online.run_to_end(streams.stream(spark, sf), lambda batch, i: batch.write.format("noop").mode("overwrite").save())
     seen = metrics.stream_progress(done)
     assert seen["rows"] == tables.table(spark, sf, "events").count() + 2 and seen["rows_per_s"] > 0 and 0 < seen["p50_ms"] <= seen["p95_ms"]
+
+
+def test_codec_and_dictionary_by_column(spark, b):
+    """A column without a dictionary, in a table of another codec."""
+    name = "audience_by_column"
+    rows = b.frame({"impressions.channel", "impressions.url"}).limit(200)
+    path = scratch(spark)
+    store.write(rows, name, 1, options={"path": path, "compression": "gzip"}, columns={"impressions.channel": {"dictionary": "false"}})
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    folder = jvm.org.apache.hadoop.fs.Path(path)
+    files = [s.getPath() for s in folder.getFileSystem(conf).listStatus(folder) if s.getPath().getName().endswith(".parquet")]
+    reader = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(files[0], conf))
+    columns = {c.getPath().toDotString(): c for c in reader.getFooter().getBlocks()[0].getColumns()}
+    assert {c.getCodec().name() for c in columns.values()} == {"GZIP"}
+    assert not columns["impressions.list.element.channel"].hasDictionaryPage() and columns["impressions.list.element.url"].hasDictionaryPage()
+    reader.close()
+    spark.sql(f"DROP TABLE {name}")
