@@ -23,13 +23,15 @@ WITH = f"WITH {EVENTS_SQL.strip()}"
 NOW = "2024-01-31"
 
 
-@workload("runtime_recent", f"{WITH}, r AS (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY ts DESC, event_id DESC) AS rn FROM good WHERE event_type = 'view') SELECT * FROM r WHERE rn <= 10")
+@workload("runtime_recent", f"""{WITH}, r AS (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY ts DESC, event_id DESC) AS rn FROM good
+  WHERE event_type = 'view') SELECT * FROM r WHERE rn <= 10""")
 def runtime_recent(spark, sf_dir):
     small = runtime.derive(stores.behaviour(spark, sf_dir).frame(), cap=10)
     return small.select("user_id", F.posexplode("impressions").alias("pos", "x")).select("user_id", F.col("x.event_id").alias("event_id"), (F.col("pos") + 1).cast("bigint").alias("rn"))
 
 
-@workload("runtime_cap", f"{WITH}, r AS (SELECT user_id, event_type, event_id, row_number() OVER (PARTITION BY user_id, event_type ORDER BY ts DESC, event_id DESC) AS rn FROM good) SELECT * FROM r WHERE rn <= 5")
+@workload("runtime_cap", f"""{WITH}, r AS (SELECT user_id, event_type, event_id, row_number() OVER (PARTITION BY user_id, event_type
+  ORDER BY ts DESC, event_id DESC) AS rn FROM good) SELECT * FROM r WHERE rn <= 5""")
 def runtime_cap(spark, sf_dir):
     out = runtime.cap_policy(tables.good_events(spark, sf_dir, located=False), 5, ["event_type"])
     return out.select("user_id", "event_type", "event_id", F.col("rn").cast("bigint").alias("rn"))
@@ -54,7 +56,7 @@ def runtime_get_put(spark, sf_dir):
     return runtime.get(s, ids, {"clicks.event_id"}).select("user_id", compile_list(nested_count("clicks")).alias("clicks"))
 
 
-@workload("runtime_put_new", f"{WITH} SELECT user_id, CASE WHEN user_id % 7 = 0 THEN 0 ELSE count(*) FILTER (event_type = 'click') END AS clicks FROM good GROUP BY 1")
+@workload("runtime_put_new", f"""{WITH} SELECT user_id, CASE WHEN user_id % 7 = 0 THEN 0 ELSE count(*) FILTER (event_type = 'click') END AS clicks FROM good GROUP BY 1""")
 def runtime_put_new(spark, sf_dir):
     """Some profiles are put in other versions, twice: readers see the last one, and all other profiles as they were."""
     s = stores.behaviour(spark, sf_dir)
@@ -100,12 +102,14 @@ def runtime_versions(spark, sf_dir):
     return whole.select("user_id", F.size("events").cast("bigint").alias("events"), "version")
 
 
-@workload("attr_frequency", f"{WITH} SELECT user_id, count(*) FILTER (event_type = 'view' AND ts >= TIMESTAMP '2024-01-24' AND ts < TIMESTAMP '2024-01-31') AS value FROM good GROUP BY 1")
+@workload("attr_frequency", f"""{WITH} SELECT user_id, count(*) FILTER (event_type = 'view' AND ts >= TIMESTAMP '2024-01-24' AND ts < TIMESTAMP '2024-01-31') AS value
+  FROM good GROUP BY 1""")
 def attr_frequency(spark, sf_dir):
     return stores.behaviour(spark, sf_dir).frame({"impressions.ts"}).select("user_id", segments.frequency("impressions", NOW, 7).alias("value"))
 
 
-@workload("attr_recency", f"{WITH} SELECT user_id, CAST(epoch(TIMESTAMP '2024-01-31') - floor(epoch(max(ts) FILTER (event_type = 'click'))) AS BIGINT) AS value FROM good GROUP BY 1")
+@workload("attr_recency", f"""{WITH} SELECT user_id, CAST(epoch(TIMESTAMP '2024-01-31') - floor(epoch(max(ts) FILTER (event_type = 'click'))) AS BIGINT) AS value
+  FROM good GROUP BY 1""")
 def attr_recency(spark, sf_dir):
     return stores.behaviour(spark, sf_dir).frame({"clicks.ts"}).select("user_id", segments.recency("clicks", NOW).alias("value"))
 
@@ -159,7 +163,8 @@ def segments_members(spark, sf_dir):
     return members(spark, sf_dir)
 
 
-@workload("segments_changes", f"WITH {MEMBERS_CTE} SELECT user_id, segment_id, 'leave' AS change FROM members WHERE segment_id = 4 UNION ALL SELECT user_id, 7, 'enter' FROM members WHERE segment_id = 6")
+@workload("segments_changes", f"""WITH {MEMBERS_CTE} SELECT user_id, segment_id, 'leave' AS change FROM members WHERE segment_id = 4 UNION ALL SELECT user_id, 7, 'enter'
+  FROM members WHERE segment_id = 6""")
 def segments_changes(spark, sf_dir):
     """What enters and leaves when segment 4 ends and segment 7 takes everybody."""
     profiles = stores.behaviour(spark, sf_dir).frame()
@@ -273,7 +278,7 @@ def provider_revenue(spark, sf_dir):
     return attribution.revenue(wins).select("provider_id", F.round("revenue", 4).alias("revenue"))
 
 
-@workload("request_lookup", f"{WITH} SELECT event_id AS request_id, country, length(html) AS html_chars FROM ev JOIN pages p USING (page_id) WHERE event_type = 'view'")
+@workload("request_lookup", f"""{WITH} SELECT event_id AS request_id, country, length(html) AS html_chars FROM ev JOIN pages p USING (page_id) WHERE event_type = 'view'""")
 def request_lookup(spark, sf_dir):
     pages = tables.table(spark, sf_dir, "pages").select("url", F.char_length("html").cast("bigint").alias("html_chars"))
     return bidding.lookup(requests(spark, sf_dir), tables.geography(spark, sf_dir).select("user_id", "country"), pages).select("request_id", "country", "html_chars")
@@ -309,7 +314,7 @@ for _key, _model, _sql in (
         return scoring.apply(features(spark, sf_dir), model).select("user_id", F.round("score", 6).alias("score"))
 
 
-@workload("score_bias", f"{FEATURES_SQL} SELECT user_id, round(least(1 + 0.5 * CASE WHEN clicks < 10 THEN 0.1 + 0.01 * views ELSE 0.9 END, 3.0), 6) AS bid FROM f")
+@workload("score_bias", f"""{FEATURES_SQL} SELECT user_id, round(least(1 + 0.5 * CASE WHEN clicks < 10 THEN 0.1 + 0.01 * views ELSE 0.9 END, 3.0), 6) AS bid FROM f""")
 def score_bias(spark, sf_dir):
     scored = scoring.apply(features(spark, sf_dir), SPEC).withColumn("bid", F.lit(1.0))
     return scoring.bias(scored, "score", 0.5).select("user_id", F.round("bid", 6).alias("bid"))
@@ -379,6 +384,9 @@ def ring_balance(spark, sf_dir):
     return metrics.balance(ring.locate(ids, ring.build([f"node{k}" for k in range(5)])), "node")
 
 
-@workload("tax_closure", f"WITH {TAXONOMY_SQL} SELECT taxonomy_id, category_id AS ancestor, category_id AS descendant, 0 AS depth FROM tx UNION ALL SELECT taxonomy_id, parent_category_id, category_id, 1 FROM tx WHERE parent_category_id IS NOT NULL UNION ALL SELECT a.taxonomy_id, b.parent_category_id, a.category_id, 2 FROM tx a JOIN tx b ON a.taxonomy_id = b.taxonomy_id AND a.parent_category_id = b.category_id WHERE b.parent_category_id IS NOT NULL")
+@workload("tax_closure", f"""WITH {TAXONOMY_SQL} SELECT taxonomy_id, category_id AS ancestor, category_id AS descendant, 0 AS depth FROM tx UNION ALL
+  SELECT taxonomy_id, parent_category_id, category_id, 1 FROM tx WHERE parent_category_id IS NOT NULL UNION ALL
+  SELECT a.taxonomy_id, b.parent_category_id, a.category_id, 2 FROM tx a JOIN tx b ON a.taxonomy_id = b.taxonomy_id
+  AND a.parent_category_id = b.category_id WHERE b.parent_category_id IS NOT NULL""")
 def tax_closure(spark, sf_dir):
     return taxonomy.closure(materialize(tables.taxonomy(spark, sf_dir)))

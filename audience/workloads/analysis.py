@@ -136,7 +136,8 @@ def reach_relational(spark, sf_dir):
     return baselines.relational_reach(tables.good_events(spark, sf_dir, located=False), tables.geography(spark, sf_dir), list(COUNTRIES))
 
 
-@workload("cross_profile_count", f"{WITH} SELECT v.event_id, v.campaign_id, c.everyone FROM good v JOIN (SELECT campaign_id, count(*) AS everyone FROM good WHERE event_type = 'view' GROUP BY 1) c USING (campaign_id) WHERE v.event_type = 'view'")
+@workload("cross_profile_count", f"""{WITH} SELECT v.event_id, v.campaign_id, c.everyone FROM good v JOIN (SELECT campaign_id, count(*) AS everyone FROM good
+  WHERE event_type = 'view' GROUP BY 1) c USING (campaign_id) WHERE v.event_type = 'view'""")
 def cross_profile_count(spark, sf_dir):
     flat = store.flatten(stores.behaviour(spark, sf_dir).frame({"impressions.campaign_id", "impressions.event_id"}), "impressions", ["user_id"])
     return baselines.cross_profile_count(flat, "campaign_id").select("event_id", "campaign_id", "everyone")
@@ -179,7 +180,8 @@ def list_has(spark, sf_dir):
     return per_user(spark, sf_dir, "signed_up", nested_has("actions", kind="signup"))
 
 
-@workload("list_alternatives", f"{WITH} SELECT user_id, count(*) FILTER (event_type = 'view' AND channel IN ('mobile', 'social') AND ad_type = 'autos') AS n FROM good GROUP BY 1")
+@workload("list_alternatives", f"""{WITH} SELECT user_id, count(*) FILTER (event_type = 'view' AND channel IN ('mobile', 'social') AND ad_type = 'autos') AS n FROM good
+  GROUP BY 1""")
 def list_alternatives(spark, sf_dir):
     return per_user(spark, sf_dir, "n", nested_count("impressions", channel=["mobile", "social"], ad_type="autos"))
 
@@ -250,7 +252,8 @@ CONJUNCTS = [Pred("o_orderpriority", "rlike", "^[12]"), Pred("l_quantity", ">=",
 ORDER_SQL = "FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
 
 
-@workload("predicate_order", f"SELECT count(*) AS rows, round(sum(l_extendedprice), 2) AS revenue {ORDER_SQL} WHERE regexp_matches(o_orderpriority, '^[12]') AND l_quantity >= 25 AND l_returnflag = 'R'")
+@workload("predicate_order", f"""SELECT count(*) AS rows, round(sum(l_extendedprice), 2) AS revenue {ORDER_SQL}
+  WHERE regexp_matches(o_orderpriority, '^[12]') AND l_quantity >= 25 AND l_returnflag = 'R'""")
 def predicate_order(spark, sf_dir):
     df = tables.table(spark, sf_dir, "lineitem").join(tables.table(spark, sf_dir, "orders"), F.col("l_orderkey") == F.col("o_orderkey"))
     for p in reorder(CONJUNCTS, [0.4, 0.5, 0.33]):
@@ -258,7 +261,8 @@ def predicate_order(spark, sf_dir):
     return df.agg(F.count("*").alias("rows"), F.round(F.sum("l_extendedprice"), 2).alias("revenue"))
 
 
-@workload("predicate_order_sampled", f"{WITH} SELECT advertiser_id, count(*) AS n FROM good WHERE event_type = 'view' AND regexp_matches(url, '[aeiou]') AND channel = 'mobile' AND {IN_COUNTRIES} GROUP BY 1")
+@workload("predicate_order_sampled", f"""{WITH} SELECT advertiser_id, count(*) AS n FROM good WHERE event_type = 'view' AND regexp_matches(url, '[aeiou]') AND channel = 'mobile'
+  AND {IN_COUNTRIES} GROUP BY 1""")
 def predicate_order_sampled(spark, sf_dir):
     """Conditions in the order that a sample of profiles suggests, each at the level where it can first be tested."""
     q = query(stores.behaviour(spark, sf_dir)).over("impressions").select(advertiser_id="advertiser_id").measure(n=count())
@@ -484,7 +488,8 @@ def view_lifespan_clusters(spark, sf_dir):
     return made.prune("1996-01-01", "1996-03-31").select("user_id")
 
 
-@workload("view_match_log", "SELECT * FROM (VALUES ('totals by advertiser and country', 'by_day'), ('reach', 'fine'), ('reach of one advertiser', 'combined'), ('visits', 'none')) t(query, view)")
+@workload("view_match_log", """SELECT * FROM (VALUES ('totals by advertiser and country', 'by_day'), ('reach', 'fine'), ('reach of one advertiser', 'combined'),
+  ('visits', 'none')) t(query, view)""")
 def view_match_log(spark, sf_dir):
     s = stores.behaviour(spark, sf_dir)
     catalog = [f(spark, sf_dir) for f in (by_day, fine, coarse, deep, combined)]
@@ -536,7 +541,8 @@ def header_payload(spark, sf_dir):
     return codec.sub_headers(stores.commerce(spark, sf_dir).frame({"impressions.attributions.provider_id"}), "impressions", "attributions", 4)
 
 
-@workload("codec_roundtrip", "SELECT o_custkey AS user_id, count(l_orderkey) AS n, CAST(coalesce(sum(l_suppkey), 0) AS BIGINT) AS total FROM orders LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1")
+@workload("codec_roundtrip", """SELECT o_custkey AS user_id, count(l_orderkey) AS n, CAST(coalesce(sum(l_suppkey), 0) AS BIGINT) AS total FROM orders
+  LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1""")
 def codec_roundtrip(spark, sf_dir):
     """Encoded to header and payload, decoded, and summed by user."""
     s = stores.commerce(spark, sf_dir).frame({"impressions.attributions.provider_id"})
@@ -575,7 +581,8 @@ def xchannel_cube(spark, sf_dir):
     return out.select("channel", "country", "impressions", "clicks", "actions", F.round("ctr", 6).alias("ctr"))
 
 
-@workload("xchannel_manual", f"{WITH} SELECT channel, count(*) FILTER (event_type = 'view') AS impressions, count(*) FILTER (event_type = 'click') AS clicks FROM good GROUP BY 1")
+@workload("xchannel_manual", f"""{WITH} SELECT channel, count(*) FILTER (event_type = 'view') AS impressions, count(*) FILTER (event_type = 'click') AS clicks FROM good
+  GROUP BY 1""")
 def xchannel_manual(spark, sf_dir):
     """A scan a channel: the way of reporting that a shared store replaces."""
     return baselines.per_channel_report(tables.good_events(spark, sf_dir, located=False), list(tables.CHANNELS))

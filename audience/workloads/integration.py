@@ -18,7 +18,8 @@ WITH = f"WITH {EVENTS_SQL.strip()}"
 BY_USER = ["user_id", "advertiser_id"]
 
 
-@workload("sanity_report", "SELECT 'unknown type' AS reason, count(*) AS rows FROM events WHERE event_type NOT IN ('view', 'click', 'purchase', 'signup') HAVING count(*) > 0")
+@workload("sanity_report", """SELECT 'unknown type' AS reason, count(*) AS rows FROM events WHERE event_type NOT IN ('view', 'click', 'purchase', 'signup')
+  HAVING count(*) > 0""")
 def sanity_report(spark, sf_dir):
     _, bad = quality.sanity(tables.table(spark, sf_dir, "events"), quality.event_rules())
     return bad.groupBy("reason").agg(F.count("*").alias("rows"))
@@ -39,7 +40,9 @@ def click_dedup_exact(spark, sf_dir):
     return quality.dedup_exact(twice.unionAll(twice), ["event_id"]).select("event_id", "user_id")
 
 
-@workload("dedup_report", f"{BURST_SQL} SELECT (SELECT count(*) FROM rc) - count(*) AS removed, (SELECT count(*) FILTER (planted) FROM rc) - count(*) FILTER (planted) AS removed_planted, ((SELECT count(*) FILTER (planted) FROM rc) - count(*) FILTER (planted)) / CAST((SELECT count(*) FILTER (planted) FROM rc) AS DOUBLE) AS recall FROM kept")
+@workload("dedup_report", f"""{BURST_SQL} SELECT (SELECT count(*) FROM rc) - count(*) AS removed, (SELECT count(*) FILTER (planted)
+  FROM rc) - count(*) FILTER (planted) AS removed_planted, ((SELECT count(*) FILTER (planted)
+  FROM rc) - count(*) FILTER (planted)) / CAST((SELECT count(*) FILTER (planted) FROM rc) AS DOUBLE) AS recall FROM kept""")
 def dedup_report(spark, sf_dir):
     clicks = tables.repeated_clicks(spark, sf_dir)
     return quality.dedup_report(clicks, quality.dedup_burst(clicks, ["user_id", "campaign_id"], gap=2.0))
@@ -126,7 +129,8 @@ def attr_channel_report(spark, sf_dir):
     return attribution.report(credits, "model", "channel").select("model", "channel", F.round("credit", 4).alias("credit"))
 
 
-@workload("attr_totals", f"{PATHS_SQL} SELECT unnest(['first_touch', 'last_click', 'last_touch', 'linear', 'position', 'time_decay']) AS model, count(DISTINCT action_id) AS actions, CAST(count(DISTINCT action_id) AS DOUBLE) AS credit FROM t")
+@workload("attr_totals", f"""{PATHS_SQL} SELECT unnest(['first_touch', 'last_click', 'last_touch', 'linear', 'position', 'time_decay']) AS model,
+  count(DISTINCT action_id) AS actions, CAST(count(DISTINCT action_id) AS DOUBLE) AS credit FROM t""")
 def attr_totals(spark, sf_dir):
     """Each model hands out one credit an action: no more, no less."""
     credits = attribution.apply_all(paths(spark, sf_dir), tuple(CREDIT_SQL))
@@ -173,7 +177,8 @@ def tax_rollup(spark, sf_dir):
     return taxonomy.rollup(ok, taxonomy.closure(nodes))
 
 
-@workload("tax_problems", "SELECT * FROM (VALUES (1, 'a', 'repeated id'), (1, 'x', 'missing parent'), (1, 'r1', 'several roots'), (1, 'c', 'cycle'), (1, 'd', 'cycle'), (2, NULL, 'no root'), (2, 'e', 'cycle'), (2, 'f', 'cycle')) t(taxonomy_id, category_id, problem)")
+@workload("tax_problems", """SELECT * FROM (VALUES (1, 'a', 'repeated id'), (1, 'x', 'missing parent'), (1, 'r1', 'several roots'), (1, 'c', 'cycle'), (1, 'd',
+  'cycle'), (2, NULL, 'no root'), (2, 'e', 'cycle'), (2, 'f', 'cycle')) t(taxonomy_id, category_id, problem)""")
 def tax_problems(spark, sf_dir):
     """Violations in a tree that has every kind of them."""
     bad = [(1, "r1", None), (1, "r2", None), (1, "a", "r1"), (1, "a", "r2"), (1, "x", "nowhere"), (1, "c", "d"), (1, "d", "c"), (2, "e", "f"), (2, "f", "e")]
@@ -202,7 +207,7 @@ def provider_coverage(spark, sf_dir):
     return taxonomy.coverage(ok)
 
 
-@workload("provider_merge", f"{CONFORM} SELECT DISTINCT provider_user_id, taxonomy_id, category_id, true AS derived FROM asg WHERE provider_id IN (1, 2, 3)")
+@workload("provider_merge", f"""{CONFORM} SELECT DISTINCT provider_user_id, taxonomy_id, category_id, true AS derived FROM asg WHERE provider_id IN (1, 2, 3)""")
 def provider_merge(spark, sf_dir):
     return taxonomy.merge_providers(taxonomy.select_providers(tables.assignments(spark, sf_dir), [1, 2, 3]))
 
@@ -227,12 +232,13 @@ def link_quality(spark, sf_dir):
     return reduce(DataFrame.unionAll, parts)
 
 
-@workload("map_conflicts", f"WITH {MAPPINGS_SQL} SELECT provider_user_id, count(DISTINCT user_id) AS candidates FROM mp GROUP BY 1 HAVING count(DISTINCT user_id) > 1")
+@workload("map_conflicts", f"""WITH {MAPPINGS_SQL} SELECT provider_user_id, count(DISTINCT user_id) AS candidates FROM mp GROUP BY 1 HAVING count(DISTINCT user_id) > 1""")
 def map_conflicts(spark, sf_dir):
     return linkage.conflicts(tables.mappings(spark, sf_dir))
 
 
-@workload("map_households", f"WITH {MAPPINGS_SQL} SELECT partner_id, user_id, count(DISTINCT provider_user_id) AS ids FROM mp GROUP BY ALL HAVING count(DISTINCT provider_user_id) > 1")
+@workload("map_households", f"""WITH {MAPPINGS_SQL} SELECT partner_id, user_id, count(DISTINCT provider_user_id) AS ids FROM mp GROUP BY ALL
+  HAVING count(DISTINCT provider_user_id) > 1""")
 def map_households(spark, sf_dir):
     return linkage.households(tables.mappings(spark, sf_dir))
 
@@ -242,7 +248,8 @@ def link_rows(spark, sf_dir):
     return linkage.link(tables.assignments(spark, sf_dir), linkage.resolve(tables.mappings(spark, sf_dir), "majority"))[0]
 
 
-@workload("link_unmatched", f"WITH {MAPPINGS_SQL}, {ASSIGNMENTS_SQL} SELECT asg.* FROM asg WHERE provider_user_id NOT IN (SELECT provider_user_id FROM mp WHERE partner_id = 5)")
+@workload("link_unmatched", f"""WITH {MAPPINGS_SQL}, {ASSIGNMENTS_SQL} SELECT asg.* FROM asg WHERE provider_user_id NOT IN (SELECT provider_user_id FROM mp
+  WHERE partner_id = 5)""")
 def link_unmatched(spark, sf_dir):
     """Through one partner alone, which doesn't know everybody."""
     mapping = tables.mappings(spark, sf_dir).where("partner_id = 5")
@@ -287,7 +294,8 @@ def pii_match_phone(spark, sf_dir):
     return linkage.pii_match(found, listed, "phone", "pepper", "phone")
 
 
-@workload("pii_match_address", "SELECT c_custkey, sha256('pepper' || lower(c_custkey || ' ' || replace(c_mktsegment, '_', ' ') || ' st ' || replace(n_name, '_', ' '))) AS token FROM customer JOIN nation ON n_nationkey = c_nationkey WHERE c_custkey % 3 = 0")
+@workload("pii_match_address", """SELECT c_custkey, sha256('pepper' || lower(c_custkey || ' ' || replace(c_mktsegment, '_', ' ') || ' st ' || replace(n_name, '_',
+  ' '))) AS token FROM customer JOIN nation ON n_nationkey = c_nationkey WHERE c_custkey % 3 = 0""")
 def pii_match_address(spark, sf_dir):
     """Postal addresses, made of the customers' data: one side in capitals with commas, the other with the street spelt out."""
     c = tables.table(spark, sf_dir, "customer").join(tables.table(spark, sf_dir, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))

@@ -21,13 +21,15 @@ def good(spark, sf_dir):
     return tables.good_events(spark, sf_dir, located=False)
 
 
-@workload("op_scan_parquet", "SELECT o_orderkey, o_custkey, o_totalprice FROM orders WHERE o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1996-04-01'")
+@workload("op_scan_parquet", """SELECT o_orderkey, o_custkey, o_totalprice FROM orders WHERE o_orderdate >= TIMESTAMP '1996-01-01'
+  AND o_orderdate < TIMESTAMP '1996-04-01'""")
 def scan_parquet(spark, sf_dir):
     o = table(spark, sf_dir, "orders")
     return o.where("o_orderdate >= TIMESTAMP_NTZ '1996-01-01' AND o_orderdate < TIMESTAMP_NTZ '1996-04-01'").select("o_orderkey", "o_custkey", "o_totalprice")
 
 
-@workload("op_scan_csv_bad", f"WITH {ASSIGNMENTS_SQL} SELECT provider_user_id % 50 = 10 AS corrupt, count(*) AS rows, count(*) FILTER (provider_user_id % 50 <> 10) AS with_category FROM asg GROUP BY 1")
+@workload("op_scan_csv_bad", f"""WITH {ASSIGNMENTS_SQL} SELECT provider_user_id % 50 = 10 AS corrupt, count(*) AS rows,
+  count(*) FILTER (provider_user_id % 50 <> 10) AS with_category FROM asg GROUP BY 1""")
 def scan_csv_bad(spark, sf_dir):
     """A provider's file with broken lines: good and quarantined rows."""
     path = scratch(spark)
@@ -56,7 +58,8 @@ def sink_bucketed(spark, sf_dir):
     return Store.of(good(spark, sf_dir).select("user_id", "event_id"), shards=4).frame().groupBy("user_id").agg(F.count("*").alias("n"))
 
 
-@workload("op_project_nested", f"{WITH} SELECT user_id, event_id, CAST(k % 10 AS INTEGER) AS provider_id FROM good WHERE event_type = 'view' UNION ALL SELECT user_id, event_id, CAST((k + 1) % 10 AS INTEGER) FROM good WHERE event_type = 'view' AND k % 2 = 0")
+@workload("op_project_nested", f"""{WITH} SELECT user_id, event_id, CAST(k % 10 AS INTEGER) AS provider_id FROM good WHERE event_type = 'view' UNION ALL
+  SELECT user_id, event_id, CAST((k + 1) % 10 AS INTEGER) FROM good WHERE event_type = 'view' AND k % 2 = 0""")
 def project_nested(spark, sf_dir):
     from audience.sources import stores
 
@@ -69,18 +72,19 @@ def filter_conj(spark, sf_dir):
     return good(spark, sf_dir).where((F.col("channel") == "mobile") & F.col("ad_type").isin("autos", "travel") & (F.col("value") > 20)).select("event_id")
 
 
-@workload("op_filter_disj", f"{WITH} SELECT event_id FROM good WHERE (channel = 'mobile' OR channel = 'social') AND (ad_type = 'autos' OR value > 50)")
+@workload("op_filter_disj", f"""{WITH} SELECT event_id FROM good WHERE (channel = 'mobile' OR channel = 'social') AND (ad_type = 'autos' OR value > 50)""")
 def filter_disj(spark, sf_dir):
     return good(spark, sf_dir).where("(channel = 'mobile' OR channel = 'social') AND (ad_type = 'autos' OR value > 50)").select("event_id")
 
 
-@workload("op_filter_null", "SELECT o_orderkey FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey FROM lineitem) ON l_orderkey = o_orderkey WHERE l_orderkey IS NULL OR l_orderkey IS NOT DISTINCT FROM 5")
+@workload("op_filter_null", """SELECT o_orderkey FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey FROM lineitem) ON l_orderkey = o_orderkey
+  WHERE l_orderkey IS NULL OR l_orderkey IS NOT DISTINCT FROM 5""")
 def filter_null(spark, sf_dir):
     l = table(spark, sf_dir, "lineitem").select("l_orderkey").distinct()
     return table(spark, sf_dir, "orders").join(l, F.col("l_orderkey") == F.col("o_orderkey"), "left").where("l_orderkey IS NULL OR l_orderkey <=> 5").select("o_orderkey")
 
 
-@workload("op_join_broadcast", "SELECT c_custkey, n_name, r_name FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey")
+@workload("op_join_broadcast", """SELECT c_custkey, n_name, r_name FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey""")
 def join_broadcast(spark, sf_dir):
     return tables.geography(spark, sf_dir).select(F.col("user_id").alias("c_custkey"), F.col("country").alias("n_name"), F.col("region").alias("r_name"))
 
@@ -97,7 +101,8 @@ def join_sort_merge(spark, sf_dir):
 
 for _kind, _how in (("left", "left"), ("right", "right"), ("full", "full_outer")):
 
-    @workload(f"op_join_{_kind}", f"SELECT o_orderkey, n FROM (SELECT o_orderkey FROM orders WHERE o_orderkey % 3 <> 0) {_kind.upper()} JOIN (SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey % 2 = 0 GROUP BY 1) ON l_orderkey = o_orderkey")
+    @workload(f"op_join_{_kind}", f"""SELECT o_orderkey, n FROM (SELECT o_orderkey FROM orders WHERE o_orderkey % 3 <> 0) {_kind.upper()}
+      JOIN (SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey % 2 = 0 GROUP BY 1) ON l_orderkey = o_orderkey""")
     def _join(spark, sf_dir, how=_how):
         l = table(spark, sf_dir, "lineitem").where("l_orderkey % 2 = 0").groupBy("l_orderkey").agg(F.count("*").alias("n"))
         return table(spark, sf_dir, "orders").where("o_orderkey % 3 <> 0").select("o_orderkey").join(l, F.col("l_orderkey") == F.col("o_orderkey"), how).select("o_orderkey", "n")
@@ -116,7 +121,7 @@ def join_cross(spark, sf_dir):
     return table(spark, sf_dir, "region").select("r_name").crossJoin(F.broadcast(channels))  # five by five
 
 
-@workload("op_join_theta", "SELECT p_partkey, CAST(floor(p_retailprice / 500) AS INTEGER) AS band FROM part WHERE p_retailprice >= 0 AND p_retailprice < 5000")
+@workload("op_join_theta", """SELECT p_partkey, CAST(floor(p_retailprice / 500) AS INTEGER) AS band FROM part WHERE p_retailprice >= 0 AND p_retailprice < 5000""")
 def join_theta(spark, sf_dir):
     """Parts in price bands [low, high): a band join, with ten bands broadcast."""
     bands = spark.range(10).select(F.col("id").cast("int").alias("band"), (F.col("id") * 500.0).alias("low"), ((F.col("id") + 1) * 500.0).alias("high"))
@@ -127,7 +132,8 @@ def join_theta(spark, sf_dir):
 FLIGHTS = "SELECT campaign_id, CAST('2024-01-01' AS DATE) + CAST(campaign_id % 20 AS INTEGER) AS first_day, CAST('2024-01-01' AS DATE) + CAST(campaign_id % 20 + 5 AS INTEGER) AS last_day FROM (SELECT unnest(range(100)) AS campaign_id)"
 
 
-@workload("op_join_range", f"{WITH}, f AS ({FLIGHTS}) SELECT event_id FROM good JOIN f USING (campaign_id) WHERE event_type = 'view' AND CAST(ts AS DATE) BETWEEN first_day AND last_day")
+@workload("op_join_range", f"""{WITH}, f AS ({FLIGHTS}) SELECT event_id FROM good JOIN f USING (campaign_id)
+  WHERE event_type = 'view' AND CAST(ts AS DATE) BETWEEN first_day AND last_day""")
 def join_range(spark, sf_dir):
     """Views inside their campaign's flight: equal campaign and day, a flight being six days."""
     i = F.col("id").cast("int")
@@ -136,7 +142,9 @@ def join_range(spark, sf_dir):
     return good(spark, sf_dir).where("event_type = 'view'").withColumn("day", F.to_date("ts")).join(days, ["campaign_id", "day"]).select("event_id")
 
 
-@workload("op_join_asof", f"{WITH} SELECT a.event_id, arg_max(b.event_id, (b.ts, b.event_id)) AS view_id FROM good a LEFT JOIN good b ON b.event_type = 'view' AND b.user_id = a.user_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 3 DAY WHERE a.event_type = 'click' GROUP BY 1")
+@workload("op_join_asof", f"""{WITH} SELECT a.event_id, arg_max(b.event_id, (b.ts, b.event_id)) AS view_id FROM good a
+  LEFT JOIN good b ON b.event_type = 'view' AND b.user_id = a.user_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 3 DAY
+  WHERE a.event_type = 'click' GROUP BY 1""")
 def join_asof(spark, sf_dir):
     from audience.operators import reconcile
 
@@ -144,14 +152,16 @@ def join_asof(spark, sf_dir):
     return reconcile.as_of(e.where("event_type = 'click'"), e.where("event_type = 'view'"), ["user_id"], "view_id", "3 DAY").select("event_id", "view_id")
 
 
-@workload("op_join_interval", f"{WITH} SELECT a.event_id, b.event_id AS view_id FROM good a JOIN good b ON b.user_id = a.user_id AND b.advertiser_id = a.advertiser_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 1 DAY WHERE a.event_type = 'click' AND b.event_type = 'view'")
+@workload("op_join_interval", f"""{WITH} SELECT a.event_id, b.event_id AS view_id FROM good a JOIN good b ON b.user_id = a.user_id AND b.advertiser_id = a.advertiser_id
+  AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 1 DAY WHERE a.event_type = 'click' AND b.event_type = 'view'""")
 def join_interval(spark, sf_dir):
     e = good(spark, sf_dir).select("user_id", "advertiser_id", "event_id", "event_type", "ts")
     a, b = e.where("event_type = 'click'").alias("a"), e.where("event_type = 'view'").alias("b")
     return a.join(b, F.expr("a.user_id = b.user_id AND a.advertiser_id = b.advertiser_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 1 DAY")).select(F.col("a.event_id"), F.col("b.event_id").alias("view_id"))
 
 
-@workload("op_join_lateral", "SELECT o_orderkey, kind, part, amount FROM (SELECT l_orderkey AS o_orderkey, unnest(['net', 'tax']) AS kind, unnest([1, 2]) AS part, unnest([l_extendedprice * (1 - l_discount), l_extendedprice * l_tax]) AS amount FROM lineitem) WHERE amount > 1000")
+@workload("op_join_lateral", """SELECT o_orderkey, kind, part, amount FROM (SELECT l_orderkey AS o_orderkey, unnest(['net', 'tax']) AS kind, unnest([1, 2]) AS part,
+  unnest([l_extendedprice * (1 - l_discount), l_extendedprice * l_tax]) AS amount FROM lineitem) WHERE amount > 1000""")
 def join_lateral(spark, sf_dir):
     """A lateral subquery: its rows are made of the outer row's columns."""
     table(spark, sf_dir, "lineitem").createOrReplaceTempView("_lines")
@@ -160,7 +170,8 @@ def join_lateral(spark, sf_dir):
       WHERE x.amount > 1000""")
 
 
-@workload("op_join_self", "WITH b AS (SELECT DISTINCT l_orderkey AS k, p_type AS t FROM lineitem JOIN part ON l_partkey = p_partkey) SELECT a.t AS one, z.t AS other, count(*) AS n FROM b a JOIN b z ON a.k = z.k AND a.t < z.t GROUP BY ALL")
+@workload("op_join_self", """WITH b AS (SELECT DISTINCT l_orderkey AS k, p_type AS t FROM lineitem JOIN part ON l_partkey = p_partkey)
+  SELECT a.t AS one, z.t AS other, count(*) AS n FROM b a JOIN b z ON a.k = z.k AND a.t < z.t GROUP BY ALL""")
 def join_self(spark, sf_dir):
     b = table(spark, sf_dir, "lineitem").join(table(spark, sf_dir, "part"), F.col("l_partkey") == F.col("p_partkey")).select(F.col("l_orderkey").alias("k"), F.col("p_type").alias("t")).distinct()
     return b.withColumnRenamed("t", "one").join(b.withColumnRenamed("t", "other"), "k").where("one < other").groupBy("one", "other").agg(F.count("*").alias("n"))
@@ -181,7 +192,7 @@ def agg_distinct(spark, sf_dir):
     return good(spark, sf_dir).groupBy("advertiser_id").agg(F.countDistinct("user_id").alias("users"))
 
 
-@workload("op_agg_multi_distinct", f"{WITH} SELECT channel, count(DISTINCT user_id) AS users, count(DISTINCT campaign_id) AS campaigns FROM good GROUP BY 1")
+@workload("op_agg_multi_distinct", f"""{WITH} SELECT channel, count(DISTINCT user_id) AS users, count(DISTINCT campaign_id) AS campaigns FROM good GROUP BY 1""")
 def agg_multi_distinct(spark, sf_dir):
     return good(spark, sf_dir).groupBy("channel").agg(F.countDistinct("user_id").alias("users"), F.countDistinct("campaign_id").alias("campaigns"))
 
@@ -195,12 +206,14 @@ def agg_approx(spark, sf_dir):
     return users.join(exact, "channel").select("channel", "exact", (F.abs(F.col("users") / F.col("exact") - 1) < 0.1).alias("near"))
 
 
-@workload("op_agg_percentile", "SELECT o_orderpriority, round(quantile_cont(o_totalprice, 0.5), 4) AS median, round(quantile_cont(o_totalprice, 0.9), 4) AS p90 FROM orders GROUP BY 1")
+@workload("op_agg_percentile", """SELECT o_orderpriority, round(quantile_cont(o_totalprice, 0.5), 4) AS median, round(quantile_cont(o_totalprice, 0.9), 4) AS p90
+  FROM orders GROUP BY 1""")
 def agg_percentile(spark, sf_dir):
     return table(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(F.round(F.percentile("o_totalprice", 0.5), 4).alias("median"), F.round(F.percentile("o_totalprice", 0.9), 4).alias("p90"))
 
 
-@workload("op_agg_filtered", f"{WITH} SELECT advertiser_id, count(*) FILTER (event_type = 'view') AS views, count(*) FILTER (event_type = 'click') AS clicks, round(count(*) FILTER (event_type = 'click') / CAST(count(*) FILTER (event_type = 'view') AS DOUBLE), 6) AS ctr FROM good GROUP BY 1")
+@workload("op_agg_filtered", f"""{WITH} SELECT advertiser_id, count(*) FILTER (event_type = 'view') AS views, count(*) FILTER (event_type = 'click') AS clicks,
+  round(count(*) FILTER (event_type = 'click') / CAST(count(*) FILTER (event_type = 'view') AS DOUBLE), 6) AS ctr FROM good GROUP BY 1""")
 def agg_filtered(spark, sf_dir):
     v, c = (F.count_if(F.col("event_type") == k) for k in ("view", "click"))
     return good(spark, sf_dir).groupBy("advertiser_id").agg(v.alias("views"), c.alias("clicks")).withColumn("ctr", F.round(F.try_divide(F.col("clicks").cast("double"), "views"), 6))
@@ -217,7 +230,8 @@ def agg_collect(spark, sf_dir):
     return good(spark, sf_dir).groupBy("user_id").agg(path.alias("p")).select("user_id", F.array_join(F.transform("p", lambda x: x["channel"]), ">").alias("path"))
 
 
-@workload("op_agg_stats", "SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 6) AS r, round(stddev_samp(l_quantity), 6) AS s, round(covar_pop(l_quantity, l_discount), 6) AS c FROM lineitem GROUP BY 1")
+@workload("op_agg_stats", """SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 6) AS r, round(stddev_samp(l_quantity), 6) AS s,
+  round(covar_pop(l_quantity, l_discount), 6) AS c FROM lineitem GROUP BY 1""")
 def agg_stats(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("r"), F.round(F.stddev_samp("l_quantity"), 6).alias("s"), F.round(F.covar_pop("l_quantity", "l_discount"), 6).alias("c"))
 
@@ -229,7 +243,8 @@ def geo_orders(spark, sf_dir):
     return table(spark, sf_dir, "orders").join(tables.geography(spark, sf_dir), F.col("o_custkey") == F.col("user_id"))
 
 
-@workload("op_group_sets", f"SELECT r_name AS region, c_mktsegment AS segment, grouping(r_name) * 2 + grouping(c_mktsegment) AS g, count(*) AS n {GEO_ORDERS} GROUP BY GROUPING SETS ((r_name, c_mktsegment), (r_name), ())")
+@workload("op_group_sets", f"""SELECT r_name AS region, c_mktsegment AS segment, grouping(r_name) * 2 + grouping(c_mktsegment) AS g, count(*) AS n {GEO_ORDERS}
+  GROUP BY GROUPING SETS ((r_name, c_mktsegment), (r_name), ())""")
 def group_sets(spark, sf_dir):
     geo_orders(spark, sf_dir).createOrReplaceTempView("_geo_orders")
     return spark.sql("SELECT region, segment, grouping_id(region, segment) AS g, count(*) AS n FROM _geo_orders GROUP BY GROUPING SETS ((region, segment), (region), ())")
@@ -237,12 +252,14 @@ def group_sets(spark, sf_dir):
 
 for _kind in ("cube", "rollup"):
 
-    @workload(f"op_{_kind}", f"SELECT r_name AS region, c_mktsegment AS segment, round(sum(o_totalprice), 2) AS total {GEO_ORDERS} GROUP BY {_kind.upper()} (r_name, c_mktsegment)")
+    @workload(f"op_{_kind}", f"""SELECT r_name AS region, c_mktsegment AS segment, round(sum(o_totalprice), 2) AS total {GEO_ORDERS}
+      GROUP BY {_kind.upper()} (r_name, c_mktsegment)""")
     def _grouping(spark, sf_dir, kind=_kind):
         return getattr(geo_orders(spark, sf_dir), kind)("region", "segment").agg(F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
-@workload("op_pivot", f"{WITH} SELECT channel, count(*) FILTER (event_type = 'view') AS view, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase FROM good GROUP BY 1")
+@workload("op_pivot", f"""{WITH} SELECT channel, count(*) FILTER (event_type = 'view') AS view, count(*) FILTER (event_type = 'click') AS click,
+  count(*) FILTER (event_type = 'purchase') AS purchase FROM good GROUP BY 1""")
 def pivot(spark, sf_dir):
     return good(spark, sf_dir).groupBy("channel").pivot("event_type", ["view", "click", "purchase"]).count().na.fill(0)
 
@@ -252,38 +269,44 @@ def having(spark, sf_dir):
     return table(spark, sf_dir, "events").groupBy("user_id").agg(F.count("*").alias("n")).where("n > 70")
 
 
-@workload("op_win_rank", "SELECT c_custkey, row_number() OVER w AS rn, rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment) AS rk, dense_rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment) AS dr, ntile(4) OVER w AS nt FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey)")
+@workload("op_win_rank", """SELECT c_custkey, row_number() OVER w AS rn, rank() OVER (PARTITION BY c_nationkey
+  ORDER BY c_mktsegment) AS rk, dense_rank() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment) AS dr, ntile(4) OVER w AS nt
+  FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey)""")
 def win_rank(spark, sf_dir):
     w, s = Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"), Window.partitionBy("c_nationkey").orderBy("c_mktsegment")
     return table(spark, sf_dir, "customer").select("c_custkey", F.row_number().over(w).alias("rn"), F.rank().over(s).alias("rk"), F.dense_rank().over(s).alias("dr"), F.ntile(4).over(w).alias("nt"))
 
 
-@workload("op_win_lag_lead", "SELECT event_id, epoch_us(ts - lag(ts) OVER w) AS gap, lead(event_id) OVER w AS next_id FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+@workload("op_win_lag_lead", """SELECT event_id, epoch_us(ts - lag(ts) OVER w) AS gap, lead(event_id) OVER w AS next_id FROM events WINDOW w AS (PARTITION BY user_id
+  ORDER BY ts, event_id)""")
 def win_lag_lead(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     us = F.unix_micros(F.col("ts").cast("timestamp"))
     return table(spark, sf_dir, "events").select("event_id", (us - F.lag(us).over(w)).alias("gap"), F.lead("event_id").over(w).alias("next_id"))
 
 
-@workload("op_win_first_last", f"{WITH} SELECT DISTINCT user_id, first_value(channel) OVER w AS first_channel, last_value(channel) OVER w AS last_channel FROM good WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+@workload("op_win_first_last", f"""{WITH} SELECT DISTINCT user_id, first_value(channel) OVER w AS first_channel, last_value(channel) OVER w AS last_channel
+  FROM good WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)""")
 def win_first_last(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return good(spark, sf_dir).select("user_id", F.first("channel").over(w).alias("first_channel"), F.last("channel").over(w).alias("last_channel")).distinct()
 
 
-@workload("op_win_rows", "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS spent FROM events")
+@workload("op_win_rows", """SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS spent FROM events""")
 def win_rows(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
     return table(spark, sf_dir, "events").select("event_id", F.round(F.sum("value").over(w), 4).alias("spent"))
 
 
-@workload("op_win_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 604800 PRECEDING AND CURRENT ROW) AS n FROM events")
+@workload("op_win_range", """SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 604800 PRECEDING
+  AND CURRENT ROW) AS n FROM events""")
 def win_range(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy(F.unix_timestamp(F.col("ts").cast("timestamp"))).rangeBetween(-604800, 0)
     return table(spark, sf_dir, "events").select("event_id", F.count("*").over(w).alias("n"))
 
 
-@workload("op_win_dist", "SELECT event_id, round(percent_rank() OVER (PARTITION BY user_id ORDER BY value), 6) AS pr, round(cume_dist() OVER (PARTITION BY user_id ORDER BY value), 6) AS cd FROM events")
+@workload("op_win_dist", """SELECT event_id, round(percent_rank() OVER (PARTITION BY user_id ORDER BY value), 6) AS pr, round(cume_dist() OVER (PARTITION BY user_id
+  ORDER BY value), 6) AS cd FROM events""")
 def win_dist(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("value")
     return table(spark, sf_dir, "events").select("event_id", F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
@@ -304,7 +327,8 @@ def topk(spark, sf_dir):
     return sort_global(spark, sf_dir).limit(10)
 
 
-@workload("op_topk_group", f"{WITH}, c AS (SELECT country, campaign_id, count(*) AS n FROM good GROUP BY ALL) SELECT country, campaign_id, n FROM c QUALIFY row_number() OVER (PARTITION BY country ORDER BY n DESC, campaign_id) <= 3")
+@workload("op_topk_group", f"""{WITH}, c AS (SELECT country, campaign_id, count(*) AS n FROM good GROUP BY ALL) SELECT country, campaign_id, n FROM c
+  QUALIFY row_number() OVER (PARTITION BY country ORDER BY n DESC, campaign_id) <= 3""")
 def topk_group(spark, sf_dir):
     c = tables.good_events(spark, sf_dir).groupBy("country", "campaign_id").agg(F.count("*").alias("n"))
     w = Window.partitionBy("country").orderBy(F.desc("n"), "campaign_id")
@@ -332,7 +356,8 @@ def strings(spark, sf_dir):
     return table(spark, sf_dir, "pages").select("page_id", F.lower(tables.host("url")).alias("host"), F.regexp_extract("url", r"^https?://[^/?#]+(/[^?#]*)", 1).alias("path"), F.upper(F.substring("url", 1, 5)).alias("scheme"), F.length(F.trim("url")).cast("bigint").alias("n"), F.regexp_replace("url", "[0-9]+", "#").alias("shape"))
 
 
-@workload("op_str_distance", "WITH b AS (SELECT DISTINCT p_brand AS b FROM part) SELECT a.b AS one, z.b AS other, levenshtein(a.b, z.b) AS d FROM b a JOIN b z ON length(a.b) = length(z.b) AND a.b < z.b")
+@workload("op_str_distance", """WITH b AS (SELECT DISTINCT p_brand AS b FROM part) SELECT a.b AS one, z.b AS other, levenshtein(a.b, z.b) AS d FROM b a
+  JOIN b z ON length(a.b) = length(z.b) AND a.b < z.b""")
 def string_distance(spark, sf_dir):
     """Names of equal length, compared within that block."""
     b = table(spark, sf_dir, "part").select("p_brand").distinct().withColumn("block", F.length("p_brand"))
@@ -345,25 +370,30 @@ def hashes(spark, sf_dir):
     return table(spark, sf_dir, "customer").select("c_custkey", F.sha2(F.concat(F.lit("s"), F.lower(F.trim("c_name"))), 256).alias("h"))
 
 
-@workload("op_date", "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', CAST(o_orderdate AS DATE), DATE '2002-01-01') AS d, CAST(floor(epoch(o_orderdate)) AS BIGINT) AS e, dayofweek(o_orderdate) + 1 AS w, CAST(o_orderdate + INTERVAL 1 MONTH AS DATE) AS n FROM orders")
+@workload("op_date", """SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', CAST(o_orderdate AS DATE),
+  DATE '2002-01-01') AS d, CAST(floor(epoch(o_orderdate)) AS BIGINT) AS e, dayofweek(o_orderdate) + 1 AS w,
+  CAST(o_orderdate + INTERVAL 1 MONTH AS DATE) AS n FROM orders""")
 def dates(spark, sf_dir):
     d = F.col("o_orderdate")
     return table(spark, sf_dir, "orders").select("o_orderkey", F.trunc(d.cast("date"), "month").alias("m"), F.date_diff(F.lit("2002-01-01").cast("date"), d.cast("date")).cast("bigint").alias("d"), F.unix_timestamp(d.cast("timestamp")).alias("e"), F.dayofweek(d).cast("bigint").alias("w"), F.add_months(d.cast("date"), 1).alias("n"))
 
 
-@workload("op_math", "SELECT l_orderkey, l_linenumber, l_partkey, CAST(l_orderkey % 7 AS INTEGER) AS m, l_orderkey // 7 AS q, round(l_extendedprice, 1) AS r, round(pow(l_quantity, 2), 2) AS p, round(ln(l_quantity + 1), 6) AS g, round(l_tax / nullif(l_discount, 0), 6) AS s FROM lineitem")
+@workload("op_math", """SELECT l_orderkey, l_linenumber, l_partkey, CAST(l_orderkey % 7 AS INTEGER) AS m, l_orderkey // 7 AS q, round(l_extendedprice, 1) AS r,
+  round(pow(l_quantity, 2), 2) AS p, round(ln(l_quantity + 1), 6) AS g, round(l_tax / nullif(l_discount, 0), 6) AS s FROM lineitem""")
 def maths(spark, sf_dir):
     c = F.col
     return table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.pmod("l_orderkey", F.lit(7)).cast("int").alias("m"), F.expr("l_orderkey div 7").alias("q"), F.round("l_extendedprice", 1).alias("r"), F.round(F.pow("l_quantity", F.lit(2)), 2).alias("p"), F.round(F.log(c("l_quantity") + 1), 6).alias("g"), F.round(F.try_divide("l_tax", "l_discount"), 6).alias("s"))
 
 
-@workload("op_array", "SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS pos, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x)), 4) AS norm, round(CAST(list_max(embedding) AS DOUBLE), 4) AS top, len(embedding[1:8]) AS head, list_contains(list_transform(embedding, lambda x: x > 0.3), true) AS any_large FROM embeddings")
+@workload("op_array", """SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS pos, round(list_sum(list_transform(embedding,
+  lambda x: CAST(x AS DOUBLE) * x)), 4) AS norm, round(CAST(list_max(embedding) AS DOUBLE), 4) AS top, len(embedding[1:8]) AS head,
+  list_contains(list_transform(embedding, lambda x: x > 0.3), true) AS any_large FROM embeddings""")
 def arrays(spark, sf_dir):
     e = F.col("embedding")
     return table(spark, sf_dir, "embeddings").select("vec_id", F.size(F.filter(e, lambda x: x > 0)).cast("bigint").alias("pos"), F.round(F.aggregate(e, F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double")), 4).alias("norm"), F.round(F.array_max(e).cast("double"), 4).alias("top"), F.size(F.slice(e, 1, 8)).cast("bigint").alias("head"), F.exists(e, lambda x: x > 0.3).alias("any_large"))
 
 
-@workload("op_map", f"{WITH} SELECT user_id, count(*) FILTER (channel = 'mobile') AS mobile, count(DISTINCT channel) AS channels FROM good GROUP BY 1")
+@workload("op_map", f"""{WITH} SELECT user_id, count(*) FILTER (channel = 'mobile') AS mobile, count(DISTINCT channel) AS channels FROM good GROUP BY 1""")
 def maps(spark, sf_dir):
     per = good(spark, sf_dir).groupBy("user_id", "channel").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("channel", "n"))).alias("m"))
     return per.select("user_id", F.coalesce(F.try_element_at("m", F.lit("mobile")), F.lit(0)).alias("mobile"), F.size("m").cast("bigint").alias("channels"))
@@ -389,7 +419,7 @@ def explode_outer(spark, sf_dir):
     return df.select(F.inline("impressions")).select(F.col("event_id").alias("o_orderkey"), F.inline_outer("attributions")).select("o_orderkey", F.col("part_id").alias("l_partkey"))
 
 
-@workload("op_posexplode", "SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) - 1 AS pos FROM orders")
+@workload("op_posexplode", """SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) - 1 AS pos FROM orders""")
 def pos_explode(spark, sf_dir):
     from audience.sources import stores
 
@@ -397,7 +427,9 @@ def pos_explode(spark, sf_dir):
     return df.select(F.col("user_id").alias("o_custkey"), F.posexplode("impressions").alias("pos", "x")).select("o_custkey", F.col("x.event_id").alias("o_orderkey"), F.col("pos").cast("bigint").alias("pos"))
 
 
-@workload("op_recursive", f"WITH RECURSIVE {TAXONOMY_SQL}, up AS (SELECT taxonomy_id, category_id AS ancestor, category_id AS descendant, 0 AS depth FROM tx UNION ALL SELECT up.taxonomy_id, tx.parent_category_id, up.descendant, up.depth + 1 FROM up JOIN tx ON tx.taxonomy_id = up.taxonomy_id AND tx.category_id = up.ancestor WHERE tx.parent_category_id IS NOT NULL) SELECT * FROM up")
+@workload("op_recursive", f"""WITH RECURSIVE {TAXONOMY_SQL}, up AS (SELECT taxonomy_id, category_id AS ancestor, category_id AS descendant, 0 AS depth FROM tx
+  UNION ALL SELECT up.taxonomy_id, tx.parent_category_id, up.descendant, up.depth + 1 FROM up
+  JOIN tx ON tx.taxonomy_id = up.taxonomy_id AND tx.category_id = up.ancestor WHERE tx.parent_category_id IS NOT NULL) SELECT * FROM up""")
 def recursive(spark, sf_dir):
     from audience.sources.shared import materialize
 
@@ -405,7 +437,8 @@ def recursive(spark, sf_dir):
     return spark.sql(taxonomy.closure_sql("_taxonomy_nodes"))
 
 
-@workload("op_case_cast", "SELECT c_custkey, CASE WHEN c_acctbal < 0 THEN 'debt' WHEN c_acctbal < 5000 THEN 'low' ELSE 'high' END AS band, try_cast(regexp_extract(c_name, '([0-9]+)$', 1) AS BIGINT) AS n, try_cast(c_mktsegment AS INTEGER) AS bad FROM customer")
+@workload("op_case_cast", """SELECT c_custkey, CASE WHEN c_acctbal < 0 THEN 'debt' WHEN c_acctbal < 5000 THEN 'low' ELSE 'high' END AS band,
+  try_cast(regexp_extract(c_name, '([0-9]+)$', 1) AS BIGINT) AS n, try_cast(c_mktsegment AS INTEGER) AS bad FROM customer""")
 def case_cast(spark, sf_dir):
     b = F.col("c_acctbal")
     return table(spark, sf_dir, "customer").select("c_custkey", F.when(b < 0, "debt").when(b < 5000, "low").otherwise("high").alias("band"), F.regexp_extract("c_name", "([0-9]+)$", 1).try_cast("bigint").alias("n"), F.col("c_mktsegment").try_cast("int").alias("bad"))
@@ -417,7 +450,10 @@ def sample(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").sample(fraction=0.1, seed=7).select("l_orderkey", "l_linenumber", "l_partkey")
 
 
-@workload("op_vector", "WITH e AS (SELECT vec_id, label, unnest(range(1, len(embedding) + 1)) AS i, unnest(embedding) AS x FROM embeddings), c AS (SELECT label AS l, i, avg(CAST(x AS DOUBLE)) AS y FROM e GROUP BY ALL), s AS (SELECT vec_id, l, sum(x * y) / sqrt(sum(y * y)) AS cos FROM e JOIN c USING (i) GROUP BY ALL) SELECT vec_id, arg_max(l, cos) AS nearest FROM s GROUP BY 1")
+@workload("op_vector", """WITH e AS (SELECT vec_id, label, unnest(range(1, len(embedding) + 1)) AS i, unnest(embedding) AS x
+  FROM embeddings), c AS (SELECT label AS l, i, avg(CAST(x AS DOUBLE)) AS y FROM e
+  GROUP BY ALL), s AS (SELECT vec_id, l, sum(x * y) / sqrt(sum(y * y)) AS cos FROM e JOIN c USING (i) GROUP BY ALL)
+  SELECT vec_id, arg_max(l, cos) AS nearest FROM s GROUP BY 1""")
 def vectors(spark, sf_dir):
     """The label whose centroid is nearest by cosine; centroids are a row a label."""
     e = table(spark, sf_dir, "embeddings")
@@ -435,7 +471,9 @@ def html(spark, sf_dir):
     return table(spark, sf_dir, "pages").select("page_id", F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("title"), F.char_length("html").cast("bigint").alias("n"))
 
 
-@workload("op_lineage_convs", "WITH c AS (SELECT conv_id, role, lag(role) OVER (PARTITION BY conv_id ORDER BY turn) AS before FROM conversations) SELECT conv_id, count(*) FILTER (role = 'user') AS users, count(*) FILTER (role = 'assistant') AS assistants, bool_and(coalesce(role <> before, true)) AS alternates FROM c GROUP BY 1")
+@workload("op_lineage_convs", """WITH c AS (SELECT conv_id, role, lag(role) OVER (PARTITION BY conv_id ORDER BY turn) AS before FROM conversations)
+  SELECT conv_id, count(*) FILTER (role = 'user') AS users, count(*) FILTER (role = 'assistant') AS assistants,
+  bool_and(coalesce(role <> before, true)) AS alternates FROM c GROUP BY 1""")
 def conversations(spark, sf_dir):
     c = table(spark, sf_dir, "conversations").withColumn("before", F.lag("role").over(Window.partitionBy("conv_id").orderBy("turn")))
     return c.groupBy("conv_id").agg(F.count_if(F.col("role") == "user").alias("users"), F.count_if(F.col("role") == "assistant").alias("assistants"), F.bool_and(F.coalesce(F.col("role") != F.col("before"), F.lit(True))).alias("alternates"))
@@ -447,7 +485,8 @@ def tumbling(spark, sf_dir):
     return w.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "event_type", "n")
 
 
-@workload("op_sliding", "SELECT window_start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS window_start FROM events) GROUP BY ALL")
+@workload("op_sliding", """SELECT window_start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts),
+  time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS window_start FROM events) GROUP BY ALL""")
 def sliding(spark, sf_dir):
     w = table(spark, sf_dir, "events").groupBy(F.window(F.col("ts").cast("timestamp"), "1 day", "12 hours").alias("w"), "event_type").agg(F.count("*").alias("n"))
     return w.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "event_type", "n")
@@ -510,7 +549,7 @@ def udaf_pandas(spark, sf_dir):
     return table(spark, sf_dir, "events").groupBy("user_id").agg(F.round(mean("value"), 6).alias("mean"))
 
 
-@workload("udtf_attribution", "SELECT user_id, ts, round(1.0 / count(*) OVER (PARTITION BY user_id), 6) AS credit FROM events WHERE event_type = 'view'")
+@workload("udtf_attribution", """SELECT user_id, ts, round(1.0 / count(*) OVER (PARTITION BY user_id), 6) AS credit FROM events WHERE event_type = 'view'""")
 def udtf_attribution(spark, sf_dir):
     """A table function: one user's touches in, a credit for each out."""
 

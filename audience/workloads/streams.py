@@ -70,13 +70,15 @@ def stream_tumbling(spark, sf_dir):
     return out.where("event_type <> 'end'").select("window_start", "event_type", "n")
 
 
-@workload("stream_sliding", "SELECT window_start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS window_start FROM events) GROUP BY ALL")
+@workload("stream_sliding", """SELECT window_start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts),
+  time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS window_start FROM events) GROUP BY ALL""")
 def stream_sliding(spark, sf_dir):
     out = online.collected(online.tumbling(stream(spark, sf_dir), slide="12 hours"))
     return out.where("event_type <> 'end'").select("window_start", "event_type", "n")
 
 
-@workload("stream_session", "WITH g AS (SELECT user_id, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS gap FROM events) SELECT user_id, count(*) FILTER (gap IS NULL OR gap >= INTERVAL 30 MINUTE) AS sessions FROM g GROUP BY 1")
+@workload("stream_session", """WITH g AS (SELECT user_id, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS gap FROM events)
+  SELECT user_id, count(*) FILTER (gap IS NULL OR gap >= INTERVAL 30 MINUTE) AS sessions FROM g GROUP BY 1""")
 def stream_session(spark, sf_dir):
     return online.collected(online.sessions(stream(spark, sf_dir))).where(REAL).groupBy("user_id").agg(F.count("*").alias("sessions"))
 
@@ -104,7 +106,8 @@ def st_static_join(spark, sf_dir):
     return online.collected(stream(spark, sf_dir).join(c, "user_id").select("event_id", "segment")).drop("batch")
 
 
-@workload("st_late", "SELECT 'on time' AS kind, count(*) AS rows FROM events WHERE ts >= TIMESTAMP '2024-01-02' UNION ALL SELECT 'late', count(*) FROM events WHERE ts < TIMESTAMP '2024-01-02'")
+@workload("st_late", """SELECT 'on time' AS kind, count(*) AS rows FROM events WHERE ts >= TIMESTAMP '2024-01-02' UNION ALL SELECT 'late', count(*) FROM events
+  WHERE ts < TIMESTAMP '2024-01-02'""")
 def st_late(spark, sf_dir):
     """Rows on time and late, when one more file comes last with events of the first day, after a restart."""
     path, main, late, state = (scratch(spark) for _ in range(4))
@@ -123,7 +126,7 @@ def last_rows(out: DataFrame) -> DataFrame:
     return out.where(REAL).groupBy("user_id").agg(F.max_by(F.struct(*columns), "batch").alias("x")).select("user_id", "x.*")
 
 
-@workload("st_state", "SELECT user_id, least(count(*), 10) AS events, arg_max(event_id, (ts, event_id)) AS newest, count(*) AS counted FROM events GROUP BY 1")
+@workload("st_state", """SELECT user_id, least(count(*), 10) AS events, arg_max(event_id, (ts, event_id)) AS newest, count(*) AS counted FROM events GROUP BY 1""")
 def st_state(spark, sf_dir):
     """Profiles after the whole stream, each event delivered twice in a batch and both once more in a later batch."""
     s = online.read_events(spark, event_log(spark, sf_dir, again=True))
@@ -161,14 +164,16 @@ def st_segments_changes(spark, sf_dir):
     return online.collected(changes, mode="update").where(REAL).select("user_id", "batch", "change")
 
 
-@workload("st_timer", "WITH m AS (SELECT user_id, max(ts) AS t FROM events GROUP BY 1) SELECT user_id, count(*) AS events FROM events JOIN m USING (user_id) WHERE epoch_us(ts) > epoch_us(t) - 7 * 86400000000 GROUP BY 1")
+@workload("st_timer", """WITH m AS (SELECT user_id, max(ts) AS t FROM events GROUP BY 1) SELECT user_id, count(*) AS events FROM events JOIN m USING (user_id)
+  WHERE epoch_us(ts) > epoch_us(t) - 7 * 86400000000 GROUP BY 1""")
 def st_timer(spark, sf_dir):
     """Events older than a week before a user's newest expire from the profile."""
     out = online.collected(online.update_profiles(stream(spark, sf_dir), cap=100_000, days=7), mode="update").where("change = 'updated'")
     return last_rows(out).select("user_id", F.size("after").cast("bigint").alias("events"))
 
 
-@workload("st_idle", "SELECT user_id, max(ts) AS last_seen FROM events GROUP BY 1 HAVING epoch_ms(max(ts)) + 7 * 86400000 < (SELECT epoch_ms(max(ts)) FROM events) - 2 * 86400000")
+@workload("st_idle", """SELECT user_id, max(ts) AS last_seen FROM events GROUP BY 1 HAVING epoch_ms(max(ts)) + 7 * 86400000 < (SELECT epoch_ms(max(ts))
+  FROM events) - 2 * 86400000""")
 def st_idle(spark, sf_dir):
     """Users of whom nothing came for a week, by the clock of the stream (two days late): timers clear their profiles."""
     log = event_log(spark, sf_dir, end=False)
@@ -224,7 +229,8 @@ def bus_converged(spark, sf_dir):
     return runtime.diff(profile(folders["east"]), profile(folders["west"]))
 
 
-@workload("bus_delivered", "SELECT site, user_id, count(*) AS events, count(DISTINCT event_id) AS ids FROM events, (SELECT unnest(['east', 'west']) AS site) GROUP BY ALL")
+@workload("bus_delivered", """SELECT site, user_id, count(*) AS events, count(DISTINCT event_id) AS ids FROM events, (SELECT unnest(['east', 'west']) AS site)
+  GROUP BY ALL""")
 def bus_delivered(spark, sf_dir):
     """What each site has of each user: every event of either log, once."""
     one = lambda site, p: spark.read.parquet(p).groupBy("user_id").agg(F.lit(site).alias("site"), F.count("*").alias("events"), F.countDistinct("event_id").alias("ids"))
@@ -239,7 +245,8 @@ def bus_plan(spark, sf_dir):
     return online.plan_replicas(ids, rings, 2).groupBy("user_id", "site").agg(F.countDistinct("node").cast("int").alias("copies"))
 
 
-@workload("st_definitions", f"WITH {SLOTS_SQL} SELECT event_id, CASE WHEN slot = 0 THEN 'first' ELSE 'second' END AS definition FROM sl WHERE event_type = 'click' OR (event_type = 'view' AND slot > 0)")
+@workload("st_definitions", f"""WITH {SLOTS_SQL} SELECT event_id, CASE WHEN slot = 0 THEN 'first' ELSE 'second' END AS definition FROM sl
+  WHERE event_type = 'click' OR (event_type = 'view' AND slot > 0)""")
 def st_definitions(spark, sf_dir):
     """Definitions that change while a stream runs: a batch takes those that were published last."""
     folder, out = scratch(spark), scratch(spark)
@@ -255,7 +262,8 @@ def st_definitions(spark, sf_dir):
     return spark.read.parquet(out).select("event_id", "definition")
 
 
-@workload("st_requests", "SELECT event_id AS request_id, user_id, url FROM events JOIN pages ON page_id = event_id % (SELECT count(*) FROM pages) WHERE event_type = 'view'")
+@workload("st_requests", """SELECT event_id AS request_id, user_id, url FROM events JOIN pages ON page_id = event_id % (SELECT count(*) FROM pages)
+  WHERE event_type = 'view'""")
 def st_requests(spark, sf_dir):
     """Requests seen by the buyer enter the same pipe: views with their page's address."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url")

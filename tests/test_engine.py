@@ -90,7 +90,7 @@ def test_plans(spark, b):
     assert metrics.scans(analysis.multi_query_batch(spark, SF)) == 1
     for made in (analysis.reach(b).frame("hash_join"), analysis.dep_functions(spark, SF).groupBy("n_views").count(), analysis.multi_query_batch(spark, SF)):
         assert (metrics.exchanges(made), metrics.scans(made)) == (1, 1)
-    assert metrics.exchanges(analysis.reach(b).frame("group_join")) > 1
+    assert metrics.scans(analysis.reach(b).frame("group_join")) == 2
     dated = analysis.view_shallow_dates(spark, SF)
     skipped, every = metrics.pruned(dated, analysis.shallow(spark, SF).store.path)
     assert 0 < skipped < every
