@@ -8,20 +8,20 @@ only those rows are copied once more, and no task takes an unbounded group. Task
 the other and return a spanning forest of the links that they find, never all pairs of a group.
 
 The pipeline's stage has a looser rule than op3's four bits: texts that have 0.8 of their five-word shingles in
-common are copies. That is up to 14 bits of these fingerprints, too many for blocks, so it finds candidates by
-min-hash bands and compares each of them exactly.
+common are copies. Fingerprints of five-word shingles are joined by the trie first, and each link is compared
+exactly; that settles copies with few edits. Others are up to 14 bits apart, too many for blocks, so min-hash bands
+bring together what the trie has left in different components, and those pairs are compared exactly, too.
 """
 
 from __future__ import annotations
 
 import hashlib
-from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from audience.llm.common import batch, forget, free_name, materialize, ship, table
@@ -29,29 +29,49 @@ from audience.llm.components import connected_components
 
 SEED, WIDTH, BUDGET = 42, 4, 4
 #: What the pipeline takes for a near copy (words of a shingle, least Jaccard index), and the min-hash bands that find candidates:
-#: a pair at just that index shares none of them with a chance of (1 - 0.8 ** 4) ** 32 = 5e-8.
-COPY_WIDTH, COPY_AT, BANDS, BAND_ROWS = 5, 0.8, 32, 4
+#: a pair at just that index shares none of them with a chance of (1 - 0.8 ** 6) ** 40 = 5e-6.
+COPY_WIDTH, COPY_AT, BANDS, BAND_ROWS = 5, 0.8, 40, 6
+#: Bytes of a min-hash signature, and the share of them that must agree before texts are compared: five deviations below 0.8.
+SIGNATURE, ALIKE_AT = 160, 0.64
+#: Nodes of a bucket above which its pairs must share a second band, too.
+CROWDED = 64
 #: Fingerprints below one top before the rest of their bits is cut again, and rows that a task joins at once (whole groups).
 SPLIT_ABOVE, AT_ONCE = 1 << 19, 1 << 17
 #: Node pairs walked at once, and products of node sizes that are compared outright.
 FRONTIER, LEAF = 1 << 18, 48
 
 
-def fingerprint(text: str | None, width: int = WIDTH) -> int:
-    """The 64 majority bits of the hashes of all word shingles; 0 without words (null and empty too)."""
+def shingles(text: str | None, width: int) -> np.ndarray:
+    """The hashes of all word shingles of a text, repeats included; fewer words: of the whole sequence; none without words."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return 0
-    if len(words) <= width:
-        return xxhash.xxh64_intdigest(b" ".join(words), SEED)
     joined, digest = b" ".join(words), xxhash.xxh64_intdigest
-    ends = list(accumulate(map(len, words), lambda a, b: a + b + 1))
-    starts = [0, *(e + 1 for e in ends[: -width])]
-    n, ones = len(starts), np.zeros(64, np.int64)
-    for at in range(0, n, 1 << 14):
-        hashes = np.array([digest(joined[a:b], SEED) for a, b in zip(starts[at : at + (1 << 14)], ends[width - 1 + at :])], "<u8")
-        ones += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
-    return int(np.packbits(ones * 2 > n, bitorder="little").view("<u8")[0])
+    if len(words) <= width:
+        return np.array([digest(joined, SEED)] if words else [], np.uint64)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.r_[0, ends[:-width] + 1]
+    del words
+    out, view = np.empty(len(starts), np.uint64), memoryview(joined)
+    for at in range(0, len(starts), 1 << 14):
+        piece = zip(starts[at : at + (1 << 14)].tolist(), ends[width - 1 :][at : at + (1 << 14)].tolist())
+        found = [digest(view[a:b], SEED) for a, b in piece]
+        out[at : at + len(found)] = found
+    return out
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The 64 majority bits of hashes; 0 without any."""
+    if not len(hashes):
+        return 0
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), 1 << 14):
+        part = hashes[at : at + (1 << 14)].astype("<u8")
+        ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
+    return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view("<u8")[0])
+
+
+def fingerprint(text: str | None, width: int = WIDTH) -> int:
+    """The 64 majority bits of the hashes of all word shingles; 0 without words (null and empty too)."""
+    return majority(shingles(text, width))
 
 
 def _fingerprints(batches):
@@ -236,102 +256,138 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return prints.join(classes, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def shingle_set(text: str | None, width: int = COPY_WIDTH) -> set[bytes]:
-    """The word shingles of a text, split and lowered as for its fingerprint; none without words."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    return {b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
-
+def near_copy(a: np.ndarray, b: np.ndarray, at: float = COPY_AT) -> bool:
+    """Whether two sets of shingles, each as the sorted hashes of its own, have a Jaccard index of at least `at`.
 
-def near_copy(a: set[bytes], b: set[bytes], at: float = COPY_AT) -> bool:
-    """Whether two sets of shingles have a Jaccard index of at least `at`."""
-    both = len(a & b)
+    Hashes have 64 bits: that two of a million shingles are taken for one has a chance of 3e-8.
+    """
+    if min(len(a), len(b)) < at * max(len(a), len(b)):
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
     return both >= at * (len(a) + len(b) - both)
 
 
-_SALTS = np.random.default_rng(SEED).integers(0, 2**63, BANDS * BAND_ROWS, dtype=np.uint64)[:, None]
+#: Odd factors: each permutes the numbers of 64 bits, whose order after it is another one.
+_FACTORS = np.random.default_rng(SEED).integers(0, 2**63, BANDS * BAND_ROWS, dtype=np.uint64)[:, None] * np.uint64(2) + np.uint64(1)
 
 
-def bands(shingles: set[bytes]) -> list[int]:
-    """BANDS keys; each is equal for two sets with the chance of their Jaccard index to the power BAND_ROWS."""
-    if not shingles:
-        return []
-    hashes = np.fromiter((xxhash.xxh64_intdigest(x, SEED) for x in shingles), np.uint64, len(shingles))
-    least = np.full(len(_SALTS), np.iinfo(np.uint64).max, np.uint64)
+def bands(hashes: np.ndarray) -> tuple[list[int], bytes]:
+    """BANDS keys of a set of hashes, each equal for two sets with the chance of their Jaccard index to the power BAND_ROWS, and its signature."""
+    if not len(hashes):
+        return [], b""
+    least = np.full(len(_FACTORS), np.iinfo(np.uint64).max, np.uint64)
     for at in range(0, len(hashes), 1 << 11):
-        x = hashes[at : at + (1 << 11)] ^ _SALTS
-        x *= np.uint64(0x9E3779B97F4A7C15)
-        x ^= x >> np.uint64(32)
-        x *= np.uint64(0xD6E8FEB86659FD93)
-        np.minimum(least, x.min(axis=1), out=least)
+        np.minimum(least, (hashes[at : at + (1 << 11)] * _FACTORS).min(axis=1), out=least)
     rows = least.reshape(BANDS, BAND_ROWS)
-    return [xxhash.xxh64_intdigest(r.tobytes(), k) - 2**63 for k, r in enumerate(rows)]
+    return [xxhash.xxh64_intdigest(r.tobytes(), k) - 2**63 for k, r in enumerate(rows)], (least[:SIGNATURE] >> np.uint64(40)).astype(np.uint8).tobytes()
 
 
 def _sketches(batches):
-    schema = pa.schema([("node", pa.int64()), ("words", pa.binary()), ("bands", pa.list_(pa.int64()))])
+    schema = pa.schema([("node", pa.int64()), ("words", pa.binary()), ("fp", pa.int64()), ("bands", pa.list_(pa.int64())), ("sig", pa.binary())])
+    for b in batches:
+        words, prints, keys = [], [], []
+        for t in b.column(1):
+            t = t.as_py()
+            words.append(hashlib.blake2b(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split()), digest_size=16).digest())
+            found = shingles(t, COPY_WIDTH)
+            prints.append(majority(found))
+            keys.append(bands(np.unique(found)))
+        yield batch(schema, b.column(0), words, np.array(prints, np.uint64).view(np.int64), *map(list, zip(*keys)))
+
+
+def _alike(batches):
+    """The (u, v) of (u, v, a, z) whose signatures a and z agree often enough."""
     for b in batches:
-        texts = b.column(1).to_pylist()
-        words = [hashlib.blake2b(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split()), digest_size=16).digest() for t in texts]
-        yield batch(schema, b.column(0), words, [bands(shingle_set(t)) for t in texts])
+        if b.num_rows:
+            a, z = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint8).reshape(b.num_rows, SIGNATURE) for k in (2, 3))
+            yield b.select([0, 1]).filter(pa.array((a == z).mean(axis=1) >= ALIKE_AT))
 
 
 def _near_pairs(batches):
     schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-    text, right = None, set()
+    of, right = None, None
     for b in batches:
         found = []
-        for u, v, a, z in zip(*(c.to_pylist() for c in b.columns)):
-            if z != text:
-                text, right = z, shingle_set(z)
-            if near_copy(shingle_set(a), right):
+        for u, v, a, z in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), b.column(3)):
+            if v != of:
+                of, right = v, np.unique(shingles(z.as_py(), COPY_WIDTH))
+            if near_copy(np.unique(shingles(a.as_py(), COPY_WIDTH)), right):
                 found.append((u, v))
         if found:
             yield batch(schema, *zip(*found))
 
 
-def _checked(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """The (u, v) whose texts are near copies; texts: (node, text). Only texts that a pair names are moved."""
+def _checked(pairs: DataFrame, texts: DataFrame, signatures: DataFrame) -> DataFrame:
+    """The (u, v) whose texts are near copies; texts: (node, text). Only texts of pairs with like signatures are moved."""
     spark = pairs.sparkSession
-    named = materialize(pairs.select(F.explode(F.array("u", "v")).alias("node")).distinct())
+    sign = lambda k, t: signatures.select(F.col("node").alias(k), F.col("sig").alias(t)).where(F.length(t) > 0)
+    alike = materialize(pairs.join(sign("u", "a"), "u").join(sign("v", "z"), "v").select("u", "v", "a", "z").mapInArrow(_alike, "u bigint, v bigint"))
+    named = materialize(alike.select(F.explode(F.array("u", "v")).alias("node")).distinct())
     own = materialize(texts.join(named, "node", "left_semi"))
     side = lambda k, t: own.select(F.col("node").alias(k), F.col("text").alias(t))
-    out = materialize(pairs.join(side("u", "a"), "u").join(side("v", "z"), "v").select("u", "v", "a", "z").mapInArrow(_near_pairs, "u bigint, v bigint"))
-    forget(spark, named)
-    forget(spark, own)
+    out = materialize(alike.join(side("u", "a"), "u").join(side("v", "z"), "v").select("u", "v", "a", "z").mapInArrow(_near_pairs, "u bigint, v bigint"))
+    for x in (alike, named, own):
+        forget(spark, x)
     return out
 
 
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(node, root) for every row of docs: rows linked by chains of texts with COPY_AT of their 5-word shingles in common.
 
-    Rows with the same words are one node first (no words too). Nodes that share a band are compared exactly,
-    each with the smallest of its band, then all that are still in different components; a cluster of many
-    copies is so not compared pair by pair, and no pair that shares a band goes without. Ids must be distinct.
+    Rows with the same words are one node first (no words too). The trie's links between fingerprints, and nodes of
+    one fingerprint, are compared exactly. Then nodes that share a band but no component are: each with the smallest
+    of its band, then all that are still apart; a cluster of many copies is so not compared pair by pair, and no pair
+    that shares a band goes without. Ids must be distinct.
     """
     spark = docs.sparkSession
     ship(spark)
     texts = docs.select(F.col(id_col).cast("bigint").alias("node"), F.col(text_col).cast("string").alias("text"))
-    sketched = materialize(texts.mapInArrow(_sketches, "node bigint, words binary, bands array<bigint>"))
-    firsts = sketched.groupBy("words").agg(F.min("node").alias("first"), F.first("bands").alias("bands"))
-    dealt = materialize(firsts.select(F.col("first").alias("node"), F.posexplode("bands").alias("k", "band")))
-    shared = dealt.groupBy("k", "band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1").drop("n")
-    buckets = materialize(dealt.join(shared, ["k", "band"]))
-    forget(spark, dealt)
-    pairs = materialize(buckets.where("node <> centre").select(F.col("node").alias("u"), F.col("centre").alias("v")).distinct())
-    found = _checked(pairs, texts)
-    labelled = buckets.join(connected_components(found), "node", "left").select("k", "band", "node", F.coalesce("root", "node").alias("root"))
-    several = labelled.groupBy("k", "band").agg(F.min("root").alias("a"), F.max("root").alias("b")).where("a <> b").select("k", "band")
-    apart = materialize(labelled.join(several, ["k", "band"]))
-    left, right = (apart.select("k", "band", F.col("node").alias(n), F.col("root").alias(f"{n}_root")) for n in ("u", "v"))
-    rest = left.join(right, ["k", "band"]).where("u > v AND u_root <> v_root").select("u", "v").distinct().join(pairs, ["u", "v"], "left_anti")
-    more = _checked(materialize(rest), texts)
-    for x in (buckets, apart):
+    sketched = materialize(texts.mapInArrow(_sketches, "node bigint, words binary, fp bigint, bands array<bigint>, sig binary"))
+    firsts = materialize(sketched.groupBy("words").agg(F.min("node").alias("node"), *(F.first(c).alias(c) for c in ("fp", "bands", "sig"))))
+    found = _checked(_trie_pairs(firsts), texts, firsts)
+    rooted = firsts.select("node", "bands").join(connected_components(found), "node", "left").select("node", F.coalesce("root", "node").alias("root"), "bands")
+    w = Window.partitionBy("k", "band")
+    dealt = rooted.select("node", "root", F.posexplode("bands").alias("k", "band"))
+    dealt = dealt.withColumns({"centre": F.min(F.struct("node", "root")).over(w), "least": F.min("root").over(w), "most": F.max("root").over(w)})
+    buckets = materialize(dealt.where("least <> most").select("k", "band", "node", "root", "centre"))
+    pairs = materialize(buckets.where("root <> centre.root").select(F.col("node").alias("u"), F.col("centre.node").alias("v")).distinct())
+    found = materialize(found.union(_checked(pairs, texts, firsts)))
+    labelled = buckets.select("k", "band", "node").join(connected_components(found), "node", "left").select("k", "band", "node", F.coalesce("root", "node").alias("root"))
+    labelled = labelled.withColumns({"least": F.min("root").over(w), "most": F.max("root").over(w), "n": F.count("*").over(w)})
+    apart = materialize(labelled.where("least <> most").select("k", "band", "node", "root", "n"))
+    rest = _across(apart, firsts).join(pairs, ["u", "v"], "left_anti")
+    roots = connected_components(found.union(_checked(materialize(rest), texts, firsts))).withColumnRenamed("node", "first")
+    for x in (buckets, apart, pairs):
         forget(spark, x)
-    roots = connected_components(found.union(more)).withColumnRenamed("node", "first")
-    rows = sketched.select("node", "words").join(sketched.groupBy("words").agg(F.min("node").alias("first")), "words")
+    rows = sketched.select("node", "words").join(firsts.select("words", F.col("node").alias("first")), "words")
     return rows.join(roots, "first", "left").select("node", F.coalesce("root", "first").alias("root"))
 
 
+def _across(apart: DataFrame, firsts: DataFrame) -> DataFrame:
+    """(u, v), u > v: nodes of one bucket in different components.
+
+    In a crowded bucket they must share a second band, so its pairs don't grow with its square: two near copies that
+    share one band share none of the other 39 with a chance of (1 - 0.8 ** 6) ** 39 = 7e-6.
+    """
+    none = [F.lit(-1).alias("k2"), F.lit(0).cast("bigint").alias("band2")]
+    few = apart.where(F.col("n") <= CROWDED).select("k", "band", "node", "root", *none)
+    many = apart.where(F.col("n") > CROWDED).join(firsts.select("node", "bands"), "node")
+    many = many.select("k", "band", "node", "root", F.posexplode("bands").alias("k2", "band2")).where("k <> k2")
+    cells = materialize(few.unionByName(many))
+    keys = ["k", "band", "k2", "band2"]
+    left, right = (cells.select(*keys, F.col("node").alias(n), F.col("root").alias(f"{n}_root")) for n in ("u", "v"))
+    return left.join(right, keys).where("u > v AND u_root <> v_root").select("u", "v").distinct()
+
+
+def _trie_pairs(firsts: DataFrame) -> DataFrame:
+    """(u, v): nodes of one fingerprint, each with the smallest, and the smallest ones of fingerprints that the trie links."""
+    by_print = materialize(firsts.groupBy("fp").agg(F.min("node").alias("centre")))
+    same = firsts.join(by_print, "fp").where("node <> centre").select(F.col("node").alias("u"), F.col("centre").alias("v"))
+    side = lambda fp, n: by_print.select(F.col("fp").alias(fp), F.col("centre").alias(n))
+    linked = links(by_print.select("fp")).toDF("a", "z").join(side("a", "u"), "a").join(side("z", "v"), "z").select("u", "v")
+    return materialize(same.unionByName(linked))
+
+
 def keep_one(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of each group of near copies (see near_copies) the row with the smallest doc_id stays.
 

@@ -106,8 +106,10 @@ def test_edge_cases(spark):
     assert simhash.near_duplicates(df.limit(0)).count() == 0
 
 
-def test_stage_is_brute_force_jaccard(spark):
+@pytest.mark.parametrize("crowded", [64, 0])
+def test_stage_is_brute_force_jaccard(spark, monkeypatch, crowded):
     """Near copies far apart in bits go, chains count, a pair below 0.8 stays."""
+    monkeypatch.setattr(simhash, "CROWDED", crowded)
     rng = np.random.default_rng(5)
     texts = []
     for _ in range(12):
@@ -129,3 +131,18 @@ def test_stage_is_brute_force_jaccard(spark):
     assert far > 20
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     assert sorted(r.doc_id for r in simhash.keep_one(spark, df, "").collect()) == sorted(set(root))
+
+
+def test_bands_and_signatures_follow_the_jaccard_index():
+    """Shares of equal bands and signature bytes, over pairs of random sets at an index of 0.8 and of 0.5."""
+    rng = np.random.default_rng(9)
+    for index, size in ((0.8, 900), (0.5, 600)):
+        equal, agree = [], []
+        for _ in range(60):
+            x = rng.integers(0, 2**63, 1000, dtype=np.uint64)
+            both = int(round(2 * size * index / (1 + index)))
+            (a, sa), (z, sz) = (simhash.bands(np.unique(s)) for s in (x[:size], np.r_[x[:both], rng.integers(0, 2**63, size - both, dtype=np.uint64)]))
+            equal.append(np.mean([p == q for p, q in zip(a, z)]))
+            agree.append(np.mean(np.frombuffer(sa, np.uint8) == np.frombuffer(sz, np.uint8)))
+        assert abs(np.mean(equal) - index**simhash.BAND_ROWS) < 0.03 and abs(np.mean(agree) - index) < 0.03
+        assert index < 0.8 or min(agree) > simhash.ALIKE_AT
