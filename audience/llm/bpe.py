@@ -3,6 +3,7 @@
 A rolling hash cuts each text where its content says so, so passages that documents share fall into equal
 chunks, whatever stands before them. A worker process encodes a distinct chunk once (its words by a memo of words)
 and keeps it for all tasks it runs; nothing is sent between workers, as ids are as long as the text they stand for.
+Of words only those that a second batch has are kept.
 A word that a cut goes through is open at the join: it is encoded again in a window with the word on either side,
 and the window is widened, from one word to 4, 16 and so on up to the whole text, until it begins and ends with the
 ids that its outermost words have by themselves.
@@ -24,12 +25,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from audience.llm.common import batch, ship, table
+from audience.llm.common import batch, ship, table, take_over
 
 #: Mean bytes of a chunk is 2 ** CHUNK_BITS; the hash sees 16 bytes.
 CHUNK_BITS = 11
 #: Entries and bytes that a worker keeps at most, of words and of chunks; when full, the older half goes.
 KEPT_WORDS, KEPT_BYTES = 900_000, 48 << 20
+#: Places (a power of two) where a word leaves a mark when it is first seen; all are cleared once half of them are taken.
+MARKS = 1 << 22
+#: Words given to the library at once; what it returns for each is far larger than the ids.
+AT_ONCE = 4096
 VOCABULARY = "word_bpe_49k.json"
 
 _GEAR = np.random.default_rng(20240131).integers(0, 1 << 32, 256, dtype=np.uint32)
@@ -91,6 +96,8 @@ class Codec:
         self.library.no_truncation()
         self.library.no_padding()
         self.words = TwoGenerations(KEPT_WORDS)
+        self.now: dict[bytes, bytes] = {}  # of the batch at hand
+        self.marks, self.marked = bytearray(MARKS), 0
         self.chunks = TwoGenerations(KEPT_BYTES, lambda x: 3000 + len(x[2]) if x else 500)
         self.tokens = [self.library.decode([i], skip_special_tokens=False).encode() for i in range(self.library.get_vocab_size())]
 
@@ -103,28 +110,48 @@ class Codec:
 
     def learn(self, words) -> None:
         """Have the ids of single words at hand. Punctuation after letters is a token of its own, so it is looked up apart."""
-        new = [w for w in words if self.words.find(w) is None]
+        new = [w for w in words if not self._at_hand(w)]
         split = [(w, m) for w in new if (m := _PUNCTUATED(w))]
         plain = dict.fromkeys(w for w in new if not _PUNCTUATED(w))
-        plain.update((x, None) for _, m in split for x in m.groups() if self.words.find(x) is None)
-        for w, ids in zip(plain, self.by_library(list(plain))):
-            self.words.put(w, ids)
+        plain.update((x, None) for _, m in split for x in m.groups() if not self._at_hand(x))
+        plain = list(plain)
+        for at in range(0, len(plain), AT_ONCE):
+            for w, ids in zip(plain[at : at + AT_ONCE], self.by_library(plain[at : at + AT_ONCE])):
+                self._learnt(w, ids)
         for w, m in split:
-            self.words.put(w, self.word(m[1]) + self.word(m[2]))
+            self.now[w] = self.now[m[1]] + self.now[m[2]]
+
+    def _at_hand(self, word: bytes) -> bool:
+        if word not in self.now:
+            if (known := self.words.find(word)) is None:
+                return False
+            self.now[word] = known
+        return True
+
+    def _learnt(self, word: bytes, ids: bytes) -> None:
+        """Kept for the batch, and for good from the second time on."""
+        self.now[word] = ids
+        place = hash(word) & (MARKS - 1)
+        if self.marks[place]:
+            self.words.put(word, ids)
+            return
+        if self.marked * 2 >= MARKS:
+            self.marks, self.marked = bytearray(MARKS), 0
+        self.marks[place] = 1
+        self.marked += 1
 
     def word(self, word: bytes) -> bytes:
-        """Ids of one word; learnt words are at hand unless a batch had very many."""
-        if (known := self.words.find(word)) is None:
-            known = self.by_library([word])[0]
-            self.words.put(word, known)
-        return known
+        """Ids of one word."""
+        if not self._at_hand(word):
+            self._learnt(word, self.by_library([word])[0])
+        return self.now[word]
 
     def chunk(self, data: bytes) -> tuple:
         """Of a chunk: first word and ids, ids of the inner words, last word and ids, number of words, white space at either end, second word and last but one."""
         found = data.split()
         if not found:
             return ()
-        known = [self.words.get(w) or self.word(w) for w in found]
+        known = [self.now.get(w) or self.word(w) for w in found]
         two = len(found) > 1
         return found[0], known[0], b"".join(known[1:-1]), found[-1], known[-1], len(found), data[:1] in _SPACE, data[-1:] in _SPACE, found[1] if two else b"", found[-2] if two else b""
 
@@ -158,6 +185,7 @@ class Codec:
 
     def encode_batch(self, texts: list[bytes | None]) -> list[bytes]:
         """The ids of each text as little-endian 32-bit integers; null is empty."""
+        self.now = {}
         parts, whole = [], []
         for t in texts:
             t = t or b""
@@ -182,6 +210,7 @@ class Codec:
         for text, own in zip(whole, made):
             ids = [joins[x] if type(x) is tuple else x for x in own]
             out.append(self.widen(text) if None in ids else b"".join(ids))
+        self.now = {}
         return out
 
     def _assemble(self, chunks: list[bytes], local: dict, joins: dict) -> list:
@@ -236,6 +265,7 @@ class _Encode:
         self.path, self.with_ids, self.with_text = path, with_ids, with_text
 
     def __call__(self, batches):
+        take_over("bpe", codec.cache_clear)
         own = codec(self.path)
         schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string()), ("ids", pa.list_(pa.int32())), ("decoded", pa.string())])
         schema = pa.schema([f for f in schema if (f.name != "ids" or self.with_ids) and (f.name != "decoded" or self.with_text)])
@@ -270,6 +300,7 @@ def decode(encoded: DataFrame, path: str | None = None, ids_col: str = "ids") ->
 
     @F.pandas_udf("string")
     def text(ids):
+        take_over("bpe", codec.cache_clear)
         own = codec(path)
         return ids.map(lambda x: None if x is None else own.decode(x.astype("<u4").tobytes()).decode())
 

@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
+from collections.abc import Callable
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
@@ -18,6 +23,27 @@ def ship(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
+#: Of this process: by operator, what lets go of what the operator keeps from task to task.
+_kept: dict[str, Callable[[], object]] = {}
+
+
+def take_over(operator: str, let_go: Callable[[], object] | None = None) -> None:
+    """Said by a task as it begins: what other operators keep in its worker process goes, and free memory to the system.
+
+    Spark runs tasks of all queries in the same few workers, each of which would end with what every operator keeps.
+    """
+    others = [_kept.pop(k) for k in list(_kept) if k != operator]
+    for drop in others:
+        drop()
+    if let_go:
+        _kept[operator] = let_go
+    if others:
+        gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError, TypeError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables, read by Spark alone."""
     ship(spark)

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from audience.llm.common import batch, free_name, ship, table
+from audience.llm.common import batch, free_name, ship, table, take_over
 
 #: Labelled documents that the model is fitted on at most; they are chosen by a hash of doc_id.
 MAX_LABELLED = 4096
@@ -74,6 +74,11 @@ class _Terms(dict):
 _terms = _Terms()
 
 
+def _let_go() -> None:
+    global _terms
+    _terms = _Terms()
+
+
 def features(texts: list[str | None]) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(buckets, counts, style shares) of each text; null is empty."""
     global _terms
@@ -188,6 +193,7 @@ def decompose(found, labels: np.ndarray, rank: int = RANK, digests: np.ndarray |
 
 class _Features:
     def __call__(self, batches):
+        take_over("quality", _let_go)
         schema = pa.schema([("doc_id", pa.int64()), ("b", pa.list_(pa.int32())), ("n", pa.list_(pa.int32())), ("s", pa.list_(pa.float32())), ("d", pa.int64())])
         for b in batches:
             texts = b.column(1).to_pylist()
@@ -214,6 +220,7 @@ class _Score:
         self.model, self.column, self.keep = model, column, keep
 
     def __call__(self, batches):
+        take_over("quality", _let_go)
         for b in batches:
             scores = self.model.score(b.column(b.schema.get_field_index(self.column)).to_pylist())
             if self.keep is None:

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from audience.llm.common import batch, forget, free_name, materialize, ship, table
+from audience.llm.common import batch, forget, free_name, materialize, ship, table, take_over
 from audience.llm.components import connected_components
 
 SEED, WIDTH, BUDGET = 42, 4, 4
@@ -75,6 +75,7 @@ def fingerprint(text: str | None, width: int = WIDTH) -> int:
 
 
 def _fingerprints(batches):
+    take_over("simhash")
     schema = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
     for b in batches:
         prints = np.array([fingerprint(t) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
@@ -283,6 +284,7 @@ def bands(hashes: np.ndarray) -> tuple[list[int], bytes]:
 
 
 def _sketches(batches):
+    take_over("simhash")
     schema = pa.schema([("node", pa.int64()), ("words", pa.binary()), ("fp", pa.int64()), ("bands", pa.list_(pa.int64())), ("sig", pa.binary())])
     for b in batches:
         words, prints, keys = [], [], []

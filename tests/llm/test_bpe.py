@@ -2,11 +2,12 @@ import hashlib
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from audience.llm import bpe
+from audience.llm import bpe, common, quality, simhash
 
 
 @pytest.fixture(scope="module")
@@ -86,3 +87,41 @@ def test_documents(spark, sf, plain):
     for r in bpe.op2_bpe_encoding_decoding(spark, sf).collect():
         ids, text = expected(plain, docs[r.doc_id])
         assert (r.n_tokens, r.ids_sha256, r.decoded_sha256) == (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(text).hexdigest())
+
+
+def test_words_of_one_batch_are_not_kept(plain):
+    """A worker keeps a word from its second batch on, and none that is put together from a word and signs."""
+    own = bpe.Codec(bpe.default_vocabulary())
+    batches = [["the once0 often, end"], ["the once1 often, end"], ["the once2 often, end"]]
+    for texts in batches:
+        got = own.encode_batch([t.encode() for t in texts])
+        assert [(i, own.decode(i)) for i in got] == [expected(plain, t) for t in texts]
+        assert not own.now
+    kept = {*own.words, *own.words.old}
+    assert {b"the", b"often", b"end"} <= kept and not kept & {b"once0", b"once1", b"once2", b"often,"}
+
+
+def test_marks_are_cleared(plain, monkeypatch):
+    monkeypatch.setattr(bpe, "MARKS", 16)
+    own = bpe.Codec(bpe.default_vocabulary())
+    for k in range(30):
+        text = " ".join(f"a{j} b{j}," for j in range(k, k + 20))
+        assert own.encode_batch([text.encode()])[0] == expected(plain, text)[0]
+        assert own.marked <= 8 and sum(own.marks) == own.marked
+
+
+def test_a_worker_lets_go_of_what_other_operators_keep():
+    """Tasks of the pipeline's stages follow each other in one process."""
+    texts = pa.record_batch([pa.array([1]), pa.array(["Some words, to be kept"])], names=["doc_id", "text"])
+    binary = pa.record_batch([texts.column(0), texts.column(1).cast(pa.binary())], names=["doc_id", "text"])
+    quality._let_go()
+    list(quality._Features()([texts]))
+    list(quality._Features()([texts]))
+    assert len(quality._terms) == 5
+    list(bpe._Encode(None, True, False)([binary]))
+    own = bpe.codec(None)
+    assert not len(quality._terms) and bpe.codec.cache_info().currsize == 1
+    list(bpe._Encode(None, True, False)([binary]))
+    assert bpe.codec(None) is own
+    list(simhash._sketches([texts]))
+    assert not bpe.codec.cache_info().currsize and not common._kept
