@@ -10,9 +10,12 @@ from pyspark.sql import functions as F
 from audience.functions import scoring
 
 
-def lookup(requests: DataFrame, users: DataFrame, pages: DataFrame) -> DataFrame:
-    """Requests with the profiles of their user and page; requests of unknown ones keep nulls."""
-    return requests.join(users, "user_id", "left").join(pages, "url", "left")
+def lookup(requests: DataFrame, users: DataFrame, pages: DataFrame, how: str = "left") -> DataFrame:
+    """Requests with the profiles of their user and page; requests of unknown ones keep nulls (how="inner": are left out).
+
+    Pages are found by page_id: several pages may have one address, which would give a request a row for each.
+    """
+    return requests.join(users, "user_id", how).join(pages, "page_id", how)
 
 
 def eligible(requests: DataFrame, memberships: DataFrame, campaigns: DataFrame) -> DataFrame:
@@ -91,7 +94,7 @@ class Desk:
     floor: float = 0.01
 
     def answer(self, requests: DataFrame) -> DataFrame:
-        """The whole path for requests (request_id, user_id, url, ts), in a batch or a micro-batch.
+        """The whole path for requests (request_id, user_id, page_id, url, ts), in a batch or a micro-batch.
 
         User and page are looked up, campaigns whose segment the user is in bid by goal and score, the buyers' own
         auctions and the exchange's settle winner and price, and the data providers behind the segment get their

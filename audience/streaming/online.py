@@ -39,8 +39,8 @@ def merge_sites(sites: list[DataFrame]) -> DataFrame:
 
 
 def bid_requests(events: DataFrame, pages: DataFrame) -> DataFrame:
-    """Requests seen by the buyer: views, with the page's address."""
-    return events.where("event_type = 'view'").join(pages, "page_id").select(F.col("event_id").alias("request_id"), "user_id", "url", "ts")
+    """Requests seen by the buyer: views, with the page and its address."""
+    return events.where("event_type = 'view'").join(pages, "page_id").select(F.col("event_id").alias("request_id"), "user_id", "page_id", "url", "ts")
 
 
 def run_to_end(df: DataFrame, sink, mode: str = "append", checkpoint: str | None = None) -> StreamingQuery:
