@@ -73,5 +73,8 @@ def apply(profiles: DataFrame, model: str | dict | Column, out: str = "score") -
 
 
 def bias(bids: DataFrame, score: str, factor: float, most: float = 3.0) -> DataFrame:
-    """Bids raised for likely buyers: bid * (1 + factor * score), at most `most` times the bid."""
-    return bids.withColumn("bid", F.col("bid") * F.least(F.lit(1.0) + F.lit(factor) * F.coalesce(F.col(score), F.lit(0.0)), F.lit(most)))
+    """Bids raised for likely buyers: bid * (1 + factor * score), at most `most` times the bid.
+
+    The factor is rounded to 12 decimals, so that what is left over of sums of binary fractions decides no tie and no rounding.
+    """
+    return bids.withColumn("bid", F.col("bid") * F.round(F.least(F.lit(1.0) + F.lit(factor) * F.coalesce(F.col(score), F.lit(0.0)), F.lit(most)), 12))
