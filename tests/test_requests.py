@@ -55,6 +55,6 @@ def test_scored_bids_are_those_of_sql_to_the_last_bit(spark):
     assert len(want) == 300 * 61 * 6 and set(map(tuple, got.collect())) == set(want)
 
 
-@pytest.mark.parametrize("name", ["bid_path"])
+@pytest.mark.parametrize("name", ["bid_path", "st_bid_path"])
 def test_paths_of_pages_with_one_address(spark, shared, name):
     equals_sql(spark, shared, name)
