@@ -342,6 +342,15 @@ def test_bloom_match_is_brute_force(spark, sf):
     assert {(r.left_id, r.right_id) for r in linkage.bloom_match(c, other, "name").collect()} == want and len(want) >= 150
 
 
+def test_bloom_match_moves_rows_not_pairs(spark):
+    """Strings with a long part in common: no step of the plan has a row a pair, and blocks of any size give the same."""
+    names = spark.range(60).select("id", F.concat(F.substring(F.sha1(F.col("id").cast("string")), 1, 12), F.lit(" FURNITURE")).alias("name"))
+    out = linkage.bloom_match(names, names, "name")
+    assert " Join" not in out._jdf.queryExecution().optimizedPlan().toString()
+    assert {(r.left_id, r.right_id) for r in out.collect()} >= {(k, k) for k in range(60)}
+    few = names.unionAll(spark.createDataFrame([(None, "x"), (99, None)], "id bigint, name string"))
+    assert sorted(map(tuple, linkage.bloom_match(few, few, "name", block=7).collect())) == sorted(map(tuple, out.collect()))
+
 def test_shapley_is_its_definition(spark):
     from itertools import permutations
 
