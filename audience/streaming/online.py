@@ -5,9 +5,8 @@ from __future__ import annotations
 import sys
 from functools import reduce
 
-import pandas as pd
 from pyspark import cloudpickle
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.query import StreamingQuery
@@ -93,42 +92,50 @@ class Profile(StatefulProcessor):
     what comes later than that is dropped before it gets here. So nothing in the state grows without end: recent
     events by cap and days, ids by the watermark's delay, counters by counter_days; a timer clears what is due, also
     of users of whom nothing more comes. Output: a row for each profile that changed, with its events before and after.
+
+    A profile is one value, read and written once a batch: each call to the store is a message between processes.
     """
 
+    STATE = (
+        "recent array<struct<us:bigint,event_id:bigint,event_type:string,campaign_id:int>>, seen array<struct<event_id:bigint,us:bigint>>, "
+        "counters array<struct<campaign_id:int,day:int,n:bigint>>, categories array<struct<provider_id:int,category_id:string,us:bigint>>, total bigint, due bigint"
+    )
+
     def __init__(self, cap: int, days: int | None, counter_days: int, horizon_us: int):
         self.cap, self.days, self.counter_days, self.horizon_us = cap, days, counter_days, horizon_us
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
-        self.recent = handle.getListState("recent", "us bigint, event_id bigint, event_type string, campaign_id int")
-        self.seen = handle.getMapState("seen", "event_id bigint", "us bigint")
-        self.counters = handle.getMapState("counters", "campaign_id int, day int", "n bigint")
-        self.categories = handle.getMapState("categories", "provider_id int, category_id string", "us bigint")
-        self.total = handle.getValueState("total", "n bigint")
+        self.profile = handle.getValueState("profile", self.STATE)
+
+    def _load(self) -> None:
+        recent, seen, counters, categories, self.total, self.due = self.profile.get() or ((), (), (), (), 0, 0)
+        self.recent, self.seen = [tuple(r) for r in recent], dict(map(tuple, seen))
+        self.counters, self.categories = {(c, day): n for c, day, n in counters}, {(p, c): us for p, c, us in categories}
+
+    def _store(self) -> None:
+        flat = lambda x: [(*k, v) for k, v in x.items()]
+        self.profile.update((self.recent, list(self.seen.items()), flat(self.counters), flat(self.categories), self.total, self.due))
 
     def handleInputRows(self, key, rows, timerValues):
-        before = [tuple(r) for r in self.recent.get()] if self.recent.exists() else []
-        recent, new = list(before), 0
-        for frame in rows:
-            for us, event_id, kind, campaign, provider, category in zip(*(frame[c] for c in ("us", "event_id", "event_type", "campaign_id", "provider_id", "category_id"))):
-                if kind == ASSIGNED:
-                    self.categories.updateValue((int(provider), category), (int(us),))
-                    continue
-                if self.seen.containsKey((int(event_id),)):
-                    continue
-                self.seen.updateValue((int(event_id),), (int(us),))
-                new += 1
-                recent.append((int(us), int(event_id), kind, int(campaign)))
-                at = (int(campaign), int(us // DAY_US))
-                n = self.counters.getValue(at)[0] if self.counters.containsKey(at) else 0
-                self.counters.updateValue(at, (n + 1,))
-        self.total.update(((self.total.get()[0] if self.total.exists() else 0) + new,))
-        recent.sort(reverse=True)
-        if recent:
-            recent = self._kept(recent, recent[0][0])
-            self.recent.put(recent)
-            self._wait(recent[0][0])
-        yield self._row(key, before, recent, "updated")
+        self._load()
+        before = list(self.recent)
+        for r in rows:
+            if r.event_type == ASSIGNED:
+                self.categories[r.provider_id, r.category_id] = r.us
+            elif r.event_id not in self.seen:
+                self.seen[r.event_id] = r.us
+                self.total += 1
+                self.recent.append((r.us, r.event_id, r.event_type, r.campaign_id))
+                at = (r.campaign_id, r.us // DAY_US)
+                self.counters[at] = self.counters.get(at, 0) + 1
+        if self.recent:
+            self.recent.sort(reverse=True)
+            self.recent = self._kept(self.recent, self.recent[0][0])
+            self._wait(self.recent[0][0])
+        self._clear(timerValues)
+        self._store()
+        yield self._row(key, before, "updated")
 
     def _kept(self, recent, now):
         if self.days is not None:
@@ -137,33 +144,35 @@ class Profile(StatefulProcessor):
 
     def _wait(self, newest) -> None:
         """One timer, for when the newest event's id needs no keeping and, where events expire, it is too old."""
-        for t in list(self.handle.listTimers()):
-            self.handle.deleteTimer(t)
-        self.handle.registerTimer((newest + max(self.horizon_us, (self.days or 0) * DAY_US)) // 1000 + 1)
+        due = (newest + max(self.horizon_us, (self.days or 0) * DAY_US)) // 1000 + 1
+        if due != self.due:
+            if self.due:
+                self.handle.deleteTimer(self.due)
+            self.handle.registerTimer(due)
+            self.due = due
+
+    def _clear(self, timerValues) -> int:
+        """Ids and counters that the watermark has passed; after a batch's rows, as later ones are dropped from the next batch on."""
+        mark = timerValues.getCurrentWatermarkInMs() * 1000
+        self.seen = {k: us for k, us in self.seen.items() if us >= mark}
+        self.counters = {k: n for k, n in self.counters.items() if k[1] >= mark // DAY_US - self.counter_days}
+        return mark
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
-        mark = timerValues.getCurrentWatermarkInMs() * 1000
-        for event_id, us in [(k[0], v[0]) for k, v in self.seen.iterator()]:
-            if us < mark:
-                self.seen.removeKey((event_id,))
-        for at in [k for k, _ in self.counters.iterator() if k[1] < mark // DAY_US - self.counter_days]:
-            self.counters.removeKey(tuple(at))
-        if self.days is None:
-            return
-        before = [tuple(r) for r in self.recent.get()] if self.recent.exists() else []
-        kept = self._kept(before, mark)
-        if kept:
-            self.recent.put(kept)
-            self._wait(kept[0][0])
-        else:
-            self.recent.clear()
-        yield self._row(key, before, kept, "updated" if kept else "expired")
-
-    def _row(self, key, before, after, change):
+        self._load()
+        before, mark, self.due = list(self.recent), self._clear(timerValues), 0
+        if self.days is not None:
+            self.recent = self._kept(before, mark)
+            if self.recent:
+                self._wait(self.recent[0][0])
+        self._store()
+        if self.days is not None:
+            yield self._row(key, before, "updated" if self.recent else "expired")
+
+    def _row(self, key, before, change):
         rows = lambda x: [dict(zip(("us", "event_id", "event_type", "campaign_id"), r)) for r in x]
-        total = self.total.get()[0] if self.total.exists() else 0
-        categories = [{"provider_id": k[0], "category_id": k[1]} for k, _ in self.categories.iterator()]
-        return pd.DataFrame({"user_id": [key[0]], "before": [rows(before)], "after": [rows(after)], "categories": [categories], "counted": [int(total)], "change": [change]})
+        categories = [{"provider_id": p, "category_id": c} for p, c in self.categories]
+        return Row(user_id=key[0], before=rows(before), after=rows(self.recent), categories=categories, counted=self.total, change=change)
 
     def close(self) -> None:
         pass
@@ -190,7 +199,7 @@ def update_profiles(stream: DataFrame, cap: int = 10, days: int | None = None, c
         none = F.lit(0).cast("bigint")
         rows = rows.unionByName(assigned.select("ts", "user_id", none.alias("event_id"), F.lit(ASSIGNED).alias("event_type"), F.lit(-1).alias("campaign_id"), "provider_id", "category_id"))
     rows = rows.withWatermark("ts", f"{delay_days} days").withColumn("us", F.unix_micros("ts"))
-    return rows.groupBy("user_id").transformWithStateInPandas(
+    return rows.groupBy("user_id").transformWithState(
         statefulProcessor=Profile(cap, days, counter_days, delay_days * DAY_US),
         outputStructType=f"user_id bigint, before {_EVENTS}, after {_EVENTS}, categories array<struct<provider_id:int,category_id:string>>, counted bigint, change string",
         outputMode="Update", timeMode="EventTime",

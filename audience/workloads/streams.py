@@ -188,7 +188,7 @@ def st_offline(spark, sf_dir):
     path = scratch(spark)
     rows = table(spark, sf_dir, "orders").join(table(spark, sf_dir, "lineitem"), F.col("l_orderkey") == F.col("o_orderkey"))
     rows = rows.select(F.lit("2024-01-01").cast("timestamp").alias("ts"), F.col("o_custkey").alias("user_id"), (F.col("l_suppkey") % 3).cast("int").alias("provider_id"), F.col("l_returnflag").alias("category_id")).distinct()
-    rows.coalesce(1).write.parquet(path)
+    rows.write.parquet(path)  # one batch takes all files, however many tasks write them
     assigned = spark.readStream.schema(rows.schema).parquet(path)
     last = last_rows(online.collected(online.update_profiles(stream(spark, sf_dir), assigned=assigned), mode="update"))
     return last.where("counted > 0 AND size(categories) > 0").select("user_id", F.col("counted").alias("events"), F.size("categories").cast("bigint").alias("categories"))
