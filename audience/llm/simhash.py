@@ -10,7 +10,9 @@ the other and return a spanning forest of the links that they find, never all pa
 The pipeline's stage has a looser rule than op3's four bits: texts that have 0.8 of their five-word shingles in
 common are copies. Fingerprints of five-word shingles are joined by the trie first, and each link is compared
 exactly; that settles copies with few edits. Others are up to 14 bits apart, too many for blocks, so min-hash bands
-bring together what the trie has left in different components, and those pairs are compared exactly, too.
+bring together what the trie has left in different components, and those pairs are compared exactly, too. Their
+number can grow with the square of a group of texts just below the rule, so pairs are no rows: tasks get the
+members of a group, compare them in memory and return spanning forests.
 """
 
 from __future__ import annotations
@@ -33,8 +35,10 @@ SEED, WIDTH, BUDGET = 42, 4, 4
 COPY_WIDTH, COPY_AT, BANDS, BAND_ROWS = 5, 0.8, 40, 6
 #: Bytes of a min-hash signature, and the share of them that must agree before texts are compared: five deviations below 0.8.
 SIGNATURE, ALIKE_AT = 160, 0.64
-#: Nodes of a bucket above which its pairs must share a second band, too.
-CROWDED = 64
+#: Nodes and bytes of text of a family of like signatures, and nodes of a bucket of a band, above which they are cut into blocks.
+CROWDED, FAMILY_BYTES, BUCKET = 512, 4 << 20, 1 << 13
+#: Pairs of signatures compared at once.
+PAIRS = 1 << 16
 #: Fingerprints below one top before the rest of their bits is cut again, and rows that a task joins at once (whole groups).
 SPLIT_ABOVE, AT_ONCE = 1 << 19, 1 << 17
 #: Node pairs walked at once, and products of node sizes that are compared outright.
@@ -338,8 +342,8 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     Rows with the same words are one node first (no words too). The trie's links between fingerprints, and nodes of
     one fingerprint, are compared exactly. Then nodes that share a band but no component are: each with the smallest
-    of its band, then all that are still apart; a cluster of many copies is so not compared pair by pair, and no pair
-    that shares a band goes without. Ids must be distinct.
+    of its band, then, family by family, all that are still apart; a cluster of many copies is so not compared pair by
+    pair, and no pair that shares a band goes without. Ids must be distinct.
     """
     spark = docs.sparkSession
     ship(spark)
@@ -354,31 +358,146 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     buckets = materialize(dealt.where("least <> most").select("k", "band", "node", "root", "centre"))
     pairs = materialize(buckets.where("root <> centre.root").select(F.col("node").alias("u"), F.col("centre.node").alias("v")).distinct())
     found = materialize(found.union(_checked(pairs, texts, firsts)))
-    labelled = buckets.select("k", "band", "node").join(connected_components(found), "node", "left").select("k", "band", "node", F.coalesce("root", "node").alias("root"))
+    second = connected_components(found)
+    labelled = buckets.select("k", "band", "node").join(second, "node", "left").select("k", "band", "node", F.coalesce("root", "node").alias("root"))
     labelled = labelled.withColumns({"least": F.min("root").over(w), "most": F.max("root").over(w), "n": F.count("*").over(w)})
-    apart = materialize(labelled.where("least <> most").select("k", "band", "node", "root", "n"))
-    rest = _across(apart, firsts).join(pairs, ["u", "v"], "left_anti")
-    roots = connected_components(found.union(_checked(materialize(rest), texts, firsts))).withColumnRenamed("node", "first")
-    for x in (buckets, apart, pairs):
+    apart = labelled.where("least <> most").select("k", "band", "node", "root", "n")
+    rest = _compared(_families(apart, firsts), texts, firsts, second)
+    roots = connected_components(found.union(rest)).withColumnRenamed("node", "first")
+    for x in (buckets, pairs):
         forget(spark, x)
     rows = sketched.select("node", "words").join(firsts.select("words", F.col("node").alias("first")), "words")
     return rows.join(roots, "first", "left").select("node", F.coalesce("root", "first").alias("root"))
 
 
-def _across(apart: DataFrame, firsts: DataFrame) -> DataFrame:
-    """(u, v), u > v: nodes of one bucket in different components.
+def _dealt(rows: DataFrame, blocks, *group: str) -> DataFrame:
+    """Rows of a group, whose nodes fall into `blocks` blocks, once for each pair of blocks (i, j) that has theirs; the rows of a pair are next to each other.
 
-    In a crowded bucket they must share a second band, so its pairs don't grow with its square: two near copies that
-    share one band share none of the other 39 with a chance of (1 - 0.8 ** 6) ** 39 = 7e-6.
+    side: 2 where i = j, else 0 and 1. A group of one block is dealt once; every two nodes of a group meet in just one cell.
     """
-    none = [F.lit(-1).alias("k2"), F.lit(0).cast("bigint").alias("band2")]
-    few = apart.where(F.col("n") <= CROWDED).select("k", "band", "node", "root", *none)
-    many = apart.where(F.col("n") > CROWDED).join(firsts.select("node", "bands"), "node")
-    many = many.select("k", "band", "node", "root", F.posexplode("bands").alias("k2", "band2")).where("k <> k2")
-    cells = materialize(few.unionByName(many))
-    keys = ["k", "band", "k2", "band2"]
-    left, right = (cells.select(*keys, F.col("node").alias(n), F.col("root").alias(f"{n}_root")) for n in ("u", "v"))
-    return left.join(right, keys).where("u > v AND u_root <> v_root").select("u", "v").distinct()
+    dealt = rows.withColumn("own", F.pmod(F.xxhash64("node"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1)))
+    dealt = dealt.withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other"), "side": F.expr("case when own = other then 2 when own < other then 0 else 1 end")})
+    keys = [*group, "i", "j"]
+    return dealt.repartition(*keys).sortWithinPartitions(*keys)
+
+
+def _begins(whole, keys: int) -> np.ndarray:
+    """Numbers of the rows, besides the first, that differ from the one before in the first `keys` columns."""
+    new = np.zeros(max(len(whole) - 1, 0), bool)
+    for k in range(keys):
+        c = whole.column(k).to_numpy()
+        new |= c[1:] != c[:-1]
+    return np.flatnonzero(new) + 1
+
+
+def _whole_groups(batches, keys: int, at_once: int):
+    """Tables of whole groups (equal first `keys` columns, next to each other), of about at_once rows."""
+    held, rows, enough = [], 0, at_once
+    for b in batches:
+        if not b.num_rows:
+            continue
+        held.append(b)
+        rows += b.num_rows
+        if rows >= enough:
+            whole = pa.Table.from_batches(held).combine_chunks()
+            begins = _begins(whole, keys)
+            if len(begins):
+                end = int(begins[-1])
+                yield whole.slice(0, end)
+                held, rows = whole.slice(end).to_batches(), len(whole) - end
+            enough = max(at_once, 2 * rows)
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def _signatures(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+
+
+def _alike_forest(batches):
+    """(k, band, i, j, side, node, root, sig) -> (u, v): a spanning forest of the pairs of a cell that have like signatures and different roots."""
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    for t in _whole_groups(batches, 4, 1 << 14):
+        side, root, sig = t.column(4).to_numpy(), t.column(6).to_numpy(), _signatures(t.column(7))
+        node, at = np.unique(t.column(5).to_numpy(), return_inverse=True)
+        label = np.arange(len(node))
+        begins = np.r_[0, _begins(t, 4), len(t)]
+        left = np.repeat(begins[1:], np.diff(begins)) - np.arange(len(t)) - 1
+        total = np.r_[0, np.cumsum(left)]
+        lo = 0
+        while lo < len(t):
+            hi = max(lo + 1, int(np.searchsorted(total, total[lo] + PAIRS, "right")) - 1)
+            a = np.repeat(np.arange(lo, hi), left[lo:hi])
+            b = a + 1 + np.arange(len(a)) - (total[a] - total[lo])
+            keep = (root[a] != root[b]) & ((side[a] == 2) | (side[a] != side[b])) & (label[at[a]] != label[at[b]])
+            a, b, lo = a[keep], b[keep], hi
+            for x in range(0, len(a), PAIRS):
+                p, q = a[x : x + PAIRS], b[x : x + PAIRS]
+                like = (sig[p] == sig[q]).mean(axis=1) >= ALIKE_AT
+                label = components_of(len(node), at[p[like]], at[q[like]], label)
+        linked = np.flatnonzero(label != np.arange(len(label)))
+        if len(linked):
+            yield batch(schema, node[linked], node[label[linked]])
+
+
+def _families(apart: DataFrame, firsts: DataFrame) -> DataFrame:
+    """(node, family): nodes with a like signature of another root in one of their buckets, and the family that chains of these make."""
+    signed = apart.join(firsts.select("node", "sig"), "node")
+    cells = _dealt(signed, F.ceil(F.col("n") / F.lit(BUCKET)), "k", "band").select("k", "band", "i", "j", "side", "node", "root", "sig")
+    chained = connected_components(cells.mapInArrow(_alike_forest, "u bigint, v bigint"))
+    return materialize(chained.select("node", F.col("root").alias("family")).union(chained.select("root", "root").distinct()))
+
+
+def copies_within(node: np.ndarray, root: np.ndarray, side: np.ndarray, sig: np.ndarray, sets: list[np.ndarray], at: float = COPY_AT) -> list[tuple[int, int]]:
+    """A spanning forest of the near copies (see near_copy) of a cell, rows of one root being linked before.
+
+    Each row is compared with all later ones that are not linked with it yet and whose signatures are like its own.
+    """
+    n, found = len(node), []
+    known, ids = np.unique(np.concatenate(sets), return_inverse=True)
+    size = np.array([len(x) for x in sets])
+    of, marked = np.split(ids, np.cumsum(size)[:-1]), np.zeros(len(known), bool)
+    label = np.unique(root, return_inverse=True)[1]
+    for i in range(n - 1):
+        js = np.arange(i + 1, n)
+        js = js[(label[js] != label[i]) & ((side[i] == 2) | (side[js] != side[i]))]
+        js = js[np.minimum(size[js], size[i]) >= at * np.maximum(size[js], size[i])]
+        js = js[(sig[js] == sig[i]).mean(axis=1) >= ALIKE_AT]
+        if not len(js):
+            continue
+        marked[of[i]] = True
+        for j in js:
+            both = np.count_nonzero(marked[of[j]]) if label[j] != label[i] else 0
+            if both and both >= at * (size[i] + size[j] - both):
+                label[label == label[j]] = label[i]
+                found.append((int(node[i]), int(node[j])))
+        marked[of[i]] = False
+    return found
+
+
+def _copies(batches):
+    """(family, i, j, side, node, root, sig, text) -> (u, v): spanning forests of the near copies of a cell."""
+    take_over("simhash")
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    for t in _whole_groups(batches, 3, 256):
+        begins = [0, *_begins(t, 3).tolist(), len(t)]
+        for lo, hi in zip(begins, begins[1:]):
+            g = t.slice(lo, hi - lo)
+            side, node, root = (g.column(k).to_numpy() for k in (3, 4, 5))
+            sets = [np.unique(shingles(x.as_py(), COPY_WIDTH)) for x in g.column(7)]
+            if found := copies_within(node, root, side, _signatures(g.column(6)), sets):
+                yield batch(schema, *zip(*found))
+
+
+def _compared(families: DataFrame, texts: DataFrame, signatures: DataFrame, roots: DataFrame) -> DataFrame:
+    """(u, v): near copies of different roots in a family, as spanning forests; a text is moved once for each block of its family."""
+    own = materialize(texts.join(families, "node"))
+    sizes = own.groupBy("family").agg(F.greatest(F.ceil(F.count("*") / F.lit(max(CROWDED, 1))), F.ceil(F.sum(F.octet_length("text")) / F.lit(FAMILY_BYTES))).alias("blocks"))
+    rows = own.join(sizes, "family").join(signatures.select("node", "sig"), "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    cells = _dealt(rows, F.col("blocks"), "family").select("family", "i", "j", "side", "node", "root", "sig", "text")
+    out = materialize(cells.mapInArrow(_copies, "u bigint, v bigint"))
+    forget(texts.sparkSession, own)
+    return out
 
 
 def _trie_pairs(firsts: DataFrame) -> DataFrame:

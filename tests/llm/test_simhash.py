@@ -3,6 +3,7 @@ import pytest
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from audience.llm import simhash
 from audience.llm.components import connected_components
@@ -146,3 +147,65 @@ def test_bands_and_signatures_follow_the_jaccard_index():
             agree.append(np.mean(np.frombuffer(sa, np.uint8) == np.frombuffer(sz, np.uint8)))
         assert abs(np.mean(equal) - index**simhash.BAND_ROWS) < 0.03 and abs(np.mean(agree) - index) < 0.03
         assert index < 0.8 or min(agree) > simhash.ALIKE_AT
+
+
+def below_the_rule(n, rng):
+    """Texts of one template with six own edits each, at 0.74 of each other; every tenth is a near copy of the one before."""
+    template = [f"w{x}" for x in range(400)]
+    texts = []
+    for k in range(n):
+        own = list(texts[-1].split()) if k % 10 == 9 else list(template)
+        for at in 5 * rng.choice(80, 1 if k % 10 == 9 else 6, replace=False):
+            own[at] = f"own{k}"
+        texts.append(" ".join(own))
+    return texts
+
+
+def jaccard_links(texts):
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in map(str.split, texts)]
+    return {(i, j) for i in range(len(texts)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])}
+
+
+def roots_of(n, links):
+    root = list(range(n))
+    for i, j in links:
+        old, new = max(root[i], root[j]), min(root[i], root[j])
+        root = [new if r == old else r for r in root]
+    return root
+
+
+@pytest.mark.parametrize("crowded, bucket", [(512, 1 << 13), (50, 40)])
+def test_texts_below_the_rule_make_no_rows_by_pairs(spark, monkeypatch, crowded, bucket):
+    """300 texts with 45,000 pairs that look alike: no frame of the stage has more rows than the bands of all texts."""
+    monkeypatch.setattr(simhash, "CROWDED", crowded)
+    monkeypatch.setattr(simhash, "BUCKET", bucket, raising=False)
+    write, rows = simhash.materialize, []
+    monkeypatch.setattr(simhash, "materialize", lambda df: (rows.append((out := write(df)).count()), out)[1])
+    texts = below_the_rule(300, np.random.default_rng(8))
+    want = roots_of(len(texts), jaccard_links(texts))
+    assert 200 < len(set(want)) < 290
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    assert sorted(r.doc_id for r in simhash.keep_one(spark, df, "").collect()) == sorted(set(want))
+    assert max(rows) <= simhash.BANDS * len(texts)
+
+
+def test_copies_within_a_cell():
+    """Of one block all pairs, of two only those across; what a root links is not said again."""
+    texts = below_the_rule(60, np.random.default_rng(4))
+    links = jaccard_links(texts)
+    sets = [np.unique(simhash.shingles(t, 5)) for t in texts]
+    sig = np.array([np.frombuffer(simhash.bands(s)[1], np.uint8) for s in sets])
+    node, one = np.arange(len(texts)), np.full(len(texts), 2)
+    found = simhash.copies_within(node, node, one, sig, sets)
+    assert len(found) < len(texts) and roots_of(len(texts), found) == roots_of(len(texts), links)
+    two = node % 2
+    across = {(i, j) for i, j in links if two[i] != two[j]}
+    assert across and roots_of(len(texts), simhash.copies_within(node, node, two, sig, sets)) == roots_of(len(texts), across)
+    assert simhash.copies_within(node, np.array(roots_of(len(texts), links)), one, sig, sets) == []
+
+
+@pytest.mark.parametrize("blocks", [1, 4])
+def test_every_two_nodes_of_a_group_meet_in_one_cell(spark, blocks):
+    rows = simhash._dealt(spark.range(30).selectExpr("id % 2 AS g", "id AS node", f"bigint({blocks}) AS blocks"), F.col("blocks"), "g").collect()
+    met = [(a.node, b.node) for a in rows for b in rows if a.node < b.node and (a.g, a.i, a.j) == (b.g, b.i, b.j) and (a.side == 2 or a.side != b.side)]
+    assert sorted(met) == [(a, b) for a in range(30) for b in range(a + 1, 30) if a % 2 == b % 2]
